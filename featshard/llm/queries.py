@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from featshard.llm import chat, mixing, near_dedup, order_minhash, packing, quality, token_counts, token_orc, url_graph
+from featshard.llm import attention_lm, chat, mixing, near_dedup, order_minhash, packing, quality, token_counts, token_orc, url_graph
 from featshard.llm.common import new_path, table
 from featshard.llm.encoders import vocabulary
 
@@ -22,6 +22,10 @@ def op2_token_orc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_orc.token_digest(spark, out)
 
 
+def op3_attention_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return attention_lm.score_texts(spark, table(spark, sf_dir, "documents"), vocabulary("byte_bpe_50k.json"))
+
+
 def op4_order_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return order_minhash.edit_likeness(spark, table(spark, sf_dir, "documents"))
 
@@ -57,7 +61,7 @@ def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = [op1_near_duplicates, op2_token_orc, op4_order_minhash, op5_mix_sources, op6_quality_cascade, op7_chat_format, op8_token_counts, op9_url_graph, op10_best_fit_packing]
+    found = [op1_near_duplicates, op2_token_orc, op3_attention_lm, op4_order_minhash, op5_mix_sources, op6_quality_cascade, op7_chat_format, op8_token_counts, op9_url_graph, op10_best_fit_packing]
     return {f.__name__: f for f in found}
 
 
