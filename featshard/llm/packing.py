@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from featshard.llm.common import rank_in_group, stage
-from featshard.llm.encoders import encoder
+from featshard.llm.encoders import encoder, in_steps
 
 
 def cut_pieces(n: int, capacity: int) -> list[tuple[int, int]]:
@@ -139,8 +139,8 @@ def token_pieces(docs: DataFrame, path: str, capacity: int = 2048, end_id: int =
         e = encoder(path)
         for b in batches:
             at, rows = [], []
-            for i, t in enumerate(b.column(1).to_pylist()):
-                ids = np.array([*e.ids(t), end_id], dtype="<u4")
+            for i, own in enumerate(ids for part in in_steps(b.column(1).to_pylist()) for ids in e.batch(part)):
+                ids = np.array([*own, end_id], dtype="<u4")
                 for k, (s, n) in enumerate(cut_pieces(len(ids), capacity)):
                     at.append(i)
                     rows.append((k, s, n, zlib.crc32(memoryview(ids[s : s + n]))))

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from featshard.llm.common import map_texts
-from featshard.llm.encoders import encoder
+from featshard.llm.encoders import encoder, in_steps
 
 SCHEMA = "doc_id long, tokens array<int>"
 
@@ -27,7 +27,7 @@ def write_tokens(docs: DataFrame, out: str, path: str, end_id: int = 1, text: st
 
     def run(texts: list[str | None]) -> dict[str, list]:
         e = encoder(path)
-        return {"tokens": [[*e.ids(t), end_id] for t in texts]}
+        return {"tokens": [np.array([*ids, end_id], dtype=np.int32) for part in in_steps(texts) for ids in e.batch(part)]}
 
     made = map_texts(dealt.sortWithinPartitions("doc_id"), "text", run, "tokens array<int>")
     (
