@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 #: Low bits of a packed number that hold a position in the text; the rest is a hash.
 _POSITION_BITS = 26
-SKETCHES, TUPLE, SAMPLE = 24, 2, 64
+SKETCHES, SAMPLE = 32, 64
 
 
 def _let(value: Column, body: Callable[[Column], Column]) -> Column:
@@ -99,32 +99,32 @@ def likeness(a: Column, b: Column, sketches: int = SKETCHES) -> Column:
 
 
 def with_next(docs: DataFrame, per_bucket: int = 2000) -> DataFrame:
-    """``docs`` (doc_id, text, sig) with next_text and next_sig of the next row in descending
+    """``docs`` (doc_id, text without nulls, sig) with next_text and next_sig of the next row in descending
     doc_id order (after the last: the first; null ids last; repeated ids in order of text).
 
     doc_id ranges are the buckets of the one shuffle; a bucket's last row takes the first row of
     the next bucket from a small table of bucket heads."""
     low, high, rows = docs.agg(F.min("doc_id"), F.max("doc_id"), F.count(F.lit(1))).first()
-    buckets = max(1, -(-rows // per_bucket))
+    buckets = min(max(1, -(-rows // per_bucket)), 65_536)  # bounds the broadcast of bucket tops
     span = float((high or 0) - (low or 0)) + 1.0
     place = F.floor((F.col("doc_id").cast("double") - F.lit(float(low or 0))) / F.lit(span) * F.lit(float(buckets)))
     dealt = docs.withColumn("_bucket", F.coalesce(F.greatest(place.cast("long"), F.lit(0)), F.lit(-1)))
     tops = dealt.groupBy("_bucket").agg(F.max("doc_id").alias("_top"))
     heads = (
         dealt.select("_bucket", F.col("doc_id").alias("_id"), "text")
-        .join(tops.withColumnRenamed("_bucket", "_b"), F.col("_id").eqNullSafe(F.col("_top")) & (F.col("_bucket") == F.col("_b")), "inner")
+        .join(F.broadcast(tops.withColumnRenamed("_bucket", "_b")), F.col("_id").eqNullSafe(F.col("_top")) & (F.col("_bucket") == F.col("_b")), "inner")
         .groupBy("_b")
-        .agg(F.min(F.coalesce("text", F.lit(""))).alias("_text"))
+        .agg(F.min("text").alias("_text"))
     )
     down = Window.orderBy(F.col("_b").desc())
     ends = Window.orderBy(F.col("_b").desc()).rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     after = heads.select("_b", F.coalesce(F.lead("_text").over(down), F.first("_text").over(ends)).alias("_head"))
-    order = Window.partitionBy("_bucket").orderBy(F.col("doc_id").desc_nulls_last(), F.coalesce("text", F.lit("")))
-    led = dealt.withColumn("_next", F.lead(F.struct(F.coalesce("text", F.lit("")).alias("text"), "sig")).over(order))
+    order = Window.partitionBy("_bucket").orderBy(F.col("doc_id").desc_nulls_last(), "text")
+    led = dealt.withColumn("_next_text", F.lead("text").over(order)).withColumn("_next_sig", F.lead("sig").over(order))
     return led.join(after, F.col("_bucket") == F.col("_b")).select(
         *docs.columns,
-        F.coalesce("_next.text", "_head").alias("next_text"),
-        F.coalesce("_next.sig", signature(F.col("_head"))).alias("next_sig"),
+        F.coalesce("_next_text", "_head").alias("next_text"),
+        F.coalesce("_next_sig", signature(F.col("_head"))).alias("next_sig"),
     )
 
 
