@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 #: Low bits of a packed number that hold a position in the text; the rest is a hash.
 _POSITION_BITS = 26
-SKETCHES, SAMPLE = 32, 64
+SKETCHES, SAMPLE = 64, 32
 
 
 def _let(value: Column, body: Callable[[Column], Column]) -> Column:
