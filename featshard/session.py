@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
+import atexit
 import contextlib
 import os
+import shutil
 import tempfile
 import zipfile
 from collections.abc import Iterator
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 _shipped: set[str] = set()
 
@@ -49,3 +51,28 @@ def loop_conf(spark: SparkSession) -> Iterator[None]:
     finally:
         for k, v in old.items():
             spark.conf.unset(k) if v is None else spark.conf.set(k, v)
+
+
+def ensure_checkpoint_dir(spark: SparkSession) -> str:
+    """The shared folder named by the session; one of our own only where none is named."""
+    sc = spark.sparkContext
+    named = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
+    if sc._jsc.sc().getCheckpointDir().isEmpty():
+        sc.setCheckpointDir(named or f"file://{_own_dir(sc.applicationId)}")
+    return named or sc._jsc.sc().getCheckpointDir().get()
+
+
+_dirs: dict[str, str] = {}
+
+
+def _own_dir(app: str) -> str:
+    if app not in _dirs:
+        _dirs[app] = tempfile.mkdtemp(prefix="featshard-")
+        atexit.register(shutil.rmtree, _dirs[app], ignore_errors=True)
+    return _dirs[app]
+
+
+def checkpointed(df: DataFrame) -> DataFrame:
+    """Cuts lineage with a reliable checkpoint, which keeps the partitioning and outlives executors."""
+    ensure_checkpoint_dir(df.sparkSession)
+    return df.checkpoint()
