@@ -10,7 +10,8 @@ from __future__ import annotations
 
 import os
 import re
-from itertools import chain
+
+import numpy as np
 
 os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
 
@@ -29,7 +30,7 @@ _SPLITS = {
 #: others as the characters from U+0100 on.
 _SELF = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
 _BYTE_CHARS = {b: 0x100 + i for i, b in enumerate(b for b in range(256) if b not in _SELF)}
-_KEPT = 400_000
+_KEPT = 600_000
 _encoders: dict[str, "Encoder"] = {}
 
 
@@ -46,6 +47,20 @@ def encoder(path: str) -> "Encoder":
     return _encoders[path]
 
 
+class _Known(dict):
+    """Answers by piece; a new piece is worked out once and kept."""
+
+    def __init__(self, work):
+        super().__init__()
+        self.work = work
+
+    def __missing__(self, piece):
+        found = self.work(piece)
+        if len(piece) <= 64:
+            self[piece] = found
+        return found
+
+
 class Encoder:
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -55,35 +70,31 @@ class Encoder:
         self.merge = self.library.model.tokenize
         self.lower = self.library.normalizer is not None
         self.split = _SPLITS["word" if self.lower else "byte"].findall
-        self.ids_of: dict[str, tuple[int, ...]] = {}
+        self.packed_of = _Known(lambda piece: np.array(self.piece_ids(piece), dtype="<i4").tobytes())
         self.whole: frozenset[str] | None = None
-        self.count_of: dict[str, int] = {}
+        self.count_of: _Known | None = None
 
-    def _pieces(self, text: str | None) -> list[str] | None:
+    def pieces(self, text: str | None) -> list[str] | None:
         """Pre-tokens of a plain text; None for one that the library must see whole."""
         if not text:
             return []
         return None if _ODD.search(text) else self.split(text.lower() if self.lower else text)
 
-    def _encode_piece(self, piece: str) -> list[int]:
+    def piece_ids(self, piece: str) -> list[int]:
         """Ids of one pre-token, straight from the library's merge model."""
-        return [x.id for x in self.merge(piece.encode().decode("latin-1").translate(_BYTE_CHARS))]
-
-    def _learn(self, known: dict, split: list[list[str] | None], value) -> None:
-        new = list(set(chain.from_iterable(filter(None, split))).difference(known))
-        known.update(zip(new, map(value, map(self._encode_piece, new))))
+        return [x.id for x in self.merge(piece if piece.isascii() and piece.isalnum() else piece.encode().decode("latin-1").translate(_BYTE_CHARS))]
 
-    def batch(self, texts: list[str | None]) -> list[list[int]]:
-        """Ids of whole texts (none for null)."""
-        split = [self._pieces(t) for t in texts]
-        if len(self.ids_of) > _KEPT:
-            self.ids_of.clear()
-        self._learn(self.ids_of, split, tuple)
-        of = self.ids_of.__getitem__
-        return [self.library.encode(t, add_special_tokens=False).ids if p is None else list(chain.from_iterable(map(of, p))) for t, p in zip(texts, split)]
+    def packed(self, text: str | None) -> bytes:
+        """Ids of a whole text (none for null) as little-endian 32-bit integers."""
+        p = self.pieces(text)
+        if p is None:
+            return np.array(self.library.encode(text, add_special_tokens=False).ids, dtype="<i4").tobytes()
+        if len(self.packed_of) > _KEPT:
+            self.packed_of.clear()
+        return b"".join(map(self.packed_of.__getitem__, p))
 
     def ids(self, text: str | None) -> list[int]:
-        return self.batch([text])[0]
+        return np.frombuffer(self.packed(text), dtype="<i4").tolist()
 
     def prove_whole_tokens(self) -> frozenset[str]:
         """Vocabulary strings that are one pre-token and that the library, given them alone,
@@ -91,21 +102,17 @@ class Encoder:
         if self.whole is None:
             decode = self.library.decode
             texts = [s for s in (decode([i]) for i in range(self.library.get_vocab_size())) if s and "\ufffd" not in s]
-            single = [s for s in texts if self._pieces(s) == [s]]
+            single = [s for s in texts if self.pieces(s) == [s]]
             coded = self.library.encode_batch(single, add_special_tokens=False)
             self.whole = frozenset(s for s, e in zip(single, coded) if len(e.ids) == 1)
         return self.whole
 
-    def count_batch(self, texts: list[str | None]) -> list[int]:
-        """Tokens of each text: proven whole tokens count one, only the rest is merged."""
-        if not self.count_of or len(self.count_of) > _KEPT:
-            self.count_of = dict.fromkeys(self.prove_whole_tokens(), 1)
-        split = [self._pieces(t) for t in texts]
-        self._learn(self.count_of, split, len)
-        of = self.count_of.__getitem__
-        return [len(self.library.encode(t, add_special_tokens=False).ids) if p is None else sum(map(of, p)) for t, p in zip(texts, split)]
-
-
-def in_steps(texts: list, size: int = 512):
-    """Slices of a list, so that what is held per text stays small."""
-    return (texts[i : i + size] for i in range(0, len(texts), size))
+    def count(self, text: str | None) -> int:
+        """Tokens of a whole text: proven whole tokens count one, only the rest is merged."""
+        p = self.pieces(text)
+        if p is None:
+            return len(self.library.encode(text, add_special_tokens=False).ids)
+        if self.count_of is None or len(self.count_of) > _KEPT:
+            self.count_of = _Known(lambda piece: len(self.piece_ids(piece)))
+            self.count_of.update(dict.fromkeys(self.prove_whole_tokens(), 1))
+        return sum(map(self.count_of.__getitem__, p))

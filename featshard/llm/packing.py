@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from featshard.llm.common import rank_in_group, stage
-from featshard.llm.encoders import encoder, in_steps
+from featshard.llm.encoders import encoder
 
 
 def cut_pieces(n: int, capacity: int) -> list[tuple[int, int]]:
@@ -134,16 +134,17 @@ def token_pieces(docs: DataFrame, path: str, capacity: int = 2048, end_id: int =
 
     full = StructType.fromDDL("doc_id long, piece int, start long, length long, ids_crc32 long")
     arrow = to_arrow_schema(full)
+    end = np.array([end_id], dtype="<i4").tobytes()
 
     def run(batches):
         e = encoder(path)
         for b in batches:
             at, rows = [], []
-            for i, own in enumerate(ids for part in in_steps(b.column(1).to_pylist()) for ids in e.batch(part)):
-                ids = np.array([*own, end_id], dtype="<u4")
-                for k, (s, n) in enumerate(cut_pieces(len(ids), capacity)):
+            for i, t in enumerate(b.column(1)):
+                packed = memoryview(e.packed(t.as_py()) + end)
+                for k, (s, n) in enumerate(cut_pieces(len(packed) // 4, capacity)):
                     at.append(i)
-                    rows.append((k, s, n, zlib.crc32(memoryview(ids[s : s + n]))))
+                    rows.append((k, s, n, zlib.crc32(packed[4 * s : 4 * (s + n)])))
             doc = b.column(0).take(pa.array(at, pa.int64()))
             cols = zip(*rows) if rows else [[]] * 4
             yield pa.RecordBatch.from_arrays([doc, *(pa.array(list(c), f.type) for c, f in zip(cols, list(arrow)[1:]))], schema=arrow)

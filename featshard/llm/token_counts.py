@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from featshard.llm.common import map_texts
-from featshard.llm.encoders import encoder, in_steps
+from featshard.llm.encoders import encoder
 
 
 def count_tokens(docs: DataFrame, path: str, text: str = "text", limit: int = 512) -> DataFrame:
@@ -19,7 +19,7 @@ def count_tokens(docs: DataFrame, path: str, text: str = "text", limit: int = 51
 
     def run(texts: list[str | None]) -> dict[str, list[int]]:
         e = encoder(path)
-        return {"n_bytes": [len(t.encode()) if t else 0 for t in texts], "n_tokens": [n for part in in_steps(texts) for n in e.count_batch(part)]}
+        return {"n_bytes": [len(t.encode()) if t else 0 for t in texts], "n_tokens": list(map(e.count, texts))}
 
     counted = map_texts(docs, text, run, "n_bytes long, n_tokens long")
     return counted.withColumn("over_limit", F.col("n_tokens") > F.lit(limit))

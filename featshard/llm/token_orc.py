@@ -5,11 +5,14 @@ from __future__ import annotations
 import zlib
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_schema
+from pyspark.sql.types import StructType
 
-from featshard.llm.common import map_texts
-from featshard.llm.encoders import encoder, in_steps
+from featshard.llm.common import stage
+from featshard.llm.encoders import encoder
 
 SCHEMA = "doc_id long, tokens array<int>"
 
@@ -25,11 +28,21 @@ def write_tokens(docs: DataFrame, out: str, path: str, end_id: int = 1, text: st
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(text).alias("text"))
     dealt = slim.repartitionByRange(partitions, "doc_id") if partitions else slim.repartitionByRange("doc_id")
 
-    def run(texts: list[str | None]) -> dict[str, list]:
-        e = encoder(path)
-        return {"tokens": [np.array([*ids, end_id], dtype=np.int32) for part in in_steps(texts) for ids in e.batch(part)]}
+    end = np.array([end_id], dtype="<i4").tobytes()
+    full = StructType.fromDDL(SCHEMA)
+    arrow = to_arrow_schema(full)
 
-    made = map_texts(dealt.sortWithinPartitions("doc_id"), "text", run, "tokens array<int>")
+    def run(batches):
+        e = encoder(path)
+        for whole in batches:
+            for i in range(0, len(whole), 1000):
+                b = whole.slice(i, 1000)
+                packed = [e.packed(t.as_py()) + end for t in b.column(1)]
+                at = np.cumsum([0, *map(len, packed)], dtype=np.int32) // 4
+                ids = pa.Array.from_buffers(pa.int32(), int(at[-1]), [None, pa.py_buffer(b"".join(packed))])
+                yield pa.RecordBatch.from_arrays([b.column(0), pa.ListArray.from_arrays(pa.array(at, pa.int32()), ids, type=arrow.field(1).type)], schema=arrow)
+
+    made = dealt.sortWithinPartitions("doc_id").mapInArrow(run, full)
     (
         made.write.option("orc.bloom.filter.columns", "doc_id")
         .option("orc.bloom.filter.fpp", "0.01")
@@ -49,10 +62,6 @@ def token_digest(spark: SparkSession, out: str) -> DataFrame:
     """From the files: doc_id, start, n_tokens, ids_crc32. ``start`` counts all ids before the
     document in doc_id order: sums per file (few rows) give each file's start, a window inside
     the file gives the rest."""
-    import pyarrow as pa
-    from pyspark.sql.pandas.types import to_arrow_schema
-    from pyspark.sql.types import StructType
-
     full = StructType.fromDDL("doc_id long, file string, n_tokens long, ids_crc32 long")
     arrow = to_arrow_schema(full)
 
@@ -65,6 +74,7 @@ def token_digest(spark: SparkSession, out: str) -> DataFrame:
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(np.diff(at), pa.int64()), pa.array(crc, pa.int64())], schema=arrow)
 
     read = read_tokens(spark, out).select("doc_id", F.input_file_name().alias("file"), "tokens").mapInArrow(run, full)
+    read = stage(spark, read, "digest")
     order = [F.col("doc_id").asc_nulls_first(), F.col("ids_crc32")]
     files = read.groupBy("file").agg(F.sum("n_tokens").alias("_sum"), F.min(F.struct(F.col("doc_id").isNotNull(), "doc_id")).alias("_low"), F.max(F.struct(F.col("doc_id").isNotNull(), "doc_id")).alias("_high"))
     before = Window.orderBy("_low", "_high").rowsBetween(Window.unboundedPreceding, -1)
