@@ -10,7 +10,6 @@ tokens, which are counted over the whole corpus."""
 from __future__ import annotations
 
 from collections import Counter
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -20,11 +19,11 @@ from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
 
 from featshard.llm.common import stage
-from featshard.llm.encoders import encoder
+from featshard.llm.encoders import Known, encoder
 
 WINDOW, STRIDE, WIDTH, MIXES, CLASSES = 32, 28, 16, 32, 4099
-SAMPLE, ROUNDS, RATE, BATCH, TRAIN_BATCH = 32, 3, 0.01, 256, 64
-HEAD_WORDS, HEAD_BYTES = 65_536, 32
+SAMPLE, ROUNDS, RATE, BATCH, TRAIN_BATCH, LEAST_STEPS = 40, 3, 0.01, 256, 128, 24
+HEAD_WORDS, HEAD_BYTES = 262_144, 32
 GRID = np.array([0.02, 0.05, 0.1, 0.15, 0.2, 0.3, 0.4, 0.5, 0.6, 0.7, 0.8])
 _F = np.float32
 _CAUSAL = np.tril(np.ones((WINDOW, WINDOW), _F))
@@ -137,34 +136,37 @@ class Adam:
 
 
 class Subwords:
-    """A worker's words as subword ids: the ids of a space and the word."""
-
-    def __init__(self, path: str):
-        e = encoder(path)
-        self.encode = e.batch
-        self.end = e.library.get_vocab_size()
-        self.of: dict[bytes, tuple[int, ...]] = {}
-
-    def sequence(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-        """Subword ids with the end, and the number of subwords of each word and the end."""
-        if len(self.of) > 500_000:
-            self.of.clear()
-        of = self.of
-        new = list(set(words).difference(of))
-        of.update(zip(new, map(tuple, self.encode([" " + w.decode("utf-8", "replace") for w in new]))))
-        parts = list(map(of.__getitem__, words))
-        n = np.fromiter(map(len, parts), dtype=np.int64, count=len(parts))
-        ids = np.fromiter(chain.from_iterable(parts), dtype=np.int64, count=int(n.sum()))
-        return np.append(ids, self.end), np.append(n, 1)
-
-
-_subwords: dict[str, Subwords] = {}
-
-
-def subwords(path: str) -> Subwords:
-    if path not in _subwords:
-        _subwords[path] = Subwords(path)
-    return _subwords[path]
+    """A worker's words as subword ids: the ids of a space and the word. Each word's code is its place
+    among the frequent words (-1: none) and its ids, packed."""
+
+    def __init__(self, path: str, head: dict[bytes, int] | None = None):
+        self.encoder = encoder(path)
+        self.end = self.encoder.library.get_vocab_size()
+        self.head = head or {}
+        self.end_code = np.array([-2, self.end], dtype="<i4").tobytes()
+        self.code_of = Known(self._code)
+
+    def _code(self, word: bytes) -> bytes:
+        return np.int32(self.head.get(word, -1)).tobytes() + self.encoder.packed(" " + word.decode("utf-8", "replace"))
+
+    def sequences(self, texts: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """For texts end to end, each followed by an end: subword ids, ids per word, each word's place
+        among the frequent words (-1: not there, -2: an end), ids per text."""
+        if len(self.code_of) > 400_000:
+            self.code_of.clear()
+        of = self.code_of.__getitem__
+        codes: list[bytes] = []
+        for words in texts:
+            codes += map(of, words)
+            codes.append(self.end_code)
+        n = np.fromiter(map(len, codes), dtype=np.int64, count=len(codes)) // 4
+        packed = np.frombuffer(b"".join(codes), dtype="<i4")
+        first = np.cumsum(n) - n
+        keep = np.ones(len(packed), bool)
+        keep[first] = False
+        words_in = np.array([len(w) + 1 for w in texts], dtype=np.int64)
+        per_text = np.add.reduceat(n - 1, np.cumsum(words_in) - words_in) if len(texts) else words_in
+        return packed[keep].astype(np.int64), n - 1, packed[first], per_text
 
 
 def words_of(text: str | None) -> list[bytes]:
@@ -172,10 +174,8 @@ def words_of(text: str | None) -> list[bytes]:
     return text.encode().lower().split() if text else []
 
 
-def _batches(sequences: list[np.ndarray], end: int, size: int = BATCH):
+def _batches(y: np.ndarray, lengths: np.ndarray, end: int, size: int = BATCH):
     """(x classes, y ids, live, positions) for up to ``size`` windows at a time."""
-    lengths = np.array([len(s) for s in sequences], dtype=np.int64)
-    y = np.concatenate(sequences) if len(sequences) else np.empty(0, np.int64)
     x = np.empty_like(y)
     if len(y):
         x[1:] = y[:-1]
@@ -187,10 +187,10 @@ def _batches(sequences: list[np.ndarray], end: int, size: int = BATCH):
         yield x[a], y[a], live[i : i + size], a
 
 
-def log_probabilities(model: Model, sequences: list[np.ndarray], end: int) -> np.ndarray:
+def log_probabilities(model: Model, ids: np.ndarray, lengths: np.ndarray, end: int) -> np.ndarray:
     """log10 probability of every id of the sequences, end to end."""
-    out = np.zeros(sum(map(len, sequences)))
-    for x, y, live, at in _batches(sequences, end):
+    out = np.zeros(len(ids))
+    for x, y, live, at in _batches(ids, lengths, end):
         out[at[live]] = model.log10(x, y)[live]
     return out
 
@@ -210,7 +210,7 @@ def count_words(train: DataFrame) -> DataFrame:
         for b in batches:
             for t in b.column(0).to_pylist():
                 seen.update(words_of(t))
-                if len(seen) > 300_000:
+                if len(seen) > 500_000:
                     yield flush()
         yield flush()
 
@@ -239,18 +239,22 @@ def train(spark: SparkSession, sample: DataFrame, path: str, rounds: int = ROUND
         def run(batches):
             weights, dists = shared.value
             weights = {n: x.copy() for n, x in weights.items()}
-            tool, counts, seen = subwords(path), np.zeros((size, MIXES)), 0
+            tool, counts, seen = Subwords(path), np.zeros((size, MIXES)), 0
             adam = Adam(weights, RATE)
             for b in batches:
-                made = [tool.sequence(words_of(t))[0] for t in b.column(0).to_pylist()]
-                for x, y, live, _ in _batches(made, tool.end, TRAIN_BATCH):
-                    if dists is None:  # before the first round: the last id's class decides alone
-                        np.add.at(counts, (y[live], x[live] % MIXES), 1.0)
-                    else:
+                ids, _, _, lengths = tool.sequences([words_of(t) for t in b.column(0).to_pylist()])
+                first = list(_batches(ids, lengths, tool.end, TRAIN_BATCH))
+                passes = 1 if dists is None else max(1, -(-LEAST_STEPS // max(1, len(first))))
+                for again in range(passes):
+                    for x, y, live, _ in first:
+                        if dists is None:  # before the first round: the last id's class decides alone
+                            np.add.at(counts, (y[live], x[live] % MIXES), 1.0)
+                            continue
                         grad, r, _ = Model(weights, dists).gradient(x, y, live)
                         adam.step(grad)
-                        add_rows(counts, y[live], r[live])
-                    seen += int(live.sum())
+                        if again == passes - 1:
+                            add_rows(counts, y[live], r[live])
+                seen += len(ids)
             if not seen:
                 return
             at = np.flatnonzero(counts)
@@ -283,7 +287,8 @@ def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "te
     training. Null and empty texts are one end token. Repeated rows are counted and scored each.
     Word counts cover all training texts; the attention weights are trained on a fixed share (one
     in SAMPLE, by hash) of them. The counts of the HEAD_WORDS most frequent words of at most HEAD_BYTES bytes are
-    broadcast; all other words are joined with their counts."""
+    broadcast; all other words are joined with their counts. A partition with few windows passes over them
+    until it has made LEAST_STEPS steps. Extra columns are ignored; an empty table gives no rows."""
     key = F.col("doc_id").cast("long")
     held = F.coalesce(F.crc32(key.cast("string").cast("binary")) % folds == fold, F.lit(False))
     slim = docs.select(key.alias("doc_id"), F.col(text).alias("text"), held.alias("held_out"))
@@ -294,10 +299,10 @@ def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "te
     n, v = int(total) + ends, int(distinct) + (ends > 0)
     top = counts.where(F.octet_length("word") <= HEAD_BYTES).orderBy(F.desc("c"), "word").limit(HEAD_WORDS).collect()
     head = {r[0].encode(): i for i, r in enumerate(top)}
-    head_counts = np.array([r[1] for r in top] + [0], dtype=np.float64)
-    in_sample = F.pmod(F.xxhash64(F.lit(3), "doc_id", F.length("text")), F.lit(SAMPLE)) == 0
-    sample = stage(spark, training.where(in_sample).select("doc_id", "text", "held_out"), "sample")
-    model = train(spark, sample, path)
+    head_counts = np.array([r[1] for r in top], dtype=np.float64)
+    drawn = F.pmod(F.xxhash64(F.lit(3), "doc_id", F.length("text")), F.lit(SAMPLE))
+    sample = stage(spark, training.withColumn("drawn", drawn).where("drawn < 2"), "sample")
+    model = train(spark, sample.where("drawn = 0"), path)
     shared = spark.sparkContext.broadcast((model.w, model.u, head, head_counts))
     schema = "uid long, doc_id long, held_out boolean, word string, lp double, n_tokens long, n_known long, base double, score array<double>"
     arrow = to_arrow_schema(StructType.fromDDL(schema))
@@ -308,29 +313,37 @@ def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "te
 
         def run(batches):
             w, u, head, head_counts = shared.value
-            model, tool = Model(w, u), subwords(path)
-            end_share = (ends + (0 if loo else 1)) / (floor - loo)
-            for whole in batches:
-                for i in range(0, len(whole), 256):
-                    b = whole.slice(i, 256)
-                    uid, doc, held, texts = b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), b.column(3).to_pylist()
-                    all_words = [words_of(t) for t in texts]
-                    made = [tool.sequence(x) for x in all_words]
-                    lp = log_probabilities(model, [m[0] for m in made], tool.end)
-                    sizes = np.concatenate([m[1] for m in made])
-                    word_lp = np.add.reduceat(lp, np.cumsum(sizes) - sizes)
-                    rows, rest, at = [], [], 0
-                    for j, words in enumerate(all_words):
-                        mine = word_lp[at : at + len(words) + 1]
-                        at += len(words) + 1
-                        place = np.fromiter((head.get(x, -1) for x in words), dtype=np.int64, count=len(words))
-                        known = place >= 0
-                        share = np.append((head_counts[place[known]] + (0 if loo else 1)) / (floor - loo), end_share)
-                        own = 10.0 ** np.append(mine[:-1][known], mine[-1])
-                        sums = [float(np.log10(np.maximum(r * own + (1 - r) * share, 1e-300)).sum()) for r in rates]
-                        rows.append((uid[j], doc[j], held[j], None, None, len(words) + 1, int(known.sum()) + (ends > 0), float(np.log10(np.maximum(share, 1e-300)).sum()), sums))
-                        rest += [(uid[j], None, None, words[k].decode("utf-8", "replace"), float(mine[k]), None, None, None, None) for k in np.flatnonzero(~known)]
-                    yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, *rest), arrow)], schema=arrow)
+            model, tool = Model(w, u), Subwords(path, head)
+            bonus = 0 if loo else 1
+            shares = np.append(head_counts, [ends, 0.0])  # places -2: the end, -1: to be joined
+            shares = (shares + bonus) / (floor - loo)
+            for b in (whole.slice(i, 256) for whole in batches for i in range(0, len(whole), 256)):
+                words = [words_of(t) for t in b.column(3).to_pylist()]
+                ids, sizes, place, lengths = tool.sequences(words)
+                lp = np.add.reduceat(log_probabilities(model, ids, lengths, tool.end), np.cumsum(sizes) - sizes)
+                n = np.array([len(x) + 1 for x in words], dtype=np.int64)
+                first = np.cumsum(n) - n
+                here = place != -1
+                share = shares[place]
+                sums = lambda x: np.add.reduceat(np.where(here, x, 0.0), first)  # noqa: B023, E731
+                log = lambda x: np.log10(np.maximum(x, 1e-300))
+                own = 10.0**lp
+                score = np.stack([sums(log(r * own + (1 - r) * share)) for r in rates], axis=1)
+                known = np.add.reduceat(here & ((place >= 0) | (ends > 0)), first, dtype=np.int64)
+                none = lambda k, kind: pa.nulls(k, kind)
+                kinds = {f.name: f.type for f in arrow}
+                m = len(words)
+                yield pa.RecordBatch.from_arrays(
+                    [b.column(0), b.column(1), b.column(2), none(m, pa.string()), none(m, pa.float64()), pa.array(n), pa.array(known), pa.array(sums(log(share))), pa.array(list(score), kinds["score"])], schema=arrow
+                )
+                rest = np.flatnonzero(~here)
+                k = len(rest)
+                if k:
+                    flat = [x for t in words for x in (*t, b"")]
+                    uid = np.repeat(b.column(0).to_numpy(), n)[rest]
+                    yield pa.RecordBatch.from_arrays(
+                        [pa.array(uid), none(k, pa.int64()), none(k, pa.bool_()), pa.array([flat[i] for i in rest], pa.binary()).cast(pa.string()), pa.array(lp[rest]), none(k, pa.int64()), none(k, pa.int64()), none(k, pa.float64()), none(k, kinds["score"])], schema=arrow
+                    )
 
         return run
 
@@ -349,8 +362,8 @@ def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "te
         made = frame.select(F.monotonically_increasing_id().alias("uid"), "doc_id", "held_out", "text").mapInArrow(scored(rates, loo), schema)
         return whole(stage(spark, made, name), rates, loo)
 
-    # The mixing rate: the best on the training sample when each token's own count is left out.
-    tried = over(sample, GRID, True, "tuning").agg(*[F.sum(f"s{i}") for i in range(len(GRID))]).first()
+    # The mixing rate: the best on other training texts, each token's own count left out.
+    tried = over(sample.where("drawn = 1"), GRID, True, "tuning").agg(*[F.sum(f"s{i}") for i in range(len(GRID))]).first()
     rate = float(GRID[int(np.argmax([x if x is not None else (-1e300 if g != 0.5 else 0) for x, g in zip(tried, GRID)]))])
     done = over(slim, np.array([rate]), False, "scores")
     return done.select("doc_id", "held_out", "n_tokens", "n_known", F.lit(n).cast("long").alias("train_tokens"), F.col("base").alias("base_score"), F.col("s0").alias("score"), F.lit(rate).alias("mixing_rate"))

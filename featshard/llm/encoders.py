@@ -47,7 +47,7 @@ def encoder(path: str) -> "Encoder":
     return _encoders[path]
 
 
-class _Known(dict):
+class Known(dict):
     """Answers by piece; a new piece is worked out once and kept."""
 
     def __init__(self, work):
@@ -70,9 +70,9 @@ class Encoder:
         self.merge = self.library.model.tokenize
         self.lower = self.library.normalizer is not None
         self.split = _SPLITS["word" if self.lower else "byte"].findall
-        self.packed_of = _Known(lambda piece: np.array(self.piece_ids(piece), dtype="<i4").tobytes())
+        self.packed_of = Known(lambda piece: np.array(self.piece_ids(piece), dtype="<i4").tobytes())
         self.whole: frozenset[str] | None = None
-        self.count_of: _Known | None = None
+        self.count_of: Known | None = None
 
     def pieces(self, text: str | None) -> list[str] | None:
         """Pre-tokens of a plain text; None for one that the library must see whole."""
@@ -113,6 +113,6 @@ class Encoder:
         if p is None:
             return len(self.library.encode(text, add_special_tokens=False).ids)
         if self.count_of is None or len(self.count_of) > _KEPT:
-            self.count_of = _Known(lambda piece: len(self.piece_ids(piece)))
+            self.count_of = Known(lambda piece: len(self.piece_ids(piece)))
             self.count_of.update(dict.fromkeys(self.prove_whole_tokens(), 1))
         return sum(map(self.count_of.__getitem__, p))
