@@ -32,7 +32,7 @@ def shingle_set(text: str | None, width: int = 3) -> np.ndarray:
     if not text:
         return np.empty(0, np.uint64)
     words = text.encode("utf-8", "surrogatepass").lower().split()
-    if len(_words) > 400_000:
+    if len(_words) > 250_000:
         _words.clear()
     get, put, h64 = _words.get, _words.__setitem__, xxhash.xxh3_64_intdigest
     hashes = []
@@ -87,10 +87,10 @@ def sketch(docs: DataFrame, text: str, shingle: int, count: int) -> DataFrame:
     arrow = to_arrow_schema(full)
 
     def run(batches):
-        for b in batches:
+        for b in (whole.slice(i, 1000) for whole in batches for i in range(0, len(whole), 1000)):
             n, sa, sb, sig = [], [], [], []
-            for t in b.column(1).to_pylist():
-                s = shingle_set(t, shingle)
+            for t in b.column(1):
+                s = shingle_set(t.as_py(), shingle)
                 n.append(len(s))
                 raw = s.tobytes()
                 sa.append(xxhash.xxh3_64_intdigest(raw, 1) - 2**63)
@@ -183,84 +183,108 @@ def components(spark: SparkSession, edges: DataFrame) -> DataFrame:
         labels = moved.select("node", "label")
 
 
-def _cross_pairs(buckets: DataFrame, sigs: DataFrame, labels: DataFrame, parts: int, width: int, least_equal: int, block: int) -> DataFrame:
-    """Candidate pairs (a, b) with different labels that meet in a table and agree in at least
-    ``least_equal`` minhashes. A bucket is cut into blocks of about ``block`` members and each pair of
-    blocks is compared on its own, so that no task holds a bucket; each pair comes from the first
-    table in which it meets."""
-    known = buckets.join(labels.withColumnRenamed("node", "id"), "id", "left").withColumn("label", F.coalesce("label", "id"))
-    mixed = known.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count(F.lit(1)).alias("size")).where("lo <> hi")
-    rows = known.join(mixed.select("key", "size"), "key")
-    blocks = F.ceil(F.col("size") / F.lit(float(block))).cast("int")
-    mine = F.pmod(F.hash("id"), blocks)
-    dealt = rows.withColumn("_n", blocks).withColumn("_mine", mine).withColumn("_other", F.explode(F.sequence(F.lit(0), F.col("_n") - 1)))
-    dealt = dealt.select("key", "tab", "id", "label", F.least("_mine", "_other").alias("p"), F.greatest("_mine", "_other").alias("q"), "_mine")
-    with_sig = dealt.join(sigs, "id").repartition("key", "p", "q").sortWithinPartitions("key", "p", "q")
+def _cluster_links(docs: DataFrame, text: str, clusters: DataFrame, labels: DataFrame, shingle: int, percent: int, count: int, least_equal: int, block: int) -> DataFrame:
+    """Links (a, b) between members of one cluster (node, cluster) that have different labels (node, label).
+
+    Members outside the cluster's most frequent label are compared with all members of other labels,
+    on full sets, in pairs of blocks of about ``block`` members, so that no task holds a cluster. For each
+    member and label one link is enough: a label is connected already."""
+    known = clusters.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
+    sizes = known.groupBy("cluster", "label").agg(F.count(F.lit(1)).alias("n"))
+    w = Window.partitionBy("cluster")
+    sizes = sizes.withColumn("all", F.sum("n").over(w)).withColumn("rank", F.row_number().over(w.orderBy(F.desc("n"), "label")))
+    main = sizes.where("rank = 1 and n < all").select("cluster", F.col("label").alias("main"), "all", (F.col("all") - F.col("n")).alias("rest"))
+    rows = stage(docs.sparkSession, known.join(main, "cluster"), "mixed")
+    sets = _shingles_of(docs, text, rows.select(F.col("node").alias("sid")), shingle)
+    held = rows.join(sets, rows.node == sets.sid).drop("sid")
+    cut = lambda c: F.ceil(F.col(c) / F.lit(float(block))).cast("int")
+    left_of, right_of = F.pmod(F.hash("node"), cut("rest")), F.pmod(F.hash("node", F.lit(1)), cut("all"))
+    to = lambda c: F.explode(F.sequence(F.lit(0), cut(c) - 1))
+    cols = ["node", "label", (F.col("label") == F.col("main")).alias("main"), "shingles"]
+    left = held.where("label <> main").select("cluster", left_of.alias("p"), to("all").alias("q"), F.lit(True).alias("left"), *cols)
+    right = held.select("cluster", to("rest").alias("p"), right_of.alias("q"), F.lit(False).alias("left"), *cols)
+    dealt = left.unionByName(right).repartition("cluster", "p", "q").sortWithinPartitions("cluster", "p", "q")
     full = StructType.fromDDL("a long, b long")
     arrow = to_arrow_schema(full)
 
-    def compare(tab, p, q, mine, ids, label, sig):
-        left, right = (np.flatnonzero(mine == p), np.flatnonzero(mine == q)) if p != q else (np.arange(len(ids)),) * 2
+    def compare(group):
+        side, node, label, in_main, sets = ([x[i] for x in group] for i in range(3, 8))
+        side, node, label, in_main = map(np.array, (side, node, label, in_main))
+        left, right = np.flatnonzero(side), np.flatnonzero(~side)
         if not len(left) or not len(right):
             return []
+        sig = np.stack([minhashes(x, count) for x in sets])
+        size = np.array([len(x) for x in sets])
         out = []
-        keys = part_keys(sig, parts, width)
-        i, j = divmod(int(tab), parts)
         for x in left:
-            ys = right[(label[right] != label[x]) & ((ids[right] > ids[x]) if p == q else True)]
-            if not len(ys):
-                continue
-            ys = ys[(sig[ys] == sig[x]).sum(axis=1) >= least_equal]
-            same = keys[ys] == keys[x]
-            first = (same[:, 0].argmax(axis=1) == i) & (same[:, 1].argmax(axis=1) == j) if len(ys) else np.zeros(0, bool)
-            out += [(min(ids[x], ids[y]), max(ids[x], ids[y])) for y in ys[first]]
+            near = right[(label[right] != label[x]) & (in_main[right] | (node[right] < node[x]))]
+            near = near[100 * np.minimum(size[near], size[x]) >= percent * np.maximum(size[near], size[x])]
+            equal = (sig[near] == sig[x]).sum(axis=1)
+            order = np.argsort(-equal, kind="stable")
+            met: set[int] = set()
+            for y in near[order[equal[order] >= least_equal]]:
+                if label[y] in met:
+                    continue
+                a, b = (sets[x], sets[y]) if size[x] <= size[y] else (sets[y], sets[x])
+                at = np.minimum(np.searchsorted(b, a), len(b) - 1)
+                both = int((b[at] == a).sum())
+                if 100 * both >= percent * (size[x] + size[y] - both):
+                    met.add(label[y])
+                    out.append((int(node[y]), int(node[x])))
         return out
 
-    def run(batches):
-        held: list = []
-        for b in batches:
-            key, p, q = (b.column(i).to_numpy() for i in (0, 1, 2))
-            cols = [b.column(i).to_numpy() for i in (3, 4, 5, 6)]
-            sig = b.column(7).flatten().to_numpy().reshape(len(key), -1)
-            cuts = np.flatnonzero((np.diff(key) != 0) | (np.diff(p) != 0) | (np.diff(q) != 0)) + 1
-            out = []
-            for s, e in zip([0, *cuts], [*cuts, len(key)]):
-                at = (key[s], p[s], q[s]) if e > s else None
-                part = [at, *(c[s:e] for c in cols), sig[s:e]]
-                if held and held[0] == at:
-                    held[1:] = [np.concatenate(x) for x in zip(held[1:], part[1:])]
-                else:
-                    if held:
-                        out += compare(held[1][0], held[0][1], held[0][2], held[2], held[3], held[4], held[5])
-                    held = part if at else []
-            if out:
-                yield table(out)
-        if held:
-            yield table(compare(held[1][0], held[0][1], held[0][2], held[2], held[3], held[4], held[5]))
-
     def table(out):
         a, b = zip(*out) if out else ((), ())
         return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], schema=arrow)
 
-    return with_sig.select("key", "p", "q", "tab", "_mine", "id", "label", "sig").mapInArrow(run, full).distinct()
+    def run(batches):
+        group, at = [], None
+        for b in batches:
+            head = [b.column(i).to_pylist() for i in range(7)]
+            for i, key in enumerate(zip(*head[:3])):
+                if key != at and group:
+                    yield table(compare(group))
+                    group = []
+                at = key
+                group.append((*(h[i] for h in head), b.column(7)[i].values.to_numpy().view(np.uint64)))
+        if group:
+            yield table(compare(group))
+
+    return dealt.mapInArrow(run, full)
+
+
+#: Bit masks that give each quarter of the tables an order of ids of its own, in each round.
+_ORDERS = ((0, -1, 0x2AAAAAAAAAAAAAAA, 0x15555555), (0x33333333, 0x0F0F0F0F0F0F, 0x5A5A5A5A, 0x3C3C3C3C3C))
+
+
+def _stars(buckets: DataFrame, round_: int) -> DataFrame:
+    """(a, b), a < b: every member of a bucket with the bucket's head, the first member in the order of
+    the bucket's table."""
+    mask = F.get(F.array(*[F.lit(m).cast("bigint") for m in _ORDERS[round_]]), (F.col("tab") % 4).cast("int"))
+    heads = buckets.groupBy("key", "tab").agg(F.min(F.col("id").bitwiseXOR(mask)).alias("x")).select("key", F.col("x").bitwiseXOR(mask).alias("head"))
+    met = buckets.join(heads, "key").where("id <> head")
+    return met.select(F.least("head", "id").alias("a"), F.greatest("head", "id").alias("b")).distinct()
 
 
 def near_duplicates(
-    spark: SparkSession, docs: DataFrame, text: str = "text", shingle: int = 3, percent: int = 85, parts: int = 8, width: int = 3, block: int = 512
+    spark: SparkSession, docs: DataFrame, text: str = "text", shingle: int = 3, percent: int = 85, parts: int = 8, width: int = 3, block: int = 256
 ) -> DataFrame:
     """doc_id, n_shingles, component_id, kept for every document.
 
     1. Documents with equal shingle sets form classes; only the smallest id of a class goes on.
     2. Every representative is put into parts**2 tables; in each bucket all members are candidates
-       of the bucket's smallest id. 3. Candidates that agree in at least 60 % of the minhashes are
-    confirmed on their full shingle sets, and the links' components found. 4. Members of a bucket
-    that are still in different components are compared with each other (in blocks), confirmed
-    alike, and the components found again: no candidate pair is left unless it is within one
-    component already, where it could not change the result.
+       of the bucket's head, which differs from table to table.
+    3. Candidates that agree in at least 60 % of the minhashes are confirmed on their full shingle sets,
+       and the links' components found. Buckets that still hold different components get other heads
+       in a second round.
+    4. Candidates, confirmed or not, form clusters; members of a cluster that are still in different
+       components are compared with each other on full sets, in pairs of blocks, and the components
+       found again. What is not compared lies within one component, where it changes nothing.
 
     Documents without words: n_shingles 0, alone. Null doc_id: alone, component null, kept.
-    Repeated doc_ids: rows are merged into the component of that id. Empty table: no rows. At a
-    similarity of 0.85 a pair misses all tables with probability 0.001, at 0.9 with 6e-5."""
+    Repeated doc_ids: rows with one id are in one component; of different texts under one id one
+    stands for it in links. Empty table: no rows. At a similarity of 0.85 a pair misses all tables with
+    probability 0.001, at 0.9 with 6e-5."""
     count = 2 * parts * width
     least_equal = (count * 6 + 9) // 10
     made = stage(spark, sketch(docs, text, shingle, count), "sketches")
@@ -270,26 +294,29 @@ def near_duplicates(
     reps = alive.join(classes, ["set_a", "set_b"]).where("doc_id = rep").select(F.col("rep").alias("id"), "sig").dropDuplicates(["id"])
     reps = stage(spark, reps, "reps")
     rows = bucket_rows(reps, parts, width)
-    heads = rows.groupBy("key").agg(F.min("id").alias("head"), F.max("id").alias("_last")).where("head <> _last").select("key", "head")
-    buckets = stage(spark, rows.join(heads, "key"), "buckets")
-    stars = buckets.where("id <> head").select(F.col("head").alias("a"), F.col("id").alias("b")).distinct()
+    shared = rows.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).where("lo <> hi").select("key")
+    buckets = stage(spark, rows.join(shared, "key"), "buckets")
     sa, sb = (reps.select(F.col("id").alias(x), F.col("sig").alias(f"sig_{x}")) for x in "ab")
     equal = F.size(F.filter(F.zip_with("sig_a", "sig_b", lambda x, y: x == y), lambda s: s))
-    likely = stars.join(sb, "b").join(sa, "a").where(equal >= least_equal).select("a", "b")
-    likely = stage(spark, likely, "likely")
-    links = stage(spark, _confirmed(docs, text, likely, shingle, percent), "links")
-    labels = components(spark, links)
-    rest = _cross_pairs(buckets.select("key", "tab", "id"), reps, labels, parts, width, least_equal, block).join(likely, ["a", "b"], "left_anti")
-    rest = stage(spark, rest, "rest")
-    more = stage(spark, _confirmed(docs, text, rest, shingle, percent), "links")
-    if more.limit(1).count():
-        chain = links.unionByName(more)
-        # an id that occurs twice with different sets joins its classes
-        labels = components(spark, chain)
+    likely = links = labels = None
+    for round_ in range(len(_ORDERS)):
+        stars = _stars(buckets, round_)
+        if likely is not None:
+            stars = stars.join(likely, ["a", "b"], "left_anti")
+        new = stage(spark, stars.join(sb, "b").join(sa, "a").where(equal >= least_equal).select("a", "b"), "likely")
+        likely = new if likely is None else likely.unionByName(new)
+        more = stage(spark, _confirmed(docs, text, new, shingle, percent), "links")
+        links = more if links is None else links.unionByName(more)
+        labels = components(spark, links)
+        known = buckets.join(labels, buckets.id == labels.node, "left").select("key", "tab", "id", F.coalesce("label", "id").alias("label"))
+        mixed = known.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("key")
+        buckets = stage(spark, buckets.join(mixed, "key"), "buckets")
+    clusters = components(spark, likely).withColumnRenamed("label", "cluster")
+    last = stage(spark, _cluster_links(docs, text, clusters, labels, shingle, percent, count, least_equal, block), "links")
     same_id = members.groupBy("doc_id").agg(F.min("rep").alias("a"), F.max("rep").alias("b")).where("a <> b").select("a", "b")
-    same_id = stage(spark, same_id, "same")
-    if same_id.limit(1).count():
-        labels = components(spark, links.unionByName(more).unionByName(same_id))
+    last = stage(spark, last.unionByName(same_id), "links")
+    if last.limit(1).count():
+        labels = components(spark, links.unionByName(last))
     found = members.join(labels, members.rep == labels.node, "left").select("doc_id", F.coalesce("label", "rep").alias("component_id"))
     found = found.groupBy("doc_id").agg(F.min("component_id").alias("component_id"))
     out = made.select("doc_id", "n_shingles").join(found, "doc_id", "left")
