@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import os
 import re
+from array import array
 
 import numpy as np
 
@@ -70,7 +71,7 @@ class Encoder:
         self.merge = self.library.model.tokenize
         self.lower = self.library.normalizer is not None
         self.split = _SPLITS["word" if self.lower else "byte"].findall
-        self.packed_of = Known(lambda piece: np.array(self.piece_ids(piece), dtype="<i4").tobytes())
+        self.packed_of = Known(lambda piece: array("i", self.piece_ids(piece)).tobytes())
         self.whole: frozenset[str] | None = None
         self.count_of: Known | None = None
 

@@ -48,7 +48,7 @@ def write_tokens(docs: DataFrame, out: str, path: str, end_id: int = 1, text: st
         .option("orc.bloom.filter.fpp", "0.01")
         .option("orc.row.index.stride", "2000")
         .option("orc.stripe.size", str(16 << 20))
-        .option("orc.compress", "ZSTD")
+        .option("orc.compress", "LZ4")
         .orc(out)
     )
 
