@@ -11,7 +11,7 @@ def _weights(spec: ModelSpec) -> str:
     return ", ".join(f"w{u}" for u in range(spec.units))
 
 
-def steps(fixture: str, spec: ModelSpec, cfg: TrainConfig, blocks: int) -> tuple[str, str]:
+def steps(fixture: str, spec: ModelSpec, cfg: TrainConfig, blocks: int, lost: dict[int, int] | None = None) -> tuple[str, str]:
     """CTE text up to the last model, and that model's name. With the full sampler the batch is all rows."""
     if cfg.sampler == "full":
         draws = f"draws AS (SELECT t, block_id::BIGINT * 4294967296 + off AS point_no, block_id, off FROM pts, range(1, {cfg.iterations + 1}) a(t))"
@@ -32,12 +32,16 @@ def steps(fixture: str, spec: ModelSpec, cfg: TrainConfig, blocks: int) -> tuple
         for u, g in enumerate(spec.grads):
             total = f"(coalesce(({g}) * ({scale if cfg.reduction == 'mean' else '1e0'}), 0e0) + {cfg.reg_sql(f'w{u}')})"
             cols += [f"{e} AS {n}{u}" for n, e in cfg.updater.sql(f"w{u}", total, {s: f"{s}{u}" for s in cfg.updater.state}, t).items()]
-        ctes.append(f"m{t} AS MATERIALIZED (SELECT feature_id, {', '.join(cols)} FROM m{t - 1} LEFT JOIN g{t} USING (feature_id))")
+        made = f"SELECT feature_id, {', '.join(cols)} FROM m{t - 1} LEFT JOIN g{t} USING (feature_id)"
+        if lost and t in lost:
+            zero = ", ".join(f"CASE WHEN feature_id % {cfg.shards} = {lost[t]} THEN 0e0 ELSE w{u} END AS w{u}" for u in range(spec.units))
+            made = f"SELECT feature_id, {zero} FROM ({made})"
+        ctes.append(f"m{t} AS MATERIALIZED ({made})")
     return ", ".join(ctes), f"m{cfg.iterations}"
 
 
-def model_sql(fixture: str, spec: ModelSpec, cfg: TrainConfig, blocks: int = 16) -> str:
-    ctes, last = steps(fixture, spec, cfg, blocks)
+def model_sql(fixture: str, spec: ModelSpec, cfg: TrainConfig, blocks: int = 16, lost: dict[int, int] | None = None) -> str:
+    ctes, last = steps(fixture, spec, cfg, blocks, lost)
     return f"WITH {ctes} SELECT feature_id, {', '.join(f'round(w{u}, 6) + 0e0 AS w{u}' for u in range(spec.units))} FROM {last}"
 
 

@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 from featshard import sampling
 from featshard.layout.schemes import part_of
 from featshard.models.specs import ModelSpec
+from featshard.resilience import lose_shard
 from featshard.session import checkpointed, loop_conf
 from featshard.sources.fixtures import Fixture
 from featshard.updaters import TrainConfig
@@ -71,8 +72,9 @@ def updated(model: DataFrame, batch: DataFrame, stats: DataFrame, spec: ModelSpe
     return joined.select(*keys, *cols)
 
 
-def iterate(spark: SparkSession, fx: Fixture, spec: ModelSpec, cfg: TrainConfig, scheme: str = "round_robin") -> Iterator[tuple[int, DataFrame, DataFrame]]:
-    """(t, model after t, statistics of batch t before the step) for t = 1..iterations."""
+def iterate(spark: SparkSession, fx: Fixture, spec: ModelSpec, cfg: TrainConfig, scheme: str = "round_robin", lost: dict[int, int] | None = None) -> Iterator[tuple[int, DataFrame, DataFrame]]:
+    """(t, model after t, statistics of batch t before the step) for t = 1..iterations. ``lost``: after
+    iteration t, shard lost[t] is lost and restarts at zero."""
     with loop_conf(spark):
         slices = batch_slices(spark, fx, cfg, scheme).persist()
         try:
@@ -82,6 +84,8 @@ def iterate(spark: SparkSession, fx: Fixture, spec: ModelSpec, cfg: TrainConfig,
                 batch = slices.where(F.col("t") == t)
                 stats = statistics(batch, model, spec).persist()
                 model = updated(model, batch, stats, spec, cfg, t, points)
+                if lost and t in lost:
+                    model = lose_shard(model, lost[t])
                 if t % cfg.checkpoint_every == 0 or t == cfg.iterations:
                     model = checkpointed(model)
                 yield t, model, stats
@@ -90,11 +94,11 @@ def iterate(spark: SparkSession, fx: Fixture, spec: ModelSpec, cfg: TrainConfig,
             slices.unpersist()
 
 
-def train(spark: SparkSession, fx: Fixture, spec: ModelSpec, cfg: TrainConfig, scheme: str = "round_robin") -> DataFrame:
+def train(spark: SparkSession, fx: Fixture, spec: ModelSpec, cfg: TrainConfig, scheme: str = "round_robin", lost: dict[int, int] | None = None) -> DataFrame:
     """(part_id, feature_id, w0..) after all iterations, for the features that any batch touched; all
     others still have their initial value."""
     model = None
-    for _, model, _ in iterate(spark, fx, spec, cfg, scheme):
+    for _, model, _ in iterate(spark, fx, spec, cfg, scheme, lost):
         pass
     return model
 

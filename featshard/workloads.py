@@ -66,6 +66,350 @@ def training() -> tuple[dict[str, Query], dict[str, str]]:
     return q, sql
 
 
+def methods() -> tuple[dict[str, Query], dict[str, str]]:
+    """Baselines, gradients, conversion, sampling, resilience, costs and measures."""
+    from pyspark.sql import functions as F
+
+    from featshard import cost, evaluate, resilience, sampling
+    from featshard.functions.portable import softplus
+    from featshard.layout import dispatch, schemes
+    from featshard.models.specs import FactorizationMachine, Hinge, Logistic
+    from featshard.oracles import fixtures_sql as fs
+    from featshard.oracles import training_sql as ts
+    from featshard.plans import feature_sharded as col
+    from featshard.plans import gradients, kernels
+    from featshard.plans import row_sharded as row
+    from featshard.sources import fixtures as fx
+    from featshard.updaters import Sgd, TrainConfig
+
+    q: dict[str, Query] = {}
+    sql: dict[str, str] = {}
+    lr, base, docs = Logistic(), TrainConfig(), fs.docs()
+    make = lambda s, d: fx.docs(s, d)
+    pts = f"WITH {docs}"
+    drawn = f"WITH {docs}, {sampling.two_phase_duck(base.iterations, base.batch, base.seed, 16)}"
+
+    def both(name: str, text: str | None):
+        def keep(f):
+            q[name] = f
+            if text:
+                sql[name] = text
+            return f
+
+        return keep
+
+    # row-sharded baselines: one algorithm, one SQL
+    for name, exchange in (("row_sgd_lr", "master"), ("ps_dense_lr", "dense_pull"), ("ps_sparse_lr", "sparse_pull")):
+        q[name] = lambda s, d, e=exchange: col.rounded_model(row.train(s, make(s, d), lr, base, e), lr)
+        sql[name] = ts.model_sql(docs, lr, base)
+    q["kernel_sgd_lr"] = lambda s, d: col.rounded_model(kernels.train(s, make(s, d), lr, base)[0], lr)
+    sql["kernel_sgd_lr"] = ts.model_sql(docs, lr, base)
+    fm = FactorizationMachine(4)
+    q["kernel_sgd_fm"] = lambda s, d: col.rounded_model(kernels.train(s, make(s, d), fm, base)[0], fm)
+    sql["kernel_sgd_fm"] = ts.model_sql(docs, fm, base)
+    q["row_sgd_svm"] = lambda s, d: col.rounded_model(row.train(s, make(s, d), Hinge(), TrainConfig(updater=Sgd(1.0)), "master"), Hinge())
+    sql["row_sgd_svm"] = ts.model_sql(docs, Hinge(), TrainConfig(updater=Sgd(1.0)))
+    q["model_average_lr"] = lambda s, d: col.rounded_model(row.train_average(s, make(s, d), lr, base), lr)
+    sql["model_average_lr"] = row.average_sql(docs, lr, base, 2)
+    q["shard_loss_lr"] = lambda s, d: col.rounded_model(col.train(s, make(s, d), lr, base, lost={1: 0}), lr)
+    sql["shard_loss_lr"] = ts.model_sql(docs, lr, base, lost={1: 0})
+
+    # one gradient, both orders of summation, at fixed weights
+    weight = "(((feature_id * 7) % 11) / 10e0 - 0.5e0)"
+
+    def batch(s, d):
+        slices = col.batch_slices(s, make(s, d), base).where("t = 1").drop("t")
+        return slices, slices.select("part_id", "feature_id").distinct().withColumn("w0", F.expr(weight))
+
+    grad_sql = f"""{drawn}, slice AS (SELECT point_no, feature_id, x, y FROM cells JOIN draws USING (block_id, off) WHERE t = 1),
+        st AS (SELECT point_no, any_value(y) AS y, sum({weight} * x) AS s0 FROM slice GROUP BY point_no),
+        co AS (SELECT point_no, -y / (1e0 + exp(y * s0)) AS c0 FROM st)
+        SELECT feature_id, round(sum(c0 * x), 6) + 0e0 AS g0 FROM slice JOIN co USING (point_no) GROUP BY feature_id"""
+
+    @both("grad_horizontal_lr", grad_sql)
+    def _(s, d):
+        b, m = batch(s, d)
+        return gradients.horizontal(b.drop("part_id"), m.drop("part_id"), lr).select("feature_id", F.expr("round(g0, 6) + 0e0").alias("g0"))
+
+    @both("grad_vertical_lr", grad_sql)
+    def _(s, d):
+        return gradients.vertical(*batch(s, d), lr).select("feature_id", F.expr("round(g0, 6) + 0e0").alias("g0"))
+
+    @both("grad_equivalence", "SELECT 0e0 AS max_difference")
+    def _(s, d):
+        b, m = batch(s, d)
+        h = gradients.horizontal(b.drop("part_id"), m.drop("part_id"), lr).withColumnRenamed("g0", "h")
+        return gradients.vertical(b, m, lr).join(h, "feature_id").agg(F.round(F.max(F.abs(F.col("g0") - F.col("h"))), 9).alias("max_difference"))
+
+    # the rewriting of degree-2 interactions
+    v = [fm.init_sql[k] for k in range(1, 5)]
+    dot = " + ".join(f"a.v{k} * b.v{k}" for k in range(4))
+    squares = " + ".join(f"pow(sum(v{k} * x), 2) - sum(v{k} * v{k} * x * x)" for k in range(4))
+    cut = f"SELECT point_no, feature_id, x, {', '.join(f'{e} AS v{k}' for k, e in enumerate(v))}"
+    pair_text = f"SELECT a.point_no, sum(({dot}) * a.x * b.x) AS pairwise FROM c a JOIN c b ON a.point_no = b.point_no AND a.feature_id < b.feature_id GROUP BY a.point_no"
+
+    @both("fm_identity", f"{drawn}, c AS ({cut} FROM cells JOIN draws USING (block_id, off) WHERE t = 1), p AS ({pair_text}) SELECT point_no::INT AS point_no, round(pairwise, 6) + 0e0 AS pairwise, round(pairwise, 6) + 0e0 AS rewritten FROM p")
+    def _(s, d):
+        b, _ = batch(s, d)
+        c = b.select("point_no", "feature_id", "x", *[F.expr(e).alias(f"v{k}") for k, e in enumerate(v)])
+        a, o = c.alias("a"), c.alias("b")
+        pairs = a.join(o, F.expr("a.point_no = b.point_no and a.feature_id < b.feature_id")).groupBy("a.point_no").agg(F.sum(F.expr(f"({dot}) * a.x * b.x")).alias("pairwise"))
+        fast = c.groupBy("point_no").agg(F.expr(f"0.5e0 * ({squares})").alias("rewritten"))
+        return pairs.join(fast, "point_no").select(F.col("point_no").cast("int").alias("point_no"), F.expr("round(pairwise, 6) + 0e0").alias("pairwise"), F.expr("round(rewritten, 6) + 0e0").alias("rewritten"))
+
+    hidden = [f"(((feature_id * 29 + {k * 13}) % 97) / 485e0 - 0.1e0)" for k in range(4)]
+    fc_sums = ", ".join(f"sum({e} * x) AS h{k}" for k, e in enumerate(hidden))
+    tanh = ", ".join(f"round((exp(2e0 * h{k}) - 1e0) / (exp(2e0 * h{k}) + 1e0), 6) + 0e0 AS a{k}" for k in range(4))
+
+    @both("fc_forward", f"WITH {fs.embed()} SELECT block_id, off AS row_offset, {tanh} FROM (SELECT block_id, off, {fc_sums} FROM cells GROUP BY block_id, off)")
+    def _(s, d):
+        cells = fx.embed(s, d).cells.withColumn("part_id", schemes.part_of("feature_id", 4))
+        partial = cells.groupBy("block_id", "offset", "part_id").agg(*[F.expr(f"sum({e} * x)").alias(f"h{k}") for k, e in enumerate(hidden)])
+        whole = partial.groupBy("block_id", "offset").agg(*[F.sum(f"h{k}").alias(f"h{k}") for k in range(4)])
+        return whole.select("block_id", F.col("offset").alias("row_offset"), *[F.expr(f"round((exp(2e0 * h{k}) - 1e0) / (exp(2e0 * h{k}) + 1e0), 6) + 0e0").alias(f"a{k}") for k in range(4)])
+
+    # sampling
+    flat = lambda df: df.select("t", "point_no", "block_id", F.col("offset").alias("row_offset"))
+
+    @both("batch_draws", f"{drawn} SELECT t::INT AS t, point_no::INT AS point_no, block_id, off AS row_offset FROM draws")
+    def _(s, d):
+        return flat(sampling.two_phase(s, sampling.manifest(make(s, d).rows), base.iterations, base.batch, base.seed, 16))
+
+    h = sampling.draw_hash_duck(7, "t", "p", "row")
+
+    @both("batch_draws_weighted", f"""{pts}, sizes AS (SELECT block_id, count(*) AS n FROM pts GROUP BY block_id),
+        starts AS (SELECT block_id, n, coalesce(sum(n) OVER (ORDER BY block_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS first FROM sizes),
+        d AS (SELECT t, p, {h} % (SELECT count(*) FROM pts) AS r FROM range(1, 4) a(t), range(100) b(p))
+        SELECT t::INT AS t, p::INT AS point_no, block_id, (r - first)::INT AS row_offset FROM d JOIN starts ON r >= first AND r < first + n""")
+    def _(s, d):
+        return flat(sampling.weighted(s, sampling.manifest(make(s, d).rows), 3, 100, 7))
+
+    row_h = lambda stream, seed="7:1": f"(('0x' || substr(md5('{seed}:' || block_id::VARCHAR || ':' || off::VARCHAR || ':{stream}'), 1, 8))::BIGINT)"
+
+    @both("batch_bernoulli", f"{pts} SELECT 1::INT AS t, block_id, off AS row_offset FROM pts WHERE {row_h('coin')} < {int(0.1 * 2**32)}")
+    def _(s, d):
+        return sampling.bernoulli(make(s, d).rows, 1, 0.1, 7).select("t", "block_id", F.col("offset").alias("row_offset"))
+
+    @both("batch_sequential", f"{pts} SELECT block_id, off AS row_offset, ((row_number() OVER (PARTITION BY block_id ORDER BY {row_h('order')}, off) - 1) // 20)::INT AS batch_no FROM pts")
+    def _(s, d):
+        return sampling.sequential(make(s, d).rows, 20, 7).select("block_id", F.col("offset").alias("row_offset"), "batch_no")
+
+    @both("batch_per_worker", f"{pts} SELECT worker, block_id, off AS row_offset FROM (SELECT (block_id % 4)::INT AS worker, block_id, off, row_number() OVER (PARTITION BY block_id % 4 ORDER BY {row_h('own')}, block_id, off) AS n FROM pts) WHERE n <= 25")
+    def _(s, d):
+        return sampling.per_worker(make(s, d).rows, 1, 4, 100, 7).select("worker", "block_id", F.col("offset").alias("row_offset"))
+
+    @both("sampling_report", f"""{drawn} SELECT count(DISTINCT (block_id, off)) AS rows_hit, count(*) - count(DISTINCT (t, block_id, off)) AS repeats,
+        round((SELECT sum(pow(c - 300 / 16e0, 2) / (300 / 16e0)) FROM (SELECT count(*) AS c FROM draws GROUP BY block_id)), 6) AS chi_square FROM draws""")
+    def _(s, d):
+        dr = sampling.two_phase(s, sampling.manifest(make(s, d).rows), 3, 100, 7, 16)
+        chi = dr.groupBy("block_id").agg(F.count(F.lit(1)).alias("c")).agg(F.round(F.sum((F.col("c") - 18.75) ** 2 / 18.75), 6).alias("chi_square"))
+        hits = dr.agg(F.countDistinct("block_id", "offset").alias("rows_hit"), (F.count(F.lit(1)) - F.countDistinct("t", "block_id", "offset")).alias("repeats"))
+        return hits.crossJoin(chi)
+
+    # conversion
+    @both("rowkey_block", f"{pts} SELECT block_id, off AS row_offset, y FROM pts")
+    def _(s, d):
+        return make(s, d).rows.select("block_id", F.col("offset").alias("row_offset"), "y")
+
+    @both("rowkey_global", "SELECT row_number() OVER (ORDER BY c_custkey) - 1 AS row_no, c_custkey FROM customer")
+    def _(s, d):
+        from pyspark.sql import Row
+
+        ordered = fx.table(s, d, "customer").select("c_custkey").orderBy("c_custkey")
+        return s.createDataFrame(ordered.rdd.zipWithIndex().map(lambda p: Row(row_no=p[1], c_custkey=p[0][0])), "row_no bigint, c_custkey bigint")
+
+    @both("rowkey_partition", None)
+    def _(s, d):
+        t = fx.table(s, d, "lineitem").select("l_orderkey", "l_linenumber")
+        return t.select(F.spark_partition_id().alias("part"), F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1).alias("row_offset"), "l_orderkey", "l_linenumber")
+
+    part = {"round_robin": "feature_id % 4", "hash": "(('0x' || substr(md5(feature_id::VARCHAR), 1, 8))::BIGINT) % 4", "range": "least(feature_id // 256, 3)"}
+
+    @both("shard_assignment", f"{pts} SELECT DISTINCT feature_id, ({part['round_robin']})::INT AS round_robin, ({part['hash']})::INT AS by_hash, ({part['range']})::INT AS by_range FROM cells")
+    def _(s, d):
+        f = make(s, d).cells.select("feature_id").distinct()
+        return f.select("feature_id", schemes.part_of("feature_id", 4).alias("round_robin"), schemes.part_of("feature_id", 4, "hash").alias("by_hash"), schemes.part_of("feature_id", 4, "range", 1024).alias("by_range"))
+
+    each = " UNION ALL ".join(f"SELECT '{n}' AS scheme, p, count(*) AS nnz FROM (SELECT {e} AS p FROM cells) GROUP BY p" for n, e in part.items())
+
+    @both("shard_balance", f"{pts} SELECT scheme, max(nnz) AS most, round(max(nnz) / avg(nnz), 6) AS ratio FROM ({each}) GROUP BY scheme")
+    def _(s, d):
+        c = make(s, d).cells.select("feature_id").persist()
+        out = None
+        for n in part:
+            p = c.groupBy(schemes.part_of("feature_id", 4, n, 1024).alias("p")).agg(F.count(F.lit(1)).alias("nnz"))
+            p = p.agg(F.lit(n).alias("scheme"), F.max("nnz").alias("most"), F.round(F.max("nnz") / F.avg("nnz"), 6).alias("ratio"))
+            out = p if out is None else out.unionByName(p)
+        return out
+
+    @both("shard_balanced", None)
+    def _(s, d):
+        return schemes.assign_balanced(make(s, d).cells, 4).groupBy("part_id").agg(F.count(F.lit(1)).alias("nnz"))
+
+    emb = lambda s, d: fx.embed(s, d)
+    cell_sql = f"WITH {fs.embed()} SELECT (feature_id % 4)::INT AS part_id, block_id, off AS row_offset, feature_id, round(x, 6) + 0e0 AS x FROM cells"
+
+    @both("csr_roundtrip", cell_sql)
+    def _(s, d):
+        back = dispatch.decode(dispatch.block_dispatch(emb(s, d), 4))
+        return back.select("part_id", "block_id", F.col("offset").alias("row_offset"), "feature_id", F.expr("round(x, 6) + 0e0").alias("x"))
+
+    @both("workset_csr", f"{pts} SELECT b.block_id, p::INT AS part_id, n_rows::INT AS n_rows, coalesce(nnz, 0) AS nnz FROM (SELECT block_id, count(*) AS n_rows FROM pts GROUP BY block_id) b CROSS JOIN range(4) r(p) LEFT JOIN (SELECT block_id, feature_id % 4 AS p, count(*) AS nnz FROM cells GROUP BY ALL) c USING (block_id, p)")
+    def _(s, d):
+        return dispatch.block_dispatch(make(s, d), 4).select("block_id", "part_id", "n_rows", F.size("indices").cast("bigint").alias("nnz"))
+
+    @both("dispatch_block_counts", f"{pts} SELECT p::INT AS part_id, (SELECT count(DISTINCT block_id) FROM pts) AS records FROM range(4) r(p)")
+    def _(s, d):
+        return dispatch.block_dispatch(make(s, d), 4).groupBy("part_id").agg(F.count(F.lit(1)).alias("records"))
+
+    @both("dispatch_naive_counts", f"{pts} SELECT p::INT AS part_id, (SELECT count(*) FROM pts) AS records FROM range(4) r(p)")
+    def _(s, d):
+        return dispatch.naive_dispatch(make(s, d), 4).groupBy("part_id").agg(F.count(F.lit(1)).alias("records"))
+
+    @both("load_accounting", f"{pts}, n AS (SELECT count(*) AS r, count(DISTINCT block_id) AS b FROM pts), c AS (SELECT count(*) AS z FROM cells) SELECT 'block' AS method, b * 4 AS records FROM n UNION ALL SELECT 'naive', r * 4 FROM n UNION ALL SELECT 'bulk', z FROM c UNION ALL SELECT 'rows', z FROM c")
+    def _(s, d):
+        f = make(s, d)
+        one = lambda n, df: df.agg(F.lit(n).alias("method"), F.count(F.lit(1)).alias("records"))
+        frames = [one("block", dispatch.block_dispatch(f, 4)), one("naive", dispatch.naive_dispatch(f, 4)), one("bulk", f.cells.repartition(4, "feature_id")), one("rows", dispatch.load_rows(f, 4, True))]
+        return frames[0].unionByName(frames[1]).unionByName(frames[2]).unionByName(frames[3])
+
+    @both("workset_lookup", f"{drawn} SELECT DISTINCT (p)::INT AS part_id, block_id FROM draws CROSS JOIN range(4) r(p) WHERE t = 1 AND point_no < 5")
+    def _(s, d):
+        f = make(s, d)
+        dr = sampling.two_phase(s, sampling.manifest(f.rows), 1, 100, 7, 16).where("point_no < 5")
+        return dispatch.lookup(dispatch.block_dispatch(f, 4), dr).select("part_id", "block_id")
+
+    # resilience
+    @both("backup_placement", "SELECT w::INT AS worker_id, (w // 2)::INT AS group_id, ((w // 2) * 2 + o)::INT AS part_id FROM range(8) a(w), range(2) b(o)")
+    def _(s, d):
+        return resilience.plan_backup(s, 8, 1)
+
+    @both("backup_cost", "SELECT s::INT AS backups, (s + 1)::INT AS memory_factor, (s + 1)::INT AS compute_factor, 1 AS traffic_factor FROM range(5) r(s)")
+    def _(s, d):
+        return resilience.backup_cost(s)
+
+    @both("backup_recovery", f"{drawn}, slice AS (SELECT point_no, feature_id, x FROM cells JOIN draws USING (block_id, off) WHERE t = 1) SELECT point_no::INT AS point_no, round(sum({weight} * x), 6) + 0e0 AS s0 FROM slice GROUP BY point_no")
+    def _(s, d):
+        b, m = batch(s, d)
+        stats = b.join(m, ["part_id", "feature_id"]).groupBy("part_id", "point_no").agg(F.sum(F.expr("w0 * x")).alias("s0"))
+        plan = resilience.plan_backup(s, 4, 1)
+        alive = s.createDataFrame([(0, 2.0), (2, 9.0), (3, 1.0)], "worker_id int, finish_time double")  # worker 1 is lost
+        found = resilience.recover_stats(resilience.worker_stats(stats, plan), alive, 2)
+        return found.select(F.col("point_no").cast("int").alias("point_no"), F.expr("round(s0, 6) + 0e0").alias("s0"))
+
+    slow = sampling.draw_hash_duck(7, "t", "0", "straggler")
+
+    @both("straggler_times", f"""WITH e AS (SELECT level, t, w // 2 AS g, 1e0 + CASE WHEN w = {slow} % 8 THEN level ELSE 0 END AS time FROM (SELECT unnest([0, 1, 5]) AS level) l, range(1, 21) a(t), range(8) b(w)),
+        p AS (SELECT level, t, g, max(time) AS a, min(time) AS b FROM e GROUP BY ALL), s AS (SELECT level, t, max(a) AS a, max(b) AS b FROM p GROUP BY ALL)
+        SELECT level, round(avg(a), 6) AS without_backup, round(avg(b), 6) AS with_backup FROM s GROUP BY level""")
+    def _(s, d):
+        return resilience.simulate_stragglers(s, 8, 20)
+
+    # costs
+    q["cost_table"] = lambda s, d: s.sql(cost.table_sql())
+    sql["cost_table"] = cost.table_sql()
+    q["cost_crossover"] = lambda s, d: s.sql(cost.crossover_sql())
+    sql["cost_crossover"] = cost.crossover_sql()
+    q["model_size"] = lambda s, d: s.sql(cost.model_size_sql())
+    sql["model_size"] = cost.model_size_sql()
+    hit = f"{drawn}, hit AS (SELECT t, point_no, block_id, off, feature_id, x, y FROM cells JOIN draws USING (block_id, off))"
+
+    @both("traffic_per_iter", f"{hit} SELECT t::INT AS t, count(DISTINCT (feature_id % 4, point_no)) AS stats_up, count(DISTINCT point_no) * 4 AS stats_down, count(DISTINCT (block_id % 4, feature_id)) AS gradient_up FROM hit GROUP BY t")
+    def _(s, d):
+        f = make(s, d)
+        return cost.measured_traffic(f, col.draws_for(s, f, base), 4)
+
+    @both("ps_sparse_pull_size", f"{hit} SELECT t::INT AS t, count(DISTINCT feature_id) AS pulled, (SELECT count(DISTINCT feature_id) FROM cells) AS whole FROM hit GROUP BY t")
+    def _(s, d):
+        f = make(s, d)
+        h = f.cells.join(F.broadcast(col.draws_for(s, f, base)), ["block_id", "offset"])
+        return h.groupBy("t").agg(F.countDistinct("feature_id").alias("pulled")).crossJoin(f.cells.agg(F.countDistinct("feature_id").alias("whole")))
+
+    rho = "(1e0 - (SELECT count(*) FROM cells) / (SELECT count(*) FROM pts)::DOUBLE / 1024e0)"
+
+    @both("sparsity_report", f"""{hit}, a AS (SELECT t, count(DISTINCT feature_id) AS distinct_batch FROM hit GROUP BY t), b AS (SELECT t, round(avg(n), 6) AS distinct_worker FROM (SELECT t, block_id % 4 AS w, count(DISTINCT feature_id) AS n FROM hit GROUP BY ALL) GROUP BY t)
+        SELECT t::INT AS t, distinct_batch, distinct_worker, round(1024e0 * (1e0 - pow({rho}, 100e0)), 6) AS expected_m2, round(1024e0 * (1e0 - pow({rho}, 25e0)), 6) AS expected_m1 FROM a JOIN b USING (t)""")
+    def _(s, d):
+        f = make(s, d)
+        return cost.measured_sparsity(f, col.draws_for(s, f, base), 4, 1024, 100)
+
+    def noise_sql(b):
+        return f"""SELECT {b}::INT AS batch, round(sum(v), 6) AS noise FROM (SELECT sum(g * g) / 8 - pow(sum(g) / 8, 2) AS v FROM (
+            SELECT t, feature_id, sum(-0.5e0 * y * x) / {b} AS g FROM cells JOIN (SELECT * FROM draws{b}) USING (block_id, off) GROUP BY t, feature_id) GROUP BY feature_id)"""
+
+    named = ", ".join(sampling.two_phase_duck(8, b, 7, 16).replace("sizes AS", f"sizes{b} AS").replace("JOIN sizes s", f"JOIN sizes{b} s").replace("draws AS", f"draws{b} AS") for b in (10, 100, 1000))
+
+    @both("gradient_noise", f"{pts}, {named} " + " UNION ALL ".join(noise_sql(b) for b in (10, 100, 1000)))
+    def _(s, d):
+        f = make(s, d)
+        out = None
+        for b in (10, 100, 1000):
+            n = cost.gradient_noise(f, sampling.two_phase(s, sampling.manifest(f.rows), 8, b, 7, 16), b, 8)
+            out = n if out is None else out.unionByName(n)
+        return out
+
+    def tuned(name, grid, key, cfg_of):
+        def run(s, d):
+            rows = []
+            for g in grid:
+                f = make(s, d)
+                rows.append((float(g), col.objective(f, col.train(s, f, lr, cfg_of(g)), lr, cfg_of(g)).first()[0]))
+            return s.createDataFrame(rows, f"{key} double, objective double")
+
+        q[name] = run
+        sql[name] = " UNION ALL ".join(f"SELECT {float(g)!r}::DOUBLE AS {key}, objective FROM ({ts.objective_sql(docs, lr, cfg_of(g))})" for g in grid)
+
+    tuned("batch_size_curve", (10, 100, 1000), "batch", lambda b: TrainConfig(iterations=2, batch=b))
+    tuned("grid_search_lr", (1.0, 10.0, 100.0), "eta", lambda e: TrainConfig(iterations=1, sampler="full", updater=Sgd(e)))
+
+    @both("time_to_loss", f"SELECT min(iter)::INT AS iter FROM ({ts.curve_sql(docs, lr, TrainConfig(iterations=4))}) WHERE loss <= 0.65")
+    def _(s, d):
+        curve = col.loss_curve(s, make(s, d), lr, TrainConfig(iterations=4))
+        return s.createDataFrame([(cost.time_to_loss(curve, 0.65),)], "iter int")
+
+    widths = (10, 10_000, 10_000_000, 1_000_000_000)
+
+    @both("width_sweep_nnz", " UNION ALL ".join(f"SELECT {m}::BIGINT AS m, max(n) AS most, count(*) AS points FROM (WITH {fs.width(m)} SELECT block_id, off, count(*) AS n FROM cells GROUP BY ALL)" for m in widths))
+    def _(s, d):
+        out = None
+        for m in widths:
+            n = fx.width(s, d, m).cells.groupBy("block_id", "offset").agg(F.count(F.lit(1)).alias("n")).agg(F.lit(m).cast("bigint").alias("m"), F.max("n").alias("most"), F.count(F.lit(1)).alias("points"))
+            out = n if out is None else out.unionByName(n)
+        return out
+
+    # measures of predictions
+    ctes, last = ts.steps(docs, lr, base, 16)
+    scored_sql = f"WITH {ctes}, {ts.scores_cte(lr, last)}, e AS MATERIALIZED (SELECT block_id, off, y, s0 AS s FROM scored)"
+
+    def scored(s, d):
+        f = make(s, d)
+        return col.scores(f, col.train(s, f, lr, base), lr).withColumnRenamed("s0", "s")
+
+    q["predict_lr"] = lambda s, d: scored(s, d).select("block_id", F.col("offset").alias("row_offset"), F.expr("round(1e0 / (1e0 + exp(-s)), 6) + 0e0").alias("probability"))
+    sql["predict_lr"] = f"{scored_sql} SELECT block_id, off AS row_offset, round(1e0 / (1e0 + exp(-s)), 6) + 0e0 AS probability FROM e"
+    for name, f, text in (
+        ("eval_accuracy", evaluate.accuracy, "SELECT round(avg(CASE WHEN s * y > 0 THEN 1e0 ELSE 0e0 END), 6) AS accuracy FROM e"),
+        ("eval_logloss", evaluate.log_loss, f"SELECT round(avg({softplus('(-y * s)')}), 6) AS log_loss FROM e"),
+        ("eval_rmse", evaluate.rmse, "SELECT round(sqrt(avg(pow(s - y, 2))), 6) AS rmse FROM e"),
+        ("eval_confusion", evaluate.confusion, "SELECT y::INT AS actual, CASE WHEN s > 0 THEN 1 ELSE -1 END AS predicted, count(*) AS n FROM e GROUP BY ALL"),
+        ("eval_calibration", evaluate.calibration, "SELECT least(floor(10e0 / (1e0 + exp(-s))), 9)::INT AS bin, count(*) AS n, round(avg(1e0 / (1e0 + exp(-s))), 6) AS mean_probability, round(avg(CASE WHEN y > 0 THEN 1e0 ELSE 0e0 END), 6) AS share_positive FROM e GROUP BY 1"),
+        (
+            "eval_auc",
+            evaluate.auc,
+            "SELECT round((sum(r * p) - sum(p) * (sum(p) + 1) / 2) / (sum(p) * (sum(n) - sum(p))), 6) AS auc FROM (SELECT n, p, coalesce(sum(n) OVER (ORDER BY s ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) + (n + 1) / 2 AS r FROM (SELECT round(s, 9) AS s, count(*) AS n, sum(CASE WHEN y > 0 THEN 1 ELSE 0 END) AS p FROM e GROUP BY 1))",
+        ),
+    ):
+        q[name] = lambda s, d, f=f: f(scored(s, d))
+        sql[name] = f"{scored_sql} {text}"
+    return q, sql
+
+
 def registry() -> tuple[dict[str, Query], dict[str, str]]:
-    q, sql = training()
+    from featshard.operators import catalogue
+
+    q: dict[str, Query] = {}
+    sql: dict[str, str] = {}
+    for part in (training(), methods(), catalogue.registry()):
+        q |= part[0]
+        sql |= part[1]
     return q, sql
