@@ -158,7 +158,7 @@ def _shingles_of(docs: DataFrame, text: str, ids: DataFrame, shingle: int) -> Da
 
 def _confirmed(docs: DataFrame, text: str, pairs: DataFrame, shingle: int, percent: int) -> DataFrame:
     """The pairs (a, b) whose full sets meet 100 * intersection >= percent * union."""
-    ids = pairs.select(F.explode(F.array("a", "b")).alias("sid")).distinct()
+    ids = pairs.select(F.col("a").alias("sid")).distinct().union(pairs.select(F.col("b").alias("sid")).distinct()).distinct()
     sets = stage(docs.sparkSession, _shingles_of(docs, text, ids, shingle), "sets")
     both = pairs.join(sets.select(F.col("sid").alias("b"), F.col("shingles").alias("sb")), "b").join(sets.select(F.col("sid").alias("a"), F.col("shingles").alias("sa")), "a")
     met = F.size(F.array_intersect("sa", "sb"))
