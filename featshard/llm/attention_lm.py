@@ -23,7 +23,7 @@ from featshard.llm.encoders import Known, encoder
 
 WINDOW, STRIDE, WIDTH, MIXES, CLASSES = 32, 28, 16, 32, 4099
 SAMPLE, ROUNDS, RATE, BATCH, TRAIN_BATCH, LEAST_STEPS = 40, 3, 0.01, 256, 128, 24
-HEAD_WORDS, HEAD_BYTES = 262_144, 32
+HEAD_WORDS, HEAD_BYTES = 131_072, 32
 GRID = np.array([0.02, 0.05, 0.1, 0.15, 0.2, 0.3, 0.4, 0.5, 0.6, 0.7, 0.8])
 _F = np.float32
 _CAUSAL = np.tril(np.ones((WINDOW, WINDOW), _F))
@@ -217,6 +217,23 @@ def count_words(train: DataFrame) -> DataFrame:
     return train.select("text").mapInArrow(run, "word string, c long").groupBy("word").agg(F.sum("c").alias("c"))
 
 
+def frequent_words(counts: DataFrame) -> tuple[pa.Array, np.ndarray]:
+    """The words of at most HEAD_BYTES bytes with a count over the least threshold that leaves at most
+    HEAD_WORDS of them, and their counts."""
+    short = counts.where(F.octet_length("word") <= HEAD_BYTES)
+    step = F.floor(F.log2("c") * 8)  # counts in steps of a ninth: a few hundred at most
+    by = sorted(((r[0], r[1]) for r in short.groupBy(step.alias("c")).count().collect()), reverse=True)
+    least, held = 1 << 62, 0
+    for c, n in by:
+        if held + n > HEAD_WORDS:
+            break
+        least, held = c, held + n
+    top = short.where(step >= least).toArrow().combine_chunks()
+    if not top.num_rows:
+        return pa.array([], pa.string()), np.zeros(0)
+    return top.column(0).chunk(0), top.column(1).to_numpy().astype(np.float64)
+
+
 def _distributions(counts: np.ndarray) -> np.ndarray:
     """Expected counts (ids, mixes) as distributions; a hundredth of each is the ids' overall shares
     and a thousandth is spread evenly."""
@@ -269,14 +286,16 @@ def train(spark: SparkSession, sample: DataFrame, path: str, rounds: int = ROUND
                 schema=arrow,
             )
 
-        made = sample.select("text").mapInArrow(run, schema).groupBy("kind", "at").agg(F.sum("value").alias("value"), F.sum("weight").alias("weight")).toPandas()
+        made = sample.select("text").mapInArrow(run, schema).groupBy("kind", "at").agg(F.sum("value").alias("value"), F.sum("weight").alias("weight")).toArrow()
         counts = np.zeros(size * MIXES)
-        c, w = made[made["kind"] == 0], made[made["kind"] == 1].sort_values("at")
-        counts[c["at"].to_numpy()] = c["value"].to_numpy()
-        if dists is not None and len(w):
-            weights = unflatten((w["value"] / w["weight"]).to_numpy())
+        kind, at, value, weight = (made.column(i).to_numpy() for i in range(4))
+        counts[at[kind == 0]] = value[kind == 0]
+        if dists is not None and (kind == 1).any():
+            flat = np.zeros(int(at[kind == 1].max()) + 1)
+            flat[at[kind == 1]] = (value / np.maximum(weight, 1e-9))[kind == 1]
+            weights = unflatten(flat)
         dists = _distributions(counts.reshape(size, MIXES))
-        shared.unpersist()
+        shared.destroy()
     return Model(weights, dists)
 
 
@@ -297,13 +316,11 @@ def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "te
     total, distinct = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count(F.lit(1))).first()
     ends = training.count()
     n, v = int(total) + ends, int(distinct) + (ends > 0)
-    top = counts.where(F.octet_length("word") <= HEAD_BYTES).orderBy(F.desc("c"), "word").limit(HEAD_WORDS).collect()
-    head = {r[0].encode(): i for i, r in enumerate(top)}
-    head_counts = np.array([r[1] for r in top], dtype=np.float64)
+    words, head_counts = frequent_words(counts)
     drawn = F.pmod(F.xxhash64(F.lit(3), "doc_id", F.length("text")), F.lit(SAMPLE))
     sample = stage(spark, training.withColumn("drawn", drawn).where("drawn < 2"), "sample")
     model = train(spark, sample.where("drawn = 0"), path)
-    shared = spark.sparkContext.broadcast((model.w, model.u, head, head_counts))
+    shared = spark.sparkContext.broadcast((model.w, model.u, words, head_counts))
     schema = "uid long, doc_id long, held_out boolean, word string, lp double, n_tokens long, n_known long, base double, score array<double>"
     arrow = to_arrow_schema(StructType.fromDDL(schema))
     floor = float(n + v + 1)
@@ -312,7 +329,8 @@ def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "te
         """Rows with what is known without a join (word null), and rows of words to be joined."""
 
         def run(batches):
-            w, u, head, head_counts = shared.value
+            w, u, words, head_counts = shared.value
+            head = {x.encode(): i for i, x in enumerate(words.to_pylist())}
             model, tool = Model(w, u), Subwords(path, head)
             bonus = 0 if loo else 1
             shares = np.append(head_counts, [ends, 0.0])  # places -2: the end, -1: to be joined
