@@ -6,6 +6,7 @@ import heapq
 from fractions import Fraction
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -13,6 +14,9 @@ from pyspark.sql import types as T
 from featshard.llm.common import rank_in_group
 
 
+ADDED = ("mix_block", "mix_slot", "mix_position")
+
+
 def pfair_slots(blocks: dict, weights: dict) -> list:
     """The source of each slot. Block j of a source of weight w (of a total W) is released at
     floor(j*W/w) and due at ceil((j+1)*W/w); each slot goes to the released block with the
@@ -59,7 +63,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, weights: dict | None = Non
     counts per source and at most most_blocks + number of sources slots reach the driver. Weights
     missing for a source: default weights (size ** 0.5). A null source is a source of its own;
     repeated rows are kept; an empty table stays empty. A source that holds a third of all rows
-    is ranked in parallel hash buckets."""
+    is ranked in parallel hash buckets. Columns of docs with the names of the added ones are replaced."""
     sizes = {r[0]: r[1] for r in docs.groupBy(source).count().collect()}
     rows = sum(sizes.values())
     per_block = max(1, -(-rows // most_blocks))
@@ -75,19 +79,16 @@ def mix_sources(spark: SparkSession, docs: DataFrame, weights: dict | None = Non
         met[s] += 1
         position += n
     places = spark.createDataFrame(
-        __import__("pandas").DataFrame(np.array(table, dtype=np.int64).reshape(-1, 4), columns=["_s", "_k", "mix_slot", "mix_position0"]),
+        pd.DataFrame(np.array(table, dtype=np.int64).reshape(-1, 4), columns=["_s", "_k", "mix_slot", "mix_position0"]),
         "_s long, _k long, mix_slot long, mix_position0 long",
     )
     names = spark.createDataFrame([(s, i) for s, i in number.items()], T.StructType([T.StructField("_source", docs.schema[source].dataType), T.StructField("_number", T.LongType())]))
-    hashed = docs.withColumn("_hash", F.xxhash64(F.lit(11), *[F.col(f"`{c}`") for c in ("doc_id", source)]))
-    ranked = rank_in_group(hashed, [source], "_hash", max(1, -(-rows // 20_000)), "_rank")
-    return (
-        ranked.join(F.broadcast(names), F.col(source).eqNullSafe(F.col("_source")))
-        .withColumn("mix_block", F.floor(F.col("_rank") / F.lit(per_block)).cast("long"))
-        .join(F.broadcast(places), (F.col("_number") == F.col("_s")) & (F.col("mix_block") == F.col("_k")))
-        .withColumn("mix_position", F.col("mix_position0") + F.col("_rank") % F.lit(per_block))
-        .drop("_hash", "_rank", "_source", "_number", "_s", "_k", "mix_position0")
-    )
+    own = [c for c in docs.columns if c not in ADDED]
+    packed = docs.select(F.struct(*[F.col(f"`{c}`") for c in own]).alias("row"), F.col(source).alias("src"), F.xxhash64(F.lit(11), "doc_id", source).alias("hash"))
+    ranked = rank_in_group(packed, ["src"], "hash", max(1, -(-rows // 20_000)), "rank")
+    cut = ranked.withColumn("mix_block", F.floor(F.col("rank") / F.lit(per_block)).cast("long"))
+    placed = cut.join(F.broadcast(names), F.col("src").eqNullSafe(F.col("_source"))).join(F.broadcast(places), (F.col("_number") == F.col("_s")) & (F.col("mix_block") == F.col("_k")))
+    return placed.select(*[F.col("row").getField(c).alias(c) for c in own], "mix_block", "mix_slot", (F.col("mix_position0") + F.col("rank") % F.lit(per_block)).alias("mix_position"))
 
 
 def mixed_order(docs: DataFrame) -> DataFrame:

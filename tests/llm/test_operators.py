@@ -1,0 +1,374 @@
+"""The training-data operators against brute force, on a small table with nulls, empty and long texts,
+repeated rows and extra columns whose names clash."""
+
+import hashlib
+import random
+import zlib
+from collections import Counter
+from fractions import Fraction
+
+import numpy as np
+import pytest
+
+pytest.importorskip("featshard.llm")
+
+from featshard.llm import attention_lm, chat, mixing, near_dedup, order_minhash, packing, quality, token_counts, token_orc, url_graph  # noqa: E402
+from featshard.llm.common import new_path  # noqa: E402
+from featshard.llm.encoders import Encoder, vocabulary  # noqa: E402
+
+BYTE, WORD = vocabulary("byte_bpe_50k.json"), vocabulary("word_bpe_49k.json")
+
+
+def texts():
+    rng = random.Random(3)
+    vocab = ["".join(rng.choice("aeioustnrlé") for _ in range(rng.randint(1, 7))) for _ in range(400)]
+    base = [" ".join(rng.choice(vocab) for _ in range(rng.randint(60, 200))) for _ in range(30)]
+    out = list(base)
+    for t in base[:10]:
+        w = t.split()
+        for _ in range(6):
+            v = list(w)
+            v[rng.randrange(len(v))] = rng.choice(vocab)
+            out.append(" ".join(v))
+        out.append(t)
+        out.append(t.upper())
+    out += [None, "", " \n\t ", "one", "one two", "ONE two", "x" * 5000, " ".join(rng.choice(vocab) for _ in range(20000)), "<|endoftext|> <s> \\ 日本語 café\xa0½", "it's we'll  two\n\nthree ''s 12 a1b2 _x__y"]
+    return out
+
+
+@pytest.fixture(scope="module")
+def docs(spark):
+    rows = [(i, t, "en", f"s{i % 3}" if i % 7 else None, 1, "x", 2, "y", 3) for i, t in enumerate(texts())]
+    rows += [(None, "null id", None, None, None, None, None, None, None), (None, None, None, None, None, None, None, None, None), (5, rows[5][1], *rows[5][2:])]
+    schema = "doc_id bigint, text string, lang string, source string, n_chars bigint, label string, sig int, _bucket string, mix_slot int"
+    return spark.createDataFrame(rows, schema).repartition(5)
+
+
+@pytest.fixture(scope="module")
+def empty(docs):
+    return docs.where("false")
+
+
+def pairs(df):
+    return df.toPandas()
+
+
+def test_encoder_equals_library():
+    sample = [t for t in texts() if t is not None] + ["a  b   c", "\r\n x", "İstanbul ÀÉ", "tab\tnew", "‘quote’ – dash… €5", "<|startoftext|>hi", "ª º µ ² ³ ¹ ¼"]
+    for path in (BYTE, WORD):
+        e = Encoder(path)
+        want = [x.ids for x in e.library.encode_batch(sample, add_special_tokens=False)]
+        assert [e.ids(t) for t in sample] == want
+        assert [e.count(t) for t in sample] == list(map(len, want))
+        assert e.ids(None) == [] and e.count(None) == 0
+
+
+def test_whole_tokens_are_proven():
+    e = Encoder(BYTE)
+    for s in random.Random(1).sample(sorted(e.prove_whole_tokens()), 500):
+        assert len(e.library.encode(s, add_special_tokens=False).ids) == 1
+
+
+def test_token_counts(docs, empty):
+    e = Encoder(BYTE)
+    got = pairs(token_counts.count_tokens(docs, BYTE))
+    src = {r["doc_id"]: r["text"] for r in docs.where("doc_id is not null").collect()}
+    assert len(got) == docs.count()
+    for r in got[got["doc_id"].notna()].itertuples():
+        t = src[int(r.doc_id)] or ""
+        n = len(e.library.encode(t, add_special_tokens=False).ids)
+        assert (r.n_bytes, r.n_tokens, r.over_limit) == (len(t.encode()), n, n > 512)
+    assert token_counts.count_tokens(empty, BYTE).count() == 0
+
+
+def test_token_files(spark, docs, empty):
+    e = Encoder(WORD)
+    out = new_path(spark, "t")
+    token_orc.write_tokens(docs, out, WORD, partitions=3)
+    got = pairs(token_orc.token_digest(spark, out)).sort_values("start")
+    assert len(got) == docs.count() and got["doc_id"].iloc[2:].is_monotonic_increasing
+    src = {r["doc_id"]: r["text"] for r in docs.where("doc_id is not null").collect()}
+    at = 0
+    for r in got.itertuples():
+        assert r.start == at
+        at += r.n_tokens
+        if r.doc_id == r.doc_id:
+            ids = [*e.library.encode(src[int(r.doc_id)] or "", add_special_tokens=False).ids, 1]
+            assert r.n_tokens == len(ids) and r.ids_crc32 == zlib.crc32(np.array(ids, "<u4").tobytes())
+    assert [r["doc_id"] for r in token_orc.lookup(spark, out, [3]).collect()] == [3]
+    plan = token_orc.lookup(spark, out, [3])._jdf.queryExecution().toString()
+    assert "PushedFilters" in plan and "doc_id" in plan
+    none = new_path(spark, "t")
+    token_orc.write_tokens(empty, none, WORD)
+    assert token_orc.token_digest(spark, none).count() == 0
+
+
+def brute_components(rows, percent=85, shingle=3):
+    sets = {}
+    for i, t in rows:
+        w = (t or "").encode().lower().split()
+        sets.setdefault(i, set()).add(frozenset(zip(*[w[k:] for k in range(shingle)])) if len(w) >= shingle else frozenset([tuple(w)] if w else []))
+    parent = {i: i for i in sets}
+
+    def root(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    ids = sorted(sets)
+    for n, i in enumerate(ids):
+        for j in ids[:n]:
+            for a in sets[i]:
+                for b in sets[j]:
+                    if a and b and 100 * len(a & b) >= percent * len(a | b):
+                        x, y = sorted((root(i), root(j)))
+                        parent[y] = x
+    return {i: root(i) for i in ids}
+
+
+def test_near_duplicates(spark, docs, empty):
+    rows = [(r["doc_id"], r["text"]) for r in docs.collect() if r["doc_id"] is not None]
+    want = brute_components(rows)
+    got = pairs(near_dedup.near_duplicates(spark, docs))
+    assert len(got) == docs.count()
+    for r in got.itertuples():
+        if r.doc_id == r.doc_id:
+            assert want[int(r.doc_id)] == r.component_id and r.kept == (r.doc_id == r.component_id)
+        else:
+            assert r.kept
+    assert set(got[got["n_shingles"] == 0]["doc_id"].dropna().astype(int)) == {i for i, t in rows if not (t or "").split()}
+    assert near_dedup.near_duplicates(spark, empty).count() == 0
+
+
+def test_near_duplicates_large_group_in_blocks(spark):
+    """A group of variants whose similarities straddle the threshold, in blocks of 16."""
+    rng = random.Random(5)
+    base = [f"w{i}" for i in range(60)]
+    rows = []
+    for i in range(150):
+        w = list(base)
+        for _ in range(rng.randint(0, 3)):
+            w[rng.randrange(60)] = f"v{rng.randrange(1000)}"
+        rows.append((i, " ".join(w)))
+    want = brute_components(rows)
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    got = {r["doc_id"]: r["component_id"] for r in near_dedup.near_duplicates(spark, df, block=16).collect()}
+    assert got == want
+
+
+def test_tensored_keys_are_pairs_of_parts():
+    a = np.arange(48, dtype=np.int32)[None]
+    b = a.copy()
+    b[0, 0:3] += 1  # first part of the first collection differs
+    same = (near_dedup.tensored_keys(a, 8, 3) == near_dedup.tensored_keys(b, 8, 3)).reshape(8, 8)
+    assert not same[0].any() and same[1:].all()
+
+
+def test_quality_counts_and_order(docs, empty):
+    texts_ = [r["text"] for r in docs.collect()] + ["a b c a b c a b c", "x\nx\n\ny\nx", "# | & a"]
+    for t in texts_:
+        m, w = quality.Measures(t), (t or "").split()
+        c = Counter(zip(w, w[1:], w[2:]))
+        hit = {i + k for i in range(len(w) - 2) if c[(w[i], w[i + 1], w[i + 2])] > 1 for k in range(3)}
+        lines = [x for x in (t or "").split("\n") if x.split()]
+        if t and "\xa0" not in t:
+            assert (m.n_words, m.n_repeat_words, m.n_dup_lines) == (len(w), len(hit), len(lines) - len(set(lines)))
+    import itertools
+
+    sets = [{i for i, t in enumerate(texts_) if quality.first_rejection(quality.Measures(t), list(o)) is None} for o in itertools.islice(itertools.permutations(quality.RULES), 12)]
+    assert all(s == sets[0] for s in sets)
+    slow = {"slow": lambda m: sum(range(20000)) < 0, "quick": lambda m: True}
+    assert quality.order_rules(["a"] * 20, slow) == ["quick", "slow"]
+    got = pairs(quality.judge(docs, quality.learn_order(docs)))
+    assert len(got) == docs.count() and not (got["base_failed"] & got["kept"]).any()
+    assert quality.apply_cascade(docs, list(quality.RULES)).count() == got["kept"].sum()
+    assert quality.judge(empty, quality.learn_order(empty)).count() == 0
+
+
+def test_chat_round_trip(spark):
+    rng = random.Random(2)
+    bits = ["<s>", "</s>", "[INST]", "[/INST]", "\\", "[", "<", "hi ", "é", "\n", " [/INST]", "s>", "日"]
+    rows = []
+    for i in range(40):
+        for t in range(rng.randint(1, 5)):
+            rows.append((i, t, rng.choice(["user", "assistant", "system"]), "".join(rng.choice(bits) for _ in range(rng.randint(0, 8))), 1))
+    rows += [(41, 0, None, None, 1), (41, 0, None, None, 1), (None, 1, "assistant", "x", 1), (42, 0, "assistant", "z" * 300000, 1)]
+    df = spark.createDataFrame(rows, "conv_id bigint, turn bigint, role string, text string, piece int").repartition(3)
+    formatted = chat.write_formatted(spark, df, new_path(spark, "c"))
+    got = {r["conv_id"]: r for r in chat.conversation_digest(formatted).collect()}
+    for conv in {r[0] for r in rows}:
+        mine = sorted(((t, r or "", x or "") for c, t, r, x, _ in rows if c == conv))
+        assert got[conv]["n_turns"] == len(mine)
+        assert got[conv]["turns_sha256"] == hashlib.sha256("".join(f"{r}\n{x}\n" for _, r, x in mine).encode()).hexdigest()
+        loss = "".join(x for _, r, x in mine if r == "assistant")
+        assert (got[conv]["loss_chars"], got[conv]["loss_sha256"]) == (len(loss), hashlib.sha256(loss.encode()).hexdigest())
+    whole = "".join(r["piece"] for r in formatted.where("conv_id = 3").orderBy("turn").collect())
+    assert len(whole) == got[3]["formatted_chars"] and chat.parse(whole) == [(r, x) for c, t, r, x, _ in rows if c == 3]
+    assert chat.conversation_digest(chat.format_turns(df.where("false"))).count() == 0
+
+
+def test_url_rules_and_propagation(spark):
+    rows = [
+        (1, "http://A.Example.COM/en/7?x#y", ""), (2, "https://b.com/en/1", ""), (3, "x://example.net/de/81", ""), (4, "http://example.net/de/9", ""),
+        (5, None, None), (6, "no scheme", ""), (7, "http://good.io/p", "<a href='http://a.example.com/en/7'>"), (8, "http://bad.io?q", "<a HREF=\"//b.com/en/2\">"), (9, "http://xcom/en/1", ""), (10, "http://q.org/es/x://y", ""),
+    ]
+    rows = [(*r, "z") for r in rows] * 2
+    got = {r["page_id"]: r for r in url_graph.judge_pages(spark, spark.createDataFrame(rows, "page_id bigint, url string, html string, host string")).collect()}
+    assert [(got[i]["rule"], got[i]["verdict"]) for i in (1, 2, 3, 4, 10)] == [("example.com/en/7", "allow"), ("com/en/", "block"), ("example.net/de/8", "allow"), ("net/de/", "block"), ("org/es/", "block")]
+    assert (got[1]["host"], got[1]["path"]) == ("a.example.com", "/en/7") and (got[8]["host"], got[8]["path"]) == ("bad.io", "")
+    assert (got[5]["host"], got[5]["path"], got[5]["verdict"]) == ("", "", "allow") and got[6]["host"] == ""
+    assert got[9]["rule"] is None and got[8]["verdict"] == "block" and got[7]["verdict"] == "allow"  # links to bad hosts
+    edges = spark.createDataFrame([("a", "b", 1), ("b", "c", 1), ("b", "a", 3)], "src string, dst string, n bigint")
+    rank = {r["host"]: r["rank"] for r in url_graph.personalised_rank(spark, edges, spark.createDataFrame([("a", 2)], "host string, weight bigint"), rounds=60).collect()}
+    v = np.array([1.0, 0, 0])
+    for _ in range(200):
+        flow = 0.85 * np.array([0.75 * v[1], v[0], 0.25 * v[1]])
+        v = flow + np.array([1 - flow.sum(), 0, 0])
+    assert np.allclose([rank["a"], rank["b"], rank["c"]], v, atol=1e-4)
+
+
+def test_packing(spark, docs, empty):
+    assert packing.cut_pieces(5, 2) == [(0, 1), (1, 2), (3, 2)] and packing.cut_pieces(4, 2) == [(0, 2), (2, 2)] and packing.cut_pieces(1, 2) == [(0, 1)]
+    rng = random.Random(4)
+    for cap, top in ((30, 30), (100, 60), (64, 9), (50, 20)):
+        for _ in range(30):
+            counts = Counter(rng.randint(1, top) for _ in range(rng.randint(1, 200)))
+            plan, n = packing.plan_packing(dict(counts), cap)
+            fill, used = {}, Counter()
+            for length, a, b, seq, off in plan:
+                used[length] += b - a
+                for k in range(b - a):
+                    fill.setdefault(seq + k, []).append((off, length))
+            assert used == counts and sorted(fill) == list(range(n))
+            for items in fill.values():
+                at = 0
+                for off, length in sorted(items):
+                    assert off == at
+                    at += length
+                assert at <= cap
+            total = sum(k * v for k, v in counts.items())
+            assert n <= max(-(-total // cap), sum(v for k, v in counts.items() if 2 * k > cap)) * 11 / 9 + 2
+    got = pairs(packing.pack(spark, packing.token_pieces(docs, BYTE)))
+    e = Encoder(BYTE)
+    per = got.dropna(subset=["doc_id"]).groupby("doc_id")["length"].sum()
+    for r in docs.where("doc_id is not null and doc_id <> 5").collect():
+        assert per[r["doc_id"]] == len(e.ids(r["text"])) + 1
+    for _, x in got.sort_values("offset").groupby("sequence_id"):
+        assert (x["offset"].to_numpy() == (x["length"].cumsum() - x["length"]).to_numpy()).all() and x["length"].sum() <= 2048
+    assert packing.pack(spark, packing.token_pieces(empty, BYTE)).count() == 0
+
+
+def test_mixing(spark, docs, empty):
+    weights = {"a": Fraction(1, 2), "b": Fraction(3, 10), "c": Fraction(1, 5)}
+    slots = mixing.pfair_slots({"a": 500, "b": 300, "c": 200}, weights)
+    seen = Counter()
+    for t, s in enumerate(slots, 1):
+        seen[s] += 1
+        assert all(abs(seen[k] - t * w) < 1 for k, w in weights.items())
+    assert mixing.pfair_slots({"a": 2, "b": 0, "c": 9}, weights).count("c") == 9
+    got = pairs(mixing.mix_sources(spark, docs, most_blocks=40))
+    assert sorted(got["mix_position"]) == list(range(docs.count())) and list(got.columns[:2]) == ["doc_id", "text"]
+    assert mixing.mix_sources(spark, empty).count() == 0
+
+
+def test_fingerprints(spark, docs, empty):
+    got = pairs(order_minhash.edit_likeness(spark, docs))
+    src = [(r["doc_id"], r["text"] or "") for r in docs.collect()]
+    order = sorted(src, key=lambda r: (r[0] is None, -(r[0] or 0), r[1].encode()))
+    by = {}
+    for (i, t), (_, nxt) in zip(order, order[1:] + order[:1]):
+        h = len(t) // 2
+        by.setdefault(i, []).append(hashlib.sha256((t[: len(t) - h] + nxt[:h]).encode()).hexdigest())
+    mine = {}
+    for r in got.itertuples():
+        mine.setdefault(None if r.doc_id != r.doc_id else int(r.doc_id), []).append(r.edited_sha256)
+    assert {k: sorted(v) for k, v in mine.items()} == {k: sorted(v) for k, v in by.items()}
+    long = got[(got["n_chars"] > 300) & (got["near_next"] < 0.3)]  # neighbours that are not copies
+    assert len(long) > 40
+    assert (long["near_edited"] > long["near_next"]).mean() > 0.85 and got["near_edited"].between(0, 1).all()
+    prints = {}
+    for r in order_minhash.fingerprints(docs).collect():
+        assert prints.setdefault(r["text"] or "", r["fingerprint"]) == r["fingerprint"]
+    words = [f"w{i}" for i in range(200)]
+    swapped = words[100:] + words[:100]
+    one = words[:100] + ["new"] + words[101:]
+    rows = spark.createDataFrame([(1, " ".join(words)), (2, " ".join(one)), (3, " ".join(swapped)), (4, " ".join(reversed(words)))], "doc_id bigint, text string")
+    sig = {r["doc_id"]: np.array(r["sig"]) for r in order_minhash.fingerprints(rows).collect()}
+    like = lambda a, b: float((sig[a] == sig[b]).mean())
+    assert like(1, 2) > 0.8 and like(1, 2) > like(1, 3) > like(1, 4)
+    assert order_minhash.edit_likeness(spark, empty).count() == 0
+
+
+def brute_sample(words, sample):
+    """Distinct (pair, occurrence) counts, by definition."""
+    seen = Counter()
+    out = []
+    for p in zip(words, words[1:]):
+        out.append((p, seen[p]))
+        seen[p] += 1
+    return len(set(out))
+
+
+def test_occurrences_are_numbered(spark):
+    t = "a b a b a b c"
+    row = spark.createDataFrame([(t,)], "t string").select(order_minhash.occurrence_sample(order_minhash.F.col("t"), 1000).alias("e")).first()
+    assert len({x >> 26 for x in row["e"]}) == brute_sample(t.split(), 1000) == len(row["e"])
+
+
+def test_attention_model():
+    rng = np.random.default_rng(0)
+    w = attention_lm.initial_weights()
+    u = attention_lm._distributions(rng.random((50, attention_lm.MIXES)))
+    m = attention_lm.Model(w, u)
+    x = rng.integers(0, 50, (2, attention_lm.WINDOW))
+    total = sum(10.0 ** m.log10(x, np.full_like(x, k)) for k in range(50))
+    assert np.allclose(total, 1, atol=1e-3)
+    y = rng.integers(0, 50, x.shape)
+    later = x.copy()
+    later[:, 20:] = 7
+    assert np.allclose(m.log10(x, y)[:, :20], m.log10(later, y)[:, :20], atol=1e-5)  # causal
+    live = np.ones(x.shape, bool)
+    grad, _, loss = m.gradient(x, y, live)
+    for name, at in (("q", (3, 4)), ("k", (2, 5)), ("v", (1, 1)), ("o", (0, 3)), ("h", (5, 6)), ("b", (2,)), ("p", (4, 2)), ("e", (int(x[0, 0]), 3))):
+        d = {n: v.astype(np.float64).astype(np.float32).copy() for n, v in w.items()}
+        eps = 1e-2
+        d[name][at] += eps
+        up = attention_lm.Model(d, u).gradient(x, y, live)[2]
+        d[name][at] -= 2 * eps
+        down = attention_lm.Model(d, u).gradient(x, y, live)[2]
+        assert abs((up - down) / (2 * eps) - grad[name][at]) < 2e-3
+    for n in (1, 5, 32, 33, 60, 61, 100):
+        at, scored = attention_lm.windows(np.array([n, 3]))
+        assert sorted(at[scored]) == list(range(n + 3))
+
+
+def test_language_model_scores(spark, docs, empty):
+    got = pairs(attention_lm.score_texts(spark, docs, BYTE))
+    assert len(got) == docs.count()
+    src = [(r["doc_id"], r["text"]) for r in docs.collect()]
+    held = lambda i: i is not None and zlib.crc32(str(i).encode()) % 7 == 2
+    c = Counter(w for i, t in src if not held(i) for w in [*(t or "").encode().lower().split(), None])
+    n, v = sum(c.values()), len(c)
+    want = sorted((len((t or "").split()) if "\xa0" not in (t or "") else len((t or "").encode().split())) + 1 for _, t in src)
+    assert sorted(got["n_tokens"]) == want and set(got["train_tokens"]) == {n}
+    base = sorted(sum(np.log10((c[w] + 1) / (n + v + 1)) for w in [*(t or "").encode().lower().split(), None]) for _, t in src)
+    assert np.allclose(sorted(got["base_score"]), base, rtol=1e-9) and np.isfinite(got["score"]).all() and (got["score"] < 0).all()
+    assert attention_lm.score_texts(spark, empty, BYTE).count() == 0
+
+
+def test_pipeline(spark, sf_dir):
+    import corpus_pipeline as p
+
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    first = p.quality_stage(spark, docs, sf_dir)
+    kept = {r[0] for r in first.select("doc_id").collect()}
+    order = list(quality.RULES)
+    assert kept == {r["doc_id"] for r in docs.collect() if quality.first_rejection(quality.Measures(r["text"]), order) is None}
+    second = p.dedup_stage(spark, first, sf_dir)
+    rows = [(r["doc_id"], r["text"]) for r in first.collect()]
+    want = brute_components(rows, 80, 5)
+    assert {r[0] for r in second.select("doc_id").collect()} == {i for i, c in want.items() if i == c}
+    third = p.mixing_stage(spark, second, sf_dir)
+    assert third.columns == docs.columns and third.count() == second.count()
+    last = p.run(spark, sf_dir)
+    assert {r[0] for r in last.select("doc_id").collect()} == {i for i, c in want.items() if i == c}
