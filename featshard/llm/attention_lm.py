@@ -9,7 +9,9 @@ tokens, which are counted over the whole corpus."""
 
 from __future__ import annotations
 
+from array import array
 from collections import Counter
+from itertools import chain, repeat
 
 import numpy as np
 import pyarrow as pa
@@ -22,11 +24,13 @@ from featshard.llm.common import stage
 from featshard.llm.encoders import Known, encoder
 
 WINDOW, STRIDE, WIDTH, MIXES, CLASSES = 32, 28, 16, 32, 4099
-SAMPLE, ROUNDS, RATE, BATCH, TRAIN_BATCH, LEAST_STEPS = 40, 3, 0.01, 256, 128, 24
-HEAD_WORDS, HEAD_BYTES = 131_072, 32
+SAMPLE, ROUNDS, RATE, BATCH, TRAIN_BATCH, LEAST_STEPS = 64, 3, 0.01, 256, 128, 24
+HEAD_WORDS, HEAD_BYTES = 262_144, 32
 GRID = np.array([0.02, 0.05, 0.1, 0.15, 0.2, 0.3, 0.4, 0.5, 0.6, 0.7, 0.8])
+_MARKS = (b".", b",", b";", b":", b"!", b"?", b")")
 _F = np.float32
 _CAUSAL = np.tril(np.ones((WINDOW, WINDOW), _F))
+_ONES = np.ones(MIXES, _F)
 _SHAPES = {"e": (CLASSES, WIDTH), "p": (WINDOW, WIDTH), "q": (WIDTH, WIDTH), "k": (WIDTH, WIDTH), "v": (WIDTH, WIDTH), "o": (WIDTH, MIXES), "h": (WIDTH, MIXES), "b": (MIXES,)}
 
 
@@ -76,24 +80,33 @@ class Model:
     def __init__(self, weights: dict[str, np.ndarray], dists: np.ndarray):
         self.w, self.u = weights, dists
         s = _F(1 / np.sqrt(WIDTH))
-        for n, m in (("q", weights["q"] * s), ("k", weights["k"]), ("v", weights["v"]), ("h", weights["h"])):
-            setattr(self, f"e_{n}", weights["e"] @ m)
-            setattr(self, f"p_{n}", weights["p"] @ m + (weights["b"] if n == "h" else 0))
+        # One table of everything that depends on an id alone: query, key, value and a 1, and gate.
+        w = [weights["q"] * s, weights["k"], weights["v"], weights["h"]]
+        e = [weights["e"] @ m for m in w]
+        p = [weights["p"] @ m for m in w]
+        self.by_id = np.concatenate([*e[:3], np.ones((len(e[0]), 1), _F), e[3]], axis=1).astype(_F)
+        self.by_place = np.concatenate([*p[:3], np.zeros((len(p[0]), 1), _F), p[3] + weights["b"]], axis=1).astype(_F)
 
     def gates(self, x: np.ndarray) -> tuple[np.ndarray, ...]:
-        q, k = self.e_q[x] + self.p_q, self.e_k[x] + self.p_k
-        v = np.ones((*x.shape, WIDTH + 1), _F)
-        v[..., :WIDTH] = self.e_v[x] + self.p_v
-        a = np.exp(np.clip(q @ k.transpose(0, 2, 1), -20, 20)) * _CAUSAL
+        t = self.by_id[x]
+        t += self.by_place
+        q, k, v, h = t[..., :WIDTH], t[..., WIDTH : 2 * WIDTH], t[..., 2 * WIDTH : 3 * WIDTH + 1], t[..., 3 * WIDTH + 1 :]
+        a = q @ k.transpose(0, 2, 1)
+        np.clip(a, -20, 20, out=a)
+        np.exp(a, out=a)
+        a *= _CAUSAL
         o = a @ v
         out = o[..., :WIDTH] / o[..., WIDTH:]
-        z = np.exp(np.clip(out @ self.w["o"] + self.e_h[x] + self.p_h, -20, 20))
+        z = out @ self.w["o"]
+        z += h
+        np.clip(z, -20, 20, out=z)
+        np.exp(z, out=z)
         return q, k, v, a, o, out, z
 
     def log10(self, x: np.ndarray, y: np.ndarray) -> np.ndarray:
         """log10 probability of y after x, at each place of the windows."""
         z = self.gates(x)[-1]
-        return np.log10(np.einsum("ntk,ntk->nt", z, self.u[y]) / z.sum(-1))
+        return np.log10(np.einsum("ntk,ntk->nt", z, self.u[y]) / (z @ _ONES))
 
     def gradient(self, x: np.ndarray, y: np.ndarray, live: np.ndarray) -> tuple[dict, np.ndarray, float]:
         """Gradient of the mean -ln p, posterior weights of the mixes, and the loss."""
@@ -147,7 +160,12 @@ class Subwords:
         self.code_of = Known(self._code)
 
     def _code(self, word: bytes) -> bytes:
-        return np.int32(self.head.get(word, -1)).tobytes() + self.encoder.packed(" " + word.decode("utf-8", "replace"))
+        place, stem = self.head.get(word, -1), word[:-1]
+        if word[-1:] in _MARKS and stem.isalpha():  # a mark behind letters is a pre-token of its own
+            return array("i", [place]).tobytes() + self.code_of[stem][4:] + self.encoder.packed(word[-1:].decode())
+        if word.isalpha():  # letters alone are one pre-token
+            return array("i", [place, *self.encoder.piece_ids(" " + word.decode())]).tobytes()
+        return array("i", [place]).tobytes() + self.encoder.packed(" " + word.decode("utf-8", "replace"))
 
     def sequences(self, texts: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """For texts end to end, each followed by an end: subword ids, ids per word, each word's place
@@ -321,12 +339,12 @@ def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "te
     sample = stage(spark, training.withColumn("drawn", drawn).where("drawn < 2"), "sample")
     model = train(spark, sample.where("drawn = 0"), path)
     shared = spark.sparkContext.broadcast((model.w, model.u, words, head_counts))
-    schema = "uid long, doc_id long, held_out boolean, word string, lp double, n_tokens long, n_known long, base double, score array<double>"
+    schema = "uid long, doc_id long, held_out boolean, n_tokens long, n_known long, base double, score array<double>, rest array<struct<word:string,lp:double>>"
     arrow = to_arrow_schema(StructType.fromDDL(schema))
     floor = float(n + v + 1)
 
     def scored(rates: np.ndarray, loo: bool):
-        """Rows with what is known without a join (word null), and rows of words to be joined."""
+        """A row per text with the sums over ends and frequent words, and the words that must be joined."""
 
         def run(batches):
             w, u, words, head_counts = shared.value
@@ -348,31 +366,29 @@ def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "te
                 own = 10.0**lp
                 score = np.stack([sums(log(r * own + (1 - r) * share)) for r in rates], axis=1)
                 known = np.add.reduceat(here & ((place >= 0) | (ends > 0)), first, dtype=np.int64)
-                none = lambda k, kind: pa.nulls(k, kind)
                 kinds = {f.name: f.type for f in arrow}
-                m = len(words)
+                at = np.flatnonzero(~here)
+                flat = list(chain.from_iterable(chain.from_iterable(zip(words, repeat((b"",))))))
+                rest = pa.StructArray.from_arrays([pa.array(list(map(flat.__getitem__, at.tolist())), pa.binary()).cast(pa.string()), pa.array(lp[at])], fields=list(kinds["rest"].value_type))
+                cuts = np.concatenate([[0], np.cumsum(np.add.reduceat(~here, first, dtype=np.int64))]) if len(words) else np.zeros(1)
                 yield pa.RecordBatch.from_arrays(
-                    [b.column(0), b.column(1), b.column(2), none(m, pa.string()), none(m, pa.float64()), pa.array(n), pa.array(known), pa.array(sums(log(share))), pa.array(list(score), kinds["score"])], schema=arrow
+                    [
+                        b.column(0), b.column(1), b.column(2), pa.array(n), pa.array(known), pa.array(sums(log(share))), pa.array(list(score), kinds["score"]),
+                        pa.ListArray.from_arrays(pa.array(cuts.astype(np.int32)), rest, type=kinds["rest"]),
+                    ],
+                    schema=arrow,
                 )
-                rest = np.flatnonzero(~here)
-                k = len(rest)
-                if k:
-                    flat = [x for t in words for x in (*t, b"")]
-                    uid = np.repeat(b.column(0).to_numpy(), n)[rest]
-                    yield pa.RecordBatch.from_arrays(
-                        [pa.array(uid), none(k, pa.int64()), none(k, pa.bool_()), pa.array([flat[i] for i in rest], pa.binary()).cast(pa.string()), pa.array(lp[rest]), none(k, pa.int64()), none(k, pa.int64()), none(k, pa.float64()), none(k, kinds["score"])], schema=arrow
-                    )
 
         return run
 
     def whole(made: DataFrame, rates: np.ndarray, loo: bool) -> DataFrame:
-        """Sums of both kinds of rows for each text."""
+        """Both parts of each text summed."""
         share = (F.coalesce("c", F.lit(0)) + (0 if loo else 1)) / F.lit(floor - loo)
         p = F.pow(F.lit(10.0), F.col("lp"))
         mixed = F.array(*[F.log10(F.greatest(F.lit(float(r)) * p + F.lit(float(1 - r)) * share, F.lit(1e-300))) for r in rates])
-        joined = made.where("word is not null").select("uid", "word", "lp").join(counts, "word", "left")
+        joined = made.select("uid", F.explode("rest").alias("r")).select("uid", "r.word", "r.lp").join(counts, "word", "left")
         tail = joined.select("uid", F.col("c").isNotNull().cast("long").alias("n_known"), F.log10(F.greatest(share, F.lit(1e-300))).alias("base"), mixed.alias("score"))
-        both = made.where("word is null").select("uid", "doc_id", "held_out", "n_tokens", "n_known", "base", "score").unionByName(tail, allowMissingColumns=True)
+        both = made.select("uid", "doc_id", "held_out", "n_tokens", "n_known", "base", "score").unionByName(tail, allowMissingColumns=True)
         sums = [F.sum(F.get("score", F.lit(i))).alias(f"s{i}") for i in range(len(rates))]
         return both.groupBy("uid").agg(F.max("doc_id").alias("doc_id"), F.max("held_out").alias("held_out"), F.max("n_tokens").alias("n_tokens"), F.sum("n_known").alias("n_known"), F.sum("base").alias("base"), *sums)
 
