@@ -157,7 +157,7 @@ class Subwords:
         self.end = self.encoder.library.get_vocab_size()
         self.head = head or {}
         self.end_code = np.array([-2, self.end], dtype="<i4").tobytes()
-        self.code_of = Known(self._code)
+        self.code_of = Known(self._code, 400_000)
 
     def _code(self, word: bytes) -> bytes:
         place, stem = self.head.get(word, -1), word[:-1]
@@ -170,8 +170,6 @@ class Subwords:
     def sequences(self, texts: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """For texts end to end, each followed by an end: subword ids, ids per word, each word's place
         among the frequent words (-1: not there, -2: an end), ids per text."""
-        if len(self.code_of) > 400_000:
-            self.code_of.clear()
         of = self.code_of.__getitem__
         codes: list[bytes] = []
         for words in texts:

@@ -31,6 +31,7 @@ _SPLITS = {
 #: others as the characters from U+0100 on.
 _SELF = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
 _BYTE_CHARS = {b: 0x100 + i for i, b in enumerate(b for b in range(256) if b not in _SELF)}
+_SPACE = chr(_BYTE_CHARS[0x20])
 _KEPT = 600_000
 _encoders: dict[str, "Encoder"] = {}
 
@@ -49,16 +50,24 @@ def encoder(path: str) -> "Encoder":
 
 
 class Known(dict):
-    """Answers by piece; a new piece is worked out once and kept."""
+    """Answers by piece; a new piece is worked out once and kept while there is room. What comes
+    first holds the frequent pieces, so a full table stays; only after as many misses as would fill
+    it three times over (other kinds of text, by then) does it start again."""
 
-    def __init__(self, work):
+    def __init__(self, work, room: int = _KEPT):
         super().__init__()
-        self.work = work
+        self.work, self.room, self.missed = work, room, 0
 
     def __missing__(self, piece):
         found = self.work(piece)
-        if len(piece) <= 64:
-            self[piece] = found
+        if len(self) < self.room:
+            if len(piece) <= 64:
+                self[piece] = found
+        else:
+            self.missed += 1
+            if self.missed > 3 * self.room:
+                self.clear()
+                self.missed = 0
         return found
 
 
@@ -83,15 +92,15 @@ class Encoder:
 
     def piece_ids(self, piece: str) -> list[int]:
         """Ids of one pre-token, straight from the library's merge model."""
-        return [x.id for x in self.merge(piece if piece.isascii() and piece.isalnum() else piece.encode().decode("latin-1").translate(_BYTE_CHARS))]
+        if piece.isascii() and piece.isprintable():  # of these only the space is written otherwise
+            return [x.id for x in self.merge(piece.replace(" ", _SPACE))]
+        return [x.id for x in self.merge(piece.encode().decode("latin-1").translate(_BYTE_CHARS))]
 
     def packed(self, text: str | None) -> bytes:
         """Ids of a whole text (none for null) as little-endian 32-bit integers."""
         p = self.pieces(text)
         if p is None:
             return np.array(self.library.encode(text, add_special_tokens=False).ids, dtype="<i4").tobytes()
-        if len(self.packed_of) > _KEPT:
-            self.packed_of.clear()
         return b"".join(map(self.packed_of.__getitem__, p))
 
     def ids(self, text: str | None) -> list[int]:
@@ -113,7 +122,8 @@ class Encoder:
         p = self.pieces(text)
         if p is None:
             return len(self.library.encode(text, add_special_tokens=False).ids)
-        if self.count_of is None or len(self.count_of) > _KEPT:
-            self.count_of = Known(lambda piece: len(self.piece_ids(piece)))
-            self.count_of.update(dict.fromkeys(self.prove_whole_tokens(), 1))
+        if self.count_of is None:
+            whole = self.prove_whole_tokens()
+            self.count_of = Known(lambda piece: 1 if piece in whole else len(self.piece_ids(piece)))
+            self.count_of.update(dict.fromkeys(whole, 1))
         return sum(map(self.count_of.__getitem__, p))
