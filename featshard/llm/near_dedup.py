@@ -15,7 +15,6 @@ from pyspark.sql.types import StructType
 from featshard.llm.common import stage
 
 _M1, _M2, _M3 = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0xBF58476D1CE4E5B9))
-_words: dict[bytes, int] = {}
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -32,18 +31,7 @@ def shingle_set(text: str | None, width: int = 3) -> np.ndarray:
     if not text:
         return np.empty(0, np.uint64)
     words = text.encode("utf-8", "surrogatepass").lower().split()
-    if len(_words) > 250_000:
-        _words.clear()
-    get, put, h64 = _words.get, _words.__setitem__, xxhash.xxh3_64_intdigest
-    hashes = []
-    for w in words:
-        h = get(w)
-        if h is None:
-            h = h64(w)
-            if len(w) <= 64:
-                put(w, h)
-        hashes.append(h)
-    h = np.array(hashes, dtype=np.uint64)
+    h = np.fromiter(map(xxhash.xxh3_64_intdigest, words), dtype=np.uint64, count=len(words))
     if not len(h):
         return h
     n = min(width, len(h))
