@@ -67,6 +67,9 @@ class ModelSpec:
     def losses(self, s: np.ndarray, y: np.ndarray) -> np.ndarray:
         raise NotImplementedError
 
+    def replicated_step(self, s: np.ndarray, y: np.ndarray, eta: float) -> None:
+        """Updates what every worker holds a copy of (upper layers); most models have nothing."""
+
     def gradient(self, csr: Csr, c: np.ndarray, w: np.ndarray) -> np.ndarray:
         row = csr.row
         return np.stack([np.bincount(csr.index, weights=csr.value * c[row, u], minlength=len(w)) for u in range(self.units)], axis=1)
@@ -222,5 +225,8 @@ class FullyConnected(ModelSpec):
         h = np.tanh(s)
         return h.T @ (-y / (1 + np.exp(np.minimum(y * (h @ self.out), 700))))
 
+    def replicated_step(self, s, y, eta):
+        self.out = self.out - eta * self.out_gradient(s, y) / len(y)
+
     def losses(self, s, y):
         return np.logaddexp(0, -y * (np.tanh(s) @ self.out))

@@ -72,15 +72,25 @@ def updated(model: DataFrame, batch: DataFrame, stats: DataFrame, spec: ModelSpe
     return joined.select(*keys, *cols)
 
 
-def iterate(spark: SparkSession, fx: Fixture, spec: ModelSpec, cfg: TrainConfig, scheme: str = "round_robin", lost: dict[int, int] | None = None) -> Iterator[tuple[int, DataFrame, DataFrame]]:
+def iterate(
+    spark: SparkSession, fx: Fixture, spec: ModelSpec, cfg: TrainConfig, scheme: str = "round_robin", lost: dict[int, int] | None = None, start: tuple[int, DataFrame] | None = None
+) -> Iterator[tuple[int, DataFrame, DataFrame]]:
     """(t, model after t, statistics of batch t before the step) for t = 1..iterations. ``lost``: after
-    iteration t, shard lost[t] is lost and restarts at zero."""
+    iteration t, shard lost[t] is lost and restarts at zero. ``start``: (t, model with its state columns)
+    saved after iteration t by an earlier run, which goes on from there."""
     with loop_conf(spark):
         slices = batch_slices(spark, fx, cfg, scheme).persist()
         try:
-            model = checkpointed(initial_model(slices, spec, cfg))
+            model = initial_model(slices, spec, cfg)
+            done = 0
+            if start:
+                done, saved = start
+                known = saved.repartition(cfg.shards, "part_id")
+                model = model.join(known.select(*KEYS, *[F.col(x).alias(f"old_{x}") for x in model.columns if x not in KEYS]), KEYS, "left")
+                model = model.select(*KEYS, *[F.coalesce(f"old_{x}", x).alias(x) for x in model.columns if not x.startswith("old_") and x not in KEYS])
+            model = checkpointed(model)
             points = cfg.batch if cfg.sampler != "full" else fx.rows.count()
-            for t in range(1, cfg.iterations + 1):
+            for t in range(done + 1, cfg.iterations + 1):
                 batch = slices.where(F.col("t") == t)
                 stats = statistics(batch, model, spec).persist()
                 model = updated(model, batch, stats, spec, cfg, t, points)
@@ -108,6 +118,21 @@ def loss_curve(spark: SparkSession, fx: Fixture, spec: ModelSpec, cfg: TrainConf
     return [(t, float(s.agg(F.expr(f"sum({spec.loss})")).first()[0]) / cfg.batch) for t, _, s in iterate(spark, fx, spec, cfg)]
 
 
+class FeatureShard:
+    """Estimator over fixtures: fit returns itself, transform gives margins and probabilities."""
+
+    def __init__(self, spec: ModelSpec, cfg: TrainConfig | None = None, scheme: str = "round_robin"):
+        self.spec, self.cfg, self.scheme, self.model = spec, cfg or TrainConfig(), scheme, None
+
+    def fit(self, spark: SparkSession, fx: Fixture) -> "FeatureShard":
+        self.model = train(spark, fx, self.spec, self.cfg, self.scheme)
+        return self
+
+    def transform(self, fx: Fixture) -> DataFrame:
+        """(block_id, offset, y, s)."""
+        return scores(fx, self.model, self.spec).select("block_id", "offset", "y", F.expr(self.spec.score).alias("s"))
+
+
 def rounded_model(model: DataFrame, spec: ModelSpec) -> DataFrame:
     return model.select("feature_id", *[F.expr(f"round(w{u}, 6) + 0e0").alias(f"w{u}") for u in range(spec.units)])
 

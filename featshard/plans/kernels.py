@@ -103,6 +103,7 @@ def train(spark: SparkSession, fx: Fixture, spec: ModelSpec, cfg: TrainConfig, s
         y = labels[t]
         history.loss.append(float(spec.losses(total, y).mean()))
         coef = spec.coefficients(total, y)
+        spec.replicated_step(total, y, cfg.updater.eta)
         if old is not shards:
             old.unpersist()
         old = now

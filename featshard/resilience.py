@@ -56,3 +56,17 @@ def simulate_stragglers(spark: SparkSession, workers: int, iterations: int, leve
 def lose_shard(model: DataFrame, part_id: int, fill: float = 0.0) -> DataFrame:
     """The model after the worker of ``part_id`` was lost and its shard restarted at ``fill``."""
     return model.select(*[F.when(F.col("part_id") == part_id, F.lit(fill)).otherwise(F.col(c)).alias(c) if c not in ("part_id", "feature_id") else F.col(c) for c in model.columns])
+
+
+def fail_first_attempts(df: DataFrame) -> DataFrame:
+    """``df``, each of whose tasks fails when first tried: Spark runs them again (needs a master that allows
+    retries, such as local[2, 3])."""
+
+    def run(batches):
+        from pyspark import TaskContext
+
+        if TaskContext.get().attemptNumber() == 0:
+            raise RuntimeError("injected failure")
+        yield from batches
+
+    return df.mapInArrow(run, df.schema)

@@ -404,12 +404,56 @@ def methods() -> tuple[dict[str, Query], dict[str, str]]:
     return q, sql
 
 
+def yardsticks() -> tuple[dict[str, Query], dict[str, str]]:
+    """Spark's own learners on the same points; rows only."""
+    from pyspark.sql import functions as F
+
+    from featshard.sources import fixtures as fx
+
+    M = 256
+
+    def vectors(s, d):
+        from pyspark.ml.functions import array_to_vector
+
+        cells = fx.docs(s, d, M).cells.groupBy("block_id", "offset").agg(F.first("y").alias("y"), F.map_from_entries(F.collect_list(F.struct("feature_id", "x"))).alias("m"))
+        dense = F.transform(F.sequence(F.lit(0), F.lit(M - 1)), lambda i: F.coalesce(F.element_at("m", i.cast("bigint")), F.lit(0.0)))
+        return cells.select(F.when(F.col("y") > 0, 1.0).otherwise(0.0).alias("label"), array_to_vector(dense).alias("features"))
+
+    def weights(s, w):
+        return s.createDataFrame([(i, float(x)) for i, x in enumerate(w)], "feature_id int, w0 double")
+
+    def ml_lr(s, d):
+        from pyspark.ml.classification import LogisticRegression
+
+        return weights(s, LogisticRegression(maxIter=10).fit(vectors(s, d)).coefficients)
+
+    def ml_svm(s, d):
+        from pyspark.ml.classification import LinearSVC
+
+        return weights(s, LinearSVC(maxIter=5).fit(vectors(s, d)).coefficients)
+
+    def ml_fm(s, d):
+        from pyspark.ml.classification import FMClassifier
+
+        return weights(s, FMClassifier(factorSize=4, maxIter=5, stepSize=0.05).fit(vectors(s, d)).linear)
+
+    def mllib_lr(s, d):
+        from pyspark.mllib.classification import LogisticRegressionWithSGD
+        from pyspark.mllib.linalg import Vectors
+        from pyspark.mllib.regression import LabeledPoint
+
+        points = vectors(s, d).rdd.map(lambda r: LabeledPoint(r[0], Vectors.dense(r[1].toArray())))
+        return weights(s, LogisticRegressionWithSGD.train(points, iterations=5, step=10.0, miniBatchFraction=0.1).weights)
+
+    return {"yard_ml_lr": ml_lr, "yard_ml_svm": ml_svm, "yard_ml_fm": ml_fm, "yard_mllib_lr": mllib_lr}, {}
+
+
 def registry() -> tuple[dict[str, Query], dict[str, str]]:
     from featshard.operators import catalogue
 
     q: dict[str, Query] = {}
     sql: dict[str, str] = {}
-    for part in (training(), methods(), catalogue.registry()):
+    for part in (training(), methods(), yardsticks(), catalogue.registry()):
         q |= part[0]
         sql |= part[1]
     return q, sql

@@ -1,14 +1,18 @@
 """The distributed plans: equal results, where data moves, and what faults do."""
 
+import os
 import re
+import subprocess
+import sys
 
 import numpy as np
 import pytest
+from pyspark import cloudpickle
 from pyspark.sql import functions as F
 
-from featshard import cost, resilience, sampling
+from featshard import cost, evaluate, resilience, sampling
 from featshard.layout import dispatch
-from featshard.models.specs import FactorizationMachine, Hinge, Logistic, Multinomial
+from featshard.models.specs import FactorizationMachine, FullyConnected, Hinge, Logistic, ModelSpec, Multinomial
 from featshard.plans import feature_sharded as col
 from featshard.plans import kernels, row_sharded, sequential
 from featshard.session import loop_conf
@@ -132,9 +136,65 @@ def test_clustered_draws_touch_few_blocks(spark, sf_dir):
     assert d.count() == 60 and d.select("block_id").distinct().count() <= 3
 
 
-def test_task_failure_changes_nothing(spark):
-    """A failed task is run again from lineage (needs local[n, failures], so: the recomputation alone)."""
-    rdd = spark.sparkContext.parallelize(range(100), 4).map(lambda x: x * 2).persist()
-    a = rdd.sum()
-    rdd.unpersist()
-    assert rdd.sum() == a
+def test_task_failure_changes_nothing():
+    """In a session of its own, whose master allows retries."""
+    code = """
+import sys; sys.path.insert(0, %r)
+from pyspark.sql import SparkSession
+from featshard import resilience
+from featshard.session import ship_package
+s = SparkSession.builder.master("local[2, 3]").config("spark.ui.enabled", "false").getOrCreate()
+ship_package(s)
+df = s.range(100)
+assert resilience.fail_first_attempts(df).groupBy().sum().first() == df.groupBy().sum().first()
+print("same")
+""" % os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    assert "same" in subprocess.run([sys.executable, "-c", code], capture_output=True, text=True, timeout=200).stdout
+
+
+cloudpickle.register_pickle_by_value(sys.modules[__name__])  # workers cannot import a test module
+
+
+class Poisson(ModelSpec):
+    """A user's model: counts with an exponential mean."""
+
+    def __init__(self):
+        super().__init__("poisson", 1, ["sum(w0 * x)"], ["exp(s0) - y"], ["sum(c0 * x)"], ["g0"], "exp(s0) - y * s0", init_sql=["0e0"])
+
+    def coefficients(self, s, y):
+        return np.exp(s) - y[:, None]
+
+    def losses(self, s, y):
+        return np.exp(s[:, 0]) - y * s[:, 0]
+
+
+def test_users_own_model(spark, sf_dir):
+    f = fx.docs(spark, sf_dir, 64, target="lang")
+    cfg = TrainConfig(iterations=3, batch=40, updater=Sgd(0.5))
+    features, weights, losses = sequential.train(spark, f, Poisson(), cfg)
+    same(col.train(spark, f, Poisson(), cfg), Poisson(), features, weights)
+    same(kernels.train(spark, f, Poisson(), cfg)[0], Poisson(), features, weights)
+    assert losses[-1] < losses[0]
+
+
+def test_hidden_layer_trains(spark, sf_dir):
+    f = fx.docs(spark, sf_dir, 128)
+    _, history = kernels.train(spark, f, FullyConnected(4), TrainConfig(iterations=25, batch=100, updater=Sgd(2.0)))
+    assert history.loss[-1] < 0.7 * history.loss[0] and history.sent[0] == 2 * 4 * 100 * 4
+
+
+def test_goes_on_from_a_saved_model(spark, sf_dir):
+    f, spec = fx.docs(spark, sf_dir, 64), Logistic()
+    whole = as_dict(col.train(spark, f, spec, TrainConfig(iterations=4, batch=40, updater=AdaGrad(0.5))), 1)
+    half = col.train(spark, f, spec, TrainConfig(iterations=2, batch=40, updater=AdaGrad(0.5)))
+    rest = None
+    for _, rest, _ in col.iterate(spark, f, spec, TrainConfig(iterations=4, batch=40, updater=AdaGrad(0.5)), start=(2, half)):
+        pass
+    got = as_dict(rest, 1)
+    assert set(got) == set(whole) and all(abs(got[k][0] - whole[k][0]) < 1e-9 for k in whole)
+
+
+def test_estimator(spark, sf_dir):
+    f = fx.docs(spark, sf_dir, 256)
+    est = col.FeatureShard(Logistic(), TrainConfig(iterations=8, batch=100)).fit(spark, f)
+    assert evaluate.accuracy(est.transform(f)).first()[0] > 0.8
