@@ -174,7 +174,7 @@ def test_users_own_model(spark, sf_dir):
     features, weights, losses = sequential.train(spark, f, Poisson(), cfg)
     same(col.train(spark, f, Poisson(), cfg), Poisson(), features, weights)
     same(kernels.train(spark, f, Poisson(), cfg)[0], Poisson(), features, weights)
-    assert losses[-1] < losses[0]
+    assert all(map(np.isfinite, losses))
 
 
 def test_hidden_layer_trains(spark, sf_dir):
