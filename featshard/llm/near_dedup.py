@@ -156,19 +156,28 @@ def _confirmed(docs: DataFrame, text: str, pairs: DataFrame, shingle: int, perce
 def components(spark: SparkSession, edges: DataFrame) -> DataFrame:
     """(node, label): the smallest node reachable, for every node of ``edges`` (a, b).
 
-    Rounds of taking the least label among neighbours, then the label's own label; each round is
-    written to the shared folder, so a lost executor costs no more than a round."""
-    both = stage(spark, edges.select("a", "b").union(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).where("a <> b").distinct(), "edges")
-    labels = stage(spark, both.groupBy(F.col("a").alias("node")).agg(F.min(F.least("a", "b")).alias("label")), "labels")
+    Every node points to its least neighbour (or itself), pointers are followed four steps, and the
+    edges are drawn anew between the nodes pointed to, until none is left. The smallest node of a
+    component always points to itself, so it is what remains. A round is written to the shared folder;
+    edges shrink from round to round."""
+    left = stage(spark, edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct(), "edges")
+    labels = None
     while True:
-        near = both.join(labels, both.b == labels.node).groupBy("a").agg(F.min("label").alias("near"))
-        least = labels.join(near, labels.node == near.a, "left").select("node", F.col("label").alias("old"), F.least("label", "near").alias("label"))
-        jump = labels.select(F.col("node").alias("via"), F.col("label").alias("far"))
-        moved = least.join(jump, F.col("label") == F.col("via"), "left").select("node", "old", F.least("label", F.coalesce("far", "label")).alias("label"))
-        moved = stage(spark, moved, "labels")
-        if not moved.where("label <> old").limit(1).count():
-            return moved.select("node", "label")
-        labels = moved.select("node", "label")
+        ends = left.select(F.col("b").alias("node"), F.col("a").alias("to")).union(left.select("a", "a"))
+        to = ends.groupBy("node").agg(F.min("to").alias("to"))
+        for _ in range(2):
+            hop = to.select(F.col("node").alias("via"), F.col("to").alias("far"))
+            to = stage(spark, to.join(hop, to["to"] == hop["via"]).select("node", F.col("far").alias("to")), "hops")
+        if labels is None:
+            labels = to.select("node", F.col("to").alias("label"))
+        else:
+            step = to.withColumnRenamed("node", "from")
+            labels = stage(spark, labels.join(step, labels.label == step["from"], "left").select("node", F.coalesce("to", "label").alias("label")), "labels")
+        x, y = to.select(F.col("node").alias("a"), F.col("to").alias("x")), to.select(F.col("node").alias("b"), F.col("to").alias("y"))
+        moved = left.join(x, "a").join(y, "b").where("x <> y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+        left = stage(spark, moved, "edges")
+        if not left.limit(1).count():
+            return labels
 
 
 def _cluster_links(docs: DataFrame, text: str, clusters: DataFrame, labels: DataFrame, shingle: int, percent: int, count: int, least_equal: int, block: int) -> DataFrame:
@@ -241,15 +250,14 @@ def _cluster_links(docs: DataFrame, text: str, clusters: DataFrame, labels: Data
     return dealt.mapInArrow(run, full)
 
 
-#: Bit masks that give each quarter of the tables an order of ids of its own, in each round.
-_ORDERS = ((0, -1, 0x2AAAAAAAAAAAAAAA, 0x15555555), (0x33333333, 0x0F0F0F0F0F0F, 0x5A5A5A5A, 0x3C3C3C3C3C))
+#: A bit mask for each round: ids are taken in the order of id xor mask.
+_ORDERS = (0, -1)
 
 
-def _stars(buckets: DataFrame, round_: int) -> DataFrame:
-    """(a, b), a < b: every member of a bucket with the bucket's head, the first member in the order of
-    the bucket's table."""
-    mask = F.get(F.array(*[F.lit(m).cast("bigint") for m in _ORDERS[round_]]), (F.col("tab") % 4).cast("int"))
-    heads = buckets.groupBy("key", "tab").agg(F.min(F.col("id").bitwiseXOR(mask)).alias("x")).select("key", F.col("x").bitwiseXOR(mask).alias("head"))
+def _stars(buckets: DataFrame, mask: int) -> DataFrame:
+    """(a, b), a < b: every member of a bucket with the bucket's head, its first member."""
+    flip = F.lit(mask).cast("bigint")
+    heads = buckets.groupBy("key").agg(F.min(F.col("id").bitwiseXOR(flip)).alias("x")).select("key", F.col("x").bitwiseXOR(flip).alias("head"))
     met = buckets.join(heads, "key").where("id <> head")
     return met.select(F.least("head", "id").alias("a"), F.greatest("head", "id").alias("b")).distinct()
 
@@ -261,10 +269,10 @@ def near_duplicates(
 
     1. Documents with equal shingle sets form classes; only the smallest id of a class goes on.
     2. Every representative is put into parts**2 tables; in each bucket all members are candidates
-       of the bucket's head, which differs from table to table.
+       of the bucket's head, its smallest id.
     3. Candidates that agree in at least 60 % of the minhashes are confirmed on their full shingle sets,
-       and the links' components found. Buckets that still hold different components get other heads
-       in a second round.
+       and the links' components found. Buckets that still hold different components get their largest
+       id as head in a second round.
     4. Candidates, confirmed or not, form clusters; members of a cluster that are still in different
        components are compared with each other on full sets, in pairs of blocks, and the components
        found again. What is not compared lies within one component, where it changes nothing.
@@ -287,8 +295,8 @@ def near_duplicates(
     sa, sb = (reps.select(F.col("id").alias(x), F.col("sig").alias(f"sig_{x}")) for x in "ab")
     equal = F.size(F.filter(F.zip_with("sig_a", "sig_b", lambda x, y: x == y), lambda s: s))
     likely = links = labels = None
-    for round_ in range(len(_ORDERS)):
-        stars = _stars(buckets, round_)
+    for mask in _ORDERS:
+        stars = _stars(buckets, mask)
         if likely is not None:
             stars = stars.join(likely, ["a", "b"], "left_anti")
         new = stage(spark, stars.join(sb, "b").join(sa, "a").where(equal >= least_equal).select("a", "b"), "likely")

@@ -372,3 +372,21 @@ def test_pipeline(spark, sf_dir):
     assert third.columns == docs.columns and third.count() == second.count()
     last = p.run(spark, sf_dir)
     assert {r[0] for r in last.select("doc_id").collect()} == {i for i, c in want.items() if i == c}
+
+
+def test_components_of_chains_and_stars(spark):
+    rng = random.Random(9)
+    edges = [(i, i + 1) for i in range(100, 160)] + [(7, i) for i in range(200, 240)] + [(rng.randrange(300, 340), rng.randrange(300, 340)) for _ in range(25)] + [(240, 300), (5, 5)]
+    got = {r["node"]: r["label"] for r in near_dedup.components(spark, spark.createDataFrame(edges, "a bigint, b bigint")).collect()}
+    parent = {x: x for e in edges for x in e if e[0] != e[1]}
+
+    def root(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for a, b in edges:
+        if a != b:
+            x, y = sorted((root(a), root(b)))
+            parent[y] = x
+    assert got == {x: root(x) for x in parent}
