@@ -31,14 +31,19 @@ def draws_for(spark: SparkSession, fx: Fixture, cfg: TrainConfig) -> DataFrame:
     return sampling.two_phase(spark, blocks, cfg.iterations, cfg.batch, cfg.seed, fx.blocks)
 
 
+def drawn_cells(spark: SparkSession, fx: Fixture, cfg: TrainConfig) -> DataFrame:
+    """Cells joined with the draws of their rows."""
+    draws = draws_for(spark, fx, cfg)
+    if cfg.sampler == "full":
+        return fx.cells.join(draws, ["block_id", "offset"])
+    return fx.cells_for(draws).join(F.broadcast(draws), ["block_id", "offset"])
+
+
 def batch_slices(spark: SparkSession, fx: Fixture, cfg: TrainConfig, scheme: str = "round_robin") -> DataFrame:
     """(part_id, t, point_no, feature_id, x, y) of all batches, dealt by shard: one pruned pass over the
     cells for a window of iterations. Draws are a few numbers per batch point; full batches are joined
     by key instead of broadcast."""
-    draws = draws_for(spark, fx, cfg)
-    if cfg.sampler != "full":
-        draws = F.broadcast(draws)
-    hit = fx.cells.join(draws, ["block_id", "offset"]).select(part_of("feature_id", cfg.shards, scheme).alias("part_id"), "t", "point_no", "feature_id", "x", "y")
+    hit = drawn_cells(spark, fx, cfg).select(part_of("feature_id", cfg.shards, scheme).alias("part_id"), "t", "point_no", "feature_id", "x", "y")
     return hit.repartition(cfg.shards, "part_id")
 
 

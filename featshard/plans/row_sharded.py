@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from featshard.models.specs import ModelSpec
-from featshard.plans.feature_sharded import draws_for, updated
+from featshard.plans.feature_sharded import drawn_cells, updated
 from featshard.session import checkpointed
 from featshard.sources.fixtures import Fixture
 from featshard.updaters import TrainConfig
@@ -22,11 +22,7 @@ EXCHANGES = ("master", "dense_pull", "sparse_pull")
 
 def batch_rows(spark: SparkSession, fx: Fixture, cfg: TrainConfig) -> DataFrame:
     """(worker, t, point_no, feature_id, x, y): the batches' cells, each row on the worker of its block."""
-    draws = draws_for(spark, fx, cfg)
-    if cfg.sampler != "full":
-        draws = F.broadcast(draws)
-    hit = fx.cells.join(draws, ["block_id", "offset"])
-    hit = hit.select((F.col("block_id") % cfg.shards).cast("int").alias("worker"), "t", "point_no", "feature_id", "x", "y")
+    hit = drawn_cells(spark, fx, cfg).select((F.col("block_id") % cfg.shards).cast("int").alias("worker"), "t", "point_no", "feature_id", "x", "y")
     return hit.repartition(cfg.shards, "worker")
 
 

@@ -6,6 +6,7 @@ only exchange is by block, and grouping by (block, offset, feature) reuses it.""
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -22,6 +23,16 @@ class Fixture:
     rows: DataFrame
     cells: DataFrame
     blocks: int = BLOCKS
+    keyed: DataFrame | None = None
+    expand: Callable[[DataFrame], DataFrame] | None = None
+
+    def cells_for(self, draws: DataFrame) -> DataFrame:
+        """Cells of the drawn rows alone (draws: a bounded number of block_id, offset): rows are picked
+        before their features are made, not after."""
+        if self.expand is None:
+            return self.cells
+        keys = draws.select("block_id", "offset").distinct()
+        return self.expand(self.keyed.join(F.broadcast(keys), ["block_id", "offset"], "left_semi"))
 
 
 def key_rows(df: DataFrame, key: str, order: list[str], blocks: int = BLOCKS) -> DataFrame:
@@ -33,8 +44,12 @@ def key_rows(df: DataFrame, key: str, order: list[str], blocks: int = BLOCKS) ->
 
 def _fixture(points: DataFrame, blocks: int) -> Fixture:
     """points: block_id, offset, y, feats array<struct<feature_id, x>>."""
-    cells = points.select("block_id", "offset", "y", F.explode("feats").alias("f")).groupBy("block_id", "offset", F.col("f.feature_id").alias("feature_id"))
-    return Fixture(points.select("block_id", "offset", "y"), cells.agg(F.sum("f.x").alias("x"), F.first("y").alias("y")).select("block_id", "offset", "feature_id", "x", "y"), blocks)
+
+    def expand(points: DataFrame) -> DataFrame:
+        cells = points.select("block_id", "offset", "y", F.explode("feats").alias("f")).groupBy("block_id", "offset", F.col("f.feature_id").alias("feature_id"))
+        return cells.agg(F.sum("f.x").alias("x"), F.first("y").alias("y")).select("block_id", "offset", "feature_id", "x", "y")
+
+    return Fixture(points.select("block_id", "offset", "y"), expand(points), blocks, points, expand)
 
 
 def _struct(feature, x):
@@ -53,16 +68,20 @@ def docs(spark: SparkSession, sf_dir: str, m: int = 1024, bigrams: bool = False,
         pairs = F.filter(F.transform(tok, lambda t, i: F.concat_ws(" ", t, F.get(tok, i + 1))), lambda t: t.contains(" "))
         return F.array_distinct(F.concat(tok, pairs))
 
-    # A lambda over a one-element array binds the tokens once; a plain column would be inlined.
-    keyed = keyed.select("block_id", "offset", "lang", F.get(F.transform(F.array(tokens), terms), F.lit(0)).alias("tok"))
     y = F.when(F.col("lang") == "en", 1.0).otherwise(-1.0)
     if target == "lang":
         y = F.when(F.col("lang") == "de", 0.0).when(F.col("lang") == "en", 1.0).when(F.col("lang") == "es", 2.0).otherwise(3.0)
-    rows = keyed.select("block_id", "offset", y.alias("y"))
-    each = keyed.select("block_id", "offset", y.alias("y"), F.size("tok").cast("double").alias("n"), F.explode("tok").alias("t"))
-    each = each.select("block_id", "offset", "y", F.pmod(hash32(F.col("t")), F.lit(m)).alias("feature_id"), (F.lit(1.0) / F.sqrt("n")).alias("x"))
-    cells = each.groupBy("block_id", "offset", "feature_id").agg(F.sum("x").alias("x"), F.first("y").alias("y"))
-    return Fixture(rows, cells.select("block_id", "offset", "feature_id", "x", "y"), blocks)
+    keyed = keyed.select("block_id", "offset", y.alias("y"), "text")
+
+    def expand(points: DataFrame) -> DataFrame:
+        # A lambda over a one-element array binds the tokens once; a plain column would be inlined.
+        cut = points.select("block_id", "offset", "y", F.get(F.transform(F.array(tokens), terms), F.lit(0)).alias("tok"))
+        each = cut.select("block_id", "offset", "y", F.size("tok").cast("double").alias("n"), F.explode("tok").alias("t"))
+        each = each.select("block_id", "offset", "y", F.pmod(hash32(F.col("t")), F.lit(m)).alias("feature_id"), (F.lit(1.0) / F.sqrt("n")).alias("x"))
+        cells = each.groupBy("block_id", "offset", "feature_id").agg(F.sum("x").alias("x"), F.first("y").alias("y"))
+        return cells.select("block_id", "offset", "feature_id", "x", "y")
+
+    return Fixture(keyed.select("block_id", "offset", "y"), expand(keyed), blocks, keyed, expand)
 
 
 LINEITEM = ["l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate"]
