@@ -9,6 +9,7 @@ tokens, which are counted over the whole corpus."""
 
 from __future__ import annotations
 
+import uuid
 from array import array
 from collections import Counter
 from itertools import chain, repeat
@@ -157,7 +158,7 @@ class Subwords:
         self.end = self.encoder.library.get_vocab_size()
         self.head = head or {}
         self.end_code = np.array([-2, self.end], dtype="<i4").tobytes()
-        self.code_of = Known(self._code, 400_000)
+        self.code_of = Known(self._code, 350_000)
 
     def _code(self, word: bytes) -> bytes:
         place, stem = self.head.get(word, -1), word[:-1]
@@ -185,6 +186,18 @@ class Subwords:
         return packed[keep].astype(np.int64), n - 1, packed[first], per_text
 
 
+_tools: dict[str, Subwords] = {}
+
+
+def subwords(key: str, path: str, head: pa.Array | None = None) -> Subwords:
+    """The worker's tool for ``key`` (a run of scoring, or training), kept for its next tasks; the tool
+    of another run is dropped."""
+    if key not in _tools:
+        _tools.clear()
+        _tools[key] = Subwords(path, {x.encode(): i for i, x in enumerate(head.to_pylist())} if head is not None else None)
+    return _tools[key]
+
+
 def words_of(text: str | None) -> list[bytes]:
     """A-Z lower-cased words, cut at ASCII white space."""
     return text.encode().lower().split() if text else []
@@ -272,7 +285,7 @@ def train(spark: SparkSession, sample: DataFrame, path: str, rounds: int = ROUND
         def run(batches):
             weights, dists = shared.value
             weights = {n: x.copy() for n, x in weights.items()}
-            tool, counts, seen = Subwords(path), np.zeros((size, MIXES)), 0
+            tool, counts, seen = subwords("training", path), np.zeros((size, MIXES)), 0
             adam = Adam(weights, RATE)
             for b in batches:
                 ids, _, _, lengths = tool.sequences([words_of(t) for t in b.column(0).to_pylist()])
@@ -337,6 +350,7 @@ def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "te
     sample = stage(spark, training.withColumn("drawn", drawn).where("drawn < 2"), "sample")
     model = train(spark, sample.where("drawn = 0"), path)
     shared = spark.sparkContext.broadcast((model.w, model.u, words, head_counts))
+    key = uuid.uuid4().hex
     schema = "uid long, doc_id long, held_out boolean, n_tokens long, n_known long, base double, score array<double>, rest array<struct<word:string,lp:double>>"
     arrow = to_arrow_schema(StructType.fromDDL(schema))
     floor = float(n + v + 1)
@@ -346,8 +360,7 @@ def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "te
 
         def run(batches):
             w, u, words, head_counts = shared.value
-            head = {x.encode(): i for i, x in enumerate(words.to_pylist())}
-            model, tool = Model(w, u), Subwords(path, head)
+            model, tool = Model(w, u), subwords(key, path, words)
             bonus = 0 if loo else 1
             shares = np.append(head_counts, [ends, 0.0])  # places -2: the end, -1: to be joined
             shares = (shares + bonus) / (floor - loo)
