@@ -350,7 +350,7 @@ def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "te
     sample = stage(spark, training.withColumn("drawn", drawn).where("drawn < 2"), "sample")
     model = train(spark, sample.where("drawn = 0"), path)
     shared = spark.sparkContext.broadcast((model.w, model.u, words, head_counts))
-    key = uuid.uuid4().hex
+    tool_key = uuid.uuid4().hex
     schema = "uid long, doc_id long, held_out boolean, n_tokens long, n_known long, base double, score array<double>, rest array<struct<word:string,lp:double>>"
     arrow = to_arrow_schema(StructType.fromDDL(schema))
     floor = float(n + v + 1)
@@ -360,7 +360,7 @@ def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "te
 
         def run(batches):
             w, u, words, head_counts = shared.value
-            model, tool = Model(w, u), subwords(key, path, words)
+            model, tool = Model(w, u), subwords(tool_key, path, words)
             bonus = 0 if loo else 1
             shares = np.append(head_counts, [ends, 0.0])  # places -2: the end, -1: to be joined
             shares = (shares + bonus) / (floor - loo)
