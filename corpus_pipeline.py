@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from featshard.llm import mixing, near_dedup, packing, quality
 from featshard.llm.common import stage

@@ -5,7 +5,6 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from featshard.llm import attention_lm, chat, mixing, near_dedup, order_minhash, packing, quality, token_counts, token_orc, url_graph
 from featshard.llm.common import new_path, table
