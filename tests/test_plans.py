@@ -198,3 +198,21 @@ def test_estimator(spark, sf_dir):
     f = fx.docs(spark, sf_dir, 256)
     est = col.FeatureShard(Logistic(), TrainConfig(iterations=8, batch=100)).fit(spark, f)
     assert evaluate.accuracy(est.transform(f)).first()[0] > 0.8
+
+
+def test_noise_falls_with_the_batch(spark, sf_dir):
+    f = fx.docs(spark, sf_dir, 256)
+    noise = [cost.gradient_noise(f, sampling.two_phase(spark, sampling.manifest(f.rows), 8, b, 7, 16), b, 8).first()["noise"] for b in (10, 100, 1000)]
+    assert noise[0] > 4 * noise[1] > 16 * noise[2] > 0
+
+
+def test_skewed_features_touch_fewer_dimensions_than_uniform_ones(spark, sf_dir):
+    f, cfg = fx.docs(spark, sf_dir, 4096), TrainConfig(iterations=2, batch=100)
+    for r in cost.measured_sparsity(f, col.draws_for(spark, f, cfg), 4, 4096, 100).collect():
+        assert r["distinct_batch"] < r["expected_m2"] and r["distinct_worker"] < r["expected_m1"]
+
+
+def test_weighted_draws_are_uniform_over_rows(spark):
+    rows = spark.createDataFrame([(b, o, 1.0) for b, n in ((0, 90), (1, 10)) for o in range(n)], "block_id int, offset int, y double")
+    hit = sampling.weighted(spark, sampling.manifest(rows), 20, 100, 3).groupBy("block_id").count().collect()
+    assert abs({r[0]: r[1] for r in hit}[1] / 2000 - 0.1) < 0.03
