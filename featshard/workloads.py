@@ -184,6 +184,12 @@ def methods() -> tuple[dict[str, Query], dict[str, str]]:
     def _(s, d):
         return flat(sampling.weighted(s, sampling.manifest(make(s, d).rows), 3, 100, 7))
 
+    ch = sampling.draw_hash_duck(7, "t", "(p % 4)", "block")
+
+    @both("batch_clustered", f"{pts}, sizes AS (SELECT block_id, count(*) AS n_rows FROM pts GROUP BY block_id), d AS (SELECT t, p, ({ch} % 16)::INT AS block_id, {h} AS r FROM range(1, 3) a(t), range(100) b(p)) SELECT t::INT AS t, p::INT AS point_no, block_id, (r % n_rows)::INT AS row_offset FROM d JOIN sizes USING (block_id)")
+    def _(s, d):
+        return flat(sampling.clustered(s, sampling.manifest(make(s, d).rows), 2, 100, 7, 16, 4))
+
     row_h = lambda stream, seed="7:1": f"(('0x' || substr(md5('{seed}:' || block_id::VARCHAR || ':' || off::VARCHAR || ':{stream}'), 1, 8))::BIGINT)"
 
     @both("batch_bernoulli", f"{pts} SELECT 1::INT AS t, block_id, off AS row_offset FROM pts WHERE {row_h('coin')} < {int(0.1 * 2**32)}")
@@ -273,6 +279,10 @@ def methods() -> tuple[dict[str, Query], dict[str, str]]:
         frames = [one("block", dispatch.block_dispatch(f, 4)), one("naive", dispatch.naive_dispatch(f, 4)), one("bulk", f.cells.repartition(4, "feature_id")), one("rows", dispatch.load_rows(f, 4, True))]
         return frames[0].unionByName(frames[1]).unionByName(frames[2]).unionByName(frames[3])
 
+    @both("load_bulk", f"{pts} SELECT (feature_id % 4)::INT AS part_id, count(*) AS cells FROM cells GROUP BY 1")
+    def _(s, d):
+        return dispatch.bulk_convert(make(s, d), 4).groupBy("part_id").agg(F.count(F.lit(1)).alias("cells"))
+
     @both("workset_lookup", f"{drawn} SELECT DISTINCT (p)::INT AS part_id, block_id FROM draws CROSS JOIN range(4) r(p) WHERE t = 1 AND point_no < 5")
     def _(s, d):
         f = make(s, d)
