@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from featshard.llm import mixing, near_dedup, packing, quality
-from featshard.llm.common import stage
+from featshard.llm.common import prepare, stage
 from featshard.llm.encoders import vocabulary
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
@@ -13,11 +13,13 @@ COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that no quality rule rejects."""
+    prepare(spark)
     return quality.apply_cascade(docs, quality.learn_order(docs)).select(*COLUMNS)
 
 
 def dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document (the smallest id) of each class of near duplicates (five words, 0.8)."""
+    prepare(spark)
     found = near_dedup.near_duplicates(spark, docs, shingle=5, percent=80, parts=10)
     gone = found.where("not kept").select("doc_id")
     return docs.select(*COLUMNS).join(gone, "doc_id", "left_anti").select(*COLUMNS)
@@ -25,11 +27,13 @@ def dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The documents in the order of the mix."""
+    prepare(spark)
     return mixing.mixed_order(mixing.mix_sources(spark, docs.select(*COLUMNS))).select(*COLUMNS)
 
 
 def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of documents with their places in sequences."""
+    prepare(spark)
     return packing.pack(spark, packing.token_pieces(docs, vocabulary("byte_bpe_50k.json")))
 
 

@@ -10,11 +10,21 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from featshard.session import ship_package
+
 _own_dirs: dict[str, str] = {}
 
 
+def prepare(spark: SparkSession) -> SparkSession:
+    """Gives executors this package, and Python workers Arrow batches of 2,000 rows, so that what a task
+    holds of long texts stays small. Both can be done in a running session."""
+    ship_package(spark)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "2000")
+    return spark
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    return prepare(spark).read.parquet(f"{sf_dir}/{name}.parquet")
 
 
 def shared_dir(spark: SparkSession) -> str:
