@@ -87,8 +87,9 @@ def format_turns(turns: DataFrame, bytes_per_step: int = 4 << 20) -> DataFrame:
     def run(batches):
         for whole in batches:
             sizes = np.cumsum(pc.binary_length(whole.column(3)).to_numpy(zero_copy_only=False))
-            cuts = np.unique(np.searchsorted(sizes, np.arange(0, int(sizes[-1]) if len(sizes) else 0, bytes_per_step)))
-            for i, j in zip(cuts, [*cuts[1:], len(sizes)]) if len(cuts) else []:
+            # The first row always opens a step: texts may all be empty.
+            cuts = np.unique([0, *np.searchsorted(sizes, np.arange(0, int(sizes[-1]), bytes_per_step))]) if len(sizes) else []
+            for i, j in zip(cuts, [*cuts[1:], len(sizes)]):
                 b = whole.slice(i, j - i)
                 pieces, start = assemble(b.column(2), b.column(3))
                 role_chars = pc.utf8_length(escape(b.column(2).cast(pa.large_string())))

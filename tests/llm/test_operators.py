@@ -207,6 +207,17 @@ def test_chat_round_trip(spark):
     assert chat.conversation_digest(chat.format_turns(df.where("false"))).count() == 0
 
 
+def test_chat_keeps_batches_of_empty_texts(spark):
+    rows = [(i, t, "assistant" if t else "user", "" if i % 2 else None) for i in range(6) for t in range(3)]
+    df = spark.createDataFrame(rows, "conv_id bigint, turn bigint, role string, text string")
+    for parts in (1, 4):
+        formatted = chat.write_formatted(spark, df.repartition(parts), new_path(spark, "c"))
+        assert formatted.count() == len(rows)
+        got = {r["conv_id"]: r for r in chat.conversation_digest(formatted).collect()}
+        want = hashlib.sha256(b"user\n\nassistant\n\nassistant\n\n").hexdigest()
+        assert {i: (r["n_turns"], r["turns_sha256"], r["loss_chars"]) for i, r in got.items()} == {i: (3, want, 0) for i in range(6)}
+
+
 def test_url_rules_and_propagation(spark):
     rows = [
         (1, "http://A.Example.COM/en/7?x#y", ""), (2, "https://b.com/en/1", ""), (3, "x://example.net/de/81", ""), (4, "http://example.net/de/9", ""),
