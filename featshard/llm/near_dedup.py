@@ -180,36 +180,116 @@ def components(spark: SparkSession, edges: DataFrame) -> DataFrame:
             return labels
 
 
-def _cluster_links(docs: DataFrame, text: str, clusters: DataFrame, labels: DataFrame, shingle: int, percent: int, count: int, least_equal: int, block: int) -> DataFrame:
-    """Links (a, b) between members of one cluster (node, cluster) that have different labels (node, label).
-
-    Members outside the cluster's most frequent label are compared with all members of other labels,
-    on full sets, in pairs of blocks of about ``block`` members, so that no task holds a cluster. For each
-    member and label one link is enough: a label is connected already."""
-    known = clusters.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
+def _mixed(known: DataFrame) -> DataFrame:
+    """The rows (cluster, node, label) of clusters with several labels, with the cluster's most frequent
+    label, its size and how many of its rows have another label."""
     sizes = known.groupBy("cluster", "label").agg(F.count(F.lit(1)).alias("n"))
-    w = Window.partitionBy("cluster")
-    sizes = sizes.withColumn("all", F.sum("n").over(w)).withColumn("rank", F.row_number().over(w.orderBy(F.desc("n"), "label")))
-    main = sizes.where("rank = 1 and n < all").select("cluster", F.col("label").alias("main"), "all", (F.col("all") - F.col("n")).alias("rest"))
-    rows = stage(docs.sparkSession, known.join(main, "cluster"), "mixed")
-    sets = _shingles_of(docs, text, rows.select(F.col("node").alias("sid")), shingle)
-    held = rows.join(sets, rows.node == sets.sid).drop("sid")
+    most = sizes.groupBy("cluster").agg(F.max(F.struct("n", "label")).alias("most"), F.sum("n").alias("all"))
+    main = most.where("most.n < all").select("cluster", F.col("most.label").alias("main"), "all", (F.col("all") - F.col("most.n")).alias("rest"))
+    return known.join(main, "cluster")
+
+
+def _block_pairs(held: DataFrame, value: str, block: int) -> DataFrame:
+    """The rows of ``_mixed`` with a column ``value``, dealt so that each row outside the main label meets
+    every row of its cluster in one (cluster, p, q), of about ``block`` rows on either side."""
     cut = lambda c: F.ceil(F.col(c) / F.lit(float(block))).cast("int")
     left_of, right_of = F.pmod(F.hash("node"), cut("rest")), F.pmod(F.hash("node", F.lit(1)), cut("all"))
     to = lambda c: F.explode(F.sequence(F.lit(0), cut(c) - 1))
-    cols = ["node", "label", (F.col("label") == F.col("main")).alias("main"), "shingles"]
+    cols = ["node", "label", (F.col("label") == F.col("main")).alias("main"), value]
     left = held.where("label <> main").select("cluster", left_of.alias("p"), to("all").alias("q"), F.lit(True).alias("left"), *cols)
     right = held.select("cluster", to("rest").alias("p"), right_of.alias("q"), F.lit(False).alias("left"), *cols)
-    dealt = left.unionByName(right).repartition("cluster", "p", "q").sortWithinPartitions("cluster", "p", "q")
+    return left.unionByName(right).repartition("cluster", "p", "q").sortWithinPartitions("cluster", "p", "q")
+
+
+def _compared(dealt: DataFrame, compare) -> DataFrame:
+    """(a, b) that ``compare`` finds in each (cluster, p, q) of ``_block_pairs``, given as rows with the
+    last column as an array."""
     full = StructType.fromDDL("a long, b long")
     arrow = to_arrow_schema(full)
 
+    def table(out):
+        a, b = zip(*out) if out else ((), ())
+        return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], schema=arrow)
+
+    def run(batches):
+        group, at = [], None
+        for b in batches:
+            head = [b.column(i).to_pylist() for i in range(7)]
+            for i, key in enumerate(zip(*head[:3])):
+                if key != at and group:
+                    yield table(compare(group))
+                    group = []
+                at = key
+                group.append((*(h[i] for h in head), b.column(7)[i].values.to_numpy()))
+        if group:
+            yield table(compare(group))
+
+    return dealt.mapInArrow(run, full)
+
+
+def _sides(group):
+    """Left and right rows of a group, and all its rows' nodes, labels, main marks and values."""
+    side, node, label, in_main, values = ([x[i] for x in group] for i in range(3, 8))
+    side = np.array(side)
+    return np.flatnonzero(side), np.flatnonzero(~side), np.array(node), np.array(label), np.array(in_main), values
+
+
+def _bucket_links(spark: SparkSession, buckets: DataFrame, clusters: DataFrame, reps: DataFrame, least_equal: int, block: int) -> DataFrame:
+    """Candidates (a, b) that join all clusters (node, cluster) in which members of one bucket agree in
+    ``least_equal`` minhashes.
+
+    Every two members of a bucket from different clusters are compared on signatures, in pairs of blocks. A
+    pair of blocks gives only as many candidates as join its clusters. Buckets of up to three members have
+    had all pairs compared with a head; of buckets with the same members one is enough."""
+    h = F.xxhash64(F.lit(13), "id")
+    same = buckets.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.bit_xor(h).alias("x"), F.sum(h.cast("decimal(38,0)")).alias("s")).where("n > 3")
+    one = same.groupBy("n", "x", "s").agg(F.min("key").alias("key")).select("key")
+    held = buckets.join(one, "key").join(clusters, F.col("id") == F.col("node"), "left")
+    known = held.select(F.col("key").alias("cluster"), F.col("id").alias("node"), F.coalesce(F.col("cluster"), F.col("id")).alias("label"))
+    rows = stage(spark, _mixed(known), "unsettled")
+    dealt = _block_pairs(rows.join(reps.select(F.col("id").alias("node"), "sig"), "node"), "sig", block)
+
+    def compare(group):
+        left, right, node, label, in_main, sig = _sides(group)
+        if not len(left) or not len(right):
+            return []
+        sig, parent, out = np.stack(sig), {int(x): int(x) for x in label}, []
+
+        def root(x):
+            while parent[x] != x:
+                parent[x] = parent[parent[x]]
+                x = parent[x]
+            return x
+
+        for x in left:
+            near = right[(label[right] != label[x]) & (in_main[right] | (node[right] < node[x]))]
+            near = near[(sig[near] == sig[x]).sum(axis=1) >= least_equal]
+            for y in near[np.unique(label[near], return_index=True)[1]]:
+                a, b = root(int(label[x])), root(int(label[y]))
+                if a != b:
+                    parent[a] = b
+                    out.append((int(min(node[x], node[y])), int(max(node[x], node[y]))))
+        return out
+
+    return _compared(dealt, compare).distinct()
+
+
+def _cluster_links(docs: DataFrame, text: str, clusters: DataFrame, labels: DataFrame, shingle: int, percent: int, count: int, least_equal: int, block: int) -> DataFrame:
+    """Links (a, b) between members of one cluster (node, cluster) that have different labels (node, label).
+
+    Members outside the cluster's most frequent label are compared with all members of other labels,
+    on full sets, in pairs of blocks of about ``block`` members, so that no task holds a cluster. For each
+    member and label one link is enough: a label is connected already."""
+    known = clusters.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
+    rows = stage(docs.sparkSession, _mixed(known), "mixed")
+    sets = _shingles_of(docs, text, rows.select(F.col("node").alias("sid")), shingle)
+    dealt = _block_pairs(rows.join(sets, rows.node == sets.sid).drop("sid"), "shingles", block)
+
     def compare(group):
-        side, node, label, in_main, sets = ([x[i] for x in group] for i in range(3, 8))
-        side, node, label, in_main = map(np.array, (side, node, label, in_main))
-        left, right = np.flatnonzero(side), np.flatnonzero(~side)
+        left, right, node, label, in_main, sets = _sides(group)
         if not len(left) or not len(right):
             return []
+        sets = [x.view(np.uint64) for x in sets]
         sig = np.stack([minhashes(x, count) for x in sets])
         size = np.array([len(x) for x in sets])
         out = []
@@ -230,24 +310,7 @@ def _cluster_links(docs: DataFrame, text: str, clusters: DataFrame, labels: Data
                     out.append((int(node[y]), int(node[x])))
         return out
 
-    def table(out):
-        a, b = zip(*out) if out else ((), ())
-        return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], schema=arrow)
-
-    def run(batches):
-        group, at = [], None
-        for b in batches:
-            head = [b.column(i).to_pylist() for i in range(7)]
-            for i, key in enumerate(zip(*head[:3])):
-                if key != at and group:
-                    yield table(compare(group))
-                    group = []
-                at = key
-                group.append((*(h[i] for h in head), b.column(7)[i].values.to_numpy().view(np.uint64)))
-        if group:
-            yield table(compare(group))
-
-    return dealt.mapInArrow(run, full)
+    return _compared(dealt, compare)
 
 
 #: A bit mask for each round: ids are taken in the order of id xor mask.
@@ -273,9 +336,11 @@ def near_duplicates(
     3. Candidates that agree in at least 60 % of the minhashes are confirmed on their full shingle sets,
        and the links' components found. Buckets that still hold different components get their largest
        id as head in a second round.
-    4. Candidates, confirmed or not, form clusters; members of a cluster that are still in different
-       components are compared with each other on full sets, in pairs of blocks, and the components
-       found again. What is not compared lies within one component, where it changes nothing.
+    4. Candidates, confirmed or not, form clusters. Members of one bucket in different clusters are
+       compared with each other on signatures, and those that agree in 60 % join their clusters.
+    5. Members of a cluster that are still in different components are compared with each other on
+       full sets, in pairs of blocks, and the components found again. Two members of a bucket that are
+       not compared on full sets lie within one component or agree in less than 60 % of the minhashes.
 
     Documents without words: n_shingles 0, alone. Null doc_id: alone, component null, kept.
     Repeated doc_ids: rows with one id are in one component; of different texts under one id one
@@ -308,6 +373,9 @@ def near_duplicates(
         mixed = known.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("key")
         buckets = stage(spark, buckets.join(mixed, "key"), "buckets")
     clusters = components(spark, likely).withColumnRenamed("label", "cluster")
+    more = stage(spark, _bucket_links(spark, buckets, clusters, reps, least_equal, block), "likely")
+    if more.limit(1).count():
+        clusters = components(spark, likely.unionByName(more)).withColumnRenamed("label", "cluster")
     last = stage(spark, _cluster_links(docs, text, clusters, labels, shingle, percent, count, least_equal, block), "links")
     same_id = members.groupBy("doc_id").agg(F.min("rep").alias("a"), F.max("rep").alias("b")).where("a <> b").select("a", "b")
     last = stage(spark, last.unionByName(same_id), "links")

@@ -156,6 +156,35 @@ def test_near_duplicates_large_group_in_blocks(spark):
     assert got == want
 
 
+def test_near_duplicates_behind_unlike_heads(spark):
+    """Two near copies; in every bucket that holds both, the smallest and the largest id are unlike them."""
+    rng = random.Random(11)
+    word = lambda: f"w{rng.randrange(10**9)}"
+    a = [word() for _ in range(240)]
+    b = a[:-8] + [word() for _ in range(8)]
+    sig = lambda w: near_dedup.minhashes(near_dedup.shingle_set(" ".join(w)), 48)
+    keys = lambda s: near_dedup.tensored_keys(s[None], 8, 3)[0]
+    sig_a, sig_b = sig(a), sig(b)
+    passages = [a[i : i + 3] for i in range(238)]
+    least = np.stack([sig(x) for x in passages]).argmin(axis=0)  # the passage behind each minhash
+    low, high = [], []
+    for t in np.flatnonzero(keys(sig_a) == keys(sig_b)):
+        of = dict.fromkeys(int(least[x]) for x in (*range(3 * (t // 8), 3 * (t // 8) + 3), *range(24 + 3 * (t % 8), 27 + 3 * (t % 8))))
+        for heads in (low, high):
+            w = []
+            while not w or keys(sig(w))[t] != keys(sig_a)[t]:
+                w = [x for i in rng.sample(list(of), len(of)) for x in passages[i]] + [word() for _ in range(6)]
+            heads.append(" ".join(w))
+            assert max((sig(w) == s).sum() for s in (sig_a, sig_b)) < 29
+    assert low
+    rows = [*enumerate(low), (5000, " ".join(a)), (5001, " ".join(b)), *((9000 + i, t) for i, t in enumerate(high))]
+    want = brute_components(rows)
+    assert want[5001] == 5000
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    got = {r["doc_id"]: r["component_id"] for r in near_dedup.near_duplicates(spark, df).collect()}
+    assert got == want
+
+
 def test_tensored_keys_are_pairs_of_parts():
     a = np.arange(48, dtype=np.int32)[None]
     b = a.copy()
