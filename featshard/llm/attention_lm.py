@@ -1,21 +1,24 @@
 """Operator 3: scoring texts with a causal self-attention model written in numpy.
 
-The model reads subword ids in windows of ``WINDOW`` that overlap by ``WINDOW - STRIDE``. One head of
-masked attention turns the ids seen so far into weights over ``MIXES`` distributions of the next
-subword; their mixture is the prediction. Weights are trained by gradient steps in every partition
-and averaged, the distributions by expected counts summed over partitions. A word's probability is
-the product of its subwords', mixed at one trained rate with its add-one share of all training
-tokens, which are counted over the whole corpus."""
+The model reads subword ids in windows of ``WINDOW`` that overlap by ``WINDOW - STRIDE``. A subword's
+embedding is its distribution over ``STATES`` hidden states, and each state has a distribution of the next
+subword; both come from expectation-maximisation over the counts of all pairs of neighbouring subwords
+of the training texts. One head of masked attention over the embeddings seen so far, and the last
+subword itself, give the weights of the states at each place; their mixture is the prediction. The
+attention is trained by gradient steps over all training texts, in every partition, and averaged. A
+word's probability is the product of its subwords', mixed at one tuned rate with its add-one share of all
+training tokens."""
 
 from __future__ import annotations
 
 import uuid
 from array import array
 from collections import Counter
-from itertools import chain, repeat
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
@@ -24,24 +27,30 @@ from pyspark.sql.types import StructType
 from featshard.llm.common import stage
 from featshard.llm.encoders import Known, encoder
 
-WINDOW, STRIDE, WIDTH, MIXES, CLASSES = 32, 28, 16, 32, 4099
-SAMPLE, ROUNDS, RATE, BATCH, TRAIN_BATCH, LEAST_STEPS = 64, 3, 0.01, 256, 128, 24
-HEAD_WORDS, HEAD_BYTES = 262_144, 32
-GRID = np.array([0.02, 0.05, 0.1, 0.15, 0.2, 0.3, 0.4, 0.5, 0.6, 0.7, 0.8])
+WINDOW, STRIDE, WIDTH, STATES = 32, 28, 8, 32
+#: Rounds of expectation-maximisation; rounds that add the tuning texts' pairs at the end.
+EM_ROUNDS, LAST_ROUNDS = 32, 2
+#: One training text in TUNING_SHARE (by hash) tunes the mixing rate before the model learns from it, too.
+TUNING_SHARE, DEFAULT_RATE = 16, 0.3
+RATE, TRAIN_BATCH, SCORE_BATCH, LEAST_STEPS = 0.02, 128, 64, 240
+HEAD_WORDS, HEAD_BYTES, SLICE_BYTES, PAIRS_PER_TASK = 262_144, 32, 8 << 20, 2_000_000
+GRID = np.array([0.02, 0.05, 0.1, 0.15, 0.2, 0.3, 0.4, 0.5, 0.6, 0.7, 0.8, 0.9])
 _MARKS = (b".", b",", b";", b":", b"!", b"?", b")")
 _F = np.float32
 _CAUSAL = np.tril(np.ones((WINDOW, WINDOW), _F))
-_ONES = np.ones(MIXES, _F)
-_SHAPES = {"e": (CLASSES, WIDTH), "p": (WINDOW, WIDTH), "q": (WIDTH, WIDTH), "k": (WIDTH, WIDTH), "v": (WIDTH, WIDTH), "o": (WIDTH, MIXES), "h": (WIDTH, MIXES), "b": (MIXES,)}
+_SCALE = _F(WIDTH**-0.5)
+_SHAPES = {"qkv": (STATES, 3 * WIDTH), "o": (WIDTH, STATES), "pq": (WINDOW, WIDTH), "pk": (WINDOW, WIDTH), "b": (STATES,), "s": (1,)}
 
 
 def initial_weights(seed: int = 5) -> dict[str, np.ndarray]:
+    """Attention that does not yet say anything: the last subword's states alone decide."""
     rng = np.random.default_rng(seed)
-    return {n: rng.normal(0, 0.3 if n in "ep" else 0.25, s).astype(_F) * (n != "b") for n, s in _SHAPES.items()}
+    w = {n: rng.normal(0, 0.3, s).astype(_F) for n, s in _SHAPES.items()}
+    return w | {"o": w["o"] * 0, "b": w["b"] * 0, "s": np.ones(1, _F)}
 
 
 def flatten(w: dict[str, np.ndarray]) -> np.ndarray:
-    return np.concatenate([w[n].ravel() for n in _SHAPES])
+    return np.concatenate([w[n].ravel() for n in _SHAPES]).astype(np.float64)
 
 
 def unflatten(x: np.ndarray) -> dict[str, np.ndarray]:
@@ -53,17 +62,17 @@ def unflatten(x: np.ndarray) -> dict[str, np.ndarray]:
     return out
 
 
-def windows(lengths: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def windows(lengths: np.ndarray, stride: int = STRIDE) -> tuple[np.ndarray, np.ndarray]:
     """For sequences that lie end to end: the position at each place of each window (-1: none) and
     whether the window scores it. Every position is scored once."""
-    n = np.where(lengths > 0, 1 + np.maximum(0, -(-(lengths - WINDOW) // STRIDE)), 0)
+    n = np.where(lengths > 0, 1 + np.maximum(0, -(-(lengths - WINDOW) // stride)), 0)
     seq = np.repeat(np.arange(len(lengths)), n)
     first = np.repeat(np.cumsum(n) - n, n)
-    start = (np.arange(len(seq)) - first) * STRIDE
+    start = (np.arange(len(seq)) - first) * stride
     at = start[:, None] + np.arange(WINDOW)
     inside = at < lengths[seq][:, None]
     base = np.cumsum(lengths) - lengths
-    new = (start[:, None] == 0) | (np.arange(WINDOW) >= WINDOW - STRIDE)
+    new = (start[:, None] == 0) | (np.arange(WINDOW) >= WINDOW - stride)
     return np.where(inside, base[seq][:, None] + at, -1), inside & new
 
 
@@ -75,83 +84,142 @@ def add_rows(to: np.ndarray, at: np.ndarray, rows: np.ndarray) -> None:
         to[places] += np.add.reduceat(rows[order], first, axis=0)
 
 
+class States:
+    """Each subword's states and each state's next subwords, for the subwords seen in training; row 0
+    stands for all others. ``row_of`` leads from ids to rows."""
+
+    def __init__(self, row_of: np.ndarray, of_id: np.ndarray, emits: np.ndarray):
+        self.row_of, self.of_id, self.emits = row_of, of_id, emits
+
+    @staticmethod
+    def from_counts(row_of: np.ndarray, before: np.ndarray, after: np.ndarray) -> "States":
+        """From expected counts (rows, states) of a pair's first and second subword. A hundredth of each
+        state goes by the subwords' overall shares and a thousandth is spread over all ids, so that
+        every state's probabilities add up to one."""
+        size, tiny = len(row_of), 1e-9
+        every = after.sum(0) + tiny
+        of_id = (before + 0.5 * every / every.sum()) / (before.sum(1, keepdims=True) + 0.5)
+        seen = after[1:] + tiny
+        overall = seen.sum(1, keepdims=True)
+        emits = np.full(after.shape, 0.001 / size)
+        emits[1:] += 0.989 * seen / seen.sum(0) + 0.01 * overall / overall.sum()
+        return States(row_of, of_id.astype(_F), emits.astype(_F))
+
+    @staticmethod
+    def initial(row_of: np.ndarray, rows: int, seed: int = 5) -> "States":
+        rng = np.random.default_rng(seed)
+        of_id = rng.random((rows, STATES)) + 0.1
+        return States(row_of, (of_id / of_id.sum(1, keepdims=True)).astype(_F), (rng.random((rows, STATES)) / rows).astype(_F))
+
+
 class Model:
-    """Weights and next-subword distributions, with tables precomputed for fast scoring."""
-
-    def __init__(self, weights: dict[str, np.ndarray], dists: np.ndarray):
-        self.w, self.u = weights, dists
-        s = _F(1 / np.sqrt(WIDTH))
-        # One table of everything that depends on an id alone: query, key, value and a 1, and gate.
-        w = [weights["q"] * s, weights["k"], weights["v"], weights["h"]]
-        e = [weights["e"] @ m for m in w]
-        p = [weights["p"] @ m for m in w]
-        self.by_id = np.concatenate([*e[:3], np.ones((len(e[0]), 1), _F), e[3]], axis=1).astype(_F)
-        self.by_place = np.concatenate([*p[:3], np.zeros((len(p[0]), 1), _F), p[3] + weights["b"]], axis=1).astype(_F)
-
-    def gates(self, x: np.ndarray) -> tuple[np.ndarray, ...]:
-        t = self.by_id[x]
-        t += self.by_place
-        q, k, v, h = t[..., :WIDTH], t[..., WIDTH : 2 * WIDTH], t[..., 2 * WIDTH : 3 * WIDTH + 1], t[..., 3 * WIDTH + 1 :]
+    """States and attention weights, with tables precomputed for fast scoring."""
+
+    def __init__(self, states: States, weights: dict[str, np.ndarray]):
+        self.states, self.w = states, weights
+        self.log_of_id = np.log(states.of_id + _F(1e-4))
+        self.both = np.concatenate([states.of_id, self.log_of_id], axis=1)
+
+    def prepare(self) -> "Model":
+        """One table of all that depends on a subword alone: query, key, value and a 1, and gate."""
+        w, e = self.w, self.states.of_id @ self.w["qkv"]
+        e[:, :WIDTH] *= _SCALE
+        self.by_id = np.concatenate([e, np.ones((len(e), 1), _F), w["s"] * self.log_of_id + w["b"]], axis=1).astype(_F)
+        self.by_place = np.concatenate([w["pq"] * _SCALE, w["pk"]], axis=1).astype(_F)
+        self.ones = np.ones(STATES, _F)
+        return self
+
+    def log10(self, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+        """log10 probability of the subword y (as a row) after x, at each place of the windows."""
+        t = np.take(self.by_id, x, axis=0)
+        t[..., : 2 * WIDTH] += self.by_place
+        a = t[..., :WIDTH] @ t[..., WIDTH : 2 * WIDTH].transpose(0, 2, 1)
+        np.clip(a, -30, 30, out=a)
+        np.exp(a, out=a)
+        a *= _CAUSAL
+        o = a @ t[..., 2 * WIDTH : 3 * WIDTH + 1]
+        z = (o[..., :WIDTH] / o[..., WIDTH:]) @ self.w["o"]
+        z += t[..., 3 * WIDTH + 1 :]
+        np.clip(z, -40, 40, out=z)
+        np.exp(z, out=z)
+        return np.log10(np.einsum("ntk,ntk->nt", z, np.take(self.states.emits, y, axis=0)) / (z @ self.ones))
+
+    def gradient(self, x: np.ndarray, y: np.ndarray, live: np.ndarray) -> tuple[dict[str, np.ndarray], float]:
+        """Gradient of the mean -ln p over the live places, and that mean."""
+        w, count, flat = self.w, len(x), lambda t: t.reshape(-1, t.shape[-1])
+        both = np.take(self.both, x, axis=0)
+        e, log_e = both[..., :STATES], both[..., STATES:]
+        h = (flat(e) @ w["qkv"]).reshape(count, WINDOW, 3 * WIDTH)
+        q, k, v = (h[..., :WIDTH] + w["pq"]) * _SCALE, h[..., WIDTH : 2 * WIDTH] + w["pk"], h[..., 2 * WIDTH :]
         a = q @ k.transpose(0, 2, 1)
-        np.clip(a, -20, 20, out=a)
+        np.clip(a, -30, 30, out=a)
         np.exp(a, out=a)
         a *= _CAUSAL
-        o = a @ v
-        out = o[..., :WIDTH] / o[..., WIDTH:]
-        z = out @ self.w["o"]
-        z += h
-        np.clip(z, -20, 20, out=z)
+        a /= a.sum(-1, keepdims=True)
+        out = a @ v
+        z = (flat(out) @ w["o"]).reshape(count, WINDOW, STATES)
+        z += w["s"] * log_e
+        z += w["b"]
+        np.clip(z, -40, 40, out=z)
         np.exp(z, out=z)
-        return q, k, v, a, o, out, z
-
-    def log10(self, x: np.ndarray, y: np.ndarray) -> np.ndarray:
-        """log10 probability of y after x, at each place of the windows."""
-        z = self.gates(x)[-1]
-        return np.log10(np.einsum("ntk,ntk->nt", z, self.u[y]) / (z @ _ONES))
-
-    def gradient(self, x: np.ndarray, y: np.ndarray, live: np.ndarray) -> tuple[dict, np.ndarray, float]:
-        """Gradient of the mean -ln p, posterior weights of the mixes, and the loss."""
-        w, s = self.w, _F(1 / np.sqrt(WIDTH))
-        q, k, v, a, o, out, z = self.gates(x)
-        g = z / z.sum(-1, keepdims=True)
-        r = g * self.u[y]
+        z /= z.sum(-1, keepdims=True)
+        r = z * np.take(self.states.emits, y, axis=0)
         p = r.sum(-1, keepdims=True)
-        r = r / p
+        r /= p
         n = max(1, int(live.sum()))
-        d = (g - r) * (live[..., None] / _F(n))
-        hidden = w["e"][x] + w["p"]
-        flat = lambda t: t.reshape(-1, t.shape[-1])
-        grad = {"o": flat(out).T @ flat(d), "h": flat(hidden).T @ flat(d), "b": flat(d).sum(0)}
-        att = a / o[..., WIDTH:]
-        d_out = d @ w["o"].T
-        d_att = d_out @ v[..., :WIDTH].transpose(0, 2, 1)
-        d_s = att * (d_att - (d_att * att).sum(-1, keepdims=True))
-        d_q, d_k, d_v = d_s @ k * s, d_s.transpose(0, 2, 1) @ q, att.transpose(0, 2, 1) @ d_out
-        grad |= {"q": flat(hidden).T @ flat(d_q), "k": flat(hidden).T @ flat(d_k), "v": flat(hidden).T @ flat(d_v)}
-        d_h = d @ w["h"].T + d_q @ w["q"].T + d_k @ w["k"].T + d_v @ w["v"].T
-        grad["p"] = d_h.sum(0)
-        grad["e"] = np.zeros_like(w["e"])
-        add_rows(grad["e"], x.ravel(), flat(d_h))
-        return grad, r * live[..., None], float(-(np.log(p[..., 0]) * live).sum() / n)
+        z -= r
+        z *= live[..., None] * _F(1 / n)
+        grad = {"o": flat(out).T @ flat(z), "b": flat(z).sum(0), "s": np.array([np.vdot(z, log_e)], _F)}
+        d_out = (flat(z) @ w["o"].T).reshape(count, WINDOW, WIDTH)
+        d_s = d_out @ v.transpose(0, 2, 1)
+        d_s -= (d_out * out).sum(-1, keepdims=True)
+        d_s *= a
+        d_q, d_k, d_v = d_s @ k, d_s.transpose(0, 2, 1) @ q, a.transpose(0, 2, 1) @ d_out
+        d_q *= _SCALE
+        grad |= {"qkv": flat(e).T @ np.concatenate([flat(d_q), flat(d_k), flat(d_v)], axis=1), "pq": d_q.sum(0), "pk": d_k.sum(0)}
+        return grad, float(-(np.log(p[..., 0]) * live).sum() / n)
 
 
 class Adam:
-    def __init__(self, weights: dict[str, np.ndarray], rate: float):
+    """Steps of a size that falls with the root of their number."""
+
+    def __init__(self, weights: dict[str, np.ndarray], rate: float = RATE):
         self.w, self.rate, self.t = weights, rate, 0
         self.m = {n: (np.zeros_like(x), np.zeros_like(x)) for n, x in weights.items()}
 
     def step(self, grad: dict[str, np.ndarray]) -> None:
         self.t += 1
+        rate = self.rate * min(1.0, (1000 / self.t) ** 0.5)
         for n, g in grad.items():
             m, v = self.m[n]
             m += 0.1 * (g - m)
             v += 0.01 * (g * g - v)
-            self.w[n] -= _F(self.rate) * (m / (1 - 0.9**self.t)) / (np.sqrt(v / (1 - 0.99**self.t)) + _F(1e-6))
+            self.w[n] -= _F(rate / (1 - 0.9**self.t)) * m / (np.sqrt(v / _F(1 - 0.99**self.t)) + _F(1e-6))
+
+
+class Tokens:
+    """Texts as tokens (their words, then an end) and subword ids, all end to end: ids; ids per token and
+    per text; tokens per text; each token's place among the frequent words (-1: not there, -2: an
+    end) and among ``words``, the distinct words."""
+
+    def __init__(self, ids, per_token, per_text, tokens, place, number, words):
+        self.ids, self.per_token, self.per_text, self.tokens, self.place, self.number, self.words = ids, per_token, per_text, tokens, place, number, words
+
+
+def split_words(texts: pa.Array) -> tuple[pa.Array, np.ndarray, np.ndarray]:
+    """A-Z lower-cased words, cut at ASCII white space: the distinct ones, each word's number among
+    them, and words per text."""
+    lists = pc.ascii_split_whitespace(pc.ascii_lower(pc.fill_null(texts, "")))
+    flat, size = lists.flatten(), pc.list_value_length(lists).to_numpy().astype(np.int64)
+    real = pc.greater(pc.binary_length(flat), 0)
+    n = np.add.reduceat(real.to_numpy(zero_copy_only=False).astype(np.int64), np.cumsum(size) - size) if len(size) else size
+    coded = flat.filter(real).dictionary_encode()
+    return coded.dictionary, coded.indices.to_numpy().astype(np.int64), n
 
 
 class Subwords:
-    """A worker's words as subword ids: the ids of a space and the word. Each word's code is its place
-    among the frequent words (-1: none) and its ids, packed."""
+    """A worker's words as subword ids: the ids of a space and the word. Each distinct word of a slice is
+    looked up once; its code is its place among the frequent words and its ids, packed."""
 
     def __init__(self, path: str, head: dict[bytes, int] | None = None):
         self.encoder = encoder(path)
@@ -168,22 +236,21 @@ class Subwords:
             return array("i", [place, *self.encoder.piece_ids(" " + word.decode())]).tobytes()
         return array("i", [place]).tobytes() + self.encoder.packed(" " + word.decode("utf-8", "replace"))
 
-    def sequences(self, texts: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """For texts end to end, each followed by an end: subword ids, ids per word, each word's place
-        among the frequent words (-1: not there, -2: an end), ids per text."""
-        of = self.code_of.__getitem__
-        codes: list[bytes] = []
-        for words in texts:
-            codes += map(of, words)
-            codes.append(self.end_code)
-        n = np.fromiter(map(len, codes), dtype=np.int64, count=len(codes)) // 4
+    def tokens(self, texts: pa.Array) -> Tokens:
+        words, index, n = split_words(texts)
+        codes = [*map(self.code_of.__getitem__, words.cast(pa.binary()).to_pylist()), self.end_code]
+        size = np.fromiter(map(len, codes), dtype=np.int64, count=len(codes)) // 4
         packed = np.frombuffer(b"".join(codes), dtype="<i4")
-        first = np.cumsum(n) - n
-        keep = np.ones(len(packed), bool)
-        keep[first] = False
-        words_in = np.array([len(w) + 1 for w in texts], dtype=np.int64)
-        per_text = np.add.reduceat(n - 1, np.cumsum(words_in) - words_in) if len(texts) else words_in
-        return packed[keep].astype(np.int64), n - 1, packed[first], per_text
+        first = np.cumsum(size) - size
+        last = np.cumsum(n + 1) - 1
+        number = np.full(int((n + 1).sum()), len(words), dtype=np.int64)
+        is_word = np.ones(len(number), bool)
+        is_word[last] = False
+        number[is_word] = index
+        per_token = (size - 1)[number]
+        ids = packed[np.repeat(first[number] + 1 - (np.cumsum(per_token) - per_token), per_token) + np.arange(int(per_token.sum()))]
+        per_text = np.add.reduceat(per_token, last - n) if len(n) else n
+        return Tokens(ids, per_token, per_text, n + 1, packed[first][number], number, words)
 
 
 _tools: dict[str, Subwords] = {}
@@ -198,19 +265,28 @@ def subwords(key: str, path: str, head: pa.Array | None = None) -> Subwords:
     return _tools[key]
 
 
-def words_of(text: str | None) -> list[bytes]:
-    """A-Z lower-cased words, cut at ASCII white space."""
-    return text.encode().lower().split() if text else []
+def slices(batch: pa.RecordBatch, column: int, most: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
+    """The batch in slices of about ``most`` bytes of text (a longer text is a slice of its own)."""
+    size = pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy().astype(np.int64)
+    part = np.cumsum(size) // most
+    cuts = [0, *(np.flatnonzero(part[1:] != part[:-1]) + 1).tolist(), len(batch)]
+    for a, b in zip(cuts, cuts[1:]):
+        if b > a:
+            yield batch.slice(a, b - a)
+
+
+def before(ids: np.ndarray, lengths: np.ndarray, end: int) -> np.ndarray:
+    """The id before each id of its text; an end before the first."""
+    x = np.empty_like(ids)
+    x[1:] = ids[:-1]
+    x[(np.cumsum(lengths) - lengths)[lengths > 0]] = end
+    return x
 
 
-def _batches(y: np.ndarray, lengths: np.ndarray, end: int, size: int = BATCH):
-    """(x classes, y ids, live, positions) for up to ``size`` windows at a time."""
-    x = np.empty_like(y)
-    if len(y):
-        x[1:] = y[:-1]
-        x[np.cumsum(lengths) - lengths] = end
-    x %= CLASSES
-    at, live = windows(lengths)
+def _batches(row_of: np.ndarray, ids: np.ndarray, lengths: np.ndarray, end: int, size: int, stride: int = STRIDE):
+    """(x rows, y rows, live, positions) for up to ``size`` windows at a time."""
+    x, y = row_of[before(ids, lengths, end)], row_of[ids]
+    at, live = windows(lengths, stride)
     for i in range(0, len(at), size):
         a = at[i : i + size]
         yield x[a], y[a], live[i : i + size], a
@@ -219,31 +295,57 @@ def _batches(y: np.ndarray, lengths: np.ndarray, end: int, size: int = BATCH):
 def log_probabilities(model: Model, ids: np.ndarray, lengths: np.ndarray, end: int) -> np.ndarray:
     """log10 probability of every id of the sequences, end to end."""
     out = np.zeros(len(ids))
-    for x, y, live, at in _batches(ids, lengths, end):
+    for x, y, live, at in _batches(model.states.row_of, ids, lengths, end, SCORE_BATCH):
         out[at[live]] = model.log10(x, y)[live]
     return out
 
 
-def count_words(train: DataFrame) -> DataFrame:
-    """(word, c) over all training texts; counted per batch in Python, summed in Spark."""
-    arrow = pa.schema([("word", pa.string()), ("c", pa.int64())])
+def count_corpus(train: DataFrame, path: str) -> DataFrame:
+    """(word, pair, tuning, c) over all training texts (text, tuning): rows with a word count it, rows with
+    a pair (first id * vocabulary size + second id) count neighbouring subwords, apart for tuning texts.
+    Counted per slice in numpy, summed in Spark."""
+    schema = "word string, pair long, tuning boolean, c long"
+    arrow = to_arrow_schema(StructType.fromDDL(schema))
 
     def run(batches):
-        seen: Counter = Counter()
-
-        def flush():
-            made = pa.RecordBatch.from_arrays([pa.array(list(seen), pa.string()), pa.array(list(seen.values()), pa.int64())], schema=arrow)
-            seen.clear()
-            return made
-
-        for b in batches:
-            for t in b.column(0).to_pylist():
-                seen.update(words_of(t))
+        tool, seen, pairs = subwords("training", path), Counter(), {False: [], True: []}
+        size = tool.end + 1
+
+        def rows(words, codes, tuning, counts):
+            n = len(counts)
+            cols = [words or [None] * n, codes if codes is not None else [None] * n, [tuning] * n, counts]
+            return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, arrow)], schema=arrow)
+
+        def merged(tuning):
+            code, n = (np.concatenate(x) for x in zip(*pairs[tuning]))
+            code, at = np.unique(code, return_inverse=True)
+            pairs[tuning] = [(code, np.bincount(at, weights=n).astype(np.int64))]
+            return pairs[tuning][0]
+
+        for b in (s for whole in batches for s in slices(whole, 0)):
+            drawn = b.column(1).to_numpy(zero_copy_only=False)
+            for tuning in (False, True):
+                texts = b.column(0).filter(pa.array(drawn == tuning))
+                if not len(texts):
+                    continue
+                t = tool.tokens(texts)
+                n = np.bincount(t.number, minlength=len(t.words) + 1)[:-1]
+                for word, c in zip(t.words.to_pylist(), n.tolist()):
+                    seen[word] += c
+                pairs[tuning].append(np.unique(before(t.ids, t.per_text, tool.end).astype(np.int64) * size + t.ids, return_counts=True))
+                if sum(len(x) for x, _ in pairs[tuning]) > 2_000_000 and len(merged(tuning)[0]) > 1_000_000:
+                    code, n = pairs[tuning].pop()
+                    yield rows(None, code, tuning, n)
                 if len(seen) > 500_000:
-                    yield flush()
-        yield flush()
+                    yield rows(list(seen), None, False, list(seen.values()))
+                    seen.clear()
+        yield rows(list(seen), None, False, list(seen.values()))
+        for tuning in (False, True):
+            if pairs[tuning]:
+                code, n = merged(tuning)
+                yield rows(None, code, tuning, n)
 
-    return train.select("text").mapInArrow(run, "word string, c long").groupBy("word").agg(F.sum("c").alias("c"))
+    return train.select("text", "tuning").mapInArrow(run, schema).groupBy("word", "pair", "tuning").agg(F.sum("c").alias("c"))
 
 
 def frequent_words(counts: DataFrame) -> tuple[pa.Array, np.ndarray]:
@@ -257,134 +359,159 @@ def frequent_words(counts: DataFrame) -> tuple[pa.Array, np.ndarray]:
         if held + n > HEAD_WORDS:
             break
         least, held = c, held + n
-    top = short.where(step >= least).toArrow().combine_chunks()
+    top = short.where(step >= least).select("word", "c").toArrow().combine_chunks()
     if not top.num_rows:
         return pa.array([], pa.string()), np.zeros(0)
     return top.column(0).chunk(0), top.column(1).to_numpy().astype(np.float64)
 
 
-def _distributions(counts: np.ndarray) -> np.ndarray:
-    """Expected counts (ids, mixes) as distributions; a hundredth of each is the ids' overall shares
-    and a thousandth is spread evenly."""
-    own = (counts + 1e-9) / (counts + 1e-9).sum(0)
-    overall = counts.sum(1, keepdims=True) + 1e-9
-    return (0.989 * own + 0.01 * overall / overall.sum() + 0.001 / len(counts)).astype(_F)
+def summed(made: DataFrame, tasks: int) -> np.ndarray | None:
+    """The sum of vectors of one length (column ``v``, doubles as bytes), one from each of ``tasks`` tasks at
+    most; added up in tasks, 16 at a time, until few are left for the driver."""
 
-
-def train(spark: SparkSession, sample: DataFrame, path: str, rounds: int = ROUNDS) -> Model:
-    """Rounds of local training in every partition of ``sample`` and averaging. What a partition sends
-    has a fixed size; sums are made by Spark, and only they reach the driver."""
-    size = encoder(path).library.get_vocab_size() + 1
-    schema = "kind int, at int, value double, weight double"
-    arrow = to_arrow_schema(StructType.fromDDL(schema))
-    weights = initial_weights()
-    dists = None
-    for _ in range(rounds + 1):
-        shared = spark.sparkContext.broadcast((weights, dists))
+    def add(batches):
+        total = None
+        for b in batches:
+            for v in b.column(0).to_pylist():
+                x = np.frombuffer(v, dtype=np.float64)
+                total = x.copy() if total is None else total + x
+        if total is not None:
+            yield pa.RecordBatch.from_arrays([pa.array([total.tobytes()], pa.binary())], names=["v"])
+
+    while tasks > 16:
+        tasks = -(-tasks // 16)
+        made = made.repartition(tasks).mapInArrow(add, "v binary")
+    parts = [np.frombuffer(r[0], dtype=np.float64) for r in made.collect()]
+    return np.sum(parts, axis=0) if parts else None
+
+
+def fit_states(spark: SparkSession, pairs: DataFrame, size: int) -> Iterator[States]:
+    """States after expectation-maximisation over pairs (pair, n: count without tuning texts, c: with them):
+    first on n, then, starting from there, on c. What a round sends back depends on the vocabulary alone."""
+    ids = pairs.select(F.explode(F.array(F.floor(F.col("pair") / size), F.col("pair") % size)).alias("id")).distinct()
+    seen = np.array(sorted(r[0] for r in ids.collect()), dtype=np.int64)  # at most the vocabulary
+    row_of = np.zeros(size, dtype=np.int64)
+    row_of[seen] = np.arange(1, len(seen) + 1)
+    states, rows = States.initial(row_of, len(seen) + 1), len(seen) + 1
+    tasks = max(1, -(-pairs.count() // PAIRS_PER_TASK))
+    dealt = pairs.select("pair", "n", "c").repartition(tasks).persist()
+    for i in range(EM_ROUNDS + LAST_ROUNDS):
+        if i == EM_ROUNDS:
+            yield states
+        shared = spark.sparkContext.broadcast((row_of, states.of_id, states.emits))
+        column = 1 if i < EM_ROUNDS else 2
 
         def run(batches):
-            weights, dists = shared.value
-            weights = {n: x.copy() for n, x in weights.items()}
-            tool, counts, seen = subwords("training", path), np.zeros((size, MIXES)), 0
-            adam = Adam(weights, RATE)
-            for b in batches:
-                ids, _, _, lengths = tool.sequences([words_of(t) for t in b.column(0).to_pylist()])
-                first = list(_batches(ids, lengths, tool.end, TRAIN_BATCH))
-                passes = 1 if dists is None else max(1, -(-LEAST_STEPS // max(1, len(first))))
-                for again in range(passes):
-                    for x, y, live, _ in first:
-                        if dists is None:  # before the first round: the last id's class decides alone
-                            np.add.at(counts, (y[live], x[live] % MIXES), 1.0)
-                            continue
-                        grad, r, _ = Model(weights, dists).gradient(x, y, live)
-                        adam.step(grad)
-                        if again == passes - 1:
-                            add_rows(counts, y[live], r[live])
-                seen += len(ids)
-            if not seen:
-                return
-            at = np.flatnonzero(counts)
-            flat = flatten(weights)
-            yield pa.RecordBatch.from_arrays(
-                [
-                    pa.array(np.repeat(np.int32([0, 1]), [len(at), len(flat)])),
-                    pa.array(np.concatenate([at, np.arange(len(flat))]).astype(np.int32)),
-                    pa.array(np.concatenate([counts.ravel()[at], flat.astype(float) * seen])),
-                    pa.array(np.repeat([0.0, float(seen)], [len(at), len(flat)])),
-                ],
-                schema=arrow,
-            )
-
-        made = sample.select("text").mapInArrow(run, schema).groupBy("kind", "at").agg(F.sum("value").alias("value"), F.sum("weight").alias("weight")).toArrow()
-        counts = np.zeros(size * MIXES)
-        kind, at, value, weight = (made.column(i).to_numpy() for i in range(4))
-        counts[at[kind == 0]] = value[kind == 0]
-        if dists is not None and (kind == 1).any():
-            flat = np.zeros(int(at[kind == 1].max()) + 1)
-            flat[at[kind == 1]] = (value / np.maximum(weight, 1e-9))[kind == 1]
-            weights = unflatten(flat)
-        dists = _distributions(counts.reshape(size, MIXES))
+            row_of, of_id, emits = shared.value
+            first, second = np.zeros((rows, STATES)), np.zeros((rows, STATES))
+            for b in (whole.slice(i, 100_000) for whole in batches for i in range(0, len(whole), 100_000)):
+                code, n = b.column(0).to_numpy(), b.column(column).to_numpy()
+                x, y = row_of[code // size], row_of[code % size]
+                r = of_id[x] * emits[y]
+                r *= (n / r.sum(1))[:, None].astype(_F)
+                add_rows(first, x, r)
+                add_rows(second, y, r)
+            yield pa.RecordBatch.from_arrays([pa.array([np.stack([first, second]).tobytes()], pa.binary())], names=["v"])
+
+        found = summed(dealt.mapInArrow(run, "v binary"), tasks)
+        if found is not None:
+            states = States.from_counts(row_of, *found.reshape(2, rows, STATES))
         shared.destroy()
-    return Model(weights, dists)
+    dealt.unpersist()
+    yield states
+
+
+def fit_attention(spark: SparkSession, texts: DataFrame, path: str, states: States, weights: dict[str, np.ndarray]) -> tuple[dict[str, np.ndarray], float]:
+    """Attention weights after gradient steps over all ``texts`` in every partition, averaged by subwords, and how
+    many these were. Slices with few windows are passed until they have made LEAST_STEPS steps."""
+    shared = spark.sparkContext.broadcast((states, weights))
+
+    def run(batches):
+        states, weights = shared.value
+        model, tool, done = Model(states, {n: x.copy() for n, x in weights.items()}), subwords("training", path), 0
+        adam = Adam(model.w)
+        for b in (s for whole in batches for s in slices(whole, 0)):
+            t = tool.tokens(b.column(0))
+            steps = -(-int((-(-t.per_text // WINDOW)).sum()) // TRAIN_BATCH)
+            for _ in range(max(1, -(-LEAST_STEPS // max(1, steps)))):
+                for x, y, live, _ in _batches(states.row_of, t.ids, t.per_text, tool.end, TRAIN_BATCH, WINDOW):
+                    adam.step(model.gradient(x, y, live)[0])
+            done += len(t.ids)
+        if done:
+            yield pa.RecordBatch.from_arrays([pa.array([np.append(flatten(model.w) * done, done).tobytes()], pa.binary())], names=["v"])
+
+    made = texts.select("text").mapInArrow(run, "v binary")
+    found = summed(made, made.rdd.getNumPartitions())
+    shared.destroy()
+    return (unflatten(found[:-1] / found[-1]), float(found[-1])) if found is not None else (weights, 0.0)
+
+
+def train(spark: SparkSession, training: DataFrame, counts: DataFrame, path: str, tune) -> tuple[Model, float]:
+    """The model and its mixing rate, from training texts (text, tuning) and ``count_corpus`` of them. The
+    model first learns from the texts that are not for tuning; ``tune`` finds the rate for it on the
+    others; then it learns from these, too."""
+    size = encoder(path).library.get_vocab_size() + 1
+    own = F.sum(F.when(F.col("tuning"), 0).otherwise(F.col("c"))).alias("n")
+    pairs = stage(spark, counts.where("pair is not null").groupBy("pair").agg(own, F.sum("c").alias("c")), "pairs")
+    fitted = fit_states(spark, pairs, size)
+    states = next(fitted)
+    weights, done = fit_attention(spark, training.where("not tuning"), path, states, initial_weights())
+    rate = tune(Model(states, weights))
+    states = next(fitted)
+    more, extra = fit_attention(spark, training.where("tuning"), path, states, weights)
+    share = extra / max(1.0, done + extra)
+    return Model(states, {n: ((1 - share) * weights[n] + share * more[n]).astype(_F) for n in weights}), rate
 
 
 def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "text", fold: int = 2, folds: int = 7) -> DataFrame:
-    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score of every row.
+    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, mixing_rate of every row.
 
     Training texts are those whose crc32(doc_id as text) mod ``folds`` is not ``fold``; a null doc_id is in
     training. Null and empty texts are one end token. Repeated rows are counted and scored each.
-    Word counts cover all training texts; the attention weights are trained on a fixed share (one
-    in SAMPLE, by hash) of them. The counts of the HEAD_WORDS most frequent words of at most HEAD_BYTES bytes are
-    broadcast; all other words are joined with their counts. A partition with few windows passes over them
-    until it has made LEAST_STEPS steps. Extra columns are ignored; an empty table gives no rows."""
+    Words, neighbouring subwords and attention are learnt from all training texts; one in TUNING_SHARE of
+    them (by hash) first tunes the mixing rate, each token's own count left out (DEFAULT_RATE if there is
+    none). The counts of the HEAD_WORDS most frequent words of at most HEAD_BYTES bytes are broadcast;
+    all other words are joined with their counts. Extra columns are ignored; an empty table gives no rows."""
     key = F.col("doc_id").cast("long")
     held = F.coalesce(F.crc32(key.cast("string").cast("binary")) % folds == fold, F.lit(False))
-    slim = docs.select(key.alias("doc_id"), F.col(text).alias("text"), held.alias("held_out"))
+    tuning = F.pmod(F.xxhash64(F.lit(3), key, F.length(text)), F.lit(TUNING_SHARE)) == 0
+    slim = docs.select(key.alias("doc_id"), F.col(text).alias("text"), held.alias("held_out"), tuning.alias("tuning"))
     training = slim.where("not held_out")
-    counts = stage(spark, count_words(training), "words")
+    gathered = stage(spark, count_corpus(training, path), "gathered")
+    counts = gathered.where("word is not null").select("word", "c")
     total, distinct = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count(F.lit(1))).first()
     ends = training.count()
     n, v = int(total) + ends, int(distinct) + (ends > 0)
     words, head_counts = frequent_words(counts)
-    drawn = F.pmod(F.xxhash64(F.lit(3), "doc_id", F.length("text")), F.lit(SAMPLE))
-    sample = stage(spark, training.withColumn("drawn", drawn).where("drawn < 2"), "sample")
-    model = train(spark, sample.where("drawn = 0"), path)
-    shared = spark.sparkContext.broadcast((model.w, model.u, words, head_counts))
-    tool_key = uuid.uuid4().hex
     schema = "uid long, doc_id long, held_out boolean, n_tokens long, n_known long, base double, score array<double>, rest array<struct<word:string,lp:double>>"
     arrow = to_arrow_schema(StructType.fromDDL(schema))
+    kinds = {f.name: f.type for f in arrow}
     floor = float(n + v + 1)
 
-    def scored(rates: np.ndarray, loo: bool):
+    def scored(shared, rates: np.ndarray, loo: bool, run_key: str):
         """A row per text with the sums over ends and frequent words, and the words that must be joined."""
 
         def run(batches):
-            w, u, words, head_counts = shared.value
-            model, tool = Model(w, u), subwords(tool_key, path, words)
-            bonus = 0 if loo else 1
+            states, weights, head, head_counts = shared.value
+            model, tool = Model(states, weights).prepare(), subwords(run_key, path, head)
             shares = np.append(head_counts, [ends, 0.0])  # places -2: the end, -1: to be joined
-            shares = (shares + bonus) / (floor - loo)
-            for b in (whole.slice(i, 256) for whole in batches for i in range(0, len(whole), 256)):
-                words = [words_of(t) for t in b.column(3).to_pylist()]
-                ids, sizes, place, lengths = tool.sequences(words)
-                lp = np.add.reduceat(log_probabilities(model, ids, lengths, tool.end), np.cumsum(sizes) - sizes)
-                n = np.array([len(x) + 1 for x in words], dtype=np.int64)
-                first = np.cumsum(n) - n
-                here = place != -1
-                share = shares[place]
+            shares = (shares + (0 if loo else 1)) / (floor - loo)
+            log = lambda x: np.log10(np.maximum(x, 1e-300))
+            for b in (s for whole in batches for s in slices(whole, 3)):
+                t = tool.tokens(b.column(3))
+                lp = np.add.reduceat(log_probabilities(model, t.ids, t.per_text, tool.end), np.cumsum(t.per_token) - t.per_token)
+                first = np.cumsum(t.tokens) - t.tokens
+                here = t.place != -1
+                share, own = shares[t.place], 10.0**lp
                 sums = lambda x: np.add.reduceat(np.where(here, x, 0.0), first)  # noqa: B023, E731
-                log = lambda x: np.log10(np.maximum(x, 1e-300))
-                own = 10.0**lp
                 score = np.stack([sums(log(r * own + (1 - r) * share)) for r in rates], axis=1)
-                known = np.add.reduceat(here & ((place >= 0) | (ends > 0)), first, dtype=np.int64)
-                kinds = {f.name: f.type for f in arrow}
+                known = np.add.reduceat(here & ((t.place >= 0) | (ends > 0)), first, dtype=np.int64)
                 at = np.flatnonzero(~here)
-                flat = list(chain.from_iterable(chain.from_iterable(zip(words, repeat((b"",))))))
-                rest = pa.StructArray.from_arrays([pa.array(list(map(flat.__getitem__, at.tolist())), pa.binary()).cast(pa.string()), pa.array(lp[at])], fields=list(kinds["rest"].value_type))
-                cuts = np.concatenate([[0], np.cumsum(np.add.reduceat(~here, first, dtype=np.int64))]) if len(words) else np.zeros(1)
+                rest = pa.StructArray.from_arrays([t.words.take(pa.array(t.number[at])), pa.array(lp[at])], fields=list(kinds["rest"].value_type))
+                cuts = np.concatenate([[0], np.cumsum(np.add.reduceat(~here, first, dtype=np.int64))])
                 yield pa.RecordBatch.from_arrays(
                     [
-                        b.column(0), b.column(1), b.column(2), pa.array(n), pa.array(known), pa.array(sums(log(share))), pa.array(list(score), kinds["score"]),
+                        b.column(0), b.column(1), b.column(2), pa.array(t.tokens), pa.array(known), pa.array(sums(log(share))), pa.array(list(score), kinds["score"]),
                         pa.ListArray.from_arrays(pa.array(cuts.astype(np.int32)), rest, type=kinds["rest"]),
                     ],
                     schema=arrow,
@@ -403,12 +530,16 @@ def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "te
         sums = [F.sum(F.get("score", F.lit(i))).alias(f"s{i}") for i in range(len(rates))]
         return both.groupBy("uid").agg(F.max("doc_id").alias("doc_id"), F.max("held_out").alias("held_out"), F.max("n_tokens").alias("n_tokens"), F.sum("n_known").alias("n_known"), F.sum("base").alias("base"), *sums)
 
-    def over(frame: DataFrame, rates: np.ndarray, loo: bool, name: str) -> DataFrame:
-        made = frame.select(F.monotonically_increasing_id().alias("uid"), "doc_id", "held_out", "text").mapInArrow(scored(rates, loo), schema)
+    def over(frame: DataFrame, model: Model, rates: np.ndarray, loo: bool, name: str) -> DataFrame:
+        shared = spark.sparkContext.broadcast((model.states, model.w, words, head_counts))
+        uid = F.monotonically_increasing_id().alias("uid")
+        made = frame.select(uid, "doc_id", "held_out", "text").mapInArrow(scored(shared, rates, loo, uuid.uuid4().hex), schema)
         return whole(stage(spark, made, name), rates, loo)
 
-    # The mixing rate: the best on other training texts, each token's own count left out.
-    tried = over(sample.where("drawn = 1"), GRID, True, "tuning").agg(*[F.sum(f"s{i}") for i in range(len(GRID))]).first()
-    rate = float(GRID[int(np.argmax([x if x is not None else (-1e300 if g != 0.5 else 0) for x, g in zip(tried, GRID)]))])
-    done = over(slim, np.array([rate]), False, "scores")
+    def tune(model: Model) -> float:
+        tried = over(training.where("tuning"), model, GRID, True, "tuning").agg(*[F.sum(f"s{i}") for i in range(len(GRID))]).first()
+        return DEFAULT_RATE if tried[0] is None else float(GRID[int(np.argmax(tried))])
+
+    model, rate = train(spark, training, gathered, path, tune)
+    done = over(slim, model, np.array([rate]), False, "scores")
     return done.select("doc_id", "held_out", "n_tokens", "n_known", F.lit(n).cast("long").alias("train_tokens"), F.col("base").alias("base_score"), F.col("s0").alias("score"), F.lit(rate).alias("mixing_rate"))
