@@ -11,9 +11,7 @@ training tokens."""
 
 from __future__ import annotations
 
-import uuid
 from array import array
-from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -25,17 +23,17 @@ from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
 
 from featshard.llm.common import stage
-from featshard.llm.encoders import Known, encoder
+from featshard.llm.encoders import Known, encoder, is_plain
 
-WINDOW, STRIDE, WIDTH, STATES = 32, 28, 8, 32
+WINDOW, STRIDE, WIDTH, STATES = 16, 14, 8, 32
 #: Rounds of expectation-maximisation; rounds that add the tuning texts' pairs at the end.
 EM_ROUNDS, LAST_ROUNDS = 32, 2
 #: One training text in TUNING_SHARE (by hash) tunes the mixing rate before the model learns from it, too.
 TUNING_SHARE, DEFAULT_RATE = 16, 0.3
-RATE, TRAIN_BATCH, SCORE_BATCH, LEAST_STEPS = 0.02, 128, 64, 240
+RATE, TRAIN_BATCH, SCORE_BATCH, LEAST_STEPS = 0.02, 256, 128, 240
 HEAD_WORDS, HEAD_BYTES, SLICE_BYTES, PAIRS_PER_TASK = 262_144, 32, 8 << 20, 2_000_000
 GRID = np.array([0.02, 0.05, 0.1, 0.15, 0.2, 0.3, 0.4, 0.5, 0.6, 0.7, 0.8, 0.9])
-_MARKS = (b".", b",", b";", b":", b"!", b"?", b")")
+_MARKS = frozenset(".,;:!?)")
 _F = np.float32
 _CAUSAL = np.tril(np.ones((WINDOW, WINDOW), _F))
 _SCALE = _F(WIDTH**-0.5)
@@ -197,15 +195,6 @@ class Adam:
             self.w[n] -= _F(rate / (1 - 0.9**self.t)) * m / (np.sqrt(v / _F(1 - 0.99**self.t)) + _F(1e-6))
 
 
-class Tokens:
-    """Texts as tokens (their words, then an end) and subword ids, all end to end: ids; ids per token and
-    per text; tokens per text; each token's place among the frequent words (-1: not there, -2: an
-    end) and among ``words``, the distinct words."""
-
-    def __init__(self, ids, per_token, per_text, tokens, place, number, words):
-        self.ids, self.per_token, self.per_text, self.tokens, self.place, self.number, self.words = ids, per_token, per_text, tokens, place, number, words
-
-
 def split_words(texts: pa.Array) -> tuple[pa.Array, np.ndarray, np.ndarray]:
     """A-Z lower-cased words, cut at ASCII white space: the distinct ones, each word's number among
     them, and words per text."""
@@ -219,50 +208,61 @@ def split_words(texts: pa.Array) -> tuple[pa.Array, np.ndarray, np.ndarray]:
 
 class Subwords:
     """A worker's words as subword ids: the ids of a space and the word. Each distinct word of a slice is
-    looked up once; its code is its place among the frequent words and its ids, packed."""
+    looked up once."""
 
-    def __init__(self, path: str, head: dict[bytes, int] | None = None):
+    def __init__(self, path: str):
         self.encoder = encoder(path)
         self.end = self.encoder.library.get_vocab_size()
-        self.head = head or {}
-        self.end_code = np.array([-2, self.end], dtype="<i4").tobytes()
-        self.code_of = Known(self._code, 350_000)
-
-    def _code(self, word: bytes) -> bytes:
-        place, stem = self.head.get(word, -1), word[:-1]
-        if word[-1:] in _MARKS and stem.isalpha():  # a mark behind letters is a pre-token of its own
-            return array("i", [place]).tobytes() + self.code_of[stem][4:] + self.encoder.packed(word[-1:].decode())
-        if word.isalpha():  # letters alone are one pre-token
-            return array("i", [place, *self.encoder.piece_ids(" " + word.decode())]).tobytes()
-        return array("i", [place]).tobytes() + self.encoder.packed(" " + word.decode("utf-8", "replace"))
-
-    def tokens(self, texts: pa.Array) -> Tokens:
+        self.ids_of = Known(self._ids, 400_000)
+
+    def _ids(self, word: str) -> bytes:
+        stem = word[:-1]
+        if word[-1] in _MARKS and stem.isalpha() and stem.isascii():  # a mark behind letters is a pre-token of its own
+            return self.ids_of[stem] + self.encoder.packed(word[-1])
+        if word.isalpha() and is_plain(word):  # letters alone are one pre-token
+            return array("i", self.encoder.piece_ids(" " + word)).tobytes()
+        return self.encoder.packed(" " + word)
+
+    def sequences(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Of texts end to end, each followed by an end: subword ids, ids per token (word or end), and
+        tokens per text."""
         words, index, n = split_words(texts)
-        codes = [*map(self.code_of.__getitem__, words.cast(pa.binary()).to_pylist()), self.end_code]
+        codes = [*map(self.ids_of.__getitem__, words.to_pylist()), np.array([self.end], dtype="<i4").tobytes()]
         size = np.fromiter(map(len, codes), dtype=np.int64, count=len(codes)) // 4
         packed = np.frombuffer(b"".join(codes), dtype="<i4")
-        first = np.cumsum(size) - size
-        last = np.cumsum(n + 1) - 1
-        number = np.full(int((n + 1).sum()), len(words), dtype=np.int64)
-        is_word = np.ones(len(number), bool)
-        is_word[last] = False
-        number[is_word] = index
-        per_token = (size - 1)[number]
-        ids = packed[np.repeat(first[number] + 1 - (np.cumsum(per_token) - per_token), per_token) + np.arange(int(per_token.sum()))]
-        per_text = np.add.reduceat(per_token, last - n) if len(n) else n
-        return Tokens(ids, per_token, per_text, n + 1, packed[first][number], number, words)
+        number = with_ends(index, n, len(words))
+        per_token = size[number]
+        first = (np.cumsum(size) - size)[number] - (np.cumsum(per_token) - per_token)
+        return packed[np.repeat(first, per_token) + np.arange(int(per_token.sum()))], per_token, n + 1
+
+
+def with_ends(index: np.ndarray, n: np.ndarray, end: int) -> np.ndarray:
+    """The words' numbers with that of the end, ``end``, after each text of ``n`` words."""
+    out = np.full(len(index) + len(n), end, dtype=np.int64)
+    is_word = np.ones(len(out), bool)
+    is_word[np.cumsum(n + 1) - 1] = False
+    out[is_word] = index
+    return out
 
 
 _tools: dict[str, Subwords] = {}
 
 
-def subwords(key: str, path: str, head: pa.Array | None = None) -> Subwords:
-    """The worker's tool for ``key`` (a run of scoring, or training), kept for its next tasks; the tool
-    of another run is dropped."""
-    if key not in _tools:
-        _tools.clear()
-        _tools[key] = Subwords(path, {x.encode(): i for i, x in enumerate(head.to_pylist())} if head is not None else None)
-    return _tools[key]
+def subwords(path: str) -> Subwords:
+    """The worker's tool for a vocabulary, kept for its next tasks."""
+    if path not in _tools:
+        _tools[path] = Subwords(path)
+    return _tools[path]
+
+
+def id_type(size: int) -> str:
+    return "<u2" if size <= 1 << 16 else "<u4"
+
+
+def unpacked(column: pa.Array, kind: str) -> tuple[np.ndarray, np.ndarray]:
+    """The numbers of a column of packed bytes end to end, and how many each row has."""
+    each = np.dtype(kind).itemsize
+    return np.frombuffer(b"".join(column.to_pylist()), dtype=kind).astype(np.int64), pc.binary_length(column).to_numpy().astype(np.int64) // each
 
 
 def slices(batch: pa.RecordBatch, column: int, most: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
@@ -300,52 +300,90 @@ def log_probabilities(model: Model, ids: np.ndarray, lengths: np.ndarray, end: i
     return out
 
 
-def count_corpus(train: DataFrame, path: str) -> DataFrame:
-    """(word, pair, tuning, c) over all training texts (text, tuning): rows with a word count it, rows with
-    a pair (first id * vocabulary size + second id) count neighbouring subwords, apart for tuning texts.
-    Counted per slice in numpy, summed in Spark."""
-    schema = "word string, pair long, tuning boolean, c long"
-    arrow = to_arrow_schema(StructType.fromDDL(schema))
+def encoded(texts: DataFrame, path: str) -> DataFrame:
+    """``texts`` (text and other columns) with ``ids`` (the subword ids of the text and its end, packed) and
+    ``sizes`` (ids per token, one byte each; a token of more than 254 ids is 255 and so often again as
+    fills it, then the rest)."""
+    full = StructType.fromDDL("ids binary, sizes binary")
+    schema = StructType([*texts.schema.fields, *full.fields])
+    arrow = to_arrow_schema(schema)
+    at = texts.columns.index("text")
+
+    def run(batches):
+        tool = subwords(path)
+        kind = id_type(tool.end + 1)
+        for b in (s for whole in batches for s in slices(whole, at)):
+            ids, per_token, tokens = tool.sequences(b.column(at))
+            last = np.cumsum(np.add.reduceat(per_token, np.cumsum(tokens) - tokens))
+            parts = np.split(ids.astype(kind), last[:-1])
+            sizes = [long_bytes(x) for x in np.split(per_token, np.cumsum(tokens)[:-1])]
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array([x.tobytes() for x in parts], pa.binary()), pa.array(sizes, pa.binary())], schema=arrow)
+
+    return texts.mapInArrow(run, schema)
+
+
+def long_bytes(x: np.ndarray) -> bytes:
+    if not len(x) or x.max() < 255:
+        return x.astype(np.uint8).tobytes()
+    parts = x // 255 + 1
+    out = np.full(int(parts.sum()), 255, dtype=np.uint8)
+    out[np.cumsum(parts) - 1] = x % 255
+    return out.tobytes()
+
+
+def from_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """The numbers that ``long_bytes`` wrote, end to end, and how many each row has."""
+    x, n = unpacked(column, "u1")
+    whole = x < 255
+    if not whole.all():
+        places = np.flatnonzero(whole)
+        total = np.cumsum(x)[places]
+        n = np.add.reduceat(whole.astype(np.int64), np.cumsum(n) - n)
+        x = np.diff(total, prepend=0)
+    return x, n
+
+
+def count_words(texts: DataFrame) -> DataFrame:
+    """(word, c) over all texts (text); distinct words of a slice are counted in numpy, all in Spark."""
+    arrow = pa.schema([("word", pa.string()), ("c", pa.int64())])
 
     def run(batches):
-        tool, seen, pairs = subwords("training", path), Counter(), {False: [], True: []}
-        size = tool.end + 1
+        for b in (s for whole in batches for s in slices(whole, 0)):
+            words, index, _ = split_words(b.column(0))
+            yield pa.RecordBatch.from_arrays([words, pa.array(np.bincount(index, minlength=len(words)).astype(np.int64))], schema=arrow)
+
+    return texts.select("text").mapInArrow(run, "word string, c long").groupBy("word").agg(F.sum("c").alias("c"))
+
+
+def count_pairs(texts: DataFrame, size: int) -> DataFrame:
+    """(pair, n, c): how often two subwords are neighbours (first id * ``size`` + second id) in texts (ids,
+    tuning) that are not for tuning, and in all. The subword before a text is an end."""
+    schema = "pair long, n long, c long"
+    arrow = to_arrow_schema(StructType.fromDDL(schema))
+    kind = id_type(size)
 
-        def rows(words, codes, tuning, counts):
-            n = len(counts)
-            cols = [words or [None] * n, codes if codes is not None else [None] * n, [tuning] * n, counts]
-            return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, arrow)], schema=arrow)
+    def run(batches):
+        held: list = []
 
-        def merged(tuning):
-            code, n = (np.concatenate(x) for x in zip(*pairs[tuning]))
+        def merged():
+            code, n, c = (np.concatenate(x) for x in zip(*held))
             code, at = np.unique(code, return_inverse=True)
-            pairs[tuning] = [(code, np.bincount(at, weights=n).astype(np.int64))]
-            return pairs[tuning][0]
+            return code, np.bincount(at, weights=n).astype(np.int64), np.bincount(at, weights=c).astype(np.int64)
 
         for b in (s for whole in batches for s in slices(whole, 0)):
-            drawn = b.column(1).to_numpy(zero_copy_only=False)
-            for tuning in (False, True):
-                texts = b.column(0).filter(pa.array(drawn == tuning))
-                if not len(texts):
-                    continue
-                t = tool.tokens(texts)
-                n = np.bincount(t.number, minlength=len(t.words) + 1)[:-1]
-                for word, c in zip(t.words.to_pylist(), n.tolist()):
-                    seen[word] += c
-                pairs[tuning].append(np.unique(before(t.ids, t.per_text, tool.end).astype(np.int64) * size + t.ids, return_counts=True))
-                if sum(len(x) for x, _ in pairs[tuning]) > 2_000_000 and len(merged(tuning)[0]) > 1_000_000:
-                    code, n = pairs[tuning].pop()
-                    yield rows(None, code, tuning, n)
-                if len(seen) > 500_000:
-                    yield rows(list(seen), None, False, list(seen.values()))
-                    seen.clear()
-        yield rows(list(seen), None, False, list(seen.values()))
-        for tuning in (False, True):
-            if pairs[tuning]:
-                code, n = merged(tuning)
-                yield rows(None, code, tuning, n)
-
-    return train.select("text", "tuning").mapInArrow(run, schema).groupBy("word", "pair", "tuning").agg(F.sum("c").alias("c"))
+            tuning = b.column(1).to_numpy(zero_copy_only=False)
+            for t in (False, True):
+                ids, lengths = unpacked(b.column(0).filter(pa.array(tuning == t)), kind)
+                code, c = np.unique(before(ids, lengths, size - 1) * size + ids, return_counts=True)
+                held.append((code, c * (not t), c))
+            if sum(len(x[0]) for x in held) > 4_000_000:
+                held = [merged()]
+                if len(held[0][0]) > 2_000_000:
+                    yield pa.RecordBatch.from_arrays([*map(pa.array, held.pop())], schema=arrow)
+        if held:
+            yield pa.RecordBatch.from_arrays([*map(pa.array, merged())], schema=arrow)
+
+    return texts.select("ids", "tuning").mapInArrow(run, schema).groupBy("pair").agg(F.sum("n").alias("n"), F.sum("c").alias("c"))
 
 
 def frequent_words(counts: DataFrame) -> tuple[pa.Array, np.ndarray]:
@@ -421,44 +459,41 @@ def fit_states(spark: SparkSession, pairs: DataFrame, size: int) -> Iterator[Sta
     yield states
 
 
-def fit_attention(spark: SparkSession, texts: DataFrame, path: str, states: States, weights: dict[str, np.ndarray]) -> tuple[dict[str, np.ndarray], float]:
-    """Attention weights after gradient steps over all ``texts`` in every partition, averaged by subwords, and how
+def fit_attention(spark: SparkSession, texts: DataFrame, states: States, weights: dict[str, np.ndarray]) -> tuple[dict[str, np.ndarray], float]:
+    """Attention weights after gradient steps over all ``texts`` (ids) in every partition, averaged by subwords, and how
     many these were. Slices with few windows are passed until they have made LEAST_STEPS steps."""
     shared = spark.sparkContext.broadcast((states, weights))
 
     def run(batches):
         states, weights = shared.value
-        model, tool, done = Model(states, {n: x.copy() for n, x in weights.items()}), subwords("training", path), 0
+        size, done = len(states.row_of), 0
+        model = Model(states, {n: x.copy() for n, x in weights.items()})
         adam = Adam(model.w)
         for b in (s for whole in batches for s in slices(whole, 0)):
-            t = tool.tokens(b.column(0))
-            steps = -(-int((-(-t.per_text // WINDOW)).sum()) // TRAIN_BATCH)
+            ids, lengths = unpacked(b.column(0), id_type(size))
+            steps = -(-int((-(-lengths // WINDOW)).sum()) // TRAIN_BATCH)
             for _ in range(max(1, -(-LEAST_STEPS // max(1, steps)))):
-                for x, y, live, _ in _batches(states.row_of, t.ids, t.per_text, tool.end, TRAIN_BATCH, WINDOW):
+                for x, y, live, _ in _batches(states.row_of, ids, lengths, size - 1, TRAIN_BATCH, WINDOW):
                     adam.step(model.gradient(x, y, live)[0])
-            done += len(t.ids)
+            done += len(ids)
         if done:
             yield pa.RecordBatch.from_arrays([pa.array([np.append(flatten(model.w) * done, done).tobytes()], pa.binary())], names=["v"])
 
-    made = texts.select("text").mapInArrow(run, "v binary")
+    made = texts.select("ids").mapInArrow(run, "v binary")
     found = summed(made, made.rdd.getNumPartitions())
     shared.destroy()
     return (unflatten(found[:-1] / found[-1]), float(found[-1])) if found is not None else (weights, 0.0)
 
 
-def train(spark: SparkSession, training: DataFrame, counts: DataFrame, path: str, tune) -> tuple[Model, float]:
-    """The model and its mixing rate, from training texts (text, tuning) and ``count_corpus`` of them. The
-    model first learns from the texts that are not for tuning; ``tune`` finds the rate for it on the
-    others; then it learns from these, too."""
-    size = encoder(path).library.get_vocab_size() + 1
-    own = F.sum(F.when(F.col("tuning"), 0).otherwise(F.col("c"))).alias("n")
-    pairs = stage(spark, counts.where("pair is not null").groupBy("pair").agg(own, F.sum("c").alias("c")), "pairs")
-    fitted = fit_states(spark, pairs, size)
+def train(spark: SparkSession, training: DataFrame, size: int, tune) -> tuple[Model, float]:
+    """The model and its mixing rate, from training texts (ids, tuning). The model first learns from the texts
+    that are not for tuning; ``tune`` finds the rate for it on the others; then it learns from these, too."""
+    fitted = fit_states(spark, stage(spark, count_pairs(training, size), "pairs"), size)
     states = next(fitted)
-    weights, done = fit_attention(spark, training.where("not tuning"), path, states, initial_weights())
+    weights, done = fit_attention(spark, training.where("not tuning"), states, initial_weights())
     rate = tune(Model(states, weights))
     states = next(fitted)
-    more, extra = fit_attention(spark, training.where("tuning"), path, states, weights)
+    more, extra = fit_attention(spark, training.where("tuning"), states, weights)
     share = extra / max(1.0, done + extra)
     return Model(states, {n: ((1 - share) * weights[n] + share * more[n]).astype(_F) for n in weights}), rate
 
@@ -475,43 +510,50 @@ def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "te
     key = F.col("doc_id").cast("long")
     held = F.coalesce(F.crc32(key.cast("string").cast("binary")) % folds == fold, F.lit(False))
     tuning = F.pmod(F.xxhash64(F.lit(3), key, F.length(text)), F.lit(TUNING_SHARE)) == 0
-    slim = docs.select(key.alias("doc_id"), F.col(text).alias("text"), held.alias("held_out"), tuning.alias("tuning"))
+    uid = F.monotonically_increasing_id().alias("uid")
+    slim = docs.select(uid, key.alias("doc_id"), held.alias("held_out"), tuning.alias("tuning"), F.col(text).alias("text"))
+    slim = stage(spark, encoded(slim, path), "encoded", "zstd")
     training = slim.where("not held_out")
-    gathered = stage(spark, count_corpus(training, path), "gathered")
-    counts = gathered.where("word is not null").select("word", "c")
+    counts = stage(spark, count_words(training), "words")
     total, distinct = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count(F.lit(1))).first()
     ends = training.count()
     n, v = int(total) + ends, int(distinct) + (ends > 0)
     words, head_counts = frequent_words(counts)
+    size = encoder(path).library.get_vocab_size() + 1
     schema = "uid long, doc_id long, held_out boolean, n_tokens long, n_known long, base double, score array<double>, rest array<struct<word:string,lp:double>>"
     arrow = to_arrow_schema(StructType.fromDDL(schema))
     kinds = {f.name: f.type for f in arrow}
     floor = float(n + v + 1)
 
-    def scored(shared, rates: np.ndarray, loo: bool, run_key: str):
+    def scored(shared, rates: np.ndarray, loo: bool):
         """A row per text with the sums over ends and frequent words, and the words that must be joined."""
 
         def run(batches):
             states, weights, head, head_counts = shared.value
-            model, tool = Model(states, weights).prepare(), subwords(run_key, path, head)
+            model = Model(states, weights).prepare()
             shares = np.append(head_counts, [ends, 0.0])  # places -2: the end, -1: to be joined
             shares = (shares + (0 if loo else 1)) / (floor - loo)
             log = lambda x: np.log10(np.maximum(x, 1e-300))
             for b in (s for whole in batches for s in slices(whole, 3)):
-                t = tool.tokens(b.column(3))
-                lp = np.add.reduceat(log_probabilities(model, t.ids, t.per_text, tool.end), np.cumsum(t.per_token) - t.per_token)
-                first = np.cumsum(t.tokens) - t.tokens
-                here = t.place != -1
-                share, own = shares[t.place], 10.0**lp
+                ids, lengths = unpacked(b.column(4), id_type(size))
+                per_token, tokens = from_bytes(b.column(5))
+                lp = np.add.reduceat(log_probabilities(model, ids, lengths, size - 1), np.cumsum(per_token) - per_token)
+                distinct, index, n = split_words(b.column(3))
+                number = with_ends(index, n, len(distinct))
+                found = pc.fill_null(pc.index_in(distinct, value_set=head), -1).to_numpy().astype(np.int64)
+                place = np.append(found, -2)[number]
+                first = np.cumsum(tokens) - tokens
+                here = place != -1
+                share, own = shares[place], 10.0**lp
                 sums = lambda x: np.add.reduceat(np.where(here, x, 0.0), first)  # noqa: B023, E731
                 score = np.stack([sums(log(r * own + (1 - r) * share)) for r in rates], axis=1)
-                known = np.add.reduceat(here & ((t.place >= 0) | (ends > 0)), first, dtype=np.int64)
+                known = np.add.reduceat(here & ((place >= 0) | (ends > 0)), first, dtype=np.int64)
                 at = np.flatnonzero(~here)
-                rest = pa.StructArray.from_arrays([t.words.take(pa.array(t.number[at])), pa.array(lp[at])], fields=list(kinds["rest"].value_type))
+                rest = pa.StructArray.from_arrays([distinct.take(pa.array(number[at])), pa.array(lp[at])], fields=list(kinds["rest"].value_type))
                 cuts = np.concatenate([[0], np.cumsum(np.add.reduceat(~here, first, dtype=np.int64))])
                 yield pa.RecordBatch.from_arrays(
                     [
-                        b.column(0), b.column(1), b.column(2), pa.array(t.tokens), pa.array(known), pa.array(sums(log(share))), pa.array(list(score), kinds["score"]),
+                        b.column(0), b.column(1), b.column(2), pa.array(tokens), pa.array(known), pa.array(sums(log(share))), pa.array(list(score), kinds["score"]),
                         pa.ListArray.from_arrays(pa.array(cuts.astype(np.int32)), rest, type=kinds["rest"]),
                     ],
                     schema=arrow,
@@ -532,14 +574,13 @@ def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "te
 
     def over(frame: DataFrame, model: Model, rates: np.ndarray, loo: bool, name: str) -> DataFrame:
         shared = spark.sparkContext.broadcast((model.states, model.w, words, head_counts))
-        uid = F.monotonically_increasing_id().alias("uid")
-        made = frame.select(uid, "doc_id", "held_out", "text").mapInArrow(scored(shared, rates, loo, uuid.uuid4().hex), schema)
+        made = frame.select("uid", "doc_id", "held_out", "text", "ids", "sizes").mapInArrow(scored(shared, rates, loo), schema)
         return whole(stage(spark, made, name), rates, loo)
 
     def tune(model: Model) -> float:
         tried = over(training.where("tuning"), model, GRID, True, "tuning").agg(*[F.sum(f"s{i}") for i in range(len(GRID))]).first()
         return DEFAULT_RATE if tried[0] is None else float(GRID[int(np.argmax(tried))])
 
-    model, rate = train(spark, training, gathered, path, tune)
+    model, rate = train(spark, training, size, tune)
     done = over(slim, model, np.array([rate]), False, "scores")
     return done.select("doc_id", "held_out", "n_tokens", "n_known", F.lit(n).cast("long").alias("train_tokens"), F.col("base").alias("base_score"), F.col("s0").alias("score"), F.lit(rate).alias("mixing_rate"))

@@ -36,6 +36,10 @@ _KEPT = 600_000
 _encoders: dict[str, "Encoder"] = {}
 
 
+def is_plain(text: str) -> bool:
+    return not _ODD.search(text)
+
+
 def vocabulary(name: str) -> str:
     from featshard import _tokenizer_assets
 
