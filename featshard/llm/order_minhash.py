@@ -9,7 +9,9 @@ from pyspark.sql import functions as F
 
 #: Low bits of a packed number that hold a position in the text; the rest is a hash.
 _POSITION_BITS = 26
-SKETCHES, SAMPLE = 64, 32
+SKETCHES = 64
+#: Most ranges of doc_id; their bounds are a literal of so many numbers.
+MOST_BUCKETS = 65_536
 
 
 def _let(value: Column, body: Callable[[Column], Column]) -> Column:
@@ -40,12 +42,11 @@ def kmer_hashes(text: Column) -> Column:
     return _let(words, pairs)
 
 
-def occurrence_sample(text: Column, sample: int = SAMPLE) -> Column:
-    """The ``sample`` smallest hashes of (word pair, occurrence number), packed with positions.
+def numbered_kmers(text: Column) -> Column:
+    """Hashes of all (word pair, occurrence number) of a text, sorted and packed with positions.
 
     Sorting (hash, position) brings the occurrences of a pair together in text order; the place
-    in its run is an occurrence's number. Keeping the smallest hashes is a sample that any two
-    texts draw alike."""
+    in its run is an occurrence's number."""
     sorted_ = F.sort_array(F.transform(kmer_hashes(text), _packed))
 
     def numbered(s: Column) -> Column:
@@ -63,30 +64,40 @@ def occurrence_sample(text: Column, sample: int = SAMPLE) -> Column:
 
         return _let(starts, runs)
 
-    return F.slice(F.sort_array(_let(sorted_, numbered)), F.lit(1), F.lit(sample))
+    return F.sort_array(_let(sorted_, numbered))
 
 
-def signature(text: Column, sketches: int = SKETCHES, sample: int = SAMPLE) -> Column:
-    """One 32-bit number per sketch: the two elements that a sketch's own hash makes smallest, put
-    back into text order and hashed as a pair. A text without words gets the same number in all."""
+def signature(text: Column, sketches: int = SKETCHES) -> Column:
+    """One 32-bit number per sketch (a power of two of them): the two elements that a sketch's own hash
+    makes smallest among all of the text's, put back into text order and hashed as a pair.
 
-    def sketch(e: Column, i: Column) -> Column:
-        own = F.transform(e, lambda x: _packed(F.xxhash64(_hash(x), i), _position(x)))
+    The hashes of the sketches are one hash turned on a ring: sketch i counts from i / sketches of the ring
+    on, so its two smallest elements are the first two behind that point, and each sketch by itself
+    is a fair draw from the whole text, of any length. An element is a first or second one for some
+    sketch only if it is among the first two of its arc, so two per arc are kept, and each of these gives
+    the sketches between the element before it and itself their number. A text with a single element
+    gets its hash in all sketches, one without words 0."""
+    bits = 64 - (sketches.bit_length() - 1)
+    arc = lambda x: F.shiftright(x, bits) + F.lit(sketches // 2)
 
-        def pair(v: Column) -> Column:
-            def order(a: Column) -> Column:
-                def hashed(b: Column) -> Column:
-                    ab, ba = F.xxhash64(_hash(a), _hash(b)), F.xxhash64(_hash(b), _hash(a))
-                    return F.when(b.isNull() | (_position(a) < _position(b)), ab).otherwise(ba)
+    def drawn(e: Column) -> Column:
+        return F.filter(e, lambda x, i: (i < 2) | (arc(F.get(e, i - 2)) != arc(x)))
 
-                return _let(F.array_min(F.filter(v, lambda x: x > a)), hashed)
+    def numbers(c: Column) -> Column:
+        def number(x: Column, y: Column) -> Column:
+            return F.when(_position(x) < _position(y), F.xxhash64(_hash(x), _hash(y))).otherwise(F.xxhash64(_hash(y), _hash(x))).bitwiseAND(F.lit(0xFFFFFFFF))
 
-            return _let(F.array_min(v), order)
+        first = number(c[0], F.coalesce(F.get(c, F.lit(1)), c[0]))
 
-        return F.coalesce(_let(own, pair), F.lit(0)).bitwiseAND(F.lit(0xFFFFFFFF))
+        def share(x: Column, i: Column) -> Column:
+            before = F.when(i == 0, F.lit(-1)).otherwise(arc(F.get(c, i - 1)))
+            return F.array_repeat(number(x, F.coalesce(F.get(c, i + 1), c[0])), (arc(x) - before).cast("int"))
 
-    numbers = F.array(*[F.lit(i) for i in range(sketches)])
-    return _let(occurrence_sample(text, sample), lambda e: F.transform(numbers, lambda i: sketch(e, i)))
+        rest = F.array_repeat(first, (F.lit(sketches - 1) - arc(F.element_at(c, -1))).cast("int"))
+        empty = F.array_repeat(F.lit(0).cast("long"), sketches)
+        return F.when(F.size(c) == 0, empty).otherwise(F.concat(F.flatten(F.transform(c, share)), rest))
+
+    return _let(_let(numbered_kmers(text), drawn), numbers)
 
 
 def fingerprint(sig: Column) -> Column:
@@ -98,27 +109,44 @@ def likeness(a: Column, b: Column, sketches: int = SKETCHES) -> Column:
     return F.size(F.filter(F.zip_with(a, b, lambda x, y: x == y), lambda same: same)) / F.lit(float(sketches))
 
 
+def _ranges(docs: DataFrame, per_bucket: int) -> list[int]:
+    """Lower bounds of ranges of doc_id that hold about ``per_bucket`` rows each, from Spark's own range
+    partitioning of the ids."""
+    ids = docs.select("doc_id").where("doc_id is not null")
+    buckets = min(max(1, -(-ids.count() // per_bucket)), MOST_BUCKETS)
+    dealt = ids.repartitionByRange(buckets, "doc_id").groupBy(F.spark_partition_id().alias("p")).agg(F.min("doc_id").alias("low"))
+    return sorted(r["low"] for r in dealt.collect())
+
+
+def _range_of(key: Column, bounds: list[int]) -> Column:
+    """The number of the last bound that is not above ``key`` (-1 for null), by halving."""
+    if not bounds:
+        return F.lit(-1)
+    steps = [1 << i for i in range(len(bounds).bit_length() - 1, -1, -1)]
+    low = F.expr(f"array({','.join(f'{b}L' if b > -(1 << 63) else str(b) for b in bounds)})")
+    found = F.aggregate(F.array(*map(F.lit, steps)), F.lit(0), lambda at, s: F.when(F.get(low, at + s) <= key, at + s).otherwise(at))
+    return F.when(key.isNull(), F.lit(-1)).otherwise(found)
+
+
 def with_next(docs: DataFrame, per_bucket: int = 2000) -> DataFrame:
     """``docs`` (doc_id, text without nulls, sig) with next_text and next_sig of the next row in descending
     doc_id order (after the last: the first; null ids last; repeated ids in order of text).
 
-    doc_id ranges are the buckets of the one shuffle; a bucket's last row takes the first row of
-    the next bucket from a small table of bucket heads."""
-    low, high, rows = docs.agg(F.min("doc_id"), F.max("doc_id"), F.count(F.lit(1))).first()
-    buckets = min(max(1, -(-rows // per_bucket)), 65_536)  # bounds the broadcast of bucket tops
-    span = float((high or 0) - (low or 0)) + 1.0
-    place = F.floor((F.col("doc_id").cast("double") - F.lit(float(low or 0))) / F.lit(span) * F.lit(float(buckets)))
-    dealt = docs.withColumn("_bucket", F.coalesce(F.greatest(place.cast("long"), F.lit(0)), F.lit(-1)))
-    tops = dealt.groupBy("_bucket").agg(F.max("doc_id").alias("_top"))
-    heads = (
-        dealt.select("_bucket", F.col("doc_id").alias("_id"), "text")
-        .join(F.broadcast(tops.withColumnRenamed("_bucket", "_b")), F.col("_id").eqNullSafe(F.col("_top")) & (F.col("_bucket") == F.col("_b")), "inner")
-        .groupBy("_b")
-        .agg(F.min("text").alias("_text"))
-    )
+    Ranges of doc_id with about equally many rows are the buckets of the one shuffle; a bucket's last row takes
+    the first row of the next bucket, which is found from the buckets' numbers and joined."""
+    dealt = docs.withColumn("_bucket", _range_of(F.col("doc_id"), _ranges(docs, per_bucket)))
+    tops = dealt.groupBy("_bucket").agg(F.max("doc_id").alias("_top"))  # at most MOST_BUCKETS + 1 rows
+    numbers = tops.select(F.col("_bucket").alias("_b"))
     down = Window.orderBy(F.col("_b").desc())
     ends = Window.orderBy(F.col("_b").desc()).rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    after = heads.select("_b", F.coalesce(F.lead("_text").over(down), F.first("_text").over(ends)).alias("_head"))
+    follows = numbers.select("_b", F.coalesce(F.lead("_b").over(down), F.first("_b").over(ends)).alias("_next"))
+    heads = (
+        dealt.select(F.col("_bucket").alias("_h"), F.col("doc_id").alias("_id"), "text")
+        .join(F.broadcast(tops), F.col("_id").eqNullSafe(F.col("_top")) & (F.col("_h") == F.col("_bucket")), "inner")
+        .groupBy("_h")
+        .agg(F.min("text").alias("_head"))
+    )
+    after = follows.join(heads, F.col("_next") == F.col("_h")).select("_b", "_head")
     order = Window.partitionBy("_bucket").orderBy(F.col("doc_id").desc_nulls_last(), "text")
     led = dealt.withColumn("_next_text", F.lead("text").over(order)).withColumn("_next_sig", F.lead("sig").over(order))
     return led.join(after, F.col("_bucket") == F.col("_b")).select(

@@ -48,28 +48,40 @@ def host_edges(pages: DataFrame) -> DataFrame:
     return pairs.select("src", host_of(full).alias("dst")).where("src <> '' and dst <> '' and src <> dst").groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n"))
 
 
-def personalised_rank(spark: SparkSession, edges: DataFrame, seeds: DataFrame, rounds: int = 12, damping: float = 0.85) -> DataFrame:
-    """(host, rank): PageRank over edges (src, dst, n) that restarts at the seeds (host, weight).
-    Ranks are only kept for hosts reached from a seed; a host without links sends its rank back to
-    the seeds. Each round is a join and an aggregation by host, both with partial sums."""
+def personalised_rank(spark: SparkSession, edges: DataFrame, seeds: DataFrame, damping: float = 0.85, tolerance: float = 1e-6, hub_links: int = 100_000) -> DataFrame:
+    """(host, rank): PageRank over edges (src, dst, n) that restarts at the seeds (host, weight); ranks add
+    up to one. Ranks are only kept for hosts reached from a seed; a host without links sends its rank
+    back to the seeds, which is the same as dropping it and scaling all ranks at the end.
+
+    A round is a join and an aggregation by host; what a round adds shrinks by ``damping`` at least, and
+    rounds end when the last four added less than ``tolerance`` of all rank. Links of a host with more than
+    ``hub_links`` of them are dealt to several keys, and its rank is sent to each."""
     total = seeds.agg(F.sum("weight")).first()[0]
     if not total:
         return spark.createDataFrame([], "host string, rank double")
+    shares = edges.groupBy("src").agg(F.sum("n").alias("_all"), F.ceil(F.count(F.lit(1)) / F.lit(float(hub_links))).cast("int").alias("fan"))
+    shares = stage(spark, shares, "degrees")
+    of_dst = shares.select(F.col("src").alias("dst"), F.col("fan").alias("dst_fan"))
+    steps = edges.join(shares, "src").join(of_dst, "dst", "left")
+    steps = stage(spark, steps.select("src", F.pmod(F.xxhash64("dst"), "fan").cast("int").alias("salt"), "dst", F.coalesce("dst_fan", F.lit(0)).alias("dst_fan"), (F.col("n") / F.col("_all")).alias("share")), "steps")
     start = seeds.groupBy("host").agg((F.sum("weight") / F.lit(float(total))).alias("start"))
-    shares = edges.groupBy("src").agg(F.sum("n").alias("_all"))
-    steps = stage(spark, edges.join(shares, "src").select("src", "dst", (F.col("n") / F.col("_all")).alias("share")), "steps")
+    start = start.join(shares, start.host == shares.src, "left").select("host", "start", F.coalesce("fan", F.lit(0)).alias("fan"))
     start = stage(spark, start, "seeds")
-    rank = start.select("host", F.col("start").alias("rank"))
+    rank, sent = start.select("host", F.col("start").alias("rank"), "fan"), 1.0
     if not steps.limit(1).count():
-        return rank
-    for i in range(rounds):
-        flow = rank.join(steps, rank.host == steps.src).groupBy(F.col("dst").alias("host")).agg(F.sum(F.col("rank") * F.col("share") * F.lit(damping)).alias("flow"))
-        joined = flow.join(start, "host", "full_outer").select("host", F.coalesce("flow", F.lit(0.0)).alias("flow"), F.coalesce("start", F.lit(0.0)).alias("start"))
-        kept = joined.agg(F.sum("flow")).first()[0]
-        rank = joined.select("host", (F.col("flow") + F.col("start") * F.lit(1.0 - float(kept))).alias("rank"))
-        if i % 4 == 3:
-            rank = stage(spark, rank, "rank")
-    return rank
+        return rank.select("host", "rank")
+    while True:
+        for _ in range(4):
+            dealt = rank.where("fan > 0").select("host", "rank", F.explode(F.sequence(F.lit(0), F.col("fan") - 1)).alias("salt"))
+            flow = dealt.join(steps, (dealt.host == steps.src) & (dealt.salt == steps.salt)).groupBy(F.col("dst").alias("host"))
+            flow = flow.agg(F.sum(F.col("rank") * F.col("share") * F.lit(damping)).alias("flow"), F.max("dst_fan").alias("to_fan"))
+            joined = flow.join(start, "host", "full_outer")
+            rank = joined.select("host", (F.coalesce("flow", F.lit(0.0)) + F.coalesce("start", F.lit(0.0))).alias("rank"), F.coalesce("to_fan", "fan").alias("fan"))
+        rank = stage(spark, rank, "rank")
+        now = float(rank.agg(F.sum("rank")).first()[0])
+        if now - sent < tolerance * now:
+            return rank.select("host", (F.col("rank") / F.lit(now)).alias("rank"))
+        sent = now
 
 
 def judge_pages(spark: SparkSession, pages: DataFrame, rules=RULES, threshold: float = 1.0) -> DataFrame:

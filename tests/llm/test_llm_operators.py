@@ -259,7 +259,7 @@ def test_url_rules_and_propagation(spark):
     assert (got[5]["host"], got[5]["path"], got[5]["verdict"]) == ("", "", "allow") and got[6]["host"] == ""
     assert got[9]["rule"] is None and got[8]["verdict"] == "block" and got[7]["verdict"] == "allow"  # links to bad hosts
     edges = spark.createDataFrame([("a", "b", 1), ("b", "c", 1), ("b", "a", 3)], "src string, dst string, n bigint")
-    rank = {r["host"]: r["rank"] for r in url_graph.personalised_rank(spark, edges, spark.createDataFrame([("a", 2)], "host string, weight bigint"), rounds=60).collect()}
+    rank = {r["host"]: r["rank"] for r in url_graph.personalised_rank(spark, edges, spark.createDataFrame([("a", 2)], "host string, weight bigint")).collect()}
     v = np.array([1.0, 0, 0])
     for _ in range(200):
         flow = 0.85 * np.array([0.75 * v[1], v[0], 0.25 * v[1]])
@@ -267,6 +267,44 @@ def test_url_rules_and_propagation(spark):
     assert np.allclose([rank["a"], rank["b"], rank["c"]], v, atol=1e-4)
 
 
+def test_rank_settles_at_production_settings(spark):
+    """A chain longer than a dozen links and a hub over the split, against power iteration to the end."""
+    rng = random.Random(4)
+    links = Counter((f"c{i}", f"c{i + 1}") for i in range(40))
+    for _ in range(400):
+        a, b = rng.randrange(60), rng.randrange(60)
+        if a != b:
+            links[(f"h{a}", f"h{b}")] += 1
+    links.update({("hub", f"h{i}"): 1 for i in range(30)} | {("h1", "hub"): 1, ("c40", "hub"): 2})
+    edges = spark.createDataFrame([(a, b, n) for (a, b), n in links.items()], "src string, dst string, n bigint")
+    seeds = {"c0": 2, "h3": 1, "alone": 1}
+    got = {r["host"]: r["rank"] for r in url_graph.personalised_rank(spark, edges, spark.createDataFrame(list(seeds.items()), "host string, weight bigint"), hub_links=7).collect()}
+    out = Counter()
+    for (a, _), n in links.items():
+        out[a] += n
+    start = {h: w / 4 for h, w in seeds.items()}
+    v = dict(start)
+    for _ in range(400):
+        flow = Counter()
+        for (a, b), n in links.items():
+            flow[b] += 0.85 * v.get(a, 0) * n / out[a]
+        rest = 1 - sum(flow.values())
+        v = {h: flow[h] + rest * start.get(h, 0) for h in {*flow, *start}}
+    assert max(abs(got.get(h, 0) - x) for h, x in v.items()) < 1e-5 and got["c40"] > 0 and abs(sum(got.values()) - 1) < 1e-9
+
+
+def test_planted_links_change_verdicts(spark, sf_dir):
+    """The given pages with links between hosts added: who links to blocked hosts is blocked."""
+    pages = spark.read.parquet(f"{sf_dir}/pages.parquet").select("page_id", "url", "html")
+    bad = [(10_000 + i, f"http://farm{i}.test/p", "<a href='http://spam.org/es/x'>x</a>") for i in range(5)] + [(10_010, "http://spam.org/es/x", "")]
+    good = [(10_020 + i, f"http://shop{i}.test/", "") for i in range(5)] + [(10_030, "http://www.example.com/en/7", "".join(f"<a href='//shop{i}.test/'>" for i in range(5)))]
+    both = pages.unionByName(spark.createDataFrame(bad + good, pages.schema))
+    got = {r["page_id"]: r for r in url_graph.judge_pages(spark, both).where("page_id >= 10000").collect()}
+    assert all(got[10_000 + i]["verdict"] == "block" and got[10_000 + i]["rule"] is None for i in range(5))
+    assert all(got[10_020 + i]["verdict"] == "allow" and got[10_020 + i]["trust"] > 0 for i in range(5))
+    assert url_graph.judge_pages(spark, pages.where("false")).count() == 0
+
+
 def test_packing(spark, docs, empty):
     assert packing.cut_pieces(5, 2) == [(0, 1), (1, 2), (3, 2)] and packing.cut_pieces(4, 2) == [(0, 2), (2, 2)] and packing.cut_pieces(1, 2) == [(0, 1)]
     rng = random.Random(4)
@@ -339,47 +377,127 @@ def test_fingerprints(spark, docs, empty):
     assert order_minhash.edit_likeness(spark, empty).count() == 0
 
 
-def brute_sample(words, sample):
-    """Distinct (pair, occurrence) counts, by definition."""
-    seen = Counter()
+def brute_order_minhash(words, hashes, sketches=64):
+    """By definition: for each sketch, the two elements with the smallest hash, counted from the sketch's
+    point of the ring on, in text order. ``hashes``: position -> 38-bit hash of its numbered pair."""
     out = []
-    for p in zip(words, words[1:]):
-        out.append((p, seen[p]))
-        seen[p] += 1
-    return len(set(out))
+    for i in range(sketches):
+        turned = sorted(hashes.items(), key=lambda x: ((x[1] - (i << 32) + (1 << 37)) % (1 << 38), x[0]))[:2]
+        out.append(tuple(p for p, _ in sorted(turned)))
+    return out
 
 
-def test_occurrences_are_numbered(spark):
-    t = "a b a b a b c"
-    row = spark.createDataFrame([(t,)], "t string").select(order_minhash.occurrence_sample(order_minhash.F.col("t"), 1000).alias("e")).first()
-    assert len({x >> 26 for x in row["e"]}) == brute_sample(t.split(), 1000) == len(row["e"])
+def test_order_minhash_by_definition(spark):
+    rng = random.Random(8)
+    rows = [(i, " ".join(rng.choice("abcdefghijklmnop") for _ in range(n))) for i, n in enumerate((0, 1, 2, 3, 5, 20, 70, 300, 2000))]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    f = order_minhash
+    got = df.select("doc_id", "text", f.numbered_kmers(f.F.col("text")).alias("e"), f.signature(f.F.col("text")).alias("sig")).collect()
+    for r in got:
+        words = r["text"].split()
+        seen, number = Counter(), {}
+        for p, pair in enumerate(zip(words, words[1:] or [None])):
+            number[p] = (pair, seen[pair])
+            seen[pair] += 1
+        hashes = {x & ((1 << 26) - 1): x >> 26 for x in r["e"]}
+        assert set(hashes) == set(number) and len(set(hashes.values())) == len(set(number.values())) == len(number)
+        picked = brute_order_minhash(words, hashes) if hashes else [()] * 64
+        assert len(r["sig"]) == 64
+        names: dict = {}
+        for pair, value in zip(picked, r["sig"]):  # equal picks have equal numbers, others other ones
+            key = tuple(number[p] for p in pair)
+            assert names.setdefault(key, value) == value
+        assert len(set(names.values())) == len(names)
+
+
+def test_order_minhash_error_is_that_of_64_draws(spark):
+    """Likeness of texts with 5 % of their words changed: no wider than 64 independent draws."""
+    rng = random.Random(12)
+    rows = []
+    for i in range(40):
+        w = [f"w{rng.randrange(10**6)}" for _ in range(1000)]
+        v = list(w)
+        for k in rng.sample(range(1000), 50):
+            v[k] = f"v{rng.randrange(10**6)}"
+        rows += [(2 * i, " ".join(w)), (2 * i + 1, " ".join(v))]
+    sig = {r["doc_id"]: np.array(r["sig"]) for r in order_minhash.fingerprints(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    like = np.array([(sig[2 * i] == sig[2 * i + 1]).mean() for i in range(40)])
+    p = like.mean()
+    assert 0.6 < p < 0.76 and like.std() < 1.35 * (p * (1 - p) / 64) ** 0.5
+
+
+def test_next_rows_with_outlying_ids(spark):
+    """One id far off the others does not put all rows into one bucket."""
+    ids = [*range(0, 3000, 3), 1 << 60, -(1 << 62)]
+    df = spark.createDataFrame([(i, f"t{i}") for i in ids], "doc_id bigint, text string")
+    bounds = order_minhash._ranges(df, 100)
+    sizes = [r["count"] for r in df.groupBy(order_minhash._range_of(order_minhash.F.col("doc_id"), bounds)).count().collect()]
+    assert max(sizes) < 300 and sum(sizes) == len(ids)
+    made = order_minhash.with_next(df.withColumn("sig", order_minhash.signature(order_minhash.F.col("text"))), 100)
+    order = sorted(ids, reverse=True)
+    assert {r["doc_id"]: r["next_text"] for r in made.collect()} == {a: f"t{b}" for a, b in zip(order, order[1:] + order[:1])}
+
+
+def small_model(rows=50, seed=0):
+    rng = np.random.default_rng(seed)
+    states = attention_lm.States.from_counts(np.arange(rows), rng.random((rows, attention_lm.STATES)), rng.random((rows, attention_lm.STATES)))
+    w = attention_lm.initial_weights()
+    return attention_lm.Model(states, w | {"o": rng.normal(0, 0.5, w["o"].shape).astype(np.float32)}).prepare()
 
 
 def test_attention_model():
-    rng = np.random.default_rng(0)
-    w = attention_lm.initial_weights()
-    u = attention_lm._distributions(rng.random((50, attention_lm.MIXES)))
-    m = attention_lm.Model(w, u)
+    m, rng = small_model(), np.random.default_rng(1)
     x = rng.integers(0, 50, (2, attention_lm.WINDOW))
-    total = sum(10.0 ** m.log10(x, np.full_like(x, k)) for k in range(50))
-    assert np.allclose(total, 1, atol=1e-3)
-    y = rng.integers(0, 50, x.shape)
+    total = sum(10.0 ** m.log10(x, np.full_like(x, k)) for k in range(1, 50))
+    assert np.allclose(total, 1 - 0.001 / 50, atol=1e-4)
+    y = rng.integers(1, 50, x.shape)
     later = x.copy()
-    later[:, 20:] = 7
-    assert np.allclose(m.log10(x, y)[:, :20], m.log10(later, y)[:, :20], atol=1e-5)  # causal
+    later[:, 10:] = 7
+    assert np.allclose(m.log10(x, y)[:, :10], m.log10(later, y)[:, :10], atol=1e-5)  # causal
+    assert not np.allclose(m.log10(x, y)[:, 10:], m.log10(later, y)[:, 10:], atol=1e-3)
     live = np.ones(x.shape, bool)
-    grad, _, loss = m.gradient(x, y, live)
-    for name, at in (("q", (3, 4)), ("k", (2, 5)), ("v", (1, 1)), ("o", (0, 3)), ("h", (5, 6)), ("b", (2,)), ("p", (4, 2)), ("e", (int(x[0, 0]), 3))):
-        d = {n: v.astype(np.float64).astype(np.float32).copy() for n, v in w.items()}
-        eps = 1e-2
-        d[name][at] += eps
-        up = attention_lm.Model(d, u).gradient(x, y, live)[2]
-        d[name][at] -= 2 * eps
-        down = attention_lm.Model(d, u).gradient(x, y, live)[2]
-        assert abs((up - down) / (2 * eps) - grad[name][at]) < 2e-3
-    for n in (1, 5, 32, 33, 60, 61, 100):
-        at, scored = attention_lm.windows(np.array([n, 3]))
-        assert sorted(at[scored]) == list(range(n + 3))
+    grad, loss = m.gradient(x, y, live)
+    assert np.isclose(loss, -(m.log10(x, y) * np.log(10)).mean(), atol=1e-4)
+    for name, at in (("qkv", (3, 4)), ("qkv", (2, 11)), ("qkv", (1, 20)), ("o", (0, 3)), ("b", (2,)), ("s", (0,)), ("pq", (4, 2)), ("pk", (1, 5))):
+        both = []
+        for eps in (1e-2, -1e-2):
+            w = {n: v.copy() for n, v in m.w.items()}
+            w[name][at] += eps
+            both.append(attention_lm.Model(m.states, w).gradient(x, y, live)[1])
+        assert abs((both[0] - both[1]) / 2e-2 - grad[name][at]) < 2e-3
+    for n in (1, 5, 15, 16, 17, 30, 31, 100):
+        for stride in (attention_lm.STRIDE, attention_lm.WINDOW):
+            at, scored = attention_lm.windows(np.array([n, 3]), stride)
+            assert sorted(at[scored]) == list(range(n + 3))
+    sizes = [np.array(x, dtype=np.int64) for x in ([1, 3], [254, 255, 256], [1], [2000, 510, 1])]
+    import pyarrow as pa
+
+    back, n = attention_lm.from_bytes(pa.array([attention_lm.long_bytes(x) for x in sizes], pa.binary()))
+    assert back.tolist() == np.concatenate(sizes).tolist() and n.tolist() == [2, 3, 1, 3]
+
+
+def test_scores_by_definition():
+    """Every subword scored once, in its window, place by place with plain loops."""
+    m, rng = small_model(), np.random.default_rng(2)
+    lengths = np.array([40, 1, 16, 17])
+    ids = rng.integers(1, 49, lengths.sum())
+    got = attention_lm.log_probabilities(m, ids, lengths, 49)
+    w, s, width = m.w, m.states, attention_lm.WIDTH
+    want, first = [], 0
+    for n in lengths:
+        seq = ids[first : first + n]
+        x = [49, *seq[:-1]]
+        for t in range(n):
+            k = 0 if t < attention_lm.WINDOW else -(-(t + 1 - attention_lm.WINDOW) // attention_lm.STRIDE)
+            start = k * attention_lm.STRIDE
+            e = [s.of_id[i].astype(float) @ w["qkv"] for i in x[start : t + 1]]
+            q = e[-1][:width] + w["pq"][t - start]
+            a = np.exp([q @ (v[width : 2 * width] + w["pk"][j]) / width**0.5 for j, v in enumerate(e)])
+            out = sum(p * v[2 * width :] for p, v in zip(a / a.sum(), e))
+            z = np.exp(out @ w["o"] + w["s"] * np.log(s.of_id[x[t]] + 1e-4) + w["b"])
+            want.append(np.log10((z / z.sum()) @ s.emits[seq[t]]))
+        first += n
+    assert np.allclose(got, want, atol=1e-4)
 
 
 def test_language_model_scores(spark, docs, empty):
@@ -389,13 +507,23 @@ def test_language_model_scores(spark, docs, empty):
     held = lambda i: i is not None and zlib.crc32(str(i).encode()) % 7 == 2
     c = Counter(w for i, t in src if not held(i) for w in [*(t or "").encode().lower().split(), None])
     n, v = sum(c.values()), len(c)
-    want = sorted((len((t or "").split()) if "\xa0" not in (t or "") else len((t or "").encode().split())) + 1 for _, t in src)
-    assert sorted(got["n_tokens"]) == want and set(got["train_tokens"]) == {n}
-    base = sorted(sum(np.log10((c[w] + 1) / (n + v + 1)) for w in [*(t or "").encode().lower().split(), None]) for _, t in src)
+    tokens = lambda t: [*(t or "").encode().lower().split(), None]
+    assert sorted(got["n_tokens"]) == sorted(len(tokens(t)) for _, t in src) and set(got["train_tokens"]) == {n}
+    assert sorted(got["n_known"]) == sorted(sum(c[w] > 0 for w in tokens(t)) for _, t in src)
+    base = sorted(sum(np.log10((c[w] + 1) / (n + v + 1)) for w in tokens(t)) for _, t in src)
     assert np.allclose(sorted(got["base_score"]), base, rtol=1e-9) and np.isfinite(got["score"]).all() and (got["score"] < 0).all()
     assert attention_lm.score_texts(spark, empty, BYTE).count() == 0
 
 
+@pytest.mark.parametrize("folder,margin", [("sf0.001", 0.03), ("sf0.01", 0.06)])
+def test_model_beats_its_base_on_held_out_texts(spark, folder, margin):
+    """By at least ``margin`` in log10 per token (0.049 and 0.100 when written; 0.052 at sf0.1)."""
+    docs = spark.read.parquet(f"/root/testdata/{folder}/documents.parquet")
+    got = pairs(attention_lm.score_texts(spark, docs, BYTE))
+    held = got[got["held_out"]]
+    assert (held["score"].sum() - held["base_score"].sum()) / held["n_tokens"].sum() > margin
+
+
 def test_pipeline(spark, sf_dir):
     import corpus_pipeline as p
 
