@@ -34,6 +34,8 @@ def shared_dir(spark: SparkSession) -> str:
     base = conf.get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if base:
         return base.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     app = spark.sparkContext.applicationId
     if app not in _own_dirs:
         made = tempfile.mkdtemp(prefix="featshard-")
@@ -80,6 +82,17 @@ def rank_in_group(df: DataFrame, group: list[str], order: str, buckets: int, out
     )
 
 
+def in_file_order(df: DataFrame, out: str) -> DataFrame:
+    """A table read from Parquet files, with each row's place (from 0, no gaps) in the order of the files'
+    names and of the rows in them: the order in which a sorted table was written. The rows of each file are
+    counted from what the files hold about themselves and the counts joined."""
+    at = df.select("*", F.col("_metadata.file_path").alias("_file"), F.col("_metadata.row_index").alias("_row"))
+    sizes = at.groupBy("_file").agg(F.count(F.lit(1)).alias("_n"))
+    earlier = Window.orderBy("_file").rowsBetween(Window.unboundedPreceding, -1)  # one row per file
+    first = sizes.select(F.col("_file").alias("_f"), F.coalesce(F.sum("_n").over(earlier), F.lit(0)).alias("_first"))
+    return at.join(first, F.col("_file") == F.col("_f")).select(*df.columns, (F.col("_first") + F.col("_row")).cast("long").alias(out))
+
+
 def map_texts(docs: DataFrame, text: str, fn, schema: str) -> DataFrame:
     """One row per row of ``docs``: its doc_id (as BIGINT, untouched by Python) and the columns of
     ``schema``, which ``fn`` makes as lists from a list of texts (None for null)."""

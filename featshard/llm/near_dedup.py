@@ -313,6 +313,24 @@ def _cluster_links(docs: DataFrame, text: str, clusters: DataFrame, labels: Data
     return _compared(dealt, compare)
 
 
+#: At most so many classes of equal sets are broadcast.
+_LARGE_CLASSES = 4096
+
+
+def _of_sets(rows: DataFrame, classes: DataFrame, value: str) -> DataFrame:
+    """(doc_id, value): each row (doc_id, set_a, set_b) with its class's value. Classes (set_a, set_b, n,
+    value) of more than one row in _LARGE_CLASSES, which are at most so many, are broadcast; rows of all others are
+    joined by shuffle, where no key has more rows than that."""
+    total = classes.agg(F.sum("n")).first()[0] or 0
+    keys = ["set_a", "set_b"]
+    is_large = F.col("n") * _LARGE_CLASSES > F.lit(total)
+    large = classes.where(is_large & (F.col("n") > 1)).select(*keys, F.col(value).alias("_of"))
+    met = rows.join(F.broadcast(large), keys, "left")
+    small = classes.where(~is_large | (F.col("n") <= 1)).select(*keys, value)
+    rest = met.where("_of is null").drop("_of").join(small, keys).select("doc_id", value)
+    return met.where("_of is not null").select("doc_id", F.col("_of").alias(value)).unionByName(rest)
+
+
 #: A bit mask for each round: ids are taken in the order of id xor mask.
 _ORDERS = (0, -1)
 
@@ -350,9 +368,10 @@ def near_duplicates(
     least_equal = (count * 6 + 9) // 10
     made = stage(spark, sketch(docs, text, shingle, count), "sketches")
     alive = made.where("n_shingles > 0 and doc_id is not null")
-    classes = alive.groupBy("set_a", "set_b").agg(F.min("doc_id").alias("rep"))
-    members = alive.select("doc_id", "set_a", "set_b").join(classes, ["set_a", "set_b"]).select("doc_id", "rep")
-    reps = alive.join(classes, ["set_a", "set_b"]).where("doc_id = rep").select(F.col("rep").alias("id"), "sig").dropDuplicates(["id"])
+    classes = stage(spark, alive.groupBy("set_a", "set_b").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("n")), "classes")
+    is_rep = (F.col("doc_id") == F.col("rep")) & (F.col("set_a") == F.col("sa")) & (F.col("set_b") == F.col("sb"))
+    firsts = classes.select(F.col("set_a").alias("sa"), F.col("set_b").alias("sb"), "rep")
+    reps = alive.join(firsts, is_rep).select(F.col("rep").alias("id"), "sig").dropDuplicates(["id"])
     reps = stage(spark, reps, "reps")
     rows = bucket_rows(reps, parts, width)
     shared = rows.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).where("lo <> hi").select("key")
@@ -377,11 +396,12 @@ def near_duplicates(
     if more.limit(1).count():
         clusters = components(spark, likely.unionByName(more)).withColumnRenamed("label", "cluster")
     last = stage(spark, _cluster_links(docs, text, clusters, labels, shingle, percent, count, least_equal, block), "links")
-    same_id = members.groupBy("doc_id").agg(F.min("rep").alias("a"), F.max("rep").alias("b")).where("a <> b").select("a", "b")
+    same_id = _of_sets(alive.select("doc_id", "set_a", "set_b"), classes, "rep").groupBy("doc_id").agg(F.min("rep").alias("a"), F.max("rep").alias("b")).where("a <> b").select("a", "b")
     last = stage(spark, last.unionByName(same_id), "links")
     if last.limit(1).count():
         labels = components(spark, links.unionByName(last))
-    found = members.join(labels, members.rep == labels.node, "left").select("doc_id", F.coalesce("label", "rep").alias("component_id"))
+    classes = classes.join(labels, classes.rep == labels.node, "left").select("set_a", "set_b", "n", F.coalesce("label", "rep").alias("component_id"))
+    found = _of_sets(alive.select("doc_id", "set_a", "set_b"), stage(spark, classes, "classes"), "component_id")
     found = found.groupBy("doc_id").agg(F.min("component_id").alias("component_id"))
     out = made.select("doc_id", "n_shingles").join(found, "doc_id", "left")
     component = F.coalesce("component_id", "doc_id")

@@ -124,15 +124,15 @@ def plan_packing(counts: dict[int, int], capacity: int) -> tuple[list[tuple[int,
     return plan, sequences
 
 
-def token_pieces(docs: DataFrame, path: str, capacity: int = 2048, end_id: int = 0, text: str = "text") -> DataFrame:
+def token_pieces(docs: DataFrame, path: str, capacity: int = 2048, end_id: int = 0, text: str = "text", order: str | None = None) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32 of every piece of every whole text (null: empty)
-    with its end id; one pass, no shuffle. Ids themselves are not carried: ``encoder(path).ids``
-    gives them again, and token files (operator 2) hold them."""
+    with its end id (and ``order``, a BIGINT column of docs); one pass, no shuffle. Ids themselves are
+    not carried: ``encoder(path).ids`` gives them again, and token files (operator 2) hold them."""
     import pyarrow as pa
     from pyspark.sql.pandas.types import to_arrow_schema
     from pyspark.sql.types import StructType
 
-    full = StructType.fromDDL("doc_id long, piece int, start long, length long, ids_crc32 long")
+    full = StructType.fromDDL("doc_id long, piece int, start long, length long, ids_crc32 long" + (f", {order} long" if order else ""))
     arrow = to_arrow_schema(full)
     end = np.array([end_id], dtype="<i4").tobytes()
 
@@ -145,11 +145,13 @@ def token_pieces(docs: DataFrame, path: str, capacity: int = 2048, end_id: int =
                 for k, (s, n) in enumerate(cut_pieces(len(packed) // 4, capacity)):
                     at.append(i)
                     rows.append((k, s, n, zlib.crc32(packed[4 * s : 4 * (s + n)])))
-            doc = b.column(0).take(pa.array(at, pa.int64()))
+            at = pa.array(at, pa.int64())
             cols = zip(*rows) if rows else [[]] * 4
-            yield pa.RecordBatch.from_arrays([doc, *(pa.array(list(c), f.type) for c, f in zip(cols, list(arrow)[1:]))], schema=arrow)
+            made = [pa.array(list(c), f.type) for c, f in zip(cols, list(arrow)[1:5])]
+            yield pa.RecordBatch.from_arrays([b.column(0).take(at), *made, *(c.take(at) for c in b.columns[2:])], schema=arrow)
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, full)
+    carried = [F.col(order).cast("long").alias(order)] if order else []
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(text).alias("text"), *carried).mapInArrow(run, full)
 
 
 def pack(spark: SparkSession, pieces: DataFrame, capacity: int = 2048) -> DataFrame:
@@ -193,3 +195,13 @@ def pack(spark: SparkSession, pieces: DataFrame, capacity: int = 2048) -> DataFr
             yield pa.RecordBatch.from_arrays([*b.columns[:size], pa.array(seq, pa.int64()), pa.array(off, pa.int64())], schema=arrow)
 
     return ranked.select(*pieces.columns, F.col("length").alias("_length"), "_rank").mapInArrow(run, full)
+
+
+def number_by(packed: DataFrame, order: str) -> DataFrame:
+    """``packed`` with sequences numbered by ``order`` (a row's place from 0) of their first piece, and
+    without that column: whoever reads sequences by number meets first pieces in that order. Numbers are
+    the place times 2^20 plus the piece, so a document may have 2^20 pieces, and leave gaps."""
+    key = F.shiftleft(F.col(order), 20) + F.col("piece")
+    heads = packed.where("offset = 0").select(F.col("sequence_id").alias("_old"), key.alias("_new"))
+    rest = [c for c in packed.columns if c not in (order, "sequence_id", "offset")]
+    return packed.join(heads, F.col("sequence_id") == F.col("_old")).select(*rest, F.col("_new").alias("sequence_id"), "offset")

@@ -542,6 +542,86 @@ def test_pipeline(spark, sf_dir):
     assert {r[0] for r in last.select("doc_id").collect()} == {i for i, c in want.items() if i == c}
 
 
+def test_weights_reach_the_packed_sequences(spark, sf_dir, tmp_path):
+    """Other weights change the sequences' numbers, and first pieces come in the order of the mix."""
+    import corpus_pipeline as p
+
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    numbers = []
+    for i, weights in enumerate((None, {"src0": 50, "src1": 1})):
+        p.mixing_stage(spark, docs, sf_dir, weights).write.parquet(str(tmp_path / str(i)))
+        mixed = spark.read.parquet(str(tmp_path / str(i)))
+        places = {r["doc_id"]: k for k, r in enumerate(pairs(p.in_file_order(mixed, "k").orderBy("k")).to_dict("records"))}
+        assert sorted(places.values()) == list(range(docs.count()))
+        got = pairs(p.packing_stage(spark, mixed, sf_dir))
+        heads = got[got["offset"] == 0].sort_values("sequence_id")
+        assert heads["doc_id"].map(places).is_monotonic_increasing and heads["sequence_id"].is_unique
+        assert set(got["sequence_id"]) == set(heads["sequence_id"])
+        numbers.append(dict(zip(zip(got["doc_id"], got["piece"]), got["sequence_id"])))
+    assert numbers[0].keys() == numbers[1].keys() and numbers[0] != numbers[1]
+
+
+def test_dedup_stage_tells_repeated_and_null_ids_apart(spark):
+    import corpus_pipeline as p
+
+    a, b, c = (" ".join(f"{x}{i}" for i in range(80)) for x in "abc")
+    rows = [(1, a), (1, a), (2, b), (2, c), (3, b), (None, a), (None, "x y"), (4, None), (5, "")]
+    docs = spark.createDataFrame([(i, t, "en", "s", 1) for i, t in rows], "doc_id bigint, text string, lang string, source string, n_chars bigint").coalesce(1)
+    got = [(r["doc_id"], r["text"]) for r in p.dedup_stage(spark, docs, "").collect()]
+    assert sorted(got, key=str) == sorted([(1, a), (2, b), (2, c), (None, "x y"), (4, None), (5, "")], key=str)
+
+
+def test_packing_digests(spark, docs):
+    """piece, start and ids_crc32 of every piece from the library's own ids."""
+    e = Encoder(BYTE)
+    got = pairs(packing.token_pieces(docs.where("doc_id is not null").dropDuplicates(["doc_id"]), BYTE, 128))
+    by = {(r.doc_id, r.piece): (r.start, r.length, r.ids_crc32) for r in got.itertuples()}
+    want = {}
+    for r in docs.where("doc_id is not null").dropDuplicates(["doc_id"]).collect():
+        ids = [*e.library.encode(r["text"] or "", add_special_tokens=False).ids, 0]
+        for k, (s, n) in enumerate(packing.cut_pieces(len(ids), 128)):
+            want[(r["doc_id"], k)] = (s, n, zlib.crc32(np.array(ids[s : s + n], "<u4").tobytes()))
+    assert by == want
+
+
+def test_placed_rows_stay_within_a_block_of_their_shares(spark):
+    rows = [(i, "abc"[0 if i % 10 < 5 else 1 if i % 10 < 8 else 2]) for i in range(1000)]
+    weights = {"a": Fraction(1, 2), "b": Fraction(3, 10), "c": Fraction(1, 5)}
+    got = pairs(mixing.mix_sources(spark, spark.createDataFrame(rows, "doc_id bigint, source string"), weights, most_blocks=200)).sort_values("mix_position")
+    block = 5
+    for s, w in weights.items():
+        placed = (got["source"] == s).cumsum().to_numpy()
+        assert np.abs(placed - np.arange(1, 1001) * float(w)).max() < 2 * block
+        at_ends = placed[block - 1 :: block] / block
+        assert np.abs(at_ends - np.arange(1, 201) * float(w)).max() < 1
+
+
+def test_cascade_measures_no_more_than_it_needs():
+    class Seen(quality.Measures):
+        pass
+
+    m = Seen("too few words # # #")
+    assert quality.first_rejection(m, ["too_short", "repeated_windows", "symbols", "repeated_lines", "word_length"]) == "too_short"
+    assert set(vars(m)) <= {"text", "words", "n_words"}
+    m = Seen("# " * 60)
+    assert quality.first_rejection(m, ["symbols", "repeated_windows", "too_short"]) == "symbols" and "n_repeat_words" not in vars(m)
+
+
+def test_token_files_hold_stripes_and_a_row_index(spark, docs):
+    import glob as g
+
+    from pyarrow import orc
+
+    out = new_path(spark, "t")
+    token_orc.write_tokens(docs, out, WORD, partitions=2)
+    files = [f for f in g.glob(out.removeprefix("file://") + "/**/*.orc", recursive=True)]
+    assert files
+    for f in files:
+        o = orc.ORCFile(f)
+        assert o.nstripes >= 1 and "doc_id" in o.schema.names and o.row_index_stride > 0
+        assert sum(o.read_stripe(i).num_rows for i in range(o.nstripes)) == o.nrows
+
+
 def test_components_of_chains_and_stars(spark):
     rng = random.Random(9)
     edges = [(i, i + 1) for i in range(100, 160)] + [(7, i) for i in range(200, 240)] + [(rng.randrange(300, 340), rng.randrange(300, 340)) for _ in range(25)] + [(240, 300), (5, 5)]
