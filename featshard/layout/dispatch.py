@@ -4,12 +4,12 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
 
-from featshard.layout.schemes import part_of
+from featshard.layout.schemes import part_of, with_part
 from featshard.sources.fixtures import Fixture
 
 WORKSET = "part_id int, block_id int, n_rows int, indptr array<int>, indices array<bigint>, vals array<double>, labels array<double>"
@@ -24,8 +24,7 @@ def block_dispatch(fx: Fixture, shards: int, scheme: str = "round_robin") -> Dat
     """Worksets by blocks: each block is cut into ``shards`` CSR records (also empty ones, so that offsets
     and labels line up on all shards); only blocks * shards records are sent. A task holds one block
     at a time."""
-    part = part_of("feature_id", shards, scheme)
-    rows = _filled(fx).withColumn("part_id", part).repartition("block_id").sortWithinPartitions("block_id", "offset", "feature_id")
+    rows = with_part(_filled(fx), shards, scheme, fx.m).repartition("block_id").sortWithinPartitions("block_id", "offset", "feature_id")
     full = StructType.fromDDL(WORKSET)
     arrow = to_arrow_schema(full)
 
@@ -88,15 +87,6 @@ def decode(worksets: DataFrame) -> DataFrame:
     return at.select("part_id", "block_id", "offset", cells.alias("c")).select("part_id", "block_id", "offset", F.col("c.feature_id").alias("feature_id"), F.col("c.x").alias("x"))
 
 
-def write_store(worksets: DataFrame, path: str) -> None:
-    """A folder per shard, blocks in order: lookups prune folders, then row groups by block_id."""
-    worksets.write.partitionBy("part_id").parquet(path)
-
-
-def read_store(spark: SparkSession, path: str) -> DataFrame:
-    return spark.read.schema(WORKSET).parquet(path)
-
-
 def lookup(worksets: DataFrame, blocks: DataFrame) -> DataFrame:
     """Worksets of the drawn blocks (distinct block ids: at most a batch)."""
     return worksets.join(F.broadcast(blocks.select("block_id").distinct()), "block_id", "left_semi")

@@ -16,6 +16,8 @@ def part_of(feature: str, shards: int, scheme: str = "round_robin", m: int | Non
     if scheme == "hash":
         return F.pmod(hash32(f.cast("string")), F.lit(shards)).cast("int")
     if scheme == "range":
+        if m is None:
+            raise ValueError("the range scheme needs the number of features")
         return F.least(F.floor(f / F.lit(-(-m // shards))), F.lit(shards - 1)).cast("int")
     raise ValueError(f"no such scheme: {scheme}")
 
@@ -35,3 +37,10 @@ def balanced_parts(cells: DataFrame, shards: int, heavy: int = 256) -> DataFrame
 def assign_balanced(cells: DataFrame, shards: int, heavy: int = 256) -> DataFrame:
     top = F.broadcast(balanced_parts(cells, shards, heavy))
     return cells.join(top, "feature_id", "left").withColumn("part_id", F.coalesce("part_id", part_of("feature_id", shards, "hash")))
+
+
+def with_part(cells: DataFrame, shards: int, scheme: str = "round_robin", m: int | None = None) -> DataFrame:
+    """``cells`` with part_id by any scheme."""
+    if scheme == "balanced":
+        return assign_balanced(cells, shards)
+    return cells.withColumn("part_id", part_of("feature_id", shards, scheme, m))

@@ -205,28 +205,42 @@ class FactorizationMachine(ModelSpec):
 
 
 class FullyConnected(ModelSpec):
-    """A hidden layer of U tanh units over the features, and one replicated logistic output layer. The
-    hidden pre-activations are the statistic; the small output layer is part of the broadcast."""
+    """Hidden layers of tanh units over the features, and a logistic output. The first layer is cut by features:
+    its pre-activations are the statistic that the forward pass sums over shards, and its deltas are what
+    the backward pass sends back. The layers above are small, and their matrices (``upper``) are copied and
+    trained in place; trainers work on a copy of the spec."""
 
-    def __init__(self, hidden: int, seed: int = 1):
-        u = range(hidden)
-        self.out = np.random.default_rng(seed).normal(0, 1 / np.sqrt(hidden), hidden)
-        super().__init__("fully_connected", hidden, [f"sum(w{k} * x)" for k in u], [], [], [], "", init_sql=[f"(((feature_id * 29 + {k * 13}) % 97) / 485e0 - 0.1e0)" for k in u])
+    def __init__(self, hidden: int | tuple[int, ...], seed: int = 1):
+        sizes = (hidden,) if isinstance(hidden, int) else tuple(hidden)
+        u, rng = range(sizes[0]), np.random.default_rng(seed)
+        self.upper = [rng.normal(0, 1 / np.sqrt(a), (a, b)) for a, b in zip(sizes, (*sizes[1:], 1))]
+        super().__init__("fully_connected", sizes[0], [f"sum(w{k} * x)" for k in u], [], [], [], "", init_sql=[f"(((feature_id * 29 + {k * 13}) % 97) / 485e0 - 0.1e0)" for k in u])
 
     def init(self, features):
         return np.stack([((features * 29 + k * 13) % 97) / 485 - 0.1 for k in range(self.units)], axis=1)
 
-    def coefficients(self, s, y):
-        h = np.tanh(s)
-        c = -y / (1 + np.exp(np.minimum(y * (h @ self.out), 700)))
-        return c[:, None] * self.out[None, :] * (1 - h * h)
+    def _forward(self, s):
+        """Activations of the hidden layers, and the score."""
+        acts = [np.tanh(s)]
+        for w in self.upper[:-1]:
+            acts.append(np.tanh(acts[-1] @ w))
+        return acts, (acts[-1] @ self.upper[-1])[:, 0]
+
+    def _backward(self, s, y):
+        """Deltas of the first layer's pre-activations, and gradients of the upper layers' matrices."""
+        acts, score = self._forward(s)
+        delta, grads = (-y / (1 + np.exp(np.minimum(y * score, 700))))[:, None], []
+        for a, w in zip(reversed(acts), reversed(self.upper)):
+            grads.append(a.T @ delta)
+            delta = (delta @ w.T) * (1 - a * a)
+        return delta, grads[::-1]
 
-    def out_gradient(self, s, y):
-        h = np.tanh(s)
-        return h.T @ (-y / (1 + np.exp(np.minimum(y * (h @ self.out), 700))))
+    def coefficients(self, s, y):
+        return self._backward(s, y)[0]
 
     def replicated_step(self, s, y, eta):
-        self.out = self.out - eta * self.out_gradient(s, y) / len(y)
+        if len(y):
+            self.upper = [w - eta * g / len(y) for w, g in zip(self.upper, self._backward(s, y)[1])]
 
     def losses(self, s, y):
-        return np.logaddexp(0, -y * (np.tanh(s) @ self.out))
+        return np.logaddexp(0, -y * self._forward(s)[1])

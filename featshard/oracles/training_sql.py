@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from featshard.models.specs import ModelSpec
-from featshard.sampling import two_phase_duck
+from featshard.sampling import draws_duck, two_phase_duck
 from featshard.updaters import TrainConfig
 
 
@@ -15,13 +15,16 @@ def steps(fixture: str, spec: ModelSpec, cfg: TrainConfig, blocks: int, lost: di
     """CTE text up to the last model, and that model's name. With the full sampler the batch is all rows."""
     if cfg.sampler == "full":
         draws = f"draws AS (SELECT t, block_id::BIGINT * 4294967296 + off AS point_no, block_id, off FROM pts, range(1, {cfg.iterations + 1}) a(t))"
+    elif cfg.sampler in ("bernoulli", "sequential"):
+        draws = draws_duck(cfg, blocks)
     else:
         draws = two_phase_duck(cfg.iterations, cfg.batch, cfg.seed, blocks)
     ctes = [fixture, draws, "slice AS MATERIALIZED (SELECT t, point_no, feature_id, x, y FROM cells JOIN draws USING (block_id, off))"]
     state = [f"0e0 AS {s}{u}" for s in cfg.updater.state for u in range(spec.units)]
     init = ", ".join([f"{e} AS w{u}" for u, e in enumerate(spec.init_sql)] + state)
     ctes.append(f"m0 AS MATERIALIZED (SELECT feature_id, {init} FROM (SELECT DISTINCT feature_id FROM slice))")
-    scale = f"1e0 / {cfg.batch}" if cfg.sampler != "full" else "1e0 / (SELECT count(*) FROM pts)"
+    counted = "1e0 / (SELECT count(*) FROM draws WHERE t = {t})"
+    scale = {"full": "1e0 / (SELECT count(*) FROM pts)", "bernoulli": counted, "sequential": counted}.get(cfg.sampler, f"1e0 / {cfg.batch}")
     for t in range(1, cfg.iterations + 1):
         stats = ", ".join(f"{e} AS s{u}" for u, e in enumerate(spec.partial))
         ctes.append(f"s{t} AS MATERIALIZED (SELECT point_no, any_value(y) AS y, {stats} FROM slice JOIN m{t - 1} USING (feature_id) WHERE t = {t} GROUP BY point_no)")
@@ -30,7 +33,7 @@ def steps(fixture: str, spec: ModelSpec, cfg: TrainConfig, blocks: int, lost: di
         ctes.append(f"g{t} AS MATERIALIZED (SELECT feature_id, {sums} FROM slice JOIN c{t} USING (point_no) WHERE t = {t} GROUP BY feature_id)")
         cols = []
         for u, g in enumerate(spec.grads):
-            total = f"(coalesce(({g}) * ({scale if cfg.reduction == 'mean' else '1e0'}), 0e0) + {cfg.reg_sql(f'w{u}')})"
+            total = f"(coalesce(({g}) * ({scale.replace('{t}', str(t)) if cfg.reduction == 'mean' else '1e0'}), 0e0) + {cfg.reg_sql(f'w{u}')})"
             cols += [f"{e} AS {n}{u}" for n, e in cfg.updater.sql(f"w{u}", total, {s: f"{s}{u}" for s in cfg.updater.state}, t).items()]
         made = f"SELECT feature_id, {', '.join(cols)} FROM m{t - 1} LEFT JOIN g{t} USING (feature_id)"
         if lost and t in lost:

@@ -18,9 +18,15 @@ def plan_backup(spark: SparkSession, workers: int, backups: int) -> DataFrame:
 
 
 def worker_stats(stats: DataFrame, placement: DataFrame) -> DataFrame:
-    """(worker_id, group_id, point_no, s0): each worker's sums over its shards. stats: part_id, point_no, s0."""
+    """(worker_id, group_id, point_no, s0..): each worker's sums over its shards. stats: part_id, point_no, s0..
+    and perhaps y."""
     held = stats.join(F.broadcast(placement), "part_id")
-    return held.groupBy("worker_id", "group_id", "point_no").agg(F.sum("s0").alias("s0"))
+    return held.groupBy("worker_id", "group_id", "point_no").agg(*_summed(stats))
+
+
+def _summed(stats: DataFrame) -> list:
+    kept = [F.first("y").alias("y")] if "y" in stats.columns else []
+    return kept + [F.sum(c).alias(c) for c in stats.columns if c[0] == "s" and c[1:].isdigit()]
 
 
 def recover_stats(replies: DataFrame, finish: DataFrame, groups: int) -> DataFrame:
@@ -32,7 +38,7 @@ def recover_stats(replies: DataFrame, finish: DataFrame, groups: int) -> DataFra
     first = answered.select("group_id", "worker_id", "finish_time").distinct()
     w = Window.partitionBy("group_id").orderBy("finish_time", "worker_id")
     first = first.withColumn("n", F.row_number().over(w)).where("n = 1").select("group_id", "worker_id")
-    return answered.join(F.broadcast(first), ["group_id", "worker_id"]).groupBy("point_no").agg(F.sum("s0").alias("s0"))
+    return answered.join(F.broadcast(first), ["group_id", "worker_id"]).groupBy("point_no").agg(*_summed(replies))
 
 
 def backup_cost(spark: SparkSession, backups: int = 4) -> DataFrame:
@@ -53,8 +59,12 @@ def simulate_stragglers(spark: SparkSession, workers: int, iterations: int, leve
     return steps.groupBy("level").agg(F.round(F.avg("a"), 6).alias("without_backup"), F.round(F.avg("b"), 6).alias("with_backup"))
 
 
-def lose_shard(model: DataFrame, part_id: int, fill: float = 0.0) -> DataFrame:
-    """The model after the worker of ``part_id`` was lost and its shard restarted at ``fill``."""
+def lose_shard(model: DataFrame, part_id: int, fill: float | str = 0.0, seed: int = 7) -> DataFrame:
+    """The model after the worker of ``part_id`` was lost and its shard restarted at ``fill``, or at small
+    values drawn by hash ('random': from -0.01 to 0.01)."""
+    if fill == "random":
+        value = lambda c: (F.pmod(F.xxhash64(F.lit(seed), F.lit(c), "feature_id"), F.lit(2001)) - 1000) / F.lit(1e5)
+        return model.select(*[c if c in ("part_id", "feature_id") else F.when(F.col("part_id") == part_id, value(c) if c[0] == "w" else F.lit(0.0)).otherwise(F.col(c)).alias(c) for c in model.columns])
     return model.select(*[F.when(F.col("part_id") == part_id, F.lit(fill)).otherwise(F.col(c)).alias(c) if c not in ("part_id", "feature_id") else F.col(c) for c in model.columns])
 
 

@@ -88,3 +88,54 @@ def full(rows: DataFrame, iterations: int) -> DataFrame:
     """Every row, in every iteration."""
     numbered = rows.withColumn("point_no", F.col("block_id").cast("bigint") * (1 << 32) + F.col("offset"))
     return numbered.withColumn("t", F.explode(F.sequence(F.lit(1), F.lit(iterations)))).select("t", "point_no", "block_id", "offset")
+
+
+SAMPLERS = ("two_phase", "weighted", "clustered", "bernoulli", "sequential", "per_worker", "full")
+
+
+def _numbered(rows: DataFrame) -> DataFrame:
+    """Points of each batch numbered from 0."""
+    w = Window.partitionBy("t").orderBy("block_id", "offset")
+    return rows.select("t", (F.row_number().over(w) - 1).cast("int").alias("point_no"), "block_id", "offset")
+
+
+def draws(spark: SparkSession, rows: DataFrame, sizes: DataFrame, cfg, n_blocks: int) -> DataFrame:
+    """(t, point_no, block_id, offset) of all batches of ``cfg``, by its sampler. rows: block_id, offset;
+    sizes: the manifest. Samplers of more or fewer than cfg.batch points number what they drew."""
+    if cfg.sampler == "two_phase":
+        return two_phase(spark, sizes, cfg.iterations, cfg.batch, cfg.seed, n_blocks)
+    if cfg.sampler == "weighted":
+        return weighted(spark, sizes, cfg.iterations, cfg.batch, cfg.seed)
+    if cfg.sampler == "clustered":
+        return clustered(spark, sizes, cfg.iterations, cfg.batch, cfg.seed, n_blocks, cfg.blocks_per_batch)
+    each = range(1, cfg.iterations + 1)
+    if cfg.sampler == "bernoulli":
+        total = sizes.agg(F.sum("n_rows")).first()[0]
+        made = [bernoulli(rows, t, cfg.batch / max(1, total), cfg.seed) for t in each]
+    elif cfg.sampler == "per_worker":
+        made = [per_worker(rows, t, cfg.shards, cfg.batch, cfg.seed).select(F.lit(t).alias("t"), "block_id", "offset") for t in each]
+    elif cfg.sampler == "sequential":
+        own = max(1, cfg.batch // n_blocks)  # rows of each block in a batch
+        per_epoch = -(-int(sizes.agg(F.max("n_rows")).first()[0]) // own)
+        made = []
+        for epoch in range(1, -(-cfg.iterations // per_epoch) + 1):
+            t = F.lit((epoch - 1) * per_epoch + 1) + F.col("batch_no")
+            made.append(sequential(rows, own, cfg.seed, epoch).select(t.alias("t"), "block_id", "offset").where(F.col("t") <= cfg.iterations))
+    else:
+        raise ValueError(f"no such sampler: {cfg.sampler}")
+    out = made[0]
+    for m in made[1:]:
+        out = out.unionByName(m)
+    return _numbered(out)
+
+
+def draws_duck(cfg, n_blocks: int) -> str:
+    """CTE ``draws`` over ``pts`` for the Bernoulli and the pre-cut sampler (one epoch)."""
+    h = lambda stream, t: hash32_duck(f"'{cfg.seed}:' || {t} || ':' || block_id::VARCHAR || ':' || off::VARCHAR || ':{stream}'")
+    if cfg.sampler == "bernoulli":
+        rows = f"SELECT t, block_id, off FROM pts, range(1, {cfg.iterations + 1}) a(t) WHERE {h('coin', 't::VARCHAR')} < floor({cfg.batch} / (SELECT count(*) FROM pts)::DOUBLE * 4294967296)"
+    else:
+        own = max(1, cfg.batch // n_blocks)
+        order = h("order", "'1'")
+        rows = f"SELECT ((row_number() OVER (PARTITION BY block_id ORDER BY {order}, off) - 1) // {own}) + 1 AS t, block_id, off FROM pts"
+    return f"draws AS MATERIALIZED (SELECT t, row_number() OVER (PARTITION BY t ORDER BY block_id, off) - 1 AS point_no, block_id, off FROM ({rows}) WHERE t <= {cfg.iterations})"

@@ -41,11 +41,13 @@ LOOP_CONF = {
 
 
 @contextlib.contextmanager
-def loop_conf(spark: SparkSession) -> Iterator[None]:
-    """Sets the training loop's runtime settings and puts the old ones back."""
-    old = {k: spark.conf.get(k, None) for k in LOOP_CONF}
+def loop_conf(spark: SparkSession, shards: int | None = None) -> Iterator[None]:
+    """Sets the training loop's runtime settings (and as many shuffle partitions as ``shards``, so that
+    a model that moves meets its shard) and puts the old ones back."""
+    wanted = LOOP_CONF | ({"spark.sql.shuffle.partitions": str(shards)} if shards else {})
+    old = {k: spark.conf.get(k, None) for k in wanted}
     try:
-        for k, v in LOOP_CONF.items():
+        for k, v in wanted.items():
             spark.conf.set(k, v)
         yield
     finally:
@@ -58,6 +60,8 @@ def ensure_checkpoint_dir(spark: SparkSession) -> str:
     sc = spark.sparkContext
     named = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if sc._jsc.sc().getCheckpointDir().isEmpty():
+        if not named and not sc.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         sc.setCheckpointDir(named or f"file://{_own_dir(sc.applicationId)}")
     return named or sc._jsc.sc().getCheckpointDir().get()
 
@@ -73,6 +77,11 @@ def _own_dir(app: str) -> str:
 
 
 def checkpointed(df: DataFrame) -> DataFrame:
-    """Cuts lineage with a reliable checkpoint, which keeps the partitioning and outlives executors."""
+    """Cuts lineage with a reliable checkpoint, which keeps the partitioning and outlives executors. The
+    rows are kept while they are written, so that they are made once."""
     ensure_checkpoint_dir(df.sparkSession)
-    return df.checkpoint()
+    held = df.persist()
+    try:
+        return held.checkpoint()
+    finally:
+        held.unpersist()

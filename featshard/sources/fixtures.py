@@ -6,8 +6,9 @@ only exchange is by block, and grouping by (block, offset, feature) reuses it.""
 
 from __future__ import annotations
 
+import functools
 from collections.abc import Callable
-from dataclasses import dataclass
+from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -15,7 +16,13 @@ from pyspark.sql import functions as F
 from featshard.functions.portable import hash32
 from featshard.sources.tables import table
 
-BLOCKS = 16
+#: Fewest blocks of a table, and rows of a block: tables of more than BLOCKS * BLOCK_ROWS rows get more blocks.
+BLOCKS, BLOCK_ROWS = 16, 65_536
+
+
+def blocks_of(table: DataFrame, blocks: int | None, least: int = BLOCKS) -> int:
+    """``blocks``, or so many that a block holds about BLOCK_ROWS rows (the count comes from file footers)."""
+    return blocks or max(least, -(-table.count() // BLOCK_ROWS))
 
 
 @dataclass
@@ -25,6 +32,17 @@ class Fixture:
     blocks: int = BLOCKS
     keyed: DataFrame | None = None
     expand: Callable[[DataFrame], DataFrame] | None = None
+    m: int | None = None
+    stores: dict = field(default_factory=dict)
+
+    def with_intercept(self) -> "Fixture":
+        """Every row with one more feature, number m, whose value is 1."""
+        if self.m is None:
+            raise ValueError("the number of features is not known")
+        one = lambda rows: rows.select("block_id", "offset", F.lit(self.m).cast("bigint").alias("feature_id"), F.lit(1.0).alias("x"), "y")
+        made = self.expand
+        expand = (lambda keyed: made(keyed).unionByName(one(keyed))) if made else None
+        return replace(self, cells=self.cells.unionByName(one(self.rows)), expand=expand, m=self.m + 1, stores={})
 
     def cells_for(self, draws: DataFrame) -> DataFrame:
         """Cells of the drawn rows alone (draws: a bounded number of block_id, offset): rows are picked
@@ -42,23 +60,41 @@ def key_rows(df: DataFrame, key: str, order: list[str], blocks: int = BLOCKS) ->
     return keyed.withColumn("offset", (F.row_number().over(w) - 1).cast("int"))
 
 
-def _fixture(points: DataFrame, blocks: int) -> Fixture:
+_made: dict = {}
+
+
+def remembered(make):
+    """One fixture for the same arguments in a session, so that its conversions are shared."""
+
+    @functools.wraps(make)
+    def run(spark: SparkSession, sf_dir: str, *args, **options) -> Fixture:
+        key = (spark.sparkContext.applicationId, make.__name__, sf_dir, args, tuple(sorted(options.items())))
+        if key not in _made:
+            _made[key] = make(spark, sf_dir, *args, **options)
+        return _made[key]
+
+    return run
+
+
+def _fixture(points: DataFrame, blocks: int, m: int) -> Fixture:
     """points: block_id, offset, y, feats array<struct<feature_id, x>>."""
 
     def expand(points: DataFrame) -> DataFrame:
         cells = points.select("block_id", "offset", "y", F.explode("feats").alias("f")).groupBy("block_id", "offset", F.col("f.feature_id").alias("feature_id"))
         return cells.agg(F.sum("f.x").alias("x"), F.first("y").alias("y")).select("block_id", "offset", "feature_id", "x", "y")
 
-    return Fixture(points.select("block_id", "offset", "y"), expand(points), blocks, points, expand)
+    return Fixture(points.select("block_id", "offset", "y"), expand(points), blocks, points, expand, m)
 
 
 def _struct(feature, x):
     return F.struct(feature.cast("bigint").alias("feature_id"), x.cast("double").alias("x"))
 
 
-def docs(spark: SparkSession, sf_dir: str, m: int = 1024, bigrams: bool = False, target: str = "en", blocks: int = BLOCKS) -> Fixture:
+@remembered
+def docs(spark: SparkSession, sf_dir: str, m: int = 1024, bigrams: bool = False, target: str = "en", blocks: int | None = None) -> Fixture:
     """Distinct tokens (and adjacent pairs), hashed; rows scaled by 1/sqrt(number of distinct terms).
     target 'en': +1/-1; 'lang': class 0..3 in order of the language code."""
+    blocks = blocks_of(table(spark, sf_dir, "documents"), blocks)
     keyed = key_rows(table(spark, sf_dir, "documents").select("doc_id", "text", "lang"), "doc_id", ["doc_id"], blocks)
     tokens = F.filter(F.split(F.lower("text"), "[^a-z0-9]+"), lambda t: t != "")
 
@@ -81,7 +117,7 @@ def docs(spark: SparkSession, sf_dir: str, m: int = 1024, bigrams: bool = False,
         cells = each.groupBy("block_id", "offset", "feature_id").agg(F.sum("x").alias("x"), F.first("y").alias("y"))
         return cells.select("block_id", "offset", "feature_id", "x", "y")
 
-    return Fixture(keyed.select("block_id", "offset", "y"), expand(keyed), blocks, keyed, expand)
+    return Fixture(keyed.select("block_id", "offset", "y"), expand(keyed), blocks, keyed, expand, m)
 
 
 LINEITEM = ["l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate"]
@@ -105,18 +141,21 @@ def _named(name: str, m: int):
     return F.pmod(hash32(F.concat(F.lit(f"{name}="), F.col(name).cast("string"))), F.lit(m))
 
 
-def orders(spark: SparkSession, sf_dir: str, m: int = 4096, blocks: int = BLOCKS) -> Fixture:
+@remembered
+def orders(spark: SparkSession, sf_dir: str, m: int = 4096, blocks: int | None = None) -> Fixture:
     """Hashed one-hots of the star join; planted label."""
+    blocks = blocks_of(table(spark, sf_dir, "lineitem"), blocks)
     keyed = key_rows(star(spark, sf_dir), "l_orderkey", LINEITEM, blocks)
     y = F.when((F.col("l_returnflag") == "R") | F.col("o_orderpriority").isin("1-URGENT", "2-HIGH"), 1.0).otherwise(-1.0)
     feats = F.array(*[_struct(_named(c, m), F.lit(1.0)) for c in STAR])
-    return _fixture(keyed.select("block_id", "offset", y.alias("y"), feats.alias("feats")), blocks)
+    return _fixture(keyed.select("block_id", "offset", y.alias("y"), feats.alias("feats")), blocks, m)
 
 
 WIDTH_CATEGORIES = ["l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_returnflag", "l_linestatus", "l_shipdate_day", "l_qty_class", "l_disc_class"]
 
 
-def width(spark: SparkSession, sf_dir: str, m: int, blocks: int = BLOCKS) -> Fixture:
+@remembered
+def width(spark: SparkSession, sf_dir: str, m: int, blocks: int | None = None) -> Fixture:
     """4 scaled numbers and 9 hashed categories of lineitem: at most 13 non-zeros whatever m is."""
     line = (
         table(spark, sf_dir, "lineitem")
@@ -124,48 +163,57 @@ def width(spark: SparkSession, sf_dir: str, m: int, blocks: int = BLOCKS) -> Fix
         .withColumn("l_qty_class", (F.col("l_quantity") / 10).cast("int"))
         .withColumn("l_disc_class", F.round(F.col("l_discount") * 100).cast("int"))
     )
+    blocks = blocks_of(table(spark, sf_dir, "lineitem"), blocks)
     keyed = key_rows(line, "l_orderkey", LINEITEM, blocks)
     y = F.when((F.col("l_returnflag") == "R") | (F.col("l_linestatus") == "O"), 1.0).otherwise(-1.0)
     numbers = [("l_quantity", 50.0), ("l_extendedprice", 100000.0), ("l_discount", 0.1), ("l_tax", 0.1)]
     feats = [_struct(F.pmod(hash32(F.lit(n)), F.lit(m)), F.col(n) / F.lit(s)) for n, s in numbers]
     feats += [_struct(_named(c, m), F.lit(1.0)) for c in WIDTH_CATEGORIES]
-    return _fixture(keyed.select("block_id", "offset", y.alias("y"), F.array(*feats).alias("feats")), blocks)
+    return _fixture(keyed.select("block_id", "offset", y.alias("y"), F.array(*feats).alias("feats")), blocks, m)
 
 
-def xor(spark: SparkSession, sf_dir: str, blocks: int = BLOCKS) -> Fixture:
+@remembered
+def xor(spark: SparkSession, sf_dir: str, blocks: int | None = None) -> Fixture:
     """Two binary indicators as four one-hots; +1 iff exactly one holds."""
+    blocks = blocks_of(table(spark, sf_dir, "lineitem"), blocks)
     keyed = key_rows(table(spark, sf_dir, "lineitem"), "l_orderkey", LINEITEM, blocks)
     a, b = (F.col("l_quantity") > 25).cast("int"), (F.col("l_discount") > F.lit(0.05)).cast("int")
     feats = F.array(_struct(a, F.lit(1.0)), _struct(b + 2, F.lit(1.0)))
-    return _fixture(keyed.select("block_id", "offset", F.when(a != b, 1.0).otherwise(-1.0).alias("y"), feats.alias("feats")), blocks)
+    return _fixture(keyed.select("block_id", "offset", F.when(a != b, 1.0).otherwise(-1.0).alias("y"), feats.alias("feats")), blocks, 4)
 
 
-def charge(spark: SparkSession, sf_dir: str, blocks: int = BLOCKS) -> Fixture:
+@remembered
+def charge(spark: SparkSession, sf_dir: str, blocks: int | None = None) -> Fixture:
     """Intercept and fixed-scale numbers; real target price * (1 - discount) * (1 + tax) / 1e5."""
+    blocks = blocks_of(table(spark, sf_dir, "lineitem"), blocks)
     keyed = key_rows(table(spark, sf_dir, "lineitem"), "l_orderkey", LINEITEM, blocks)
     c = F.col
     feats = [F.lit(1.0), c("l_quantity") / F.lit(50.0), c("l_extendedprice") / F.lit(100000.0), c("l_discount") * F.lit(10.0), c("l_tax") * F.lit(10.0)]
     y = c("l_extendedprice") * (F.lit(1.0) - c("l_discount")) * (F.lit(1.0) + c("l_tax")) / F.lit(100000.0)
-    return _fixture(keyed.select("block_id", "offset", y.alias("y"), F.array(*[_struct(F.lit(i), x) for i, x in enumerate(feats)]).alias("feats")), blocks)
+    return _fixture(keyed.select("block_id", "offset", y.alias("y"), F.array(*[_struct(F.lit(i), x) for i, x in enumerate(feats)]).alias("feats")), blocks, 5)
 
 
-def embed(spark: SparkSession, sf_dir: str, blocks: int = 8) -> Fixture:
+@remembered
+def embed(spark: SparkSession, sf_dir: str, blocks: int | None = None) -> Fixture:
+    blocks = blocks_of(table(spark, sf_dir, "embeddings"), blocks, 8)
     keyed = key_rows(table(spark, sf_dir, "embeddings"), "vec_id", ["vec_id"], blocks)
     feats = F.transform("embedding", lambda x, i: _struct(i, x))
-    return _fixture(keyed.select("block_id", "offset", F.col("label").cast("double").alias("y"), feats.alias("feats")), blocks)
+    return _fixture(keyed.select("block_id", "offset", F.col("label").cast("double").alias("y"), feats.alias("feats")), blocks, 64)
 
 
 EVENT_TYPES = ("click", "error", "purchase", "signup", "view")
 
 
-def events(spark: SparkSession, sf_dir: str, m: int = 256, blocks: int = BLOCKS) -> Fixture:
+@remembered
+def events(spark: SparkSession, sf_dir: str, m: int = 256, blocks: int | None = None) -> Fixture:
     """Hour, day of week and the k of props as hashed one-hots, and log1p(value)."""
     named = table(spark, sf_dir, "events").select(
         "event_id", "event_type", "value", F.hour("ts").alias("hour"), F.dayofweek("ts").alias("dow"), F.get_json_object("props", "$.k").alias("k")
     )
+    blocks = blocks_of(table(spark, sf_dir, "events"), blocks)
     keyed = key_rows(named, "event_id", ["event_id"], blocks)
     y = F.lit(0.0)
     for i, name in enumerate(EVENT_TYPES):
         y = F.when(F.col("event_type") == name, float(i)).otherwise(y)
     feats = [_struct(_named(c, m), F.lit(1.0)) for c in ("hour", "dow", "k")] + [_struct(F.pmod(hash32(F.lit("value")), F.lit(m)), F.log1p("value"))]
-    return _fixture(keyed.select("block_id", "offset", y.alias("y"), F.array(*feats).alias("feats")), blocks)
+    return _fixture(keyed.select("block_id", "offset", y.alias("y"), F.array(*feats).alias("feats")), blocks, m)

@@ -70,7 +70,7 @@ class Adam:
 @dataclass(frozen=True)
 class TrainConfig:
     """reg 'l2' adds lam * sum(w^2), 'l1' lam * sum(|w|); both act on tracked features (eager) or on
-    those of the batch (lazy)."""
+    those of the batch (lazy). ``window``: batches whose cells are read and kept at a time."""
 
     iterations: int = 3
     batch: int = 100
@@ -82,7 +82,9 @@ class TrainConfig:
     seed: int = 7
     shards: int = 4
     sampler: str = "two_phase"
-    checkpoint_every: int = 1
+    blocks_per_batch: int = 4
+    window: int = 64
+    checkpoint_every: int = 4
     tol: float | None = None
     check_every: int = 10
 

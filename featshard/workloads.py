@@ -34,6 +34,11 @@ def training() -> tuple[dict[str, Query], dict[str, str]]:
     run("col_adagrad_lr", docs, fs.docs(), Logistic(), TrainConfig(updater=AdaGrad(0.5)))
     run("col_adam_lr", docs, fs.docs(), Logistic(), TrainConfig(updater=Adam(0.05)))
     run("gd_full_lr", docs, fs.docs(), Logistic(), TrainConfig(iterations=2, sampler="full"))
+    run("train_bernoulli_lr", docs, fs.docs(), Logistic(), TrainConfig(sampler="bernoulli"))
+    run("train_sequential_lr", docs, fs.docs(), Logistic(), TrainConfig(sampler="sequential", batch=64))
+    q["train_intercept_lr"] = lambda s, d: col.rounded_model(col.train(s, fx.docs(s, d).with_intercept(), Logistic(), base), Logistic())
+    with_one = fs.docs() + ", cells1 AS MATERIALIZED (SELECT block_id, off, feature_id, x, y FROM cells UNION ALL SELECT block_id, off, 1024, 1e0, y FROM pts)"
+    sql["train_intercept_lr"] = ts.model_sql(with_one, Logistic(), base).replace("FROM cells JOIN draws", "FROM cells1 JOIN draws")
     run("w_orders_lr", lambda s, d: fx.orders(s, d), fs.orders(), Logistic(), base)
     run("w_orders_svm", lambda s, d: fx.orders(s, d), fs.orders(), Hinge(), TrainConfig(updater=Sgd(1.0)))
     run("w_orders_fm", lambda s, d: fx.orders(s, d), fs.orders(), FactorizationMachine(3), TrainConfig(updater=Sgd(1.0)))
@@ -77,7 +82,7 @@ def methods() -> tuple[dict[str, Query], dict[str, str]]:
     from featshard.oracles import fixtures_sql as fs
     from featshard.oracles import training_sql as ts
     from featshard.plans import feature_sharded as col
-    from featshard.plans import gradients, kernels
+    from featshard.plans import dense_rows, gradients, kernels
     from featshard.plans import row_sharded as row
     from featshard.sources import fixtures as fx
     from featshard.updaters import Sgd, TrainConfig
@@ -219,10 +224,12 @@ def methods() -> tuple[dict[str, Query], dict[str, str]]:
 
     @both("rowkey_global", "SELECT row_number() OVER (ORDER BY c_custkey) - 1 AS row_no, c_custkey FROM customer")
     def _(s, d):
-        from pyspark.sql import Row
-
-        ordered = fx.table(s, d, "customer").select("c_custkey").orderBy("c_custkey")
-        return s.createDataFrame(ordered.rdd.zipWithIndex().map(lambda p: Row(row_no=p[1], c_custkey=p[0][0])), "row_no bigint, c_custkey bigint")
+        # a range sort, the rows of each partition, and running sums of these: the extra pass that global numbers cost
+        ordered = fx.table(s, d, "customer").select("c_custkey").orderBy("c_custkey").withColumn("part", F.spark_partition_id())
+        place = ordered.withColumn("n", F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1))
+        sizes = {r[0]: r[1] for r in place.groupBy("part").count().collect()}  # a number per partition
+        first = s.createDataFrame([(k, sum(n for j, n in sizes.items() if j < k)) for k in sizes], "part int, first bigint")
+        return place.join(F.broadcast(first), "part").select((F.col("first") + F.col("n")).alias("row_no"), "c_custkey")
 
     @both("rowkey_partition", None)
     def _(s, d):
@@ -307,6 +314,19 @@ def methods() -> tuple[dict[str, Query], dict[str, str]]:
         found = resilience.recover_stats(resilience.worker_stats(stats, plan), alive, 2)
         return found.select(F.col("point_no").cast("int").alias("point_no"), F.expr("round(s0, 6) + 0e0").alias("s0"))
 
+    @both("backup_sgd_lr", ts.model_sql(docs, lr, base))
+    def _(s, d):  # in iteration t worker t is lost; its partner's replies are enough
+        replies = lambda t: s.createDataFrame([(w, float(w)) for w in range(4) if w != t], "worker_id int, finish_time double")
+        return col.rounded_model(col.train(s, make(s, d), lr, base, backups=1, finish=replies), lr)
+
+    for name, exchange in (("master_dense_lr", "master"), ("servers_dense_lr", "dense_pull")):
+
+        @both(name, f"WITH t AS ({ts.model_sql(docs, lr, base)}) SELECT feature_id, w0 FROM t WHERE w0 <> 0")
+        def _(s, d, exchange=exchange):
+            w, _ = dense_rows.train(s, make(s, d), lr, base, exchange)
+            kept = [(int(i), float(x)) for i, x in enumerate(w[:, 0])]
+            return s.createDataFrame(kept, "feature_id bigint, w0 double").select("feature_id", F.expr("round(w0, 6) + 0e0").alias("w0")).where("w0 <> 0")
+
     slow = sampling.draw_hash_duck(7, "t", "0", "straggler")
 
     @both("straggler_times", f"""WITH e AS (SELECT level, t, w // 2 AS g, 1e0 + CASE WHEN w = {slow} % 8 THEN level ELSE 0 END AS time FROM (SELECT unnest([0, 1, 5]) AS level) l, range(1, 21) a(t), range(8) b(w)),
@@ -369,7 +389,8 @@ def methods() -> tuple[dict[str, Query], dict[str, str]]:
         q[name] = run
         sql[name] = " UNION ALL ".join(f"SELECT {float(g)!r}::DOUBLE AS {key}, objective FROM ({ts.objective_sql(docs, lr, cfg_of(g))})" for g in grid)
 
-    tuned("batch_size_curve", (10, 100, 1000), "batch", lambda b: TrainConfig(iterations=2, batch=b))
+    # batch 0: all rows
+    tuned("batch_size_curve", (10, 100, 1000, 0), "batch", lambda b: TrainConfig(iterations=2, batch=b) if b else TrainConfig(iterations=2, sampler="full"))
     tuned("grid_search_lr", (1.0, 10.0, 100.0), "eta", lambda e: TrainConfig(iterations=1, sampler="full", updater=Sgd(e)))
 
     @both("time_to_loss", f"SELECT min(iter)::INT AS iter FROM ({ts.curve_sql(docs, lr, TrainConfig(iterations=4))}) WHERE loss <= 0.65")
