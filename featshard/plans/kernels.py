@@ -107,7 +107,7 @@ def _first_reply(spark: SparkSession, jobs: list, combine) -> np.ndarray:
         return jobs[i].reduce(combine)
 
     with ThreadPoolExecutor(len(jobs)) as pool:
-        waiting = [pool.submit(inheritable_thread_target(run), i) for i in range(len(jobs))]
+        waiting = [pool.submit(inheritable_thread_target(spark)(run), i) for i in range(len(jobs))]
         first = next(as_completed(waiting))
         for i in range(len(jobs)):
             sc.cancelJobGroup(f"{name}-{i}")

@@ -8,6 +8,8 @@ the features of the batch are pulled. All three take the same steps as the featu
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -42,8 +44,9 @@ def pulled(model: DataFrame, batch: DataFrame, exchange: str, broadcast_rows: in
     return weights
 
 
-def train(spark: SparkSession, fx: Fixture, spec: ModelSpec, cfg: TrainConfig, exchange: str = "master", broadcast_rows: int = 1_000_000) -> DataFrame:
-    """(feature_id, w0..) after all iterations, for the features that any batch touched."""
+def train(spark: SparkSession, fx: Fixture, spec: ModelSpec, cfg: TrainConfig, exchange: str = "master", broadcast_rows: int = 1_000_000, seconds: list[float] | None = None) -> DataFrame:
+    """(feature_id, w0..) after all iterations, for the features that any batch touched. Each iteration's seconds
+    are added to ``seconds``."""
     if exchange not in EXCHANGES:
         raise ValueError(f"no such exchange: {exchange}")
     rows = batch_rows(spark, fx, cfg).persist()
@@ -51,10 +54,13 @@ def train(spark: SparkSession, fx: Fixture, spec: ModelSpec, cfg: TrainConfig, e
         model = checkpointed(_initial(rows, spec, cfg, ["feature_id"]))
         points = cfg.batch if cfg.sampler != "full" else fx.rows.count()
         for t in range(1, cfg.iterations + 1):
+            start = time.perf_counter()
             batch = rows.where(F.col("t") == t)
             local = pulled(model, batch, exchange, broadcast_rows)
             stats = batch.join(local, "feature_id").groupBy("point_no").agg(F.first("y").alias("y"), *[F.expr(e).alias(f"s{u}") for u, e in enumerate(spec.partial)])
             model = checkpointed(updated(model, batch, stats, spec, cfg, t, points, ["feature_id"]))
+            if seconds is not None:
+                seconds.append(time.perf_counter() - start)
         return model
     finally:
         rows.unpersist()

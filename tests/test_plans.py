@@ -11,10 +11,10 @@ from pyspark import cloudpickle
 from pyspark.sql import functions as F
 
 from featshard import cost, evaluate, resilience, sampling
-from featshard.layout import dispatch
+from featshard.layout import dispatch, store
 from featshard.models.specs import FactorizationMachine, FullyConnected, Hinge, Logistic, ModelSpec, Multinomial
 from featshard.plans import feature_sharded as col
-from featshard.plans import kernels, row_sharded, sequential
+from featshard.plans import dense_rows, kernels, row_sharded, sequential
 from featshard.session import loop_conf
 from featshard.sources import fixtures as fx
 from featshard.updaters import AdaGrad, Adam, Sgd, TrainConfig
@@ -216,3 +216,120 @@ def test_weighted_draws_are_uniform_over_rows(spark):
     rows = spark.createDataFrame([(b, o, 1.0) for b, n in ((0, 90), (1, 10)) for o in range(n)], "block_id int, offset int, y double")
     hit = sampling.weighted(spark, sampling.manifest(rows), 20, 100, 3).groupBy("block_id").count().collect()
     assert abs({r[0]: r[1] for r in hit}[1] / 2000 - 0.1) < 0.03
+
+
+def plan_of(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_a_fit_reads_the_store_alone(spark, sf_dir):
+    """Whole windows of batches come from the worksets, where they lie: no row table, no exchange of cells."""
+    f, cfg = fx.docs(spark, sf_dir, 64), TrainConfig(iterations=3, batch=40)
+    held = store.store_of(spark, f, cfg.shards)
+    assert held is store.store_of(spark, f, cfg.shards)
+    with loop_conf(spark):
+        plan = plan_of(col.store_slices(spark, held, cfg))
+    assert "documents.parquet" not in plan and "worksets_" in plan
+    assert not re.findall(r"Exchange hashpartitioning\((part_id|feature_id)", plan), plan
+    again = store.read_store(spark, held.worksets.inputFiles()[0].split("/")[-2], 4, f.blocks)
+    assert again.sizes.agg(F.sum("n_rows")).first()[0] == f.rows.count()
+
+
+def test_scoring_exchanges_statistics_alone(spark, sf_dir):
+    f, spec, cfg = fx.docs(spark, sf_dir, 64), Logistic(), TrainConfig(iterations=2, batch=40)
+    model = col.train(spark, f, spec, cfg)
+    with loop_conf(spark, cfg.shards):
+        plan = plan_of(col.shard_sums(store.store_of(spark, f, cfg.shards), model, spec, run=False))
+    assert "hashpartitioning(feature_id" not in plan
+    moved = re.findall(r"(?<!Broadcast)Exchange hashpartitioning\((\w+)", plan)
+    assert moved.count("block_id") == 1 and moved.count("part_id") <= 1, plan
+
+
+@pytest.mark.parametrize("scheme", ["hash", "range", "balanced"])
+def test_every_scheme_trains_alike(spark, sf_dir, scheme):
+    f, spec, cfg = fx.docs(spark, sf_dir, 64), Logistic(), TrainConfig(iterations=2, batch=40)
+    features, weights, _ = sequential.train(spark, f, spec, cfg)
+    same(col.train(spark, f, spec, cfg, scheme), spec, features, weights)
+
+
+@pytest.mark.parametrize("sampler", ["bernoulli", "sequential", "per_worker", "clustered", "weighted", "full"])
+def test_samplers_train_alike_in_both_backends(spark, sf_dir, sampler):
+    f, spec, cfg = fx.docs(spark, sf_dir, 64), Logistic(), TrainConfig(iterations=2, batch=48, sampler=sampler)
+    a, b = as_dict(col.train(spark, f, spec, cfg), 1), as_dict(kernels.train(spark, f, spec, cfg)[0], 1)
+    assert a.keys() == b.keys() and max(abs(a[k][0] - b[k][0]) for k in a) < 1e-9
+
+
+def test_unknown_names_are_refused(spark, sf_dir):
+    f = fx.docs(spark, sf_dir, 64)
+    for bad in (lambda: col.train(spark, f, Logistic(), TrainConfig(sampler="nonsense")), lambda: col.train(spark, f, FullyConnected(2), TrainConfig()), lambda: col.train(spark, f, Logistic(), TrainConfig(), "nonsense")):
+        with pytest.raises(ValueError):
+            bad()
+
+
+def test_windows_do_not_change_the_model(spark, sf_dir):
+    f = fx.docs(spark, sf_dir, 64)
+    whole, cut = (as_dict(col.train(spark, f, Logistic(), TrainConfig(iterations=5, batch=40, window=w, updater=Adam(0.05))), 1) for w in (64, 2))
+    assert whole.keys() == cut.keys() and max(abs(whole[k][0] - cut[k][0]) for k in whole) < 1e-9
+
+
+def test_first_set_of_replicas_counts(spark, sf_dir):
+    """One worker of the first set sleeps in every iteration; with a second set nobody waits, and the model is the same."""
+    f, spec, cfg = fx.docs(spark, sf_dir, 64), Logistic(), TrainConfig(iterations=3, batch=40)
+    slow = lambda replica, part, t: 3.0 if (replica, part) == (0, t % 4) else 0.0
+    plain, without = kernels.train(spark, f, spec, cfg, delay=slow)
+    backed, having = kernels.train(spark, f, spec, cfg, delay=slow, backups=1)
+    assert min(without.seconds) > 3.0 and having.seconds[-1] < without.seconds[-1]
+    a, b = as_dict(plain, 1), as_dict(backed, 1)
+    assert a.keys() == b.keys() and max(abs(a[k][0] - b[k][0]) for k in a) < 1e-9
+
+
+def test_two_hidden_layers(spark, sf_dir):
+    rng = np.random.default_rng(3)
+    spec = FullyConnected((5, 3))
+    s, y = rng.normal(0, 1, (7, 5)), np.where(rng.random(7) < 0.5, 1.0, -1.0)
+    delta, grads = spec._backward(s, y)
+    for i, j in ((0, 0), (3, 4)):
+        up, down = s.copy(), s.copy()
+        up[i, j] += 1e-5
+        down[i, j] -= 1e-5
+        assert abs((spec.losses(up, y).sum() - spec.losses(down, y).sum()) / 2e-5 - delta[i, j]) < 1e-6
+    for layer, at in ((0, (2, 1)), (1, (0, 0))):
+        keep, both = [w.copy() for w in spec.upper], []
+        for e in (1e-5, -1e-5):
+            spec.upper = [w.copy() for w in keep]
+            spec.upper[layer][at] += e
+            both.append(spec.losses(s, y).sum())
+        spec.upper = keep
+        assert abs((both[0] - both[1]) / 2e-5 - grads[layer][at]) < 1e-6
+    f, cfg = fx.docs(spark, sf_dir, 128), TrainConfig(iterations=80, batch=100, updater=Sgd(4.0))
+    first, again = (kernels.train(spark, f, spec, cfg)[1] for _ in range(2))
+    assert first.loss[-1] < 0.7 * first.loss[0] and first.loss[:5] == again.loss[:5]  # a fit leaves nothing on the spec
+
+
+def test_dense_baselines_move_the_whole_model(spark, sf_dir):
+    f, spec, cfg = fx.docs(spark, sf_dir, 4096), Logistic(), TrainConfig(iterations=2, batch=40, sampler="bernoulli")
+    want = as_dict(col.train(spark, f, spec, cfg), 1)
+    for exchange in ("master", "dense_pull"):
+        w, history = dense_rows.train(spark, f, spec, cfg, exchange)
+        assert history.sent == [2 * 4 * 4096] * 2
+        assert max(abs(w[k, 0] - v[0]) for k, v in want.items()) < 1e-9
+
+
+def test_lost_shard_can_restart_at_random(spark):
+    model = spark.createDataFrame([(p, i, 1.0) for p in range(2) for i in range(5)], "part_id int, feature_id bigint, w0 double")
+    got = {(r["part_id"], r["feature_id"]): r["w0"] for r in resilience.lose_shard(model, 1, "random").collect()}
+    assert all(got[(0, i)] == 1.0 and 0 < abs(got[(1, i)]) <= 0.01 for i in range(5))
+
+
+def test_blocks_grow_with_the_table(spark):
+    assert fx.blocks_of(spark.range(100), None) == 16 and fx.blocks_of(spark.range(3_000_000), None) == 46 and fx.blocks_of(spark.range(10), 3) == 3
+
+
+def test_balanced_shards_and_keys_by_partition(spark, sf_dir):
+    from featshard.workloads import registry
+
+    queries, _ = registry()
+    parts = {r["part_id"]: r["nnz"] for r in queries["shard_balanced"](spark, sf_dir).collect()}
+    assert max(parts.values()) < 1.2 * sum(parts.values()) / 4
+    rows = queries["rowkey_partition"](spark, sf_dir)
+    assert rows.count() == rows.select("part", "row_offset").distinct().count()
