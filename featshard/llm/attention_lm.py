@@ -116,7 +116,7 @@ class Model:
     def __init__(self, states: States, weights: dict[str, np.ndarray]):
         self.states, self.w = states, weights
         self.log_of_id = np.log(states.of_id + _F(1e-4))
-        self.both = np.concatenate([states.of_id, self.log_of_id], axis=1)
+        self.ones = np.ones(STATES, _F)
 
     def prepare(self) -> "Model":
         """One table of all that depends on a subword alone: query, key, value and a 1, and gate."""
@@ -124,7 +124,6 @@ class Model:
         e[:, :WIDTH] *= _SCALE
         self.by_id = np.concatenate([e, np.ones((len(e), 1), _F), w["s"] * self.log_of_id + w["b"]], axis=1).astype(_F)
         self.by_place = np.concatenate([w["pq"] * _SCALE, w["pk"]], axis=1).astype(_F)
-        self.ones = np.ones(STATES, _F)
         return self
 
     def log10(self, x: np.ndarray, y: np.ndarray) -> np.ndarray:
@@ -145,37 +144,39 @@ class Model:
     def gradient(self, x: np.ndarray, y: np.ndarray, live: np.ndarray) -> tuple[dict[str, np.ndarray], float]:
         """Gradient of the mean -ln p over the live places, and that mean."""
         w, count, flat = self.w, len(x), lambda t: t.reshape(-1, t.shape[-1])
-        both = np.take(self.both, x, axis=0)
-        e, log_e = both[..., :STATES], both[..., STATES:]
-        h = (flat(e) @ w["qkv"]).reshape(count, WINDOW, 3 * WIDTH)
+        places, targets = x.ravel(), y.ravel()
+        e, log_e = np.take(self.states.of_id, places, axis=0), np.take(self.log_of_id, places, axis=0)
+        h = (e @ w["qkv"]).reshape(count, WINDOW, 3 * WIDTH)
         q, k, v = (h[..., :WIDTH] + w["pq"]) * _SCALE, h[..., WIDTH : 2 * WIDTH] + w["pk"], h[..., 2 * WIDTH :]
         a = q @ k.transpose(0, 2, 1)
         np.clip(a, -30, 30, out=a)
         np.exp(a, out=a)
         a *= _CAUSAL
-        a /= a.sum(-1, keepdims=True)
+        a /= (a @ _CAUSAL[-1])[..., None]
         out = a @ v
-        z = (flat(out) @ w["o"]).reshape(count, WINDOW, STATES)
-        z += w["s"] * log_e
+        z = flat(out) @ w["o"]
+        z += log_e * w["s"]
         z += w["b"]
         np.clip(z, -40, 40, out=z)
         np.exp(z, out=z)
-        z /= z.sum(-1, keepdims=True)
-        r = z * np.take(self.states.emits, y, axis=0)
-        p = r.sum(-1, keepdims=True)
-        r /= p
+        r = np.take(self.states.emits, targets, axis=0)
+        r *= z
+        total, hit = z @ self.ones, r @ self.ones
         n = max(1, int(live.sum()))
+        each = live.ravel() * _F(1 / n)
+        loss = float(np.vdot(np.log(total / hit), each))
+        z *= (each / total)[:, None]
+        r *= (each / hit)[:, None]
         z -= r
-        z *= live[..., None] * _F(1 / n)
-        grad = {"o": flat(out).T @ flat(z), "b": flat(z).sum(0), "s": np.array([np.vdot(z, log_e)], _F)}
-        d_out = (flat(z) @ w["o"].T).reshape(count, WINDOW, WIDTH)
+        grad = {"o": flat(out).T @ z, "b": np.ones(len(z), _F) @ z, "s": np.array([np.vdot(z, log_e)], _F)}
+        d_out = (z @ w["o"].T).reshape(count, WINDOW, WIDTH)
         d_s = d_out @ v.transpose(0, 2, 1)
-        d_s -= (d_out * out).sum(-1, keepdims=True)
+        d_s -= np.einsum("ntw,ntw->nt", d_out, out)[..., None]
         d_s *= a
         d_q, d_k, d_v = d_s @ k, d_s.transpose(0, 2, 1) @ q, a.transpose(0, 2, 1) @ d_out
         d_q *= _SCALE
-        grad |= {"qkv": flat(e).T @ np.concatenate([flat(d_q), flat(d_k), flat(d_v)], axis=1), "pq": d_q.sum(0), "pk": d_k.sum(0)}
-        return grad, float(-(np.log(p[..., 0]) * live).sum() / n)
+        grad |= {"qkv": e.T @ flat(np.concatenate([d_q, d_k, d_v], axis=2)), "pq": d_q.sum(0), "pk": d_k.sum(0)}
+        return grad, loss
 
 
 class Adam:
@@ -459,9 +460,9 @@ def fit_states(spark: SparkSession, pairs: DataFrame, size: int) -> Iterator[Sta
     yield states
 
 
-def fit_attention(spark: SparkSession, texts: DataFrame, states: States, weights: dict[str, np.ndarray]) -> tuple[dict[str, np.ndarray], float]:
+def fit_attention(spark: SparkSession, texts: DataFrame, states: States, weights: dict[str, np.ndarray], least: int = LEAST_STEPS) -> tuple[dict[str, np.ndarray], float]:
     """Attention weights after gradient steps over all ``texts`` (ids) in every partition, averaged by subwords, and how
-    many these were. Slices with few windows are passed until they have made LEAST_STEPS steps."""
+    many these were. A partition's first slice is passed until it has made ``least`` steps, later ones once."""
     shared = spark.sparkContext.broadcast((states, weights))
 
     def run(batches):
@@ -472,7 +473,7 @@ def fit_attention(spark: SparkSession, texts: DataFrame, states: States, weights
         for b in (s for whole in batches for s in slices(whole, 0)):
             ids, lengths = unpacked(b.column(0), id_type(size))
             steps = -(-int((-(-lengths // WINDOW)).sum()) // TRAIN_BATCH)
-            for _ in range(max(1, -(-LEAST_STEPS // max(1, steps)))):
+            for _ in range(max(1, -(-(least - adam.t) // max(1, steps)))):
                 for x, y, live, _ in _batches(states.row_of, ids, lengths, size - 1, TRAIN_BATCH, WINDOW):
                     adam.step(model.gradient(x, y, live)[0])
             done += len(ids)
@@ -493,7 +494,7 @@ def train(spark: SparkSession, training: DataFrame, size: int, tune) -> tuple[Mo
     weights, done = fit_attention(spark, training.where("not tuning"), states, initial_weights())
     rate = tune(Model(states, weights))
     states = next(fitted)
-    more, extra = fit_attention(spark, training.where("tuning"), states, weights)
+    more, extra = fit_attention(spark, training.where("tuning"), states, weights, 0 if done else LEAST_STEPS)
     share = extra / max(1.0, done + extra)
     return Model(states, {n: ((1 - share) * weights[n] + share * more[n]).astype(_F) for n in weights}), rate
 
