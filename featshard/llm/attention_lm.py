@@ -23,7 +23,7 @@ from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
 
 from featshard.llm.common import stage
-from featshard.llm.encoders import Known, encoder, is_plain
+from featshard.llm.encoders import _SPACE, Known, encoder, is_plain
 
 WINDOW, STRIDE, WIDTH, STATES = 16, 14, 8, 32
 #: Rounds of expectation-maximisation; rounds that add the tuning texts' pairs at the end.
@@ -117,67 +117,94 @@ class Model:
         self.states, self.w = states, weights
         self.log_of_id = np.log(states.of_id + _F(1e-4))
         self.ones = np.ones(STATES, _F)
+        self.room: dict[str, np.ndarray] | None = None
 
     def prepare(self) -> "Model":
-        """One table of all that depends on a subword alone: query, key, value and a 1, and gate."""
-        w, e = self.w, self.states.of_id @ self.w["qkv"]
-        e[:, :WIDTH] *= _SCALE
-        self.by_id = np.concatenate([e, np.ones((len(e), 1), _F), w["s"] * self.log_of_id + w["b"]], axis=1).astype(_F)
-        self.by_place = np.concatenate([w["pq"] * _SCALE, w["pk"]], axis=1).astype(_F)
+        """Tables of all that depends on a subword alone (query, key, value and a 1; gate) or on a place."""
+        self.by_id, self.by_place = self._projections(self.states.of_id)
+        self.gate = (self.w["s"] * self.log_of_id + self.w["b"]).astype(_F)
         return self
 
+    def _projections(self, e: np.ndarray, room: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """Query, key and value of each row of ``e``, and what a place adds to them; places add a last
+        column of ones, which sums up the rows of the attention."""
+        w, d = self.w, WIDTH
+        qkv = np.concatenate([w["qkv"][:, :d] * _SCALE, w["qkv"][:, d:], np.zeros((STATES, 1), _F)], axis=1)
+        place = np.concatenate([w["pq"] * _SCALE, w["pk"], np.zeros((WINDOW, d), _F), np.ones((WINDOW, 1), _F)], axis=1)
+        return np.matmul(e, qkv, out=room), place
+
     def log10(self, x: np.ndarray, y: np.ndarray) -> np.ndarray:
         """log10 probability of the subword y (as a row) after x, at each place of the windows."""
-        t = np.take(self.by_id, x, axis=0)
-        t[..., : 2 * WIDTH] += self.by_place
-        a = t[..., :WIDTH] @ t[..., WIDTH : 2 * WIDTH].transpose(0, 2, 1)
+        d = WIDTH
+        h = np.take(self.by_id, x, axis=0)
+        h += self.by_place
+        a = h[..., :d] @ h[..., d : 2 * d].transpose(0, 2, 1)
         np.clip(a, -30, 30, out=a)
         np.exp(a, out=a)
         a *= _CAUSAL
-        o = a @ t[..., 2 * WIDTH : 3 * WIDTH + 1]
-        z = (o[..., :WIDTH] / o[..., WIDTH:]) @ self.w["o"]
-        z += t[..., 3 * WIDTH + 1 :]
+        out = a @ h[..., 2 * d :]
+        z = (out[..., :d] / out[..., d:]).reshape(-1, d) @ self.w["o"]
+        z += np.take(self.gate, x.ravel(), axis=0)
         np.clip(z, -40, 40, out=z)
         np.exp(z, out=z)
-        return np.log10(np.einsum("ntk,ntk->nt", z, np.take(self.states.emits, y, axis=0)) / (z @ self.ones))
+        r = np.take(self.states.emits, y.ravel(), axis=0)
+        r *= z
+        return np.log10((r @ self.ones) / (z @ self.ones)).reshape(x.shape)
 
     def gradient(self, x: np.ndarray, y: np.ndarray, live: np.ndarray) -> tuple[dict[str, np.ndarray], float]:
         """Gradient of the mean -ln p over the live places, and that mean."""
-        w, count, flat = self.w, len(x), lambda t: t.reshape(-1, t.shape[-1])
-        places, targets = x.ravel(), y.ravel()
+        w, d, shape, n = self.w, WIDTH, (*x.shape, -1), x.size
+        room = self._room(n)
+        places = x.ravel()
         e, log_e = np.take(self.states.of_id, places, axis=0), np.take(self.log_of_id, places, axis=0)
-        h = (e @ w["qkv"]).reshape(count, WINDOW, 3 * WIDTH)
-        q, k, v = (h[..., :WIDTH] + w["pq"]) * _SCALE, h[..., WIDTH : 2 * WIDTH] + w["pk"], h[..., 2 * WIDTH :]
-        a = q @ k.transpose(0, 2, 1)
+        h, place = self._projections(e, room["h"][:n])
+        h = h.reshape(shape)
+        h += place
+        q, k, v, v1 = h[..., :d], h[..., d : 2 * d], h[..., 2 * d : 3 * d], h[..., 2 * d :]
+        a = np.matmul(q, k.transpose(0, 2, 1), out=room["a"][: len(x)])
         np.clip(a, -30, 30, out=a)
         np.exp(a, out=a)
         a *= _CAUSAL
-        a /= (a @ _CAUSAL[-1])[..., None]
-        out = a @ v
-        z = flat(out) @ w["o"]
-        z += log_e * w["s"]
+        out = a @ v1
+        total_a = np.ascontiguousarray(out[..., d:])
+        out = out[..., :d] / total_a
+        flat_out = out.reshape(-1, d)
+        z = np.matmul(flat_out, w["o"], out=room["z"][:n])
+        z += np.multiply(log_e, w["s"], out=room["scaled"][:n])
         z += w["b"]
         np.clip(z, -40, 40, out=z)
         np.exp(z, out=z)
-        r = np.take(self.states.emits, targets, axis=0)
+        r = np.take(self.states.emits, y.ravel(), axis=0)
         r *= z
         total, hit = z @ self.ones, r @ self.ones
-        n = max(1, int(live.sum()))
-        each = live.ravel() * _F(1 / n)
+        each = live.ravel() * _F(1 / max(1, int(live.sum())))
         loss = float(np.vdot(np.log(total / hit), each))
         z *= (each / total)[:, None]
         r *= (each / hit)[:, None]
         z -= r
-        grad = {"o": flat(out).T @ z, "b": np.ones(len(z), _F) @ z, "s": np.array([np.vdot(z, log_e)], _F)}
-        d_out = (z @ w["o"].T).reshape(count, WINDOW, WIDTH)
-        d_s = d_out @ v.transpose(0, 2, 1)
+        grad = {"o": flat_out.T @ z, "b": np.ones(n, _F) @ z, "s": np.array([np.vdot(z, log_e)], _F)}
+        d_out = (z @ w["o"].T).reshape(shape)
+        d_out /= total_a
+        d_s = np.matmul(d_out, v.transpose(0, 2, 1), out=room["d_s"][: len(x)])
         d_s -= np.einsum("ntw,ntw->nt", d_out, out)[..., None]
         d_s *= a
-        d_q, d_k, d_v = d_s @ k, d_s.transpose(0, 2, 1) @ q, a.transpose(0, 2, 1) @ d_out
-        d_q *= _SCALE
-        grad |= {"qkv": e.T @ flat(np.concatenate([d_q, d_k, d_v], axis=2)), "pq": d_q.sum(0), "pk": d_k.sum(0)}
+        d_h = room["d_h"][:n].reshape(shape)
+        np.matmul(d_s, k, out=d_h[..., :d])
+        np.matmul(d_s.transpose(0, 2, 1), q, out=d_h[..., d : 2 * d])
+        np.matmul(a.transpose(0, 2, 1), d_out, out=d_h[..., 2 * d :])
+        by_place = d_h.sum(0)
+        grad |= {"qkv": e.T @ d_h.reshape(n, -1), "pq": by_place[:, :d] * _SCALE, "pk": by_place[:, d : 2 * d]}
+        grad["qkv"][:, :d] *= _SCALE
         return grad, loss
 
+    def _room(self, n: int) -> dict[str, np.ndarray]:
+        """Arrays that every gradient uses anew, for ``n`` places."""
+        if self.room is None or len(self.room["z"]) < n:
+            rows = {"h": 3 * WIDTH + 1, "z": STATES, "scaled": STATES, "d_h": 3 * WIDTH}
+            self.room = {name: np.empty((n, width), _F) for name, width in rows.items()}
+            self.room |= {name: np.empty((n // WINDOW, WINDOW, WINDOW), _F) for name in ("a", "d_s")}
+        return self.room
+
 
 class Adam:
     """Steps of a size that falls with the root of their number."""
@@ -213,14 +240,17 @@ class Subwords:
 
     def __init__(self, path: str):
         self.encoder = encoder(path)
+        self.merge = self.encoder.merge
         self.end = self.encoder.library.get_vocab_size()
         self.ids_of = Known(self._ids, 400_000)
 
     def _ids(self, word: str) -> bytes:
+        if word.isascii() and word.isalpha():  # letters alone are one pre-token
+            return array("i", [x.id for x in self.merge(_SPACE + word)]).tobytes()
         stem = word[:-1]
         if word[-1] in _MARKS and stem.isalpha() and stem.isascii():  # a mark behind letters is a pre-token of its own
             return self.ids_of[stem] + self.encoder.packed(word[-1])
-        if word.isalpha() and is_plain(word):  # letters alone are one pre-token
+        if word.isalpha() and is_plain(word):
             return array("i", self.encoder.piece_ids(" " + word)).tobytes()
         return self.encoder.packed(" " + word)
 
@@ -234,7 +264,11 @@ class Subwords:
         number = with_ends(index, n, len(words))
         per_token = size[number]
         first = (np.cumsum(size) - size)[number] - (np.cumsum(per_token) - per_token)
-        return packed[np.repeat(first, per_token) + np.arange(int(per_token.sum()))], per_token, n + 1
+        total = int(per_token.sum())
+        kind = np.int32 if max(total, len(packed)) < 1 << 31 else np.int64
+        at = np.repeat(first.astype(kind), per_token)
+        at += np.arange(total, dtype=kind)
+        return np.take(packed, at), per_token, n + 1
 
 
 def with_ends(index: np.ndarray, n: np.ndarray, end: int) -> np.ndarray:
