@@ -23,7 +23,7 @@ from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
 
 from featshard.llm.common import stage
-from featshard.llm.encoders import _SPACE, Known, encoder, is_plain
+from featshard.llm.encoders import _BYTE_CHARS, _SPACE, Known, encoder, is_plain
 
 WINDOW, STRIDE, WIDTH, STATES = 16, 14, 8, 32
 #: Rounds of expectation-maximisation; rounds that add the tuning texts' pairs at the end.
@@ -122,7 +122,7 @@ class Model:
     def prepare(self) -> "Model":
         """Tables of all that depends on a subword alone (query, key, value and a 1; gate) or on a place."""
         self.by_id, self.by_place = self._projections(self.states.of_id)
-        self.gate = (self.w["s"] * self.log_of_id + self.w["b"]).astype(_F)
+        self.gate, self.from_out = (self.w["s"] * self.log_of_id).astype(_F), self._from_out()
         return self
 
     def _projections(self, e: np.ndarray, room: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
@@ -135,46 +135,50 @@ class Model:
 
     def log10(self, x: np.ndarray, y: np.ndarray) -> np.ndarray:
         """log10 probability of the subword y (as a row) after x, at each place of the windows."""
-        d = WIDTH
-        h = np.take(self.by_id, x, axis=0)
+        d, n, shape = WIDTH, x.size, (*x.shape, -1)
+        room, places = self._room(n), x.ravel()
+        h = np.take(self.by_id, places, axis=0, out=room["h"][:n], mode="clip").reshape(shape)
         h += self.by_place
-        a = h[..., :d] @ h[..., d : 2 * d].transpose(0, 2, 1)
+        a = np.matmul(h[..., :d], h[..., d : 2 * d].transpose(0, 2, 1), out=room["a"][: len(x)])
         np.clip(a, -30, 30, out=a)
         np.exp(a, out=a)
         a *= _CAUSAL
-        out = a @ h[..., 2 * d :]
-        z = (out[..., :d] / out[..., d:]).reshape(-1, d) @ self.w["o"]
-        z += np.take(self.gate, x.ravel(), axis=0)
+        out = np.matmul(a, h[..., 2 * d :], out=room["out"][:n].reshape(shape))
+        out /= np.ascontiguousarray(out[..., d:])
+        z = np.matmul(out.reshape(n, -1), self.from_out, out=room["z"][:n])
+        z += np.take(self.gate, places, axis=0, out=room["r"][:n], mode="clip")
         np.clip(z, -40, 40, out=z)
         np.exp(z, out=z)
-        r = np.take(self.states.emits, y.ravel(), axis=0)
+        r = np.take(self.states.emits, y.ravel(), axis=0, out=room["r"][:n], mode="clip")
         r *= z
-        return np.log10((r @ self.ones) / (z @ self.ones)).reshape(x.shape)
+        found = np.log((r @ self.ones) / (z @ self.ones))
+        found *= _F(1 / np.log(10))
+        return found.reshape(x.shape)
 
     def gradient(self, x: np.ndarray, y: np.ndarray, live: np.ndarray) -> tuple[dict[str, np.ndarray], float]:
         """Gradient of the mean -ln p over the live places, and that mean."""
         w, d, shape, n = self.w, WIDTH, (*x.shape, -1), x.size
         room = self._room(n)
         places = x.ravel()
-        e, log_e = np.take(self.states.of_id, places, axis=0), np.take(self.log_of_id, places, axis=0)
+        e = np.take(self.states.of_id, places, axis=0, out=room["e"][:n], mode="clip")
+        log_e = np.take(self.log_of_id, places, axis=0, out=room["log_e"][:n], mode="clip")
         h, place = self._projections(e, room["h"][:n])
         h = h.reshape(shape)
         h += place
-        q, k, v, v1 = h[..., :d], h[..., d : 2 * d], h[..., 2 * d : 3 * d], h[..., 2 * d :]
+        q, k, v1 = h[..., :d], h[..., d : 2 * d], h[..., 2 * d :]
         a = np.matmul(q, k.transpose(0, 2, 1), out=room["a"][: len(x)])
         np.clip(a, -30, 30, out=a)
         np.exp(a, out=a)
         a *= _CAUSAL
-        out = a @ v1
+        out = np.matmul(a, v1, out=room["out"][:n].reshape(shape))
         total_a = np.ascontiguousarray(out[..., d:])
-        out = out[..., :d] / total_a
-        flat_out = out.reshape(-1, d)
-        z = np.matmul(flat_out, w["o"], out=room["z"][:n])
-        z += np.multiply(log_e, w["s"], out=room["scaled"][:n])
-        z += w["b"]
+        out /= total_a
+        flat_out, from_out = out.reshape(n, -1), self._from_out()
+        z = np.matmul(flat_out, from_out, out=room["z"][:n])
+        z += np.multiply(log_e, w["s"], out=room["r"][:n])
         np.clip(z, -40, 40, out=z)
         np.exp(z, out=z)
-        r = np.take(self.states.emits, y.ravel(), axis=0)
+        r = np.take(self.states.emits, y.ravel(), axis=0, out=room["r"][:n], mode="clip")
         r *= z
         total, hit = z @ self.ones, r @ self.ones
         each = live.ravel() * _F(1 / max(1, int(live.sum())))
@@ -182,25 +186,30 @@ class Model:
         z *= (each / total)[:, None]
         r *= (each / hit)[:, None]
         z -= r
-        grad = {"o": flat_out.T @ z, "b": np.ones(n, _F) @ z, "s": np.array([np.vdot(z, log_e)], _F)}
-        d_out = (z @ w["o"].T).reshape(shape)
+        by_out = flat_out.T @ z
+        grad = {"o": by_out[:d], "b": by_out[d], "s": np.array([np.vdot(z, log_e)], _F)}
+        d_out = np.matmul(z, from_out.T, out=room["d_out"][:n]).reshape(shape)
         d_out /= total_a
-        d_s = np.matmul(d_out, v.transpose(0, 2, 1), out=room["d_s"][: len(x)])
-        d_s -= np.einsum("ntw,ntw->nt", d_out, out)[..., None]
+        d_out[..., d] = -np.einsum("ntw,ntw->nt", d_out[..., :d], out[..., :d])  # meets the ones of v1
+        d_s = np.matmul(d_out, v1.transpose(0, 2, 1), out=room["d_s"][: len(x)])
         d_s *= a
         d_h = room["d_h"][:n].reshape(shape)
         np.matmul(d_s, k, out=d_h[..., :d])
         np.matmul(d_s.transpose(0, 2, 1), q, out=d_h[..., d : 2 * d])
-        np.matmul(a.transpose(0, 2, 1), d_out, out=d_h[..., 2 * d :])
+        np.matmul(a.transpose(0, 2, 1), d_out[..., :d], out=d_h[..., 2 * d :])
         by_place = d_h.sum(0)
         grad |= {"qkv": e.T @ d_h.reshape(n, -1), "pq": by_place[:, :d] * _SCALE, "pk": by_place[:, d : 2 * d]}
         grad["qkv"][:, :d] *= _SCALE
         return grad, loss
 
+    def _from_out(self) -> np.ndarray:
+        """What the attention's outcome and the 1 behind it add to the states' weights."""
+        return np.concatenate([self.w["o"], self.w["b"][None]])
+
     def _room(self, n: int) -> dict[str, np.ndarray]:
-        """Arrays that every gradient uses anew, for ``n`` places."""
+        """Arrays that every batch uses anew, for ``n`` places: fresh ones cost the system a page fault for each page."""
         if self.room is None or len(self.room["z"]) < n:
-            rows = {"h": 3 * WIDTH + 1, "z": STATES, "scaled": STATES, "d_h": 3 * WIDTH}
+            rows = {"h": 3 * WIDTH + 1, "out": WIDTH + 1, "z": STATES, "r": STATES, "e": STATES, "log_e": STATES, "d_out": WIDTH + 1, "d_h": 3 * WIDTH}
             self.room = {name: np.empty((n, width), _F) for name, width in rows.items()}
             self.room |= {name: np.empty((n // WINDOW, WINDOW, WINDOW), _F) for name in ("a", "d_s")}
         return self.room
@@ -223,14 +232,19 @@ class Adam:
             self.w[n] -= _F(rate / (1 - 0.9**self.t)) * m / (np.sqrt(v / _F(1 - 0.99**self.t)) + _F(1e-6))
 
 
-def split_words(texts: pa.Array) -> tuple[pa.Array, np.ndarray, np.ndarray]:
-    """A-Z lower-cased words, cut at ASCII white space: the distinct ones, each word's number among
-    them, and words per text."""
+def cut_words(texts: pa.Array) -> tuple[pa.Array, np.ndarray]:
+    """A-Z lower-cased words, cut at ASCII white space, end to end, and words per text."""
     lists = pc.ascii_split_whitespace(pc.ascii_lower(pc.fill_null(texts, "")))
     flat, size = lists.flatten(), pc.list_value_length(lists).to_numpy().astype(np.int64)
     real = pc.greater(pc.binary_length(flat), 0)
     n = np.add.reduceat(real.to_numpy(zero_copy_only=False).astype(np.int64), np.cumsum(size) - size) if len(size) else size
-    coded = flat.filter(real).dictionary_encode()
+    return flat.filter(real), n
+
+
+def split_words(texts: pa.Array) -> tuple[pa.Array, np.ndarray, np.ndarray]:
+    """The distinct words of ``cut_words``, each word's number among them, and words per text."""
+    flat, n = cut_words(texts)
+    coded = flat.dictionary_encode()
     return coded.dictionary, coded.indices.to_numpy().astype(np.int64), n
 
 
@@ -243,22 +257,24 @@ class Subwords:
         self.merge = self.encoder.merge
         self.end = self.encoder.library.get_vocab_size()
         self.ids_of = Known(self._ids, 400_000)
+        self.written = Known(lambda letter: letter.encode().decode("latin-1").translate(_BYTE_CHARS))
+        self.marks = {mark: self.encoder.packed(mark) for mark in _MARKS}
 
     def _ids(self, word: str) -> bytes:
         if word.isascii() and word.isalpha():  # letters alone are one pre-token
             return array("i", [x.id for x in self.merge(_SPACE + word)]).tobytes()
-        stem = word[:-1]
-        if word[-1] in _MARKS and stem.isalpha() and stem.isascii():  # a mark behind letters is a pre-token of its own
-            return self.ids_of[stem] + self.encoder.packed(word[-1])
         if word.isalpha() and is_plain(word):
-            return array("i", self.encoder.piece_ids(" " + word)).tobytes()
+            return array("i", [x.id for x in self.merge(_SPACE + "".join(map(self.written.__getitem__, word)))]).tobytes()
+        stem, mark = word[:-1], self.marks.get(word[-1])
+        if mark is not None and stem.isalpha() and (stem.isascii() or is_plain(stem)):  # a mark behind letters is a pre-token of its own
+            return self.ids_of[stem] + mark
         return self.encoder.packed(" " + word)
 
     def sequences(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Of texts end to end, each followed by an end: subword ids, ids per token (word or end), and
         tokens per text."""
         words, index, n = split_words(texts)
-        codes = [*map(self.ids_of.__getitem__, words.to_pylist()), np.array([self.end], dtype="<i4").tobytes()]
+        codes = [*map(self.ids_of.__getitem__, strings(words)), np.array([self.end], dtype="<i4").tobytes()]
         size = np.fromiter(map(len, codes), dtype=np.int64, count=len(codes)) // 4
         packed = np.frombuffer(b"".join(codes), dtype="<i4")
         number = with_ends(index, n, len(words))
@@ -271,6 +287,11 @@ class Subwords:
         return np.take(packed, at), per_token, n + 1
 
 
+def strings(words: pa.Array) -> list[str]:
+    """As to_pylist gives them, without an Arrow scalar made for each."""
+    return words.to_numpy(zero_copy_only=False).tolist()
+
+
 def with_ends(index: np.ndarray, n: np.ndarray, end: int) -> np.ndarray:
     """The words' numbers with that of the end, ``end``, after each text of ``n`` words."""
     out = np.full(len(index) + len(n), end, dtype=np.int64)
@@ -327,6 +348,11 @@ def _batches(row_of: np.ndarray, ids: np.ndarray, lengths: np.ndarray, end: int,
         yield x[a], y[a], live[i : i + size], a
 
 
+def log10(x: np.ndarray) -> np.ndarray:
+    """By the natural logarithm, which numpy takes of several numbers at once."""
+    return np.log(np.maximum(x, 1e-300)) * (1 / np.log(10))
+
+
 def log_probabilities(model: Model, ids: np.ndarray, lengths: np.ndarray, end: int) -> np.ndarray:
     """log10 probability of every id of the sequences, end to end."""
     out = np.zeros(len(ids))
@@ -568,27 +594,25 @@ def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "te
             model = Model(states, weights).prepare()
             shares = np.append(head_counts, [ends, 0.0])  # places -2: the end, -1: to be joined
             shares = (shares + (0 if loo else 1)) / (floor - loo)
-            log = lambda x: np.log10(np.maximum(x, 1e-300))
+            log_shares = log10(shares)
             for b in (s for whole in batches for s in slices(whole, 3)):
                 ids, lengths = unpacked(b.column(4), id_type(size))
                 per_token, tokens = from_bytes(b.column(5))
                 lp = np.add.reduceat(log_probabilities(model, ids, lengths, size - 1), np.cumsum(per_token) - per_token)
-                distinct, index, n = split_words(b.column(3))
-                number = with_ends(index, n, len(distinct))
-                found = pc.fill_null(pc.index_in(distinct, value_set=head), -1).to_numpy().astype(np.int64)
-                place = np.append(found, -2)[number]
+                flat, n = cut_words(b.column(3))
+                found = pc.fill_null(pc.index_in(flat, value_set=head), -1).to_numpy()
+                place = with_ends(found, n, -2)
                 first = np.cumsum(tokens) - tokens
                 here = place != -1
-                share, own = shares[place], 10.0**lp
+                share, own = shares[place], np.exp(lp * np.log(10))
                 sums = lambda x: np.add.reduceat(np.where(here, x, 0.0), first)  # noqa: B023, E731
-                score = np.stack([sums(log(r * own + (1 - r) * share)) for r in rates], axis=1)
+                score = np.stack([sums(log10(r * own + (1 - r) * share)) for r in rates], axis=1)
                 known = np.add.reduceat(here & ((place >= 0) | (ends > 0)), first, dtype=np.int64)
-                at = np.flatnonzero(~here)
-                rest = pa.StructArray.from_arrays([distinct.take(pa.array(number[at])), pa.array(lp[at])], fields=list(kinds["rest"].value_type))
+                rest = pa.StructArray.from_arrays([flat.filter(pa.array(found == -1)), pa.array(lp[~here])], fields=list(kinds["rest"].value_type))
                 cuts = np.concatenate([[0], np.cumsum(np.add.reduceat(~here, first, dtype=np.int64))])
                 yield pa.RecordBatch.from_arrays(
                     [
-                        b.column(0), b.column(1), b.column(2), pa.array(tokens), pa.array(known), pa.array(sums(log(share))), pa.array(list(score), kinds["score"]),
+                        b.column(0), b.column(1), b.column(2), pa.array(tokens), pa.array(known), pa.array(sums(log_shares[place])), pa.array(list(score), kinds["score"]),
                         pa.ListArray.from_arrays(pa.array(cuts.astype(np.int32)), rest, type=kinds["rest"]),
                     ],
                     schema=arrow,

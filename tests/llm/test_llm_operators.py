@@ -500,6 +500,40 @@ def test_scores_by_definition():
     assert np.allclose(got, want, atol=1e-4)
 
 
+def test_attention_model_reuses_its_arrays():
+    """A batch after the first takes no new array as large as its places times the states, and leaves nothing behind
+    that a smaller batch would see."""
+    import tracemalloc
+
+    m, rng = small_model(), np.random.default_rng(3)
+    x, y = rng.integers(0, 50, (2, 128, attention_lm.WINDOW))
+    live = np.ones(x.shape, bool)
+    for step in (lambda: m.log10(x, y), lambda: m.gradient(x, y, live)):
+        step()
+        tracemalloc.start()
+        step()
+        peak = tracemalloc.get_traced_memory()[1]
+        tracemalloc.stop()
+        assert peak < x.size * attention_lm.STATES * 4
+    fresh = small_model()
+    assert np.allclose(m.log10(x[:3], y[:3]), fresh.log10(x[:3], y[:3]), atol=1e-6)
+    (again, loss), (grad, first) = m.gradient(x[:3], y[:3], live[:3]), fresh.gradient(x[:3], y[:3], live[:3])
+    assert np.isclose(loss, first, atol=1e-6) and all(np.allclose(again[n], grad[n], atol=1e-6) for n in grad)
+
+
+def test_new_words_take_the_short_way(monkeypatch):
+    """Letters, with a mark behind or not, are merged without the split of whole texts; all ids are the library's."""
+    tool = attention_lm.Subwords(BYTE)
+    packed, whole = tool.encoder.packed, []
+    monkeypatch.setattr(tool.encoder, "packed", lambda text: whole.append(text) or packed(text))
+    letters = ["and", "wherer,", "Èonai", "éèle,", "çédille!", "straße.", "ñosíga?", "łódź;", "ª:"]
+    others = [",", "a,b", "é²", "é²,", "x..", "日本,", "e\u0301t,", "don't", "'s", "é's.", "7.", "é7,", "_,", "<|endoftext|>", "￿.", "mail4.example.com"]
+    for word in letters + others:
+        got = np.frombuffer(tool.ids_of[word], dtype="<i4").tolist()
+        assert got == tool.encoder.library.encode(" " + word, add_special_tokens=False).ids, word
+        assert word not in letters or not whole, word
+
+
 def test_language_model_scores(spark, docs, empty):
     got = pairs(attention_lm.score_texts(spark, docs, BYTE))
     assert len(got) == docs.count()
