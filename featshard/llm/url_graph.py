@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from featshard.llm.common import stage
 
 # The rules of the production query.
-RULES = (("block", "com/en/"), ("allow", "example.com/en/7"), ("block", "net/de/"), ("allow", "example.net/de/8"), ("block", "org/es/"))
+RULES = (("block", "com/en/"), ("allow", "example.com/en/7"), ("allow", "net/de/"), ("block", "example.net/de/8"), ("block", "org/es/"))
 
 
 def _rest(url: Column) -> Column:

@@ -247,6 +247,20 @@ def test_chat_keeps_batches_of_empty_texts(spark):
         assert {i: (r["n_turns"], r["turns_sha256"], r["loss_chars"]) for i, r in got.items()} == {i: (3, want, 0) for i in range(6)}
 
 
+def test_url_rules_have_the_words_of_the_contract(spark, tmp_path):
+    """Through the query: block com/en/, allow example.com/en/7, allow net/de/, block example.net/de/8, block org/es/."""
+    from featshard.llm import queries
+
+    rows = [
+        (1, "http://b.com/en/1", "com/en/", "block"), (2, "http://example.com/en/70", "example.com/en/7", "allow"), (3, "http://www.example.com/en/8", "com/en/", "block"),
+        (4, "http://other.net/de/8", "net/de/", "allow"), (5, "http://example.net/de/81", "example.net/de/8", "block"), (6, "http://a.example.net/de/9", "net/de/", "allow"),
+        (7, "http://x.org/es/1", "org/es/", "block"),
+    ]
+    spark.createDataFrame([(i, url, "") for i, url, _, _ in rows], "page_id bigint, url string, html string").write.parquet(f"{tmp_path}/pages.parquet")
+    got = queries.op9_url_graph(spark, str(tmp_path)).collect()
+    assert sorted((r["page_id"], r["rule"], r["verdict"]) for r in got) == [(i, rule, verdict) for i, _, rule, verdict in rows]
+
+
 def test_url_rules_and_propagation(spark):
     rows = [
         (1, "http://A.Example.COM/en/7?x#y", ""), (2, "https://b.com/en/1", ""), (3, "x://example.net/de/81", ""), (4, "http://example.net/de/9", ""),
