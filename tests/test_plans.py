@@ -4,6 +4,7 @@ import os
 import re
 import subprocess
 import sys
+from dataclasses import replace
 
 import numpy as np
 import pytest
@@ -106,6 +107,26 @@ def test_dispatch_keeps_every_cell(spark, sf_dir):
     assert dispatch.naive_dispatch(f, 4).count() == 4 * f.rows.count()
 
 
+def test_large_blocks_are_cut_into_pieces(spark, sf_dir, monkeypatch):
+    """Pieces of at most so many rows or cells, no row twice or lost, and a store of pieces trains and scores alike."""
+    f, cfg = fx.docs(spark, sf_dir, 64), TrainConfig(iterations=2, batch=40)
+    key = lambda r: (r["block_id"], r["offset"], r["feature_id"], round(r["x"], 12))
+    work = dispatch.block_dispatch(f, 4, piece_rows=5, piece_cells=100)
+    pieces = work.where("part_id = 0").select("block_id", "first", "n_rows").orderBy("block_id", "first").collect()
+    assert max(r["n_rows"] for r in pieces) <= 5 and len(pieces) > 3 * 16 and sum(r["n_rows"] for r in pieces) == f.rows.count()
+    assert all(a["block_id"] != b["block_id"] or a["first"] + a["n_rows"] == b["first"] for a, b in zip(pieces, pieces[1:]))
+    assert work.select(F.max(F.size("indices"))).first()[0] <= 100 + 64
+    assert sorted(map(key, dispatch.decode(work).collect())) == sorted(map(key, f.cells.collect()))
+    want = [{s: as_dict(col.train(spark, f, Logistic(), replace(cfg, sampler=s)), 1) for s in ("two_phase", "full")}, col.objective(f, col.train(spark, f, Logistic(), cfg), Logistic(), cfg).first()]
+    monkeypatch.setattr(store, "block_dispatch", lambda *a: dispatch.block_dispatch(*a, piece_rows=5, piece_cells=100))
+    cut = store.write_store(spark, f, cfg.shards)
+    assert cut.worksets.count() == 4 * len(pieces) and cut.rows().exceptAll(f.rows).isEmpty() and cut.rows().count() == f.rows.count()
+    for s, w in want[0].items():
+        got = as_dict(col.train(spark, cut, Logistic(), replace(cfg, sampler=s)), 1)
+        assert got.keys() == w.keys() and max(abs(got[k][0] - w[k][0]) for k in w) < 1e-9
+    assert col.objective(cut, col.train(spark, cut, Logistic(), cfg), Logistic(), cfg).first() == want[1]
+
+
 def test_backup(spark):
     stats = spark.createDataFrame([(p, i, float(10 * p + i)) for p in range(4) for i in range(3)], "part_id int, point_no int, s0 double")
     plan = resilience.plan_backup(spark, 4, 1)
