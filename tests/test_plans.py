@@ -266,6 +266,15 @@ def test_scoring_exchanges_statistics_alone(spark, sf_dir):
     assert moved.count("block_id") == 1 and moved.count("part_id") <= 1, plan
 
 
+def test_texts_are_not_sorted_by_block(spark, sf_dir):
+    """Only keys are; repeated and missing keys get every place of their block once."""
+    plan = fx.docs(spark, sf_dir, 64).cells._jdf.queryExecution().optimizedPlan().toString()
+    assert "row_number() windowspecdefinition(block_id" not in plan, plan
+    keys = spark.createDataFrame([(k, "wide") for k in (5, 21, 5, -11, 37, None, None, 4, 20, 5)], "k bigint, text string")
+    place = lambda df: sorted(map(str, df.select("k", "block_id", "offset").collect()))
+    assert place(fx.key_rows_narrow(keys, "k")) == place(fx.key_rows(keys, "k", ["k"]))
+
+
 @pytest.mark.parametrize("scheme", ["hash", "range", "balanced"])
 def test_every_scheme_trains_alike(spark, sf_dir, scheme):
     f, spec, cfg = fx.docs(spark, sf_dir, 64), Logistic(), TrainConfig(iterations=2, batch=40)
