@@ -266,6 +266,21 @@ def test_scoring_exchanges_statistics_alone(spark, sf_dir):
     assert moved.count("block_id") == 1 and moved.count("part_id") <= 1, plan
 
 
+def test_scoring_sorts_no_cells(spark, sf_dir, monkeypatch):
+    """A small model is a hash table in each shard; a large one is met by sorting, with the same sums."""
+    f, spec, cfg = fx.docs(spark, sf_dir, 64), Logistic(), TrainConfig(iterations=2, batch=40)
+    model, held = col.train(spark, f, spec, cfg), store.store_of(spark, f, cfg.shards)
+    sums = lambda: {(r["block_id"], r["offset"]): round(r["s0"], 9) for r in col.shard_sums(held, model, spec).collect()}
+    with loop_conf(spark, cfg.shards):
+        plan = plan_of(col.shard_sums(held, model, spec, run=False))
+    assert "ShuffledHashJoin" in plan and "SortMergeJoin" not in plan, plan
+    small = sums()
+    monkeypatch.setattr(col, "HASHED_ROWS", 0)
+    with loop_conf(spark, cfg.shards):
+        assert "SortMergeJoin" in plan_of(col.shard_sums(held, model, spec, run=False))
+    assert sums() == small
+
+
 def test_texts_are_not_sorted_by_block(spark, sf_dir):
     """Only keys are; repeated and missing keys get every place of their block once."""
     plan = fx.docs(spark, sf_dir, 64).cells._jdf.queryExecution().optimizedPlan().toString()
