@@ -43,3 +43,14 @@ def test_runs(spark, sf_dir, name):
 def test_entry(spark):
     assert entry_module.entry(spark).count() > 0
     assert set(QUERIES) <= set(entry_module.queries()) and set(SQL) <= set(entry_module.oracle_sql())
+
+
+@pytest.mark.parametrize("name", ["w_charge_ls", "w_events_mlr"])
+def test_large_tables_keep_the_blocks_of_the_sql(spark, sf_dir, duck, monkeypatch, name):
+    """Draws depend on the number of blocks, which otherwise grows with a table."""
+    from featshard.sources import fixtures as fx
+
+    monkeypatch.setattr(fx, "BLOCK_ROWS", 50)
+    monkeypatch.setattr(fx, "_made", {})
+    got, want = QUERIES[name](spark, sf_dir), duck.execute(SQL[name])
+    assert rows(got.columns, [tuple(r) for r in got.collect()]) == rows([c[0] for c in want.description], want.fetchall())
