@@ -8,7 +8,7 @@ from dataclasses import replace
 
 import numpy as np
 import pytest
-from pyspark import cloudpickle
+from pyspark import StorageLevel, cloudpickle
 from pyspark.sql import functions as F
 
 from featshard import cost, evaluate, resilience, sampling
@@ -304,6 +304,13 @@ def test_samplers_train_alike_in_both_backends(spark, sf_dir, sampler):
     assert a.keys() == b.keys() and max(abs(a[k][0] - b[k][0]) for k in a) < 1e-9
 
 
+def test_full_batches_are_kept_on_disk(spark, sf_dir, monkeypatch):
+    f, levels, kind = fx.docs(spark, sf_dir, 64), [], type(spark.range(1))
+    monkeypatch.setattr(kind, "persist", lambda self, *a, old=kind.persist: levels.append(a) or old(self, *a))
+    col.train(spark, f, Logistic(), TrainConfig(iterations=1, sampler="full"))
+    assert (StorageLevel.DISK_ONLY,) in levels
+
+
 def test_unknown_names_are_refused(spark, sf_dir):
     f = fx.docs(spark, sf_dir, 64)
     for bad in (lambda: col.train(spark, f, Logistic(), TrainConfig(sampler="nonsense")), lambda: col.train(spark, f, FullyConnected(2), TrainConfig()), lambda: col.train(spark, f, Logistic(), TrainConfig(), "nonsense")):
