@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
 
-from featshard.llm.common import stage
+from featshard.llm.common import stage, stage_by
 from featshard.llm.encoders import _BYTE_CHARS, _SPACE, Known, encoder, is_plain
 
 WINDOW, STRIDE, WIDTH, STATES = 16, 14, 8, 32
@@ -77,9 +77,11 @@ def windows(lengths: np.ndarray, stride: int = STRIDE) -> tuple[np.ndarray, np.n
 def add_rows(to: np.ndarray, at: np.ndarray, rows: np.ndarray) -> None:
     """to[at] += rows, with repeated places added up."""
     if len(at):
-        order = np.argsort(at, kind="stable")
-        places, first = np.unique(at[order], return_index=True)
-        to[places] += np.add.reduceat(rows[order], first, axis=0)
+        if (at[1:] < at[:-1]).any():
+            order = np.argsort(at, kind="stable")
+            at, rows = at[order], rows[order]
+        first = np.flatnonzero(np.r_[True, at[1:] != at[:-1]])
+        to[at[first]] += np.add.reduceat(rows, first, axis=0)
 
 
 class States:
@@ -123,15 +125,21 @@ class Model:
         """Tables of all that depends on a subword alone (query, key, value and a 1; gate) or on a place."""
         self.by_id, self.by_place = self._projections(self.states.of_id)
         self.gate, self.from_out = (self.w["s"] * self.log_of_id).astype(_F), self._from_out()
+        most = np.abs(self.by_id).max(0) + np.abs(self.by_place).max(0)  # of each column; outcomes are means of values
+        self.clip_a = not float(most[:WIDTH] @ most[WIDTH : 2 * WIDTH]) < 29
+        self.clip_z = not float((most[2 * WIDTH :] @ np.abs(self.from_out)).max() + np.abs(self.gate).max()) < 39
         return self
 
     def _projections(self, e: np.ndarray, room: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
         """Query, key and value of each row of ``e``, and what a place adds to them; places add a last
         column of ones, which sums up the rows of the attention."""
         w, d = self.w, WIDTH
-        qkv = np.concatenate([w["qkv"][:, :d] * _SCALE, w["qkv"][:, d:], np.zeros((STATES, 1), _F)], axis=1)
+        qkv = np.concatenate([w["qkv"][:, :d] * _SCALE, w["qkv"][:, d:]], axis=1)
+        h = np.empty((len(e), 3 * d + 1), _F) if room is None else room
+        np.matmul(e, qkv, out=h[:, : 3 * d])
+        h[:, 3 * d] = 0
         place = np.concatenate([w["pq"] * _SCALE, w["pk"], np.zeros((WINDOW, d), _F), np.ones((WINDOW, 1), _F)], axis=1)
-        return np.matmul(e, qkv, out=room), place
+        return h, place
 
     def log10(self, x: np.ndarray, y: np.ndarray) -> np.ndarray:
         """log10 probability of the subword y (as a row) after x, at each place of the windows."""
@@ -140,14 +148,16 @@ class Model:
         h = np.take(self.by_id, places, axis=0, out=room["h"][:n], mode="clip").reshape(shape)
         h += self.by_place
         a = np.matmul(h[..., :d], h[..., d : 2 * d].transpose(0, 2, 1), out=room["a"][: len(x)])
-        np.clip(a, -30, 30, out=a)
+        if self.clip_a:
+            np.clip(a, -30, 30, out=a)
         np.exp(a, out=a)
         a *= _CAUSAL
         out = np.matmul(a, h[..., 2 * d :], out=room["out"][:n].reshape(shape))
         out /= np.ascontiguousarray(out[..., d:])
         z = np.matmul(out.reshape(n, -1), self.from_out, out=room["z"][:n])
         z += np.take(self.gate, places, axis=0, out=room["r"][:n], mode="clip")
-        np.clip(z, -40, 40, out=z)
+        if self.clip_z:
+            np.clip(z, -40, 40, out=z)
         np.exp(z, out=z)
         r = np.take(self.states.emits, y.ravel(), axis=0, out=room["r"][:n], mode="clip")
         r *= z
@@ -188,7 +198,7 @@ class Model:
         z -= r
         by_out = flat_out.T @ z
         grad = {"o": by_out[:d], "b": by_out[d], "s": np.array([np.vdot(z, log_e)], _F)}
-        d_out = np.matmul(z, from_out.T, out=room["d_out"][:n]).reshape(shape)
+        d_out = np.matmul(z, np.ascontiguousarray(from_out.T), out=room["d_out"][:n]).reshape(shape)
         d_out /= total_a
         d_out[..., d] = -np.einsum("ntw,ntw->nt", d_out[..., :d], out[..., :d])  # meets the ones of v1
         d_s = np.matmul(d_out, v1.transpose(0, 2, 1), out=room["d_s"][: len(x)])
@@ -219,17 +229,21 @@ class Adam:
     """Steps of a size that falls with the root of their number."""
 
     def __init__(self, weights: dict[str, np.ndarray], rate: float = RATE):
-        self.w, self.rate, self.t = weights, rate, 0
-        self.m = {n: (np.zeros_like(x), np.zeros_like(x)) for n, x in weights.items()}
+        self.names, self.rate, self.t = list(weights), rate, 0
+        self.w = np.concatenate([x.ravel() for x in weights.values()])
+        at = 0
+        for n, x in weights.items():  # from now on these are parts of one vector
+            weights[n] = self.w[at : at + x.size].reshape(x.shape)
+            at += x.size
+        self.m, self.v = np.zeros_like(self.w), np.zeros_like(self.w)
 
     def step(self, grad: dict[str, np.ndarray]) -> None:
         self.t += 1
         rate = self.rate * min(1.0, (1000 / self.t) ** 0.5)
-        for n, g in grad.items():
-            m, v = self.m[n]
-            m += 0.1 * (g - m)
-            v += 0.01 * (g * g - v)
-            self.w[n] -= _F(rate / (1 - 0.9**self.t)) * m / (np.sqrt(v / _F(1 - 0.99**self.t)) + _F(1e-6))
+        g, m, v = np.concatenate([grad[n].ravel() for n in self.names]), self.m, self.v
+        m += 0.1 * (g - m)
+        v += 0.01 * (g * g - v)
+        self.w -= _F(rate / (1 - 0.9**self.t)) * m / (np.sqrt(v / _F(1 - 0.99**self.t)) + _F(1e-6))
 
 
 def cut_words(texts: pa.Array) -> tuple[pa.Array, np.ndarray]:
@@ -341,11 +355,11 @@ def before(ids: np.ndarray, lengths: np.ndarray, end: int) -> np.ndarray:
 
 def _batches(row_of: np.ndarray, ids: np.ndarray, lengths: np.ndarray, end: int, size: int, stride: int = STRIDE):
     """(x rows, y rows, live, positions) for up to ``size`` windows at a time."""
-    x, y = row_of[before(ids, lengths, end)], row_of[ids]
+    x, y = np.take(row_of, before(ids, lengths, end), mode="clip"), np.take(row_of, ids, mode="clip")
     at, live = windows(lengths, stride)
     for i in range(0, len(at), size):
-        a = at[i : i + size]
-        yield x[a], y[a], live[i : i + size], a
+        a = at[i : i + size]  # places behind a sequence's end count for nothing: any subword stands there
+        yield np.take(x, a, mode="clip"), np.take(y, a, mode="clip"), live[i : i + size], a
 
 
 def log10(x: np.ndarray) -> np.ndarray:
@@ -493,7 +507,7 @@ def fit_states(spark: SparkSession, pairs: DataFrame, size: int) -> Iterator[Sta
     row_of[seen] = np.arange(1, len(seen) + 1)
     states, rows = States.initial(row_of, len(seen) + 1), len(seen) + 1
     tasks = max(1, -(-pairs.count() // PAIRS_PER_TASK))
-    dealt = pairs.select("pair", "n", "c").repartition(tasks).persist()
+    dealt = pairs.select("pair", "n", "c").repartition(tasks).sortWithinPartitions("pair").persist()  # first subwords in order
     for i in range(EM_ROUNDS + LAST_ROUNDS):
         if i == EM_ROUNDS:
             yield states
@@ -573,9 +587,9 @@ def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "te
     tuning = F.pmod(F.xxhash64(F.lit(3), key, F.length(text)), F.lit(TUNING_SHARE)) == 0
     uid = F.monotonically_increasing_id().alias("uid")
     slim = docs.select(uid, key.alias("doc_id"), held.alias("held_out"), tuning.alias("tuning"), F.col(text).alias("text"))
-    slim = stage(spark, encoded(slim, path), "encoded", "zstd")
+    slim = stage(spark, encoded(slim, path), "encoded", "zstd", {"parquet.compression.codec.zstd.level": "1"})
     training = slim.where("not held_out")
-    counts = stage(spark, count_words(training), "words")
+    counts = stage_by(spark, count_words(training), "words", "word")
     total, distinct = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count(F.lit(1))).first()
     ends = training.count()
     n, v = int(total) + ends, int(distinct) + (ends > 0)
@@ -625,7 +639,7 @@ def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "te
         share = (F.coalesce("c", F.lit(0)) + (0 if loo else 1)) / F.lit(floor - loo)
         p = F.pow(F.lit(10.0), F.col("lp"))
         mixed = F.array(*[F.log10(F.greatest(F.lit(float(r)) * p + F.lit(float(1 - r)) * share, F.lit(1e-300))) for r in rates])
-        joined = made.select("uid", F.explode("rest").alias("r")).select("uid", "r.word", "r.lp").join(counts, "word", "left")
+        joined = made.select("uid", F.explode("rest").alias("r")).select("uid", "r.word", "r.lp").join(counts.hint("shuffle_hash"), "word", "left")
         tail = joined.select("uid", F.col("c").isNotNull().cast("long").alias("n_known"), F.log10(F.greatest(share, F.lit(1e-300))).alias("base"), mixed.alias("score"))
         both = made.select("uid", "doc_id", "held_out", "n_tokens", "n_known", "base", "score").unionByName(tail, allowMissingColumns=True)
         sums = [F.sum(F.get("score", F.lit(i))).alias(f"s{i}") for i in range(len(rates))]

@@ -48,13 +48,22 @@ def new_path(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
 
-def stage(spark: SparkSession, df: DataFrame, name: str, compression: str = "snappy") -> DataFrame:
+def stage(spark: SparkSession, df: DataFrame, name: str, compression: str = "snappy", options: dict[str, str] | None = None) -> DataFrame:
     """Write ``df`` to the shared folder and read it back: cuts lineage and outlives executors."""
     path = new_path(spark, name)
-    df.write.parquet(path, compression=compression)
+    df.write.options(**options or {}).parquet(path, compression=compression)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def stage_by(spark: SparkSession, df: DataFrame, name: str, key: str) -> DataFrame:
+    """``stage`` as a table in buckets of ``key``, as many as a shuffle has partitions: joins by the key leave it where
+    it lies."""
+    path = new_path(spark, name)
+    table = f"staged_{path.rsplit('-', 1)[1]}"
+    df.write.bucketBy(int(spark.conf.get("spark.sql.shuffle.partitions")), key).option("path", path).format("parquet").saveAsTable(table)
+    return spark.table(table)
+
+
 def rank_in_group(df: DataFrame, group: list[str], order: str, buckets: int, out: str) -> DataFrame:
     """Adds the 0-based rank of each row in its group, in the order of the BIGINT hash column
     ``order``, without ever bringing a whole group into one task: the hash range is cut into

@@ -548,6 +548,24 @@ def test_new_words_take_the_short_way(monkeypatch):
         assert word not in letters or not whole, word
 
 
+def test_word_counts_stay_where_they_lie(spark, docs):
+    plan = attention_lm.score_texts(spark, docs, BYTE)._jdf.queryExecution().executedPlan().toString()
+    at = plan.index("ShuffledHashJoin")
+    counts = plan.index("Bucketed: true", at)
+    assert plan[at:counts].count("Exchange hashpartitioning(word") == 1 and "SortMergeJoin" not in plan  # the texts' words alone move
+
+
+def test_rows_in_order_add_up_like_others():
+    rng = np.random.default_rng(2)
+    at, rows = np.sort(rng.integers(0, 9, 200)), rng.random((200, 3))
+    want = np.zeros((10, 3))
+    np.add.at(want, at, rows)
+    for order in (np.arange(200), rng.permutation(200)):
+        got = np.zeros((10, 3))
+        attention_lm.add_rows(got, at[order], rows[order])
+        assert np.allclose(got, want)
+
+
 def test_language_model_scores(spark, docs, empty):
     got = pairs(attention_lm.score_texts(spark, docs, BYTE))
     assert len(got) == docs.count()
