@@ -34,6 +34,8 @@ RATE, TRAIN_BATCH, SCORE_BATCH, LEAST_STEPS = 0.02, 256, 128, 240
 HEAD_WORDS, HEAD_BYTES, SLICE_BYTES, PAIRS_PER_TASK = 262_144, 32, 8 << 20, 2_000_000
 GRID = np.array([0.02, 0.05, 0.1, 0.15, 0.2, 0.3, 0.4, 0.5, 0.6, 0.7, 0.8, 0.9])
 _MARKS = frozenset(".,;:!?)")
+#: Marks that form a pre-token of their own behind a letter or digit, however many; no part of a special token.
+_TAIL = '!"#$%&)*,-.:;?]}'
 _F = np.float32
 _CAUSAL = np.tril(np.ones((WINDOW, WINDOW), _F))
 _SCALE = _F(WIDTH**-0.5)
@@ -60,18 +62,22 @@ def unflatten(x: np.ndarray) -> dict[str, np.ndarray]:
     return out
 
 
-def windows(lengths: np.ndarray, stride: int = STRIDE) -> tuple[np.ndarray, np.ndarray]:
-    """For sequences that lie end to end: the position at each place of each window (-1: none) and
-    whether the window scores it. Every position is scored once."""
+def window_starts(lengths: np.ndarray, stride: int = STRIDE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """For sequences that lie end to end: each window's first position, how many of its places lie in its
+    sequence, and how many of these the window before has scored."""
     n = np.where(lengths > 0, 1 + np.maximum(0, -(-(lengths - WINDOW) // stride)), 0)
     seq = np.repeat(np.arange(len(lengths)), n)
-    first = np.repeat(np.cumsum(n) - n, n)
-    start = (np.arange(len(seq)) - first) * stride
-    at = start[:, None] + np.arange(WINDOW)
-    inside = at < lengths[seq][:, None]
+    start = (np.arange(len(seq)) - np.repeat(np.cumsum(n) - n, n)) * stride
     base = np.cumsum(lengths) - lengths
-    new = (start[:, None] == 0) | (np.arange(WINDOW) >= WINDOW - stride)
-    return np.where(inside, base[seq][:, None] + at, -1), inside & new
+    return base[seq] + start, np.minimum(lengths[seq] - start, WINDOW), np.where(start == 0, 0, WINDOW - stride)
+
+
+def windows(lengths: np.ndarray, stride: int = STRIDE) -> tuple[np.ndarray, np.ndarray]:
+    """For sequences that lie end to end: the position at each place of each window (-1: none) and
+    whether the window scores it. Every position is scored once, in the order of windows and places."""
+    first, inside, old = (x[:, None] for x in window_starts(lengths, stride))
+    place = np.arange(WINDOW)
+    return np.where(place < inside, first + place, -1), (place >= old) & (place < inside)
 
 
 def add_rows(to: np.ndarray, at: np.ndarray, rows: np.ndarray) -> None:
@@ -84,6 +90,24 @@ def add_rows(to: np.ndarray, at: np.ndarray, rows: np.ndarray) -> None:
         to[at[first]] += np.add.reduceat(rows, first, axis=0)
 
 
+def turned(m: np.ndarray, room: np.ndarray) -> np.ndarray:
+    """Each window's matrix with rows and columns changed over, written out: products with it are faster."""
+    out = room[: len(m)]
+    np.copyto(out, m.transpose(0, 2, 1))
+    return out
+
+
+def in_parts(m: np.ndarray) -> np.ndarray:
+    """The rows (all places of some windows) in as many parts as a window has places: long narrow matrices are
+    multiplied faster so."""
+    return m.reshape(WINDOW, -1, m.shape[-1])
+
+
+def product(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """a.T @ b, in parts."""
+    return np.matmul(in_parts(a).transpose(0, 2, 1), in_parts(b)).sum(0)
+
+
 class States:
     """Each subword's states and each state's next subwords, for the subwords seen in training; row 0
     stands for all others. ``row_of`` leads from ids to rows."""
@@ -118,28 +142,36 @@ class Model:
     def __init__(self, states: States, weights: dict[str, np.ndarray]):
         self.states, self.w = states, weights
         self.log_of_id = np.log(states.of_id + _F(1e-4))
+        self.most_of_id, self.most_log = float(states.of_id.sum(1).max()), float(np.abs(self.log_of_id).max())
         self.ones = np.ones(STATES, _F)
+        self.minus = np.append(np.full(WIDTH, -1, _F), _F(0))
         self.room: dict[str, np.ndarray] | None = None
 
     def prepare(self) -> "Model":
         """Tables of all that depends on a subword alone (query, key, value and a 1; gate) or on a place."""
-        self.by_id, self.by_place = self._projections(self.states.of_id)
+        self.by_id, self.by_place = self._projections(self.states.of_id)[:2]
         self.gate, self.from_out = (self.w["s"] * self.log_of_id).astype(_F), self._from_out()
-        most = np.abs(self.by_id).max(0) + np.abs(self.by_place).max(0)  # of each column; outcomes are means of values
-        self.clip_a = not float(most[:WIDTH] @ most[WIDTH : 2 * WIDTH]) < 29
-        self.clip_z = not float((most[2 * WIDTH :] @ np.abs(self.from_out)).max() + np.abs(self.gate).max()) < 39
+        self.clip_a, self.clip_z = self._clips(np.abs(self.by_id).max(0), self.by_place, self.from_out, np.abs(self.gate).max())
         return self
 
-    def _projections(self, e: np.ndarray, room: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
-        """Query, key and value of each row of ``e``, and what a place adds to them; places add a last
-        column of ones, which sums up the rows of the attention."""
+    @staticmethod
+    def _clips(most: np.ndarray, place: np.ndarray, from_out: np.ndarray, gate: float) -> tuple[bool, bool]:
+        """Whether the exponents of the attention and of the states can reach their bounds at all, by the
+        most that each column and the gate can be; outcomes are means of values."""
+        most = most + np.abs(place).max(0)
+        a, z = float(most[:WIDTH] @ most[WIDTH : 2 * WIDTH]), float((most[2 * WIDTH :] @ np.abs(from_out)).max() + gate)
+        return not a < 29, not z < 39
+
+    def _projections(self, e: np.ndarray, room: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Query, key and value of each row of ``e``, what a place adds to them, and their weights; places add a
+        last column of ones, which sums up the rows of the attention."""
         w, d = self.w, WIDTH
         qkv = np.concatenate([w["qkv"][:, :d] * _SCALE, w["qkv"][:, d:]], axis=1)
         h = np.empty((len(e), 3 * d + 1), _F) if room is None else room
         np.matmul(e, qkv, out=h[:, : 3 * d])
         h[:, 3 * d] = 0
         place = np.concatenate([w["pq"] * _SCALE, w["pk"], np.zeros((WINDOW, d), _F), np.ones((WINDOW, 1), _F)], axis=1)
-        return h, place
+        return h, place, qkv
 
     def log10(self, x: np.ndarray, y: np.ndarray) -> np.ndarray:
         """log10 probability of the subword y (as a row) after x, at each place of the windows."""
@@ -147,7 +179,7 @@ class Model:
         room, places = self._room(n), x.ravel()
         h = np.take(self.by_id, places, axis=0, out=room["h"][:n], mode="clip").reshape(shape)
         h += self.by_place
-        a = np.matmul(h[..., :d], h[..., d : 2 * d].transpose(0, 2, 1), out=room["a"][: len(x)])
+        a = np.matmul(h[..., :d], turned(h[..., d : 2 * d], room["turned_k"]), out=room["a"][: len(x)])
         if self.clip_a:
             np.clip(a, -30, 30, out=a)
         np.exp(a, out=a)
@@ -172,21 +204,26 @@ class Model:
         places = x.ravel()
         e = np.take(self.states.of_id, places, axis=0, out=room["e"][:n], mode="clip")
         log_e = np.take(self.log_of_id, places, axis=0, out=room["log_e"][:n], mode="clip")
-        h, place = self._projections(e, room["h"][:n])
+        h, place, qkv = self._projections(e, room["h"][:n])
+        from_out = self._from_out()
+        most = np.append(self.most_of_id * np.abs(qkv).max(0), 0)  # a subword's states add up to one
+        clip_a, clip_z = self._clips(most, place, from_out, abs(float(w["s"][0])) * self.most_log)
         h = h.reshape(shape)
         h += place
         q, k, v1 = h[..., :d], h[..., d : 2 * d], h[..., 2 * d :]
-        a = np.matmul(q, k.transpose(0, 2, 1), out=room["a"][: len(x)])
-        np.clip(a, -30, 30, out=a)
+        a = np.matmul(q, turned(k, room["turned_k"]), out=room["a"][: len(x)])
+        if clip_a:
+            np.clip(a, -30, 30, out=a)
         np.exp(a, out=a)
         a *= _CAUSAL
         out = np.matmul(a, v1, out=room["out"][:n].reshape(shape))
         total_a = np.ascontiguousarray(out[..., d:])
         out /= total_a
-        flat_out, from_out = out.reshape(n, -1), self._from_out()
-        z = np.matmul(flat_out, from_out, out=room["z"][:n])
+        flat_out, z = out.reshape(n, -1), room["z"][:n]
+        np.matmul(in_parts(flat_out), from_out, out=in_parts(z))
         z += np.multiply(log_e, w["s"], out=room["r"][:n])
-        np.clip(z, -40, 40, out=z)
+        if clip_z:
+            np.clip(z, -40, 40, out=z)
         np.exp(z, out=z)
         r = np.take(self.states.emits, y.ravel(), axis=0, out=room["r"][:n], mode="clip")
         r *= z
@@ -196,19 +233,21 @@ class Model:
         z *= (each / total)[:, None]
         r *= (each / hit)[:, None]
         z -= r
-        by_out = flat_out.T @ z
+        by_out = product(flat_out, z)
         grad = {"o": by_out[:d], "b": by_out[d], "s": np.array([np.vdot(z, log_e)], _F)}
-        d_out = np.matmul(z, np.ascontiguousarray(from_out.T), out=room["d_out"][:n]).reshape(shape)
+        flat_d = room["d_out"][:n]
+        np.matmul(in_parts(z), np.ascontiguousarray(from_out.T), out=in_parts(flat_d))
+        d_out = flat_d.reshape(shape)
         d_out /= total_a
-        d_out[..., d] = -np.einsum("ntw,ntw->nt", d_out[..., :d], out[..., :d])  # meets the ones of v1
-        d_s = np.matmul(d_out, v1.transpose(0, 2, 1), out=room["d_s"][: len(x)])
+        flat_d[:, d] = np.multiply(flat_d, flat_out, out=room["d_total"][:n]) @ self.minus  # meets the ones of v1
+        d_s = np.matmul(d_out, turned(v1, room["turned_v"]), out=room["d_s"][: len(x)])
         d_s *= a
         d_h = room["d_h"][:n].reshape(shape)
         np.matmul(d_s, k, out=d_h[..., :d])
         np.matmul(d_s.transpose(0, 2, 1), q, out=d_h[..., d : 2 * d])
         np.matmul(a.transpose(0, 2, 1), d_out[..., :d], out=d_h[..., 2 * d :])
         by_place = d_h.sum(0)
-        grad |= {"qkv": e.T @ d_h.reshape(n, -1), "pq": by_place[:, :d] * _SCALE, "pk": by_place[:, d : 2 * d]}
+        grad |= {"qkv": product(d_h.reshape(n, -1), e).T, "pq": by_place[:, :d] * _SCALE, "pk": by_place[:, d : 2 * d]}
         grad["qkv"][:, :d] *= _SCALE
         return grad, loss
 
@@ -219,9 +258,10 @@ class Model:
     def _room(self, n: int) -> dict[str, np.ndarray]:
         """Arrays that every batch uses anew, for ``n`` places: fresh ones cost the system a page fault for each page."""
         if self.room is None or len(self.room["z"]) < n:
-            rows = {"h": 3 * WIDTH + 1, "out": WIDTH + 1, "z": STATES, "r": STATES, "e": STATES, "log_e": STATES, "d_out": WIDTH + 1, "d_h": 3 * WIDTH}
+            rows = {"h": 3 * WIDTH + 1, "out": WIDTH + 1, "z": STATES, "r": STATES, "e": STATES, "log_e": STATES, "d_out": WIDTH + 1, "d_total": WIDTH + 1, "d_h": 3 * WIDTH}
             self.room = {name: np.empty((n, width), _F) for name, width in rows.items()}
-            self.room |= {name: np.empty((n // WINDOW, WINDOW, WINDOW), _F) for name in ("a", "d_s")}
+            columns = {"a": WINDOW, "d_s": WINDOW, "turned_k": WIDTH, "turned_v": WIDTH + 1}
+            self.room |= {name: np.empty((n // WINDOW, width, WINDOW), _F) for name, width in columns.items()}
         return self.room
 
 
@@ -273,6 +313,7 @@ class Subwords:
         self.ids_of = Known(self._ids, 400_000)
         self.written = Known(lambda letter: letter.encode().decode("latin-1").translate(_BYTE_CHARS))
         self.marks = {mark: self.encoder.packed(mark) for mark in _MARKS}
+        self.tails = Known(self.encoder.packed)
 
     def _ids(self, word: str) -> bytes:
         if word.isascii() and word.isalpha():  # letters alone are one pre-token
@@ -284,11 +325,21 @@ class Subwords:
             return self.ids_of[stem] + mark
         return self.encoder.packed(" " + word)
 
+    def codes(self, words: pa.Array) -> list[bytes]:
+        """The packed ids of each word. Marks behind a letter or digit are looked up apart, so that a word with
+        any marks, or none, is merged and kept once."""
+        stems, cut = stems_of(words)
+        codes = [*map(self.ids_of.__getitem__, strings(stems))]
+        at = np.flatnonzero(cut)
+        for i, word in zip(at.tolist(), strings(words.take(pa.array(at)))):
+            codes[i] += self.tails[word[len(word.rstrip(_TAIL)) :]]
+        return codes
+
     def sequences(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Of texts end to end, each followed by an end: subword ids, ids per token (word or end), and
         tokens per text."""
         words, index, n = split_words(texts)
-        codes = [*map(self.ids_of.__getitem__, strings(words)), np.array([self.end], dtype="<i4").tobytes()]
+        codes = [*self.codes(words), np.array([self.end], dtype="<i4").tobytes()]
         size = np.fromiter(map(len, codes), dtype=np.int64, count=len(codes)) // 4
         packed = np.frombuffer(b"".join(codes), dtype="<i4")
         number = with_ends(index, n, len(words))
@@ -301,6 +352,35 @@ class Subwords:
         return np.take(packed, at), per_token, n + 1
 
 
+def _stem_ends() -> np.ndarray:
+    """Whether a text with these last two bytes ends in an ASCII letter or digit or in a plain letter of two bytes
+    (from U+00C0 on)."""
+    ends = np.zeros((256, 256), bool)
+    ends[:, [c for c in range(128) if chr(c).isalnum()]] = True
+    for c in range(0xC0, 0x180):
+        if chr(c).isalpha() and is_plain(chr(c)):
+            ends[tuple(chr(c).encode())] = True
+    return ends
+
+
+_STEM_ENDS = _stem_ends()
+
+
+def stems_of(words: pa.Array) -> tuple[pa.Array, np.ndarray]:
+    """The words without the marks at their ends, and which have lost some; a word that would not end in a letter
+    or digit then stays as it is."""
+    stems = pc.ascii_rtrim(words, characters=_TAIL)
+    size = pc.binary_length(stems).to_numpy()
+    cut = (size > 0) & (size < pc.binary_length(words).to_numpy())
+    if not cut.any():
+        return words, cut
+    data = np.frombuffer(stems.buffers()[2], dtype=np.uint8)
+    ends = np.frombuffer(stems.buffers()[1], dtype=np.int32)[stems.offset + 1 :][: len(stems)]
+    at = ends[cut] - 1  # the byte before the first is of no matter: a text of one byte is ASCII
+    cut[cut] = _STEM_ENDS[data[at - 1], data[at]]
+    return pc.if_else(pa.array(cut), stems, words), cut
+
+
 def strings(words: pa.Array) -> list[str]:
     """As to_pylist gives them, without an Arrow scalar made for each."""
     return words.to_numpy(zero_copy_only=False).tolist()
@@ -354,12 +434,30 @@ def before(ids: np.ndarray, lengths: np.ndarray, end: int) -> np.ndarray:
 
 
 def _batches(row_of: np.ndarray, ids: np.ndarray, lengths: np.ndarray, end: int, size: int, stride: int = STRIDE):
-    """(x rows, y rows, live, positions) for up to ``size`` windows at a time."""
-    x, y = np.take(row_of, before(ids, lengths, end), mode="clip"), np.take(row_of, ids, mode="clip")
-    at, live = windows(lengths, stride)
-    for i in range(0, len(at), size):
-        a = at[i : i + size]  # places behind a sequence's end count for nothing: any subword stands there
-        yield np.take(x, a, mode="clip"), np.take(y, a, mode="clip"), live[i : i + size], a
+    """(x rows, y rows, live) for up to ``size`` windows at a time. The live places are all positions in order; places
+    behind a sequence's end count for nothing: whatever comes next stands there."""
+    y = np.zeros(len(ids) + WINDOW, dtype=np.int32)
+    np.take(row_of.astype(np.int32), ids, out=y[: len(ids)], mode="clip")
+    x = before(y, lengths, row_of[end])
+    first, inside, old = window_starts(lengths, stride)
+    x, y = (np.lib.stride_tricks.sliding_window_view(rows, WINDOW) for rows in (x, y))
+    place = np.arange(WINDOW)
+    for i in range(0, len(first), size):
+        at = first[i : i + size]
+        yield x[at], y[at], (place >= old[i : i + size, None]) & (place < inside[i : i + size, None])
+
+
+def places_in(head: pa.Array, words: pa.Array) -> np.ndarray:
+    """Each word's place in ``head``, -1 if it is not there. The shorter of both is what is looked up in: a table of the
+    head, made anew for a few words, costs more than they do."""
+    if len(words) >= 2 * len(head):
+        return pc.fill_null(pc.index_in(words, value_set=head), -1).to_numpy()
+    coded = words.dictionary_encode()
+    at = pc.fill_null(pc.index_in(head, value_set=coded.dictionary), -1).to_numpy()
+    here = np.flatnonzero(at >= 0)
+    place = np.full(len(coded.dictionary), -1, dtype=np.int32)
+    place[at[here]] = here
+    return place[coded.indices.to_numpy()]
 
 
 def log10(x: np.ndarray) -> np.ndarray:
@@ -369,9 +467,11 @@ def log10(x: np.ndarray) -> np.ndarray:
 
 def log_probabilities(model: Model, ids: np.ndarray, lengths: np.ndarray, end: int) -> np.ndarray:
     """log10 probability of every id of the sequences, end to end."""
-    out = np.zeros(len(ids))
-    for x, y, live, at in _batches(model.states.row_of, ids, lengths, end, SCORE_BATCH):
-        out[at[live]] = model.log10(x, y)[live]
+    out, done = np.empty(len(ids)), 0
+    for x, y, live in _batches(model.states.row_of, ids, lengths, end, SCORE_BATCH):
+        found = model.log10(x, y)[live]
+        out[done : done + len(found)] = found
+        done += len(found)
     return out
 
 
@@ -548,7 +648,7 @@ def fit_attention(spark: SparkSession, texts: DataFrame, states: States, weights
             ids, lengths = unpacked(b.column(0), id_type(size))
             steps = -(-int((-(-lengths // WINDOW)).sum()) // TRAIN_BATCH)
             for _ in range(max(1, -(-(least - adam.t) // max(1, steps)))):
-                for x, y, live, _ in _batches(states.row_of, ids, lengths, size - 1, TRAIN_BATCH, WINDOW):
+                for x, y, live in _batches(states.row_of, ids, lengths, size - 1, TRAIN_BATCH, WINDOW):
                     adam.step(model.gradient(x, y, live)[0])
             done += len(ids)
         if done:
@@ -614,7 +714,7 @@ def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "te
                 per_token, tokens = from_bytes(b.column(5))
                 lp = np.add.reduceat(log_probabilities(model, ids, lengths, size - 1), np.cumsum(per_token) - per_token)
                 flat, n = cut_words(b.column(3))
-                found = pc.fill_null(pc.index_in(flat, value_set=head), -1).to_numpy()
+                found = places_in(head, flat)
                 place = with_ends(found, n, -2)
                 first = np.cumsum(tokens) - tokens
                 here = place != -1

@@ -548,6 +548,59 @@ def test_new_words_take_the_short_way(monkeypatch):
         assert word not in letters or not whole, word
 
 
+def test_marks_behind_words_are_looked_up_apart():
+    """A word is merged and kept once, whatever marks end it; all ids are the library's."""
+    import pyarrow as pa
+
+    tool = attention_lm.Subwords(BYTE)
+    words = ["wherer", "wherer,", "wherer!!", 'wherer?"', "çédé", "çédé...", "7.", "don't!", "é×!", "²:", "!!", "-", "日本,", "a|.", "<|endoftext|>", "<|endoftext|>.", "x<|endoftext|>y!"]
+    for at in (0, 1, 5):  # also of a slice
+        got = tool.codes(pa.array(words).slice(at))
+        assert [np.frombuffer(x, dtype="<i4").tolist() for x in got] == [tool.encoder.library.encode(" " + w, add_special_tokens=False).ids for w in words[at:]]
+    assert {w for w in tool.ids_of if w.startswith(("wherer", "çédé"))} == {"wherer", "çédé"}
+
+
+def test_batches_follow_the_windows():
+    rng = np.random.default_rng(4)
+    row_of, lengths, end = rng.permutation(60), np.array([40, 1, 0, 16, 17, 3, 0]), 59
+    ids = rng.integers(0, 59, lengths.sum())
+    for stride in (attention_lm.STRIDE, attention_lm.WINDOW):
+        at, live = attention_lm.windows(lengths, stride)
+        made = list(attention_lm._batches(row_of, ids, lengths, end, 3, stride))
+        x, y, scored = (np.concatenate(part) for part in zip(*made))
+        before = attention_lm.before(ids, lengths, end)
+        assert (scored == live).all() and max(map(len, made[0])) == 3
+        assert (at[live] == np.arange(len(ids))).all()  # the scored places are all positions in order
+        assert (y[at >= 0] == row_of[ids[at[at >= 0]]]).all() and (x[at >= 0] == row_of[before[at[at >= 0]]]).all()
+
+
+def test_gradient_of_a_batch_is_the_mean_of_its_windows():
+    """Also with weights that reach the bounds of the exponents."""
+    rng = np.random.default_rng(5)
+    x, y = rng.integers(0, 50, (2, 5, attention_lm.WINDOW))
+    live = np.ones(x.shape, bool)
+    m = small_model()
+    for grown in (1, 12):
+        one = attention_lm.Model(m.states, {n: v * np.float32(grown) for n, v in m.w.items()})
+        grad, loss = one.gradient(x, y, live)
+        each = [one.gradient(x[i : i + 1], y[i : i + 1], live[i : i + 1]) for i in range(5)]
+        assert np.isclose(loss, np.mean([e[1] for e in each]), rtol=1e-5)
+        for n in grad:
+            assert np.allclose(grad[n], np.mean([e[0][n] for e in each], axis=0), rtol=1e-3, atol=1e-5), n
+        scored = -(one.prepare().log10(x, y) * np.log(10)).mean()
+        assert np.isfinite(scored) and np.isclose(loss, scored, rtol=1e-4)
+
+
+def test_places_of_words_either_way():
+    import pyarrow as pa
+
+    head = pa.array(["the", "of", "é", "x"])
+    for words in ([], ["of"], ["a", "é", "of", "a"], ["the", "no", "x", "x", "of", "é", "no", "the", ""]):
+        want = [head.to_pylist().index(w) if w in head.to_pylist() else -1 for w in words]
+        assert attention_lm.places_in(head, pa.array(words, pa.string())).tolist() == want
+        assert attention_lm.places_in(head.slice(4), pa.array(words, pa.string())).tolist() == [-1] * len(words)
+
+
 def test_word_counts_stay_where_they_lie(spark, docs):
     plan = attention_lm.score_texts(spark, docs, BYTE)._jdf.queryExecution().executedPlan().toString()
     at = plan.index("ShuffledHashJoin")
