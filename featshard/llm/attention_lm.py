@@ -409,10 +409,22 @@ def id_type(size: int) -> str:
     return "<u2" if size <= 1 << 16 else "<u4"
 
 
-def unpacked(column: pa.Array, kind: str) -> tuple[np.ndarray, np.ndarray]:
-    """The numbers of a column of packed bytes end to end, and how many each row has."""
+def narrow(column: pa.Array, kind: str) -> tuple[np.ndarray, np.ndarray]:
+    """The numbers of a column of packed bytes end to end, as they were packed, and how many each row has."""
     each = np.dtype(kind).itemsize
-    return np.frombuffer(b"".join(column.to_pylist()), dtype=kind).astype(np.int64), pc.binary_length(column).to_numpy().astype(np.int64) // each
+    return np.frombuffer(b"".join(column.to_pylist()), dtype=kind), pc.binary_length(column).to_numpy().astype(np.int64) // each
+
+
+def unpacked(column: pa.Array, kind: str) -> tuple[np.ndarray, np.ndarray]:
+    """``narrow`` as 64-bit numbers."""
+    x, n = narrow(column, kind)
+    return x.astype(np.int64), n
+
+
+def released(made: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """``made``; then what Arrow holds for nothing goes back to the system, as the worker lives on for other tasks."""
+    yield from made
+    pa.default_memory_pool().release_unused()
 
 
 def slices(batch: pa.RecordBatch, column: int, most: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
@@ -437,7 +449,10 @@ def _batches(row_of: np.ndarray, ids: np.ndarray, lengths: np.ndarray, end: int,
     """(x rows, y rows, live) for up to ``size`` windows at a time. The live places are all positions in order; places
     behind a sequence's end count for nothing: whatever comes next stands there."""
     y = np.zeros(len(ids) + WINDOW, dtype=np.int32)
-    np.take(row_of.astype(np.int32), ids, out=y[: len(ids)], mode="clip")
+    rows, some = row_of.astype(np.int32), 1 << 18  # numpy makes 64-bit copies of the ids it is given
+    for i in range(0, len(ids), some):
+        part = ids[i : i + some]
+        np.take(rows, part, out=y[i : i + len(part)], mode="clip")
     x = before(y, lengths, row_of[end])
     first, inside, old = window_starts(lengths, stride)
     x, y = (np.lib.stride_tricks.sliding_window_view(rows, WINDOW) for rows in (x, y))
@@ -467,7 +482,7 @@ def log10(x: np.ndarray) -> np.ndarray:
 
 def log_probabilities(model: Model, ids: np.ndarray, lengths: np.ndarray, end: int) -> np.ndarray:
     """log10 probability of every id of the sequences, end to end."""
-    out, done = np.empty(len(ids)), 0
+    out, done = np.empty(len(ids), _F), 0
     for x, y, live in _batches(model.states.row_of, ids, lengths, end, SCORE_BATCH):
         found = model.log10(x, y)[live]
         out[done : done + len(found)] = found
@@ -487,14 +502,14 @@ def encoded(texts: DataFrame, path: str) -> DataFrame:
     def run(batches):
         tool = subwords(path)
         kind = id_type(tool.end + 1)
-        for b in (s for whole in batches for s in slices(whole, at)):
+        for b in (s for whole in batches for s in slices(whole, at, SLICE_BYTES // 2)):
             ids, per_token, tokens = tool.sequences(b.column(at))
             last = np.cumsum(np.add.reduceat(per_token, np.cumsum(tokens) - tokens))
             parts = np.split(ids.astype(kind), last[:-1])
             sizes = [long_bytes(x) for x in np.split(per_token, np.cumsum(tokens)[:-1])]
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array([x.tobytes() for x in parts], pa.binary()), pa.array(sizes, pa.binary())], schema=arrow)
 
-    return texts.mapInArrow(run, schema)
+    return texts.mapInArrow(lambda batches: released(run(batches)), schema)
 
 
 def long_bytes(x: np.ndarray) -> bytes:
@@ -527,7 +542,7 @@ def count_words(texts: DataFrame) -> DataFrame:
             words, index, _ = split_words(b.column(0))
             yield pa.RecordBatch.from_arrays([words, pa.array(np.bincount(index, minlength=len(words)).astype(np.int64))], schema=arrow)
 
-    return texts.select("text").mapInArrow(run, "word string, c long").groupBy("word").agg(F.sum("c").alias("c"))
+    return texts.select("text").mapInArrow(lambda batches: released(run(batches)), "word string, c long").groupBy("word").agg(F.sum("c").alias("c"))
 
 
 def count_pairs(texts: DataFrame, size: int) -> DataFrame:
@@ -545,7 +560,7 @@ def count_pairs(texts: DataFrame, size: int) -> DataFrame:
             code, at = np.unique(code, return_inverse=True)
             return code, np.bincount(at, weights=n).astype(np.int64), np.bincount(at, weights=c).astype(np.int64)
 
-        for b in (s for whole in batches for s in slices(whole, 0)):
+        for b in (s for whole in batches for s in slices(whole, 0, SLICE_BYTES // 4)):
             tuning = b.column(1).to_numpy(zero_copy_only=False)
             for t in (False, True):
                 ids, lengths = unpacked(b.column(0).filter(pa.array(tuning == t)), kind)
@@ -645,7 +660,7 @@ def fit_attention(spark: SparkSession, texts: DataFrame, states: States, weights
         model = Model(states, {n: x.copy() for n, x in weights.items()})
         adam = Adam(model.w)
         for b in (s for whole in batches for s in slices(whole, 0)):
-            ids, lengths = unpacked(b.column(0), id_type(size))
+            ids, lengths = narrow(b.column(0), id_type(size))
             steps = -(-int((-(-lengths // WINDOW)).sum()) // TRAIN_BATCH)
             for _ in range(max(1, -(-(least - adam.t) // max(1, steps)))):
                 for x, y, live in _batches(states.row_of, ids, lengths, size - 1, TRAIN_BATCH, WINDOW):
@@ -710,9 +725,9 @@ def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "te
             shares = (shares + (0 if loo else 1)) / (floor - loo)
             log_shares = log10(shares)
             for b in (s for whole in batches for s in slices(whole, 3)):
-                ids, lengths = unpacked(b.column(4), id_type(size))
+                ids, lengths = narrow(b.column(4), id_type(size))
                 per_token, tokens = from_bytes(b.column(5))
-                lp = np.add.reduceat(log_probabilities(model, ids, lengths, size - 1), np.cumsum(per_token) - per_token)
+                lp = np.add.reduceat(log_probabilities(model, ids, lengths, size - 1), np.cumsum(per_token) - per_token, dtype=np.float64)
                 flat, n = cut_words(b.column(3))
                 found = places_in(head, flat)
                 place = with_ends(found, n, -2)
@@ -732,7 +747,7 @@ def score_texts(spark: SparkSession, docs: DataFrame, path: str, text: str = "te
                     schema=arrow,
                 )
 
-        return run
+        return lambda batches: released(run(batches))
 
     def whole(made: DataFrame, rates: np.ndarray, loo: bool) -> DataFrame:
         """Both parts of each text summed."""

@@ -574,6 +574,22 @@ def test_batches_follow_the_windows():
         assert (y[at >= 0] == row_of[ids[at[at >= 0]]]).all() and (x[at >= 0] == row_of[before[at[at >= 0]]]).all()
 
 
+def test_scoring_holds_few_copies_of_its_ids():
+    """Beside the packed ids, rows before and after in 32 bits and the results in 32 bits; no 64-bit copy of all."""
+    import tracemalloc
+
+    m, rng = small_model(), np.random.default_rng(6)
+    lengths = np.full(1000, 1000)
+    ids = rng.integers(1, 49, lengths.sum()).astype("<u2")
+    wide = attention_lm.log_probabilities(m, ids[:50_000].astype(np.int64), lengths[:50], 49)
+    tracemalloc.start()
+    got = attention_lm.log_probabilities(m, ids, lengths, 49)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert np.allclose(got[:50_000], wide, atol=1e-6)
+    assert peak < 18 * len(ids)
+
+
 def test_gradient_of_a_batch_is_the_mean_of_its_windows():
     """Also with weights that reach the bounds of the exponents."""
     rng = np.random.default_rng(5)
